@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import order_minhash, packing, sharding, warc
+from . import anisotropic, langid, linededup, mtree, order_minhash, packing, quality, sharding, warc
 from .common import table
 
 
@@ -14,10 +14,30 @@ def op1_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archived_pages(table(spark, sf_dir, "pages"))
 
 
+def op3_anisotropic_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return anisotropic.search(table(spark, sf_dir, "embeddings"))
+
+
 def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed_documents(table(spark, sf_dir, "documents"))
 
 
+def op5_site_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op6_mtree_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mtree.search(table(spark, sf_dir, "embeddings"))
+
+
+def op7_crf_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.label_documents(table(spark, sf_dir, "documents"))
+
+
+def op8_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.clean_documents(table(spark, sf_dir, "documents"))
+
+
 def op9_rendezvous_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.sharded_documents(table(spark, sf_dir, "documents"))
 
@@ -27,7 +47,11 @@ def op10_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_archives, op4_best_fit_packing, op9_rendezvous_sharding, op10_order_minhash)}
+    found = (
+        op1_warc_archives, op3_anisotropic_neighbours, op4_best_fit_packing, op5_site_quality, op6_mtree_topk,
+        op7_crf_language, op8_line_runs, op9_rendezvous_sharding, op10_order_minhash,
+    )
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from . import hashing
 from .common import field, lookup, need, text_of, written
@@ -252,5 +253,13 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     )
 
 
+def kept(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """One document of each class, the one with the smallest doc_id, with the columns of docs."""
+    keep = written(near_duplicates(docs, similarity).where("keep").select("doc_id", F.unhex("text_md5").alias("h")).distinct(), "keep")
+    chosen = docs.withColumn("_h", F.unhex(F.md5(text_of()))).join(keep.select(F.col("doc_id").alias("_id"), F.col("h").alias("_kh")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_kh")))
+    again = Window.partitionBy("_id", "_h").orderBy(F.lit(0))  # of repeated rows, one
+    return chosen.withColumn("_again", F.row_number().over(again)).where("_again = 1").select(*docs.columns)
+
+
 def class_documents(docs: DataFrame) -> DataFrame:
     return near_duplicates(docs).select("doc_id", "class_id", "class_size", "keep")
