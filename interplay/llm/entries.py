@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import anisotropic, langid, linededup, mtree, order_minhash, packing, quality, sharding, warc
+from . import anisotropic, langid, linededup, mtree, order_minhash, packing, quality, sentencepiece, sharding, warc
 from .common import table
 
 
@@ -14,6 +14,10 @@ def op1_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archived_pages(table(spark, sf_dir, "pages"))
 
 
+def op2_sentencepiece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepiece.encoded_documents(table(spark, sf_dir, "documents"))
+
+
 def op3_anisotropic_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return anisotropic.search(table(spark, sf_dir, "embeddings"))
 
@@ -48,7 +52,7 @@ def op10_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = (
-        op1_warc_archives, op3_anisotropic_neighbours, op4_best_fit_packing, op5_site_quality, op6_mtree_topk,
+        op1_warc_archives, op2_sentencepiece_lattice, op3_anisotropic_neighbours, op4_best_fit_packing, op5_site_quality, op6_mtree_topk,
         op7_crf_language, op8_line_runs, op9_rendezvous_sharding, op10_order_minhash,
     )
     return {f.__name__: f for f in found}
