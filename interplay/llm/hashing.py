@@ -50,13 +50,16 @@ def chunks(column: pa.Array, most: int = CHUNK_BYTES) -> Iterator[tuple[int, int
         i = j
 
 
-def words(column: pa.Array, i: int, j: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the words of texts i..j-1, in order, and where each text's words begin (j-i+1 numbers)."""
+def words(column: pa.Array, i: int, j: int, fold: np.ndarray = _FOLD) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the words of texts i..j-1, in order, and where each text's words begin (j-i+1 numbers).
+
+    fold maps each byte to what it counts as, 0 if it parts words.
+    """
     kind = np.int32 if pa.types.is_string(column.type) else np.int64
     ends = np.frombuffer(column.buffers()[1], kind)[column.offset + i : column.offset + j + 1].astype(np.int64)
     if not len(ends) or ends[-1] == ends[0]:
         return np.zeros(0, U), np.zeros(j - i + 1, np.int64)
-    raw = _FOLD[np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]]]
+    raw = fold[np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]]]
     ends -= ends[0]
     word = raw != 0
     first = word.copy()

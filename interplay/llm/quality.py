@@ -15,53 +15,83 @@ both kinds there is no evidence against any document, and all are kept.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+from . import hashing
 from .common import lookup, need, text_of, written
 
 SAMPLE = 20_000
 THRESHOLD = 0.5
 EVIDENCE_LIMIT = 12.0
-_LETTERS_UP = "ABCDEFGHIJKLMNOPQRSTUVWXYZÀÁÂÃÄÅÆÇÈÉÊËÌÍÎÏÑÒÓÔÕÖØÙÚÛÜÝ"
-_SYMBOLS = "#$%&*!|@^~<>=+{}[]\\_`§¤¶�"
-
-
-def _times(text: Column, characters: str) -> Column:
-    return F.length(text) - F.length(F.translate(text, characters, ""))
-
-
-def shape(text: Column) -> list[Column]:
-    """Features of a text, each near 0..1 whatever its length."""
-    size = F.greatest(F.length(text), F.lit(1)).cast("double")
-    words = F.split(text, "[ \n\t\r]+")
-    n = F.greatest(F.size(words), F.lit(1)).cast("double")
-    kinds = F.size(F.array_distinct(words)).cast("double")
-    up = _times(text, _LETTERS_UP)
-    return [
-        F.sqrt(_times(text, _SYMBOLS) / size),
-        F.sqrt(up / size),
-        up / size,
-        F.sqrt(_times(text, ".,;:?") / size),
-        _times(text, "0123456789") / size,
-        F.sqrt(_times(text, "\n") / size),
-        F.log(kinds + 1) / F.log(n + 1),  # falls slowly with length in prose, fast in repetition
-        kinds / n,
-        F.least(size / n, F.lit(30.0)) / 10,
-        F.log(n) / 10,
-    ]
+#: Classes of bytes: 1 symbol, 2 ASCII capital, 3 stop, 4 digit, 5 line feed, 6 follows in a character, 7 blank.
+_CLASS = np.zeros(256, np.uint8)
+for _c, _of in ((1, b"#$%&*!|@^~<>=+{}[]\\_`"), (2, bytes(range(65, 91))), (3, b".,;:?"), (4, b"0123456789"), (5, b"\n"), (6, bytes(range(128, 192))), (7, b" \t\r")):
+    _CLASS[list(_of)] = _c
+SHAPES = 10
+
+
+def shapes(column: pa.Array, i: int, j: int) -> tuple[np.ndarray, np.ndarray]:
+    """Features of texts i..j-1, each near 0..1 whatever the length, and which texts hold more than blanks."""
+    ends = np.frombuffer(column.buffers()[1], np.int32 if pa.types.is_string(column.type) else np.int64)[column.offset + i : column.offset + j + 1].astype(np.int64)
+    raw = np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]] if ends[-1] > ends[0] else np.zeros(0, np.uint8)
+    ends = ends - ends[0]
+    kind = _CLASS[raw]
+    count = np.zeros((8, len(ends) - 1))
+    for c in range(1, 8):
+        sums = np.concatenate(([0], np.cumsum(kind == c, dtype=np.int64)))
+        count[c] = sums[ends[1:]] - sums[ends[:-1]]
+    size = np.maximum(np.diff(ends) - count[6], 1)
+    words, starts = hashing.words(column, i, j, _BLANKS)
+    n = np.maximum(np.diff(starts), 1)
+    text = np.repeat(np.arange(len(starts) - 1), np.diff(starts))
+    order = np.lexsort((words, text))
+    w, t = words[order], text[order]
+    fresh = np.append(True, (w[1:] != w[:-1]) | (t[1:] != t[:-1])) if len(w) else np.zeros(0, bool)
+    kinds = np.bincount(t[fresh], minlength=len(n)).astype(float)
+    up = count[2] / size
+    out = np.stack([
+        np.sqrt(count[1] / size), np.sqrt(up), up, np.sqrt(count[3] / size), count[4] / size, np.sqrt(count[5] / size),
+        np.log(kinds + 1) / np.log(n + 1.0),  # falls slowly with length in prose, fast in repetition
+        kinds / n, np.minimum(size / n, 30) / 10, np.log(n) / 10,
+    ], 1)
+    return out, np.diff(ends) > count[7] + count[5]
+
+
+#: Words here are what blanks part.
+_BLANKS = np.arange(256, dtype=np.uint8)
+_BLANKS[[0, 9, 10, 13, 32]] = 0
+
+
+def shaped(rows: DataFrame) -> DataFrame:
+    """rows (the last column a text) with f in place of the text; null for an empty text."""
+    schema = T.StructType([*rows.schema.fields[:-1], T.StructField("f", T.ArrayType(T.DoubleType()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column(batch.num_columns - 1)
+            for i, j in hashing.chunks(column, 1 << 20):
+                f, some = shapes(column, i, j)
+                lists = pa.FixedSizeListArray.from_arrays(pa.array(f.ravel()), SHAPES).cast(pa.list_(pa.float64()))
+                lists = pa.compute.if_else(pa.array(some), lists, pa.scalar(None, lists.type))
+                yield pa.RecordBatch.from_arrays([*(c.slice(i, j - i) for c in batch.columns[:-1]), lists], names=schema.names)
+
+    return rows.mapInArrow(run, schema)
+
+
+def _site(host: str, path: str) -> list[Column]:
+    return [F.coalesce(F.col(c).cast("string"), F.lit("\0")).alias(n) for c, n in ((host, "host"), (path, "path"))]
 
 
 def features(docs: DataFrame, host: str, path: str) -> DataFrame:
     """doc_id, host, path, f (null for an empty text)."""
-    text = text_of()
-    return docs.select(
-        "doc_id", F.coalesce(F.col(host).cast("string"), F.lit("\0")).alias("host"), F.coalesce(F.col(path).cast("string"), F.lit("\0")).alias("path"),
-        F.when(F.length(F.trim(text)) > 0, F.array(*shape(text))).alias("f"),
-    )
+    return shaped(docs.select("doc_id", *_site(host, path), text_of().alias("text")))
 
 
 @dataclass(frozen=True)
@@ -165,7 +195,5 @@ def classify(docs: DataFrame, labels: DataFrame, host: str = "source", path: str
 def kept(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang", threshold: float = THRESHOLD) -> DataFrame:
     """The documents that are kept, with the columns of docs."""
     feats, model, sites = _learned(docs, labels, host, path)
-    text = text_of()
-    own = F.when(F.length(F.trim(text)) > 0, F.array(*shape(text)))
-    rows = docs.select(F.struct(*docs.columns).alias("_doc"), F.coalesce(F.col(host).cast("string"), F.lit("\0")).alias("host"), F.coalesce(F.col(path).cast("string"), F.lit("\0")).alias("path"), own.alias("f"))
+    rows = shaped(docs.select(F.struct(*docs.columns).alias("_doc"), *_site(host, path), text_of().alias("_text")))
     return judged(rows, model.evidence(F.col("f")), sites, feats.count(), threshold).where("keep").select("_doc.*")
