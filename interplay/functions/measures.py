@@ -23,7 +23,7 @@ def f_number(k: float, total: float) -> float:
 
 def unit_step(total: int) -> float:
     """Entropy of a coin that falls one way once in `total` throws: the most that changing one row can move an entropy."""
-    return f_number(1, total) + f_number(total - 1, total)
+    return f_number(1, total) + f_number(total - 1, total) if total > 0 else 0.0
 
 
 def binary_entropy(p: Column) -> Column:

@@ -103,5 +103,5 @@ def feature_floor(ds: Dataset, alpha: float, beta: float) -> list[int]:
 def distance_step_number(ham: int, rows: int, form: str) -> float:
     if form == "paper":
         return ham * unit_step(rows)
-    p = ham / rows
+    p = ham / max(rows, 1)
     return 0.0 if p <= 0 or p >= 1 else -(p * math.log2(p) + (1 - p) * math.log2(1 - p))

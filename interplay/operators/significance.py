@@ -8,6 +8,8 @@ over the cells, so its cost does not depend on the number of rows.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -78,17 +80,14 @@ def bootstrap(ds: Dataset, sets: DataFrame, samples: int = 1000, seed: int = 0)
 
 def bootstrap_rows(ds: Dataset, sets: DataFrame, samples: int, seed: int = 0) -> DataFrame:
     """The literal form, for tests: each row is drawn a Poisson number of times in each replicate."""
-    import numpy as np
-    import pandas as pd
-
     rows = ds.codes.select("code", F.explode(F.sequence(F.lit(1), F.col("w").cast("int"))).alias("k")).select("code", F.explode(F.sequence(F.lit(0), F.lit(samples - 1))).alias("replicate"), "k")
-
-    @F.pandas_udf("long")
-    def times(h: pd.Series) -> pd.Series:
-        u = (h.to_numpy() & 0xFFFFFFFF) / 2.0**32
-        return pd.Series(np.searchsorted(np.cumsum(np.exp(-1.0) / np.array([1.0, 1, 2, 6, 24, 120, 720, 5040])), u).astype("int64"))
-
-    drawn = rows.withColumn("x", times(F.xxhash64("code", "k", "replicate", F.lit(seed)))).groupBy("replicate", "code").agg(F.sum("x").alias("x"))
+    u = F.pmod(F.xxhash64("code", "k", "replicate", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
+    times, below, p = F.lit(0), 0.0, math.exp(-1.0)
+    for k in range(1, 9):  # the inverse of the distribution with mean 1
+        below += p
+        times = times + (u >= below).cast("int")
+        p /= k
+    drawn = rows.withColumn("x", times).groupBy("replicate", "code").agg(F.sum("x").alias("x"))
     few = F.broadcast(sets.select("mask"))
     cells = drawn.crossJoin(few).groupBy("replicate", "mask", F.col("code").bitwiseAND(F.col("mask")).alias("cell")).agg(F.sum("x").alias("x"))
     total = cells.groupBy("replicate", "mask").agg(F.sum("x").alias("t"))

@@ -47,7 +47,10 @@ def mask_of(*names: str) -> int:
 
 
 P3, P4, P5 = ([0, 3, 10], [1, 5, 7, 11], [2, 6, 8, 9, 12])
-FOUND = ("mask", "size", r6("c").alias("c"))
+
+
+def found(sets: DataFrame) -> DataFrame:
+    return sets.select("mask", "size", r6("c").alias("c"))
 
 # ---- measures
 
@@ -274,17 +277,17 @@ def feature_prefilter(spark: SparkSession, d: str) -> DataFrame:
 
 @query(O.irreducible(O.LINES, M, ALPHA, BETA, 5))
 def irreducible_levelwise(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_levelwise(X.lines(spark, d), ALPHA, BETA, 5).sets.select(*FOUND)
+    return found(search.mine_levelwise(X.lines(spark, d), ALPHA, BETA, 5).sets)
 
 
 @query(O.irreducible(O.LADDER, 12, ALPHA, BETA, 4))
 def irreducible_levelwise_bounded(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_levelwise(X.ladder(spark, d), ALPHA, BETA, 4, bounds=("pair", "add", "replace"), hamming="paper").sets.select(*FOUND)
+    return found(search.mine_levelwise(X.ladder(spark, d), ALPHA, BETA, 4, bounds=("pair", "add", "replace"), hamming="paper").sets)
 
 
 @query(O.irreducible(O.LINES, M, ALPHA, BETA, 5))
 def irreducible_depth_first(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_depth_first(X.lines(spark, d), ALPHA, BETA, 5).sets.select(*FOUND)
+    return found(search.mine_depth_first(X.lines(spark, d), ALPHA, BETA, 5).sets)
 
 
 _CUBED = [*X.LINE_BITS[:8], X.LINE_BITS[10]]
@@ -292,22 +295,22 @@ _CUBED = [*X.LINE_BITS[:8], X.LINE_BITS[10]]
 
 @query(O.irreducible(O.codes_of("lineitem", _CUBED), 9, ALPHA, BETA, 9))
 def irreducible_exhaustive_cube(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_cube(X.lines(spark, d, [n for n, _ in _CUBED]), ALPHA, BETA, 9).select(*FOUND)
+    return found(search.mine_cube(X.lines(spark, d, [n for n, _ in _CUBED]), ALPHA, BETA, 9))
 
 
 @query(O.irreducible(O.LINES, M, ALPHA, BETA, 4))
 def irreducible_exhaustive(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_exhaustive(X.lines(spark, d), ALPHA, BETA, 4).select(*FOUND)
+    return found(search.mine_exhaustive(X.lines(spark, d), ALPHA, BETA, 4))
 
 
 @query(O.irreducible(O.WORDS, WORD_M, 0.4, 0.7, 4))
 def irreducible_words(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets.select(*FOUND)
+    return found(search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets)
 
 
 @query(O.irreducible(O.CLASSED, 11, ALPHA, BETA, 4, [*(1 << i for i in range(10)), 3 << 10], "AND (c.m & 3072) <> 0"))
 def irreducible_targeted(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_targeted(X.classed_lines(spark, d), 10, ALPHA, BETA, 4).select(*FOUND)
+    return found(search.mine_targeted(X.classed_lines(spark, d), 10, ALPHA, BETA, 4))
 
 
 _A, _B = range(1, 29), range(33, 61)
@@ -332,13 +335,13 @@ def irreducible_cross_regions(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"SELECT * FROM ({O.irreducible(O.WORDS, WORD_M, 0.4, 0.7, 4)}) ORDER BY c DESC, mask LIMIT 5")
 def irreducible_top5(spark: SparkSession, d: str) -> DataFrame:
-    found = search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets.select(*FOUND)
-    return search.top_k(found, 5)
+    sets = found(search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets)
+    return search.top_k(sets, 5)
 
 
 @query(O.irreducible(O.LABELLED, WORD_M + 1, 0.4, 0.5, 3, None, f"AND (c.m & {1 << WORD_M}) <> 0"))
 def label_targeted_words(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_targeted(X.labelled_words(spark, d), WORD_M, 0.4, 0.5, 3).select(*FOUND)
+    return found(search.mine_targeted(X.labelled_words(spark, d), WORD_M, 0.4, 0.5, 3))
 
 
 @query("SELECT 0::BIGINT AS violations")
@@ -394,7 +397,7 @@ def search_profile(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"""{O.lattice(O.EXAMPLE, 11, 4)} {O.subsets(0.25)} SELECT c.m AS mask, size, round(c, 6) + 0.0 AS c FROM c JOIN worst USING (s) WHERE size > 1 AND c >= 0.6 - 1e-9 AND most <= 0.25 + 1e-9""")
 def running_example(spark: SparkSession, d: str) -> DataFrame:
-    return search.mine_levelwise(X.example(spark), 0.25, 0.6, 4, bounds=("pair", "add", "replace"), hamming="paper").sets.select(*FOUND)
+    return found(search.mine_levelwise(X.example(spark), 0.25, 0.6, 4, bounds=("pair", "add", "replace"), hamming="paper").sets)
 
 
 @query(f"{O.lattice(O.LINES, M, 3)} SELECT size, round(max(c), 6) + 0.0 AS c FROM c WHERE size IN (2, 3) AND (m & 1033) = m GROUP BY 1")
@@ -573,8 +576,8 @@ def pair_positions(spark: SparkSession, d: str) -> DataFrame:
     ds = X.regions(spark, d)
     t = len(ds.features) - 1
     loci = spark.createDataFrame([("locus_1", 1.0, 5.0), ("locus_2", 50.0, 60.0)], "name string, lo double, hi double")
-    found = search.mine_cross_regions(ds, "A", "B", t, ALPHA, BETA)
-    return significance.pair_positions(found, ds.catalogue(), t, loci).select("position_a", "position_b", "locus")
+    sets = search.mine_cross_regions(ds, "A", "B", t, ALPHA, BETA)
+    return significance.pair_positions(sets, ds.catalogue(), t, loci).select("position_a", "position_b", "locus")
 
 
 # ---- classification
@@ -590,8 +593,8 @@ def cart_accuracy(spark: SparkSession, d: str) -> DataFrame:
     """Ten-fold accuracy with all features, the found sets' members singly, and these sets combined."""
     ds = X.classed_lines(spark, d)
     rows = X.classed_rows(spark, d, ds)
-    found = search.top_k(search.mine_targeted(ds, 10, ALPHA, BETA, 3), 5).collect()  # five rows
-    sets = [r["members"] for r in found] or [[0, 3, 10], [1, 5, 10]]
+    top = search.top_k(search.mine_targeted(ds, 10, ALPHA, BETA, 3), 5).collect()  # five rows
+    sets = [r["members"] for r in top] or [[0, 3, 10], [1, 5, 10]]
     out = None
     for kind in ("all", "members", "combined"):
         df = classify.design_matrix(rows, ds, kind, sets, 10)
@@ -665,7 +668,6 @@ def _four(spark: SparkSession, d: str) -> DataFrame:
     return X.lines(spark, d).wide().select(*[n for n, _ in _FOUR], "w")
 
 
-_G = [F.lit(0)]
 
 
 @query(_grouped("cube"))

@@ -13,11 +13,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+def _timed(events: DataFrame, time: str, watermark: str) -> DataFrame:
+    """A stream gets its watermark, on a time with a zone, as watermarks need."""
+    if not events.isStreaming:
+        return events
+    return events.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, watermark)
+
+
 def presence(events: DataFrame, kinds: Sequence[str], window: str, slide: str | None = None, watermark: str = "1 hour", time: str = "ts", user: str = "user_id", kind: str = "event_type") -> DataFrame:
     """w_start, w_end, user, code: bit i is set if the user has an event of kinds[i] in the window."""
     bits = F.coalesce(*[F.when(F.col(kind) == k, F.lit(1 << i)) for i, k in enumerate(kinds)], F.lit(0)).cast("long")
     w = F.window(time, window, slide) if slide else F.window(time, window)
-    timed = events.withWatermark(time, watermark) if events.isStreaming else events
+    timed = _timed(events, time, watermark)
     got = timed.groupBy(w.alias("w"), F.col(user).alias("user")).agg(F.bit_or(bits).alias("code"))
     return got.select("w", F.col("w.start").alias("w_start"), F.col("w.end").alias("w_end"), "user", "code")
 
@@ -55,7 +62,7 @@ def run_windows(stream: DataFrame, kinds: Sequence[str], masks: Sequence[int], w
 def session_presence(events: DataFrame, kinds: Sequence[str], gap: str, watermark: str = "1 hour", time: str = "ts", user: str = "user_id", kind: str = "event_type") -> DataFrame:
     """s_start, s_end, user, code, events of each user's sessions, which a pause of `gap` ends."""
     bits = F.coalesce(*[F.when(F.col(kind) == k, F.lit(1 << i)) for i, k in enumerate(kinds)], F.lit(0)).cast("long")
-    timed = events.withWatermark(time, watermark) if events.isStreaming else events
+    timed = _timed(events, time, watermark)
     got = timed.groupBy(F.session_window(time, gap).alias("s"), F.col(user).alias("user")).agg(F.bit_or(bits).alias("code"), F.count(F.lit(1)).alias("events"))
     return got.select(F.col("s.start").alias("s_start"), F.col("s.end").alias("s_end"), "user", "code", "events")
 
