@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from ..sources.durable import settled
+
 #: A key that holds more than one in HOT_SHARE rows is hot; there are fewer than HOT_SHARE such keys.
 HOT_SHARE = 1000
 
@@ -18,29 +17,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or a temporary one where it is unset (local runs)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="interplay-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
 def written(df: DataFrame, hint: str) -> DataFrame:
-    """Cut the lineage: write df as a parquet table in the shared folder and read it again.
+    """Cut the lineage: df as a parquet table in the folder that all executors share.
 
     Task retries are safe (the committer publishes whole tasks only), and a lost executor loses nothing.
     """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{hint}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return settled(df, hint)
+
+
+#: Session settings, free to change while running: batches between Spark and Python stay small whatever the texts' length.
+BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": "1000", "spark.sql.execution.arrow.maxBytesPerBatch": "4m"}
 
 
 def need(df: DataFrame, *columns: str) -> None:
+    """Checks df for columns that an operator reads, and bounds the batches in which it will read them."""
+    for k, v in BATCH.items():
+        df.sparkSession.conf.set(k, v)
     lost = [c for c in columns if c not in df.columns]
     if lost:
         raise ValueError(f"missing columns: {', '.join(lost)}")

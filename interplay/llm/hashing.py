@@ -10,7 +10,7 @@ import pyarrow as pa
 U = np.uint64
 _P = 0x9E3779B97F4A7C15
 _P_INV = pow(_P, -1, 2**64)
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 19
 
 #: ASCII letters fold to lower case, other ASCII than letters and digits separates words, all bytes over 127 belong to words.
 _FOLD = np.array([0 if not chr(b).isalnum() else ord(chr(b).lower()) for b in range(128)] + list(range(128, 256)), np.uint8)

@@ -30,6 +30,8 @@ from .common import need, text_of
 FIT_ROWS = 800
 LEXICON = 60_000
 BLOCK = 32
+#: Bytes of text that are labelled at once, or one longer text.
+CHUNK_BYTES = 512 << 10
 UNKNOWN = "und"
 _TRI, _AFFIX = 1 << 17, 1 << 16
 
@@ -268,7 +270,7 @@ def predicted(rows: DataFrame, field: Field | None, text: str = "text") -> DataF
         names = np.array(f.langs, object)
         for batch in batches:
             column, letters = batch.column(batch.num_columns - 1), batch.column(batch.num_columns - 2)
-            for i, j in hashing.chunks(column):
+            for i, j in hashing.chunks(column, CHUNK_BYTES):
                 share = _shares(column, i, j, f)
                 some = letters.slice(i, j - i).to_numpy(zero_copy_only=False) & (share.sum(1) > 0)
                 best = share.argmax(1)
