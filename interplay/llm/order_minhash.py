@@ -7,8 +7,10 @@ candidates; candidates are aligned word by word within a band, and linked if 1 -
 SIMILARITY.  Classes are the connected components of the links.
 
 Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal picks is first aligned as a star
-around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too, all of
-them; pairs within a class already need none.  No candidate is dropped.
+around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too; pairs within
+a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts, and has a number of
+pairs that grows with its square.  Its texts are sketched anew without the k-mers that many of them have: texts that are similar as a whole
+are so in the rest as well, and meet again with the same odds, while the others part.
 
 Words are runs of letters, digits and non-ASCII characters, ASCII letters folded.  Texts of fewer than K words have one
 k-mer, all their words.  Nulls: a null text is empty; empty texts and those without a word are classes of equal texts.
@@ -29,7 +31,11 @@ from pyspark.sql.window import Window
 from . import hashing
 from .common import field, lookup, need, text_of, written
 
-K, SKETCHES, PICKS, SIMILARITY = 5, 16, 3, 0.8
+K, SKETCHES, PICKS, SIMILARITY = 5, 24, 3, 0.8
+#: A bucket with more open pairs than this for each of its texts is sketched anew.
+DIRECT = 16
+#: There, k-mers in more than COMMON of CHUNK texts of the bucket are left out, HOT_MERS of them at most (the commonest).
+COMMON, CHUNK, HOT_MERS = 16, 2048, 1 << 16
 
 
 def labelled(words: np.ndarray, starts: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -57,10 +63,14 @@ def labelled(words: np.ndarray, starts: np.ndarray, k: int) -> tuple[np.ndarray,
 
 def sketch(words: np.ndarray, starts: np.ndarray, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> np.ndarray:
     """One signed 64-bit number per text with words and hash function: the hash of the ordered pick."""
+    return picked(*labelled(words, starts, k), sketches, picks)
+
+
+def picked(mers: np.ndarray, begins: np.ndarray, sketches: int, picks: int) -> np.ndarray:
+    """The picks from the k-mers of each text; 0 for a text without any."""
     U = np.uint64
-    mers, begins = labelled(words, starts, k)
     some = np.flatnonzero(np.diff(begins))
-    out = np.zeros((len(starts) - 1, sketches), U)
+    out = np.zeros((len(begins) - 1, sketches), U)
     if not len(some):
         return out.view(np.int64)
     first, size = begins[:-1][some], np.diff(begins)[some]
@@ -192,6 +202,59 @@ def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a binary, b binary")
 
 
+def _resketched(members: DataFrame, words: DataFrame, similarity: float, k: int, sketches: int, picks: int) -> DataFrame:
+    """Pairs (a, b) of members (mark, h, root, n) of large buckets, of different roots, that share a pick of uncommon k-mers."""
+    homes = members.groupBy("h", "root", "n").agg(F.min("mark").alias("home"))
+    sizes = homes.groupBy("home").agg(F.count(F.lit(1)).alias("size"))
+    texts = words.join(homes, "h").join(sizes, "home").withColumn("salt", F.pmod(F.xxhash64("h"), F.ceil(F.col("size") / CHUNK).cast("long")))
+    texts = written(texts.select("h", "root", "n", "words", "home", "salt").repartition("home", "salt"), "large")
+
+    def mers_of(column: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
+        ends = column.offsets.to_numpy().astype(np.int64)
+        flat = column.values.to_numpy()[ends[0] : ends[-1]]
+        return labelled(flat.view(np.uint32).astype(np.uint64), ends - ends[0], k)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+
+        def flush() -> pa.RecordBatch:
+            mers, times = np.unique(np.concatenate(held), return_counts=True)
+            hot = times > COMMON
+            return pa.RecordBatch.from_arrays([pa.array(mers[hot].view(np.int64)), pa.array(times[hot])], names=["mer", "n"])
+
+        for batch in batches:
+            held.append(mers_of(batch.column(0))[0])
+            n += batch.num_rows
+            if n >= CHUNK:
+                yield flush()
+                held, n = [], 0
+        if held:
+            yield flush()
+
+    found = texts.repartition("home", "salt").select("words").mapInArrow(count, "mer long, n long").groupBy("mer").agg(F.sum("n").alias("n"))
+    top = found.orderBy(F.desc("n"), "mer").limit(HOT_MERS).select("mer").toArrow().column("mer").to_numpy()  # of bounded size
+    shared = members.sparkSession.sparkContext.broadcast(np.sort(top.view(np.uint64)))
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            mers, begins = mers_of(batch.column(3))
+            hot = shared.value
+            at = np.minimum(np.searchsorted(hot, mers), max(len(hot) - 1, 0))
+            own = hot[at] != mers if len(hot) else np.ones(len(mers), bool)
+            left = np.concatenate(([0], np.cumsum(own)))[begins]
+            marks = picked(mers[own], left, sketches, picks)
+            lists = [m.tolist() if some else [] for m, some in zip(marks, np.diff(left) > 0, strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(lists, pa.list_(pa.int64()))], names=["h", "root", "n", "mark"])
+
+    again = texts.select("h", "root", "n", "words").mapInArrow(pick, "h binary, root binary, n int, mark array<long>").select("h", "root", "n", F.explode("mark").alias("mark"))
+    again = written(again, "marks")
+    again = again.join(again.groupBy("mark").count().where("count > 1"), "mark", "left_semi")
+    a = again.select("mark", F.col("h").alias("a"), F.col("root").alias("ra"), F.col("n").alias("na"))
+    b = again.select("mark", F.col("h").alias("b"), F.col("root").alias("rb"), F.col("n").alias("nb"))
+    near = F.least("na", "nb") >= F.greatest("na", "nb") * F.lit(similarity) - 1e-9
+    return a.join(b, "mark").where((F.col("a") < F.col("b")) & (F.col("ra") != F.col("rb")) & near).select("a", "b").distinct()
+
+
 def components(links: DataFrame) -> DataFrame:
     """h and root, the smallest h of its component, for all texts with a link.
 
@@ -234,13 +297,17 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     roots = components(links)
 
     placed = members.select("mark", "h", "n").join(roots, "h", "left").withColumn("root", F.coalesce("root", "h"))
-    groups = placed.groupBy("mark", "root").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-    open_ = written(groups.join(groups.groupBy("mark").count().where("count > 1"), "mark", "left_semi"), "groups")  # buckets of several classes
-    other = open_.select("mark", F.col("root").alias("r2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
-    meet = open_.join(other, "mark").where((F.col("root") < F.col("r2")) & (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9))
+    sizes = placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi"))
+    open_ = sizes.groupBy("mark").agg(F.count(F.lit(1)).alias("k"), F.sum("c").alias("m"), F.sum(F.col("c") * F.col("c")).alias("cc")).where("k > 1")
+    open_ = written(open_.select("mark", ((F.col("m") * F.col("m") - F.col("cc")) / 2 > F.col("m") * DIRECT).alias("large")), "open")
+    sizes = sizes.join(open_.where("not large"), "mark", "left_semi")
+    other = sizes.select("mark", F.col("root").alias("r2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
+    meet = sizes.join(other, "mark").where((F.col("root") < F.col("r2")) & (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9))
     left = placed.select("mark", "root", F.col("h").alias("a"), F.col("n").alias("na"))
     right = placed.select("mark", F.col("root").alias("r2"), F.col("h").alias("b"), F.col("n").alias("nb"))
-    rest = meet.select("mark", "root", "r2").join(left, ["mark", "root"]).join(right, ["mark", "r2"]).where(close("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    rest = meet.select("mark", "root", "r2").join(left, ["mark", "root"]).join(right, ["mark", "r2"]).where(close("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    large = written(placed.join(open_.where("large"), "mark", "left_semi"), "large")
+    rest = rest.unionByName(_resketched(large, words, similarity, k, sketches, picks)).distinct()
     more = written(_aligned(rest, words, similarity), "links")
     if not more.isEmpty():
         roots = components(links.unionByName(more))
