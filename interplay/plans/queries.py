@@ -339,9 +339,9 @@ def irreducible_top5(spark: SparkSession, d: str) -> DataFrame:
     return search.top_k(sets, 5)
 
 
-@query(O.irreducible(O.LABELLED, WORD_M + 1, 0.4, 0.5, 3, None, f"AND (c.m & {1 << WORD_M}) <> 0"))
+@query(O.irreducible(O.LABELLED, WORD_M + 1, 0.45, 0.5, 3, None, f"AND (c.m & {1 << WORD_M}) <> 0"))
 def label_targeted_words(spark: SparkSession, d: str) -> DataFrame:
-    return found(search.mine_targeted(X.labelled_words(spark, d), WORD_M, 0.4, 0.5, 3))
+    return found(search.mine_targeted(X.labelled_words(spark, d), WORD_M, 0.45, 0.5, 3))
 
 
 @query("SELECT 0::BIGINT AS violations")
@@ -859,6 +859,50 @@ def wide_pairs(spark: SparkSession, d: str) -> DataFrame:
     return pairs.pair_stats(ds).agg(F.lit(len(ds.features)).cast("long").alias("features"), F.count(F.lit(1)).alias("pairs"), F.lit(ds.rows).cast("long").alias("rows"))
 
 
+_KEPT = f"""WITH t AS ({_TOKENS}), n AS (SELECT token, count(*) AS ones FROM t GROUP BY 1), k AS (SELECT count(*)::DOUBLE AS k FROM documents),
+ kept AS (SELECT token, ones, (row_number() OVER (ORDER BY token) - 1)::INT AS f FROM n CROSS JOIN k WHERE ones < k AND -(ones / k * log2(ones / k) + (k - ones) / k * log2((k - ones) / k)) >= 0.6 - 1e-9)"""
+_HF = "CASE WHEN ({0}) <= 0 THEN 0 ELSE ({0}) / k * log2(k / ({0})) END"
+_PAIR_MI = " + ".join(_HF.format(x) for x in ("ni", "k - ni", "nj", "k - nj")) + " - (" + " + ".join(_HF.format(x) for x in ("n11", "ni - n11", "nj - n11", "k - ni - nj + n11")) + ")"
+
+
+@query(f"""{_KEPT}, one AS (SELECT doc_id, f, ones FROM t JOIN kept USING (token)), p AS (SELECT a.f AS i, b.f AS j, max(a.ones) AS ni, max(b.ones) AS nj, count(*) AS n11 FROM one a JOIN one b ON a.doc_id = b.doc_id AND a.f < b.f GROUP BY 1, 2)
+ SELECT i, j, n11::BIGINT AS n11, round(greatest({_PAIR_MI}, 0), 6) + 0.0 AS mi FROM p CROSS JOIN k""")
+def wide_vocabulary_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of all tokens that the prefilter keeps, however many words of bits they would take: from transactions."""
+    docs = S.table(spark, d, "documents").select("doc_id", "text")
+    n = docs.count()
+    one = docs.select("doc_id", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z][a-z]+)"), F.lit(1)))).alias("token"))
+    ones = one.groupBy("token").agg(F.count(F.lit(1)).alias("ones"))
+    kept = ones.where(V.binary_entropy(F.col("ones") / F.lit(float(n))) >= 0.6 - V.EPS)  # common tokens only: as few as there can be
+    numbered = kept.select("token", (F.row_number().over(Window.orderBy("token")) - 1).cast("int").alias("f"))
+    rows = one.join(F.broadcast(numbered), "token")
+    return pairs.pair_stats_sparse(rows, "doc_id", "f", n).select("i", "j", "n11", r6("mi").alias("mi"))
+
+
+@query(f"{O.lattice(O.LINES, M, 5)} SELECT m AS mask, round(c, 6) + 0.0 AS c, (SELECT 3 * sum(w) FROM codes)::BIGINT AS rows FROM c WHERE m IN (1033, 2210, 4932)")
+def replicated_rows(spark: SparkSession, d: str) -> DataFrame:
+    """Every row three times: the same measures over thrice the rows."""
+    from ..operators.layout import bind
+
+    ds = bind(synth.scale_up(S.table(spark, d, "lineitem"), 3), X._specs(X.LINE_BITS))
+    return info.multi_information(ds, _planted(ds)).select("mask", r6("c").alias("c"), F.lit(ds.rows).cast("long").alias("rows"))
+
+
+@query()
+def stream_window_mi(spark: SparkSession, d: str) -> DataFrame:
+    """The windows of window_pair_mi from a stream of the event files; the windows that the watermark has not passed stay open."""
+    import uuid
+
+    from ..sources.durable import shared_dir
+
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    stream = S.read_event_stream(spark, f"{d}/events*.parquet", "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string")
+    q = windows.run_windows(stream, X.KINDS, _MASKS, "1 day", lambda df, _: df.write.mode("append").parquet(f"{base}/out"), f"{base}/state")
+    q.awaitTermination()
+    out = spark.read.schema("w_start timestamp, mask long, rows long, c double").parquet(f"{base}/out")
+    return out.select(F.date_format("w_start", "yyyy-MM-dd").alias("day"), "mask", "rows", r6("c").alias("c"))
+
+
 def queries() -> dict[str, Query]:
     return dict(QUERIES)
 
