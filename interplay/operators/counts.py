@@ -15,6 +15,8 @@ from .layout import Dataset, unpack
 
 #: Sets counted in one pass; more are counted in several.
 MAX_SETS = 200_000
+#: Row-by-set cells that a task holds at once.
+CELLS = 1 << 22
 
 
 def contingency(ds: Dataset, masks: DataFrame) -> DataFrame:
@@ -23,7 +25,7 @@ def contingency(ds: Dataset, masks: DataFrame) -> DataFrame:
     return ds.codes.crossJoin(few).groupBy("mask", F.col("code").bitwiseAND(F.col("mask")).alias("cell")).agg(F.sum("w").alias("n"))
 
 
-def dense_counts(ds: Dataset, members: np.ndarray, chunk: int = 4096) -> np.ndarray:
+def dense_counts(ds: Dataset, members: np.ndarray) -> np.ndarray:
     """Counts of the cells of equally large sets (a row of feature numbers each); cell bits in the order of the members."""
     sets, n = members.shape
     features, words = ds.features, ds.words
@@ -39,6 +41,7 @@ def dense_counts(ds: Dataset, members: np.ndarray, chunk: int = 4096) -> np.ndar
         total = np.zeros((len(sets_), 1 << width), np.int64)
         for batch in batches:
             values, w = unpack(batch, features, words)
+            chunk = max(1, CELLS // max(1, len(w)))
             for s in range(0, len(sets_), chunk):
                 part = sets_[s : s + chunk]
                 cell = np.zeros((len(values), len(part)), np.int64)
