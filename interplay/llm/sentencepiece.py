@@ -17,7 +17,8 @@ the ids of a text gives the text, but for that mark.
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+import zlib
+from collections.abc import Callable, Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
@@ -32,6 +33,8 @@ from .common import field, need, text_of, tokenizer_file, written
 MODEL = "piece_bpe_32k.model"
 HEAD_WORDS = 6_000_000
 LONG = 60
+#: Words whose lattices one task holds at once.
+WORDS_AT_ONCE = 20_000
 MARK = "▁"
 
 
@@ -99,19 +102,20 @@ def piece_table(spark: SparkSession, model: Model) -> DataFrame:
     return spark.createDataFrame([*model.pieces], "id int, piece string, score double")
 
 
-def lattice(words: DataFrame, model: Model) -> DataFrame:
-    """words (column word) with edges, the structs (s, e, id, score) of the pieces that match at characters s to e - 1."""
-    spark = words.sparkSession
-    parts = words.select("word", F.monotonically_increasing_id().alias("w"))
+def lattice(words: DataFrame, model: Model, keys: Sequence[str] = ("word",)) -> DataFrame:
+    """words (column word, and others) with edges, the structs (s, e, id, score) of the pieces that match at characters s to e - 1.
+
+    A word's edges are made where the word is, so grouping them moves nothing if words are partitioned by the keys.
+    """
+    parts = words.withColumn("w", F.monotonically_increasing_id())
     n = F.length("word")
     starts = parts.withColumn("s", F.explode(F.sequence(F.lit(0), n - 1)))
     spans = starts.withColumn("e", F.explode(F.sequence(F.col("s") + 1, F.least(F.col("s") + model.longest, n))))
     spans = spans.withColumn("piece", F.substring(F.col("word"), F.col("s") + 1, F.col("e") - F.col("s")))
-    edges = spans.join(F.broadcast(piece_table(spark, model)), "piece")
-    grouped = edges.groupBy("w", "word").agg(F.collect_list(F.struct("s", "e", "id", "score")).alias("edges"))
-    missing = words.join(grouped.select("word"), "word", "left_anti").select("word", F.lit(None).cast(grouped.schema["edges"].dataType).alias("edges")) if not model.bytes_ else None
-    out = grouped.select("word", "edges")
-    return out if missing is None else out.unionByName(missing)
+    edges = spans.join(F.broadcast(piece_table(words.sparkSession, model)), "piece", "left").where(F.col("id").isNotNull() | (F.col("e") == F.col("s") + 1))
+    edge = F.when(F.col("id").isNotNull(), F.struct("s", "e", "id", "score"))  # a character without a piece only keeps its word
+    others = [F.first(c).alias(c) for c in words.columns if c not in keys]
+    return edges.groupBy("w", *keys).agg(*others, F.collect_list(edge).alias("edges")).select(*words.columns, "edges")
 
 
 def _unknown_ids(model: Model, c: Column) -> Column:
@@ -234,20 +238,26 @@ def fold_long(word: str, edges: list[dict], model: Model) -> list[int]:
 
 
 def encode_words(words: DataFrame, model: Model) -> DataFrame:
-    """word, ids of each distinct word (column word; blanks as blanks)."""
-    edges = lattice(words.where("word <> '\\n'"), model)
+    """words (column word, blanks as blanks, and others) with ids; words should be distinct."""
+    edges = lattice(words, model, ["name"] if "name" in words.columns else ["word"])
     fold = merge_fold if model.kind == "bpe" else viterbi_fold
-    empty = F.array().cast("array<struct<s: int, e: int, id: int, score: double>>")
-    short = edges.where(F.length("word") <= LONG).select("word", fold(F.col("word"), F.coalesce("edges", empty), model).alias("ids"))
+    # a long word is folded as an empty one here; a conditional around the fold itself makes Spark 4.1 mix up its lambda variables
+    coded = edges.withColumn("ids", fold(F.when(F.length("word") <= LONG, F.col("word")).otherwise(F.lit("")), F.col("edges"), model))
+    coded = coded.withColumn("edges", F.when(F.length("word") > LONG, F.col("edges")))
+    schema = T.StructType([*words.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))])
+    at = words.columns.index("word")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = [fold_long(w, e or [], model) for w, e in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["word", "ids"])
+            edges_, ids = batch.column(batch.num_columns - 2), batch.column(batch.num_columns - 1)
+            if edges_.null_count < batch.num_rows:
+                own = ids.to_pylist()
+                for i in np.flatnonzero(edges_.is_valid().to_numpy(zero_copy_only=False)):
+                    own[i] = fold_long(batch.column(at)[i].as_py(), edges_[i].as_py(), model)
+                ids = pa.array(own, pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-2], ids], names=schema.names)
 
-    long = edges.where(F.length("word") > LONG).mapInArrow(run, "word string, ids array<int>")
-    line = words.where("word = '\\n'").limit(1).select("word", F.array(*[F.lit(i) for i in ([model.bytes_[10]] if model.bytes_ else [model.unknown])]).alias("ids"))
-    return short.unionByName(long).unionByName(line)
+    return coded.select(*words.columns, "edges", "ids").mapInArrow(run, schema)
 
 
 def _split(column: pa.Array, i: int, j: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -289,19 +299,20 @@ def distinct_words(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(unique.view(np.int64)), word, pa.array(n)], names=["name", "word", "n"])
 
     found = _marked(docs).mapInArrow(run, "name long, word string, n long")
-    return found.groupBy("name", "word").agg(F.sum("n").alias("n"))
+    return found.groupBy("name").agg(F.first("word").alias("word"), F.sum("n").alias("n"))
 
 
 class Table:
     """Ids by word hash, as three arrays."""
 
     def __init__(self, names: np.ndarray, sizes: np.ndarray, ids: np.ndarray):
-        self.names, self.ends, self.ids = names, np.append(0, np.cumsum(sizes)).astype(np.int64), ids
+        self.names, self.ends, self.ids = names, np.append(0, np.cumsum(sizes)).astype(np.int32), ids
 
     def find(self, names: np.ndarray) -> np.ndarray:
         """Rows of the words, -1 where there is none."""
         if not len(self.names):
             return np.full(len(names), -1)
+        names = names.view(np.int64)
         at = np.minimum(np.searchsorted(self.names, names), len(self.names) - 1)
         return np.where(self.names[at] == names, at, -1)
 
@@ -313,25 +324,30 @@ def _gather(ends: np.ndarray, values: np.ndarray, rows: np.ndarray) -> tuple[np.
     return values[np.arange(to[-1]) - np.repeat(to[:-1] - ends[rows], size)], size
 
 
-def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_WORDS) -> DataFrame:
-    """doc_id, text, ids of every row."""
+#: What a caller makes of encoded rows where they are made: from doc_id, marked texts and lists of ids to its own columns.
+Finish = Callable[[pa.Array, pa.Array, pa.ListArray], list[pa.Array]]
+
+
+def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_WORDS, finish: Finish | None = None, out: T.StructType | None = None) -> DataFrame:
+    """doc_id, text (as the model reads it, with a blank before it) and ids of every row; or what finish makes of them, with the schema out."""
     need(docs, "doc_id", "text")
     model = model or load(tokenizer_file(MODEL))
     spark = docs.sparkSession
-    counted = written(distinct_words(docs), "words")
-    coded = written(encode_words(counted.select("word"), model).withColumnRenamed("word", "_w").join(counted, F.col("_w") == F.col("word")).select("name", "n", "word", "ids"), "coded")
-    known = coded.count()
+    words = written(distinct_words(docs), "words")
+    known = words.count()
+    parts = words.repartition(max(1, -(-known // WORDS_AT_ONCE)), "name")  # a part's lattices are sorted in memory
+    coded = written(encode_words(parts, model).select("name", "n", "ids"), "coded")
     head = coded if known <= head_words else coded.orderBy(F.desc("n"), "name").limit(head_words)
-    got = head.select("name", "ids").toArrow()  # of bounded size
-    names = got.column("name").to_numpy().view(np.uint64)
-    lists = got.column("ids").combine_chunks()
-    lists = lists.combine_chunks() if isinstance(lists, pa.ChunkedArray) else lists
-    order = np.argsort(names)
-    begin = lists.offsets.to_numpy().astype(np.int64)
-    flat, size = _gather(begin, lists.values.to_numpy().astype(np.uint32 if len(model.texts) > 65536 else np.uint16), order)
-    shared = spark.sparkContext.broadcast(Table(names[order], size, flat))
-    del got, lists, names, order
-    schema = T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
+    got = head.select("name", "ids").orderBy("name").toArrow()  # of bounded size
+    names = got.column("name").to_numpy()
+    lists = got.column("ids").chunks
+    flat = np.concatenate([x.flatten().to_numpy().astype(np.uint32 if len(model.texts) > 65536 else np.uint16) for x in lists] or [np.zeros(0, np.uint16)])
+    size = np.concatenate([np.diff(x.offsets.to_numpy()) for x in lists] or [np.zeros(0, np.int32)])
+    del got, lists
+    shared = spark.sparkContext.broadcast(Table(names, size, flat))
+    del names, flat, size
+    schema = out or T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
+    finish = finish or (lambda *columns: list(columns))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = shared.value
@@ -344,15 +360,15 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
                 ids, size = _gather(t.ends, t.ids, row)
                 ends = np.append(0, np.cumsum(size))[starts]
                 own = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids.astype(np.int32)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), own], names=schema.names)
+                yield pa.RecordBatch.from_arrays(finish(batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), own), names=schema.names)
 
     texts = _marked(docs)
     if known <= head_words:
         return texts.mapInArrow(run, schema)
-    return _with_tail(texts, coded, shared, schema)
+    return _with_tail(texts, coded, shared, schema, finish)
 
 
-def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType) -> DataFrame:
+def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType, finish: Finish) -> DataFrame:
     """Ids where some words are not in the broadcast table: these are joined by name, and put between the others."""
     rows = written(texts.select(F.monotonically_increasing_id().alias("row"), "*"), "rows")
 
@@ -377,47 +393,49 @@ def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType)
                 row = t.find(names)
                 tail = {x["at"]: x["own"] for x in batch.column(2)[k].as_py() or []}
                 out.append([x for w, r in enumerate(row.tolist()) for x in (tail[w] if r < 0 else t.ids[t.ends[r] : t.ends[r + 1]].tolist())])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.list_(pa.int32()))], names=schema.names)
+            yield pa.RecordBatch.from_arrays(finish(batch.column(0), batch.column(1), pa.array(out, pa.list_(pa.int32()))), names=schema.names)
 
     return rows.join(found, "row", "left").select("doc_id", "text", "tail").mapInArrow(run, schema)
 
 
+class Decoder:
+    """Texts of lists of ids; bytes that are no UTF-8 become the replacement character."""
+
+    def __init__(self, model: Model):
+        self.ends = np.append(0, np.cumsum([len(t) for t in model.texts])).astype(np.int64)
+        self.flat = np.frombuffer(b"".join(model.texts), np.uint8)
+
+    def __call__(self, lists: pa.ListArray) -> list[str]:
+        n = pa.compute.fill_null(pa.compute.list_value_length(lists), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        raw, size = _gather(self.ends, self.flat, lists.flatten().to_numpy().astype(np.int64))
+        cuts = np.append(0, np.cumsum(size))[np.append(0, np.cumsum(n))]
+        return [raw[a:b].tobytes().decode("utf-8", "replace")[1:] for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
 def decode(rows: DataFrame, model: Model | None = None) -> DataFrame:
-    """rows (with ids) and decoded, the text of the ids; bytes that are no UTF-8 become the replacement character."""
-    model = model or load(tokenizer_file(MODEL))
-    sizes = np.array([len(t) for t in model.texts])
-    ends, flat = np.append(0, np.cumsum(sizes)), np.frombuffer(b"".join(model.texts), np.uint8)
+    """rows (with ids) and decoded, the text of the ids."""
+    need(rows, "ids")
+    decoder = Decoder(model or load(tokenizer_file(MODEL)))
     schema = T.StructType([*rows.schema.fields, T.StructField("decoded", T.StringType())])
     at = rows.columns.index("ids")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i in range(0, batch.num_rows, 500):
-                part = batch.slice(i, 500)
-                lists = part.column(at)
-                n = pa.compute.fill_null(pa.compute.list_value_length(lists), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-                raw, size = _gather(ends, flat, lists.flatten().to_numpy().astype(np.int64))
-                cuts = np.append(0, np.cumsum(size))[np.append(0, np.cumsum(n))]
-                texts = [raw[a:b].tobytes().decode("utf-8", "replace")[1:] for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], names=schema.names)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(decoder(batch.column(at)), pa.string())], names=schema.names)
 
     return rows.mapInArrow(run, schema)
 
 
 def encoded_documents(docs: DataFrame) -> DataFrame:
-    """doc_id, pieces, ids_crc32 (of the ids as little-endian 32-bit numbers), round_trip."""
+    """doc_id, pieces, ids_crc32 (of the ids as little-endian 32-bit numbers), round_trip (the ids decode to the text)."""
     model = load(tokenizer_file(MODEL))
-    rows = decode(encode(docs, model), model)
+    decoder = Decoder(model)
     schema = T.StructType([field(docs, "doc_id"), T.StructField("pieces", T.LongType()), T.StructField("ids_crc32", T.LongType()), T.StructField("round_trip", T.BooleanType())])
 
-    def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import zlib
-
-        for batch in batches:
-            lists = batch.column(1)
-            flat, ends = lists.values.to_numpy().astype("<u4"), lists.offsets.to_numpy()
-            crc = [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(ends).astype(np.int64)), pa.array(crc, pa.int64()), batch.column(2)], names=schema.names)
+    def digest(keys: pa.Array, texts: pa.Array, lists: pa.ListArray) -> list[pa.Array]:
+        flat, ends = lists.values.to_numpy().astype("<u4"), lists.offsets.to_numpy()
+        crc = [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+        same = [x == y[1:] for x, y in zip(decoder(lists), texts.to_pylist(), strict=True)]
+        return [keys, pa.array(np.diff(ends).astype(np.int64)), pa.array(crc, pa.int64()), pa.array(same, pa.bool_())]
 
-    same = F.col("decoded") == F.when(F.length("text") > 0, F.substring("text", 2, 1 << 30)).otherwise("")
-    return rows.select("doc_id", "ids", same.alias("round_trip")).mapInArrow(digest, schema)
+    return encode(docs, model, finish=digest, out=schema)
