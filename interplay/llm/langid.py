@@ -15,6 +15,7 @@ training rows every text is `und`.  Forward-backward runs over blocks, so that t
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -238,13 +239,26 @@ def held_out(key: str = "doc_id") -> Column:
 
 
 def learn(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Field | None:
-    """A field from a bounded sample: about fit_rows whole texts of each language, none of them held out."""
+    """A field from a bounded sample: about fit_rows whole texts of each language, none of them held out.
+
+    It is fitted in a single task of an executor; the driver only passes the few MB of weights on.
+    """
     need(docs, "doc_id", "text", "lang")
     rows = docs.where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull())
     share = rows.groupBy("lang").agg((F.lit(float(fit_rows)) / F.count(F.lit(1))).alias("share"))
     u = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)) / float(1 << 30)
-    got = rows.join(F.broadcast(share), "lang").where(u < F.col("share")).select("text", "lang").toArrow()
-    return train(got.column("text").to_pylist(), [str(x) for x in got.column("lang").to_pylist()])
+    sample = rows.join(F.broadcast(share), "lang").where(u < F.col("share")).select(F.xxhash64("doc_id", "text").alias("h"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
+
+    def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        texts, labels = [], []
+        for batch in batches:
+            texts += batch.column(1).to_pylist()
+            labels += batch.column(2).to_pylist()
+        if (found := train(texts, labels)) is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(found)], pa.binary())], names=["field"])
+
+    got = sample.repartition(1).sortWithinPartitions("h", "text", "lang").mapInArrow(fit, "field binary").collect()
+    return pickle.loads(got[0]["field"]) if got else None
 
 
 def _shares(column: pa.Array, i: int, j: int, field: Field) -> np.ndarray:

@@ -137,10 +137,9 @@ def fit(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 40) -> M
 def train(feats: DataFrame, labels: DataFrame, label: str = "quality", sample: int = SAMPLE) -> Model:
     known = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(F.col(label).cast("int")).alias("y"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    rows = feats.where("f is not null").join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).select("f", "y").toPandas()
-    if rows.empty:
-        return fit(np.zeros((0, 1)), np.zeros(0))
-    return fit(np.array(rows["f"].tolist(), float), (rows["y"].to_numpy() > 0).astype(float))
+    rows = feats.where("f is not null").join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).select("f", "y").toArrow()
+    x = np.array(rows.column("f").to_pylist(), float).reshape(-1, SHAPES)
+    return fit(x, (np.array(rows.column("y").to_pylist(), float) > 0).astype(float))
 
 
 def site_posteriors(chances: DataFrame) -> DataFrame:
