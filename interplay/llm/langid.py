@@ -319,8 +319,8 @@ def label_documents(docs: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
     return predicted(docs.select("doc_id", held_out().alias("held_out"), "text"), field).drop("text")
 
 
-def kept(docs: DataFrame, least: float = 0.5, fit_rows: int = FIT_ROWS) -> DataFrame:
-    """The documents most of whose words are in one language, with the columns of docs."""
+def kept(docs: DataFrame, least: float = 0.35, fit_rows: int = FIT_ROWS) -> DataFrame:
+    """The documents with a language that has a fair share of the words, with the columns of docs; code-switched ones stay."""
     field = learn(docs, fit_rows)
     rows = docs.select(F.struct(*docs.columns).alias("_doc"), F.col("text"))
     return predicted(rows, field).where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).select("_doc.*")
