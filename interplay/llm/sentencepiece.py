@@ -5,7 +5,8 @@ matches, the edges of the word's lattice, are grouped by word again.  A fold wit
 for unigram models Viterbi's best path by the sum of scores; for BPE models the best-scored adjacent merge, again and
 again, since BPE is not the path of the best sum.  Characters without a piece become bytes.  Texts then look their words up.
 
-A word is a run of blanks with what follows up to the next blank or line feed, or a line feed, as no piece reaches across.
+A word ends wherever no piece reaches across: between two bytes, the second of which begins a character, that are neighbours in no
+piece.  So blanks begin words, as they begin pieces, and most marks are words of their own.
 The HEAD_WORDS commonest words, or all where there are fewer, are broadcast as a table of numbers of known size; what is rarer
 is found by a shuffled join of the texts that have such words.
 
@@ -145,11 +146,11 @@ def merge_fold(word: Column, edges: Column, model: Model) -> Column:
     full = _bit(n + 1) - 1
 
     def merged(able: Column) -> Column:
-        def step(cuts: Column, _: Column) -> Column:
+        def step(cuts: Column, _: Column) -> Column:  # negative cuts: nothing is left to merge
             hit = F.get(F.filter(able, lambda x: (cuts.bitwiseAND(x["ends"]) == x["ends"]) & (F.bit_count(cuts.bitwiseAND(x["inner"])) == 1)), F.lit(0))
-            return F.coalesce(cuts.bitwiseAND(F.bitwise_not(hit["inner"])), cuts)
+            return F.when(cuts < 0, cuts).otherwise(F.coalesce(cuts.bitwiseAND(F.bitwise_not(hit["inner"])), -cuts))
 
-        return F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), full, step)
+        return F.abs(F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), full, step))
 
     return _let(F.when((n < 2) | (F.size(wide) == 0), full).otherwise(_let(ranked, merged)), lambda cuts: _ids(word, edges, cuts, n, model))
 
@@ -260,16 +261,25 @@ def encode_words(words: DataFrame, model: Model) -> DataFrame:
     return coded.select(*words.columns, "edges", "ids").mapInArrow(run, schema)
 
 
-def _split(column: pa.Array, i: int, j: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def joints(model: Model) -> np.ndarray:
+    """For each pair of bytes, whether a word may run on across them."""
+    out = np.zeros((256, 256), bool)
+    out[:, 0x80:0xC0] = True  # within a character
+    for _, piece, _ in model.pieces:
+        raw = np.frombuffer(piece.encode(), np.uint8)
+        out[raw[:-1], raw[1:]] = True
+    return out
+
+
+def _split(column: pa.Array, i: int, j: int, joint: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Bytes of texts i..j-1, where their words begin (and the end), the words' hashes, and where each text's words begin."""
     ends = np.frombuffer(column.buffers()[1], np.int32 if pa.types.is_string(column.type) else np.int64)[column.offset + i : column.offset + j + 1].astype(np.int64)
     if ends[-1] == ends[0]:
         return np.zeros(0, np.uint8), np.zeros(1, np.int64), np.zeros(0, np.uint64), np.zeros(j - i + 1, np.int64)
     raw = np.frombuffer(column.buffers()[2], np.uint8)[ends[0] : ends[-1]]
     ends = ends - ends[0]
-    blank, line = raw == 32, raw == 10
-    first = line.copy()
-    first[1:] |= line[:-1] | (blank[1:] & ~blank[:-1])
+    first = np.ones(len(raw), bool)
+    first[1:] = ~joint.ravel()[raw[:-1].astype(np.intp) << 8 | raw[1:]]
     first[ends[:-1][ends[:-1] < len(raw)]] = True
     a = np.append(np.flatnonzero(first), len(raw))
     total = np.zeros(len(raw) + 1, np.uint64)
@@ -284,13 +294,14 @@ def _marked(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.when(F.length(t) > 0, F.concat(F.lit(" "), t)).otherwise(t).alias("text"))
 
 
-def distinct_words(docs: DataFrame) -> DataFrame:
+def distinct_words(docs: DataFrame, model: Model) -> DataFrame:
     """name (hash), word, n of all words of the texts."""
+    joint = joints(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, j in hashing.chunks(batch.column(1)):
-                raw, a, names, _ = _split(batch.column(1), i, j)
+                raw, a, names, _ = _split(batch.column(1), i, j, joint)
                 unique, at, n = np.unique(names, return_index=True, return_counts=True)
                 size = a[at + 1] - a[at]
                 ends = np.append(0, np.cumsum(size))
@@ -312,9 +323,9 @@ class Table:
         """Rows of the words, -1 where there is none."""
         if not len(self.names):
             return np.full(len(names), -1)
-        names = names.view(np.int64)
-        at = np.minimum(np.searchsorted(self.names, names), len(self.names) - 1)
-        return np.where(self.names[at] == names, at, -1)
+        some, back = np.unique(names.view(np.int64), return_inverse=True)  # in order, so that the search stays near
+        at = np.minimum(np.searchsorted(self.names, some), len(self.names) - 1)
+        return np.where(self.names[at] == some, at, -1)[back]
 
 
 def _gather(ends: np.ndarray, values: np.ndarray, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -333,7 +344,7 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
     need(docs, "doc_id", "text")
     model = model or load(tokenizer_file(MODEL))
     spark = docs.sparkSession
-    words = written(distinct_words(docs), "words")
+    words = written(distinct_words(docs, model), "words")
     known = words.count()
     parts = words.repartition(max(1, -(-known // WORDS_AT_ONCE)), "name")  # a part's lattices are sorted in memory
     coded = written(encode_words(parts, model).select("name", "n", "ids"), "coded")
@@ -348,12 +359,13 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
     del names, flat, size
     schema = out or T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
     finish = finish or (lambda *columns: list(columns))
+    joint = joints(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = shared.value
         for batch in batches:
             for i, j in hashing.chunks(batch.column(1)):
-                _, _, names, starts = _split(batch.column(1), i, j)
+                _, _, names, starts = _split(batch.column(1), i, j, joint)
                 row = t.find(names)
                 if (row < 0).any():
                     raise ValueError("a word is not in the table")
@@ -365,17 +377,17 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
     texts = _marked(docs)
     if known <= head_words:
         return texts.mapInArrow(run, schema)
-    return _with_tail(texts, coded, shared, schema, finish)
+    return _with_tail(texts, coded, shared, schema, finish, joint)
 
 
-def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType, finish: Finish) -> DataFrame:
+def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType, finish: Finish, joint: np.ndarray) -> DataFrame:
     """Ids where some words are not in the broadcast table: these are joined by name, and put between the others."""
     rows = written(texts.select(F.monotonically_increasing_id().alias("row"), "*"), "rows")
 
     def rare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, j in hashing.chunks(batch.column(1)):
-                _, _, names, starts = _split(batch.column(1), i, j)
+                _, _, names, starts = _split(batch.column(1), i, j, joint)
                 at = np.flatnonzero(shared.value.find(names) < 0)
                 text = np.searchsorted(starts, at, "right") - 1
                 row = batch.column(0).to_numpy()[i:j][text]
@@ -389,7 +401,7 @@ def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType,
         for batch in batches:
             out = []
             for k in range(batch.num_rows):
-                _, _, names, _ = _split(batch.column(1), k, k + 1)
+                _, _, names, _ = _split(batch.column(1), k, k + 1, joint)
                 row = t.find(names)
                 tail = {x["at"]: x["own"] for x in batch.column(2)[k].as_py() or []}
                 out.append([x for w, r in enumerate(row.tolist()) for x in (tail[w] if r < 0 else t.ids[t.ends[r] : t.ends[r + 1]].tolist())])
