@@ -8,9 +8,8 @@ SIMILARITY.  Classes are the connected components of the links.
 
 Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal picks is first aligned as a star
 around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too; pairs within
-a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts, and has a number of
-pairs that grows with its square.  Its texts are sketched anew without the k-mers that many of them have: texts that are similar as a whole
-are so in the rest as well, and meet again with the same odds, while the others part.
+a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
+too, block by block and without a row for each, by how many words two texts can have in common at all; those with enough of them are aligned.
 
 Words are runs of letters, digits and non-ASCII characters, ASCII letters folded.  Texts of fewer than K words have one
 k-mer, all their words.  Nulls: a null text is empty; empty texts and those without a word are classes of equal texts.
@@ -32,10 +31,8 @@ from . import hashing
 from .common import field, lookup, need, text_of, written
 
 K, SKETCHES, PICKS, SIMILARITY = 5, 24, 3, 0.8
-#: A bucket with more open pairs than this for each of its texts is sketched anew.
-DIRECT = 16
-#: There, k-mers in more than COMMON of CHUNK texts of the bucket are left out, HOT_MERS of them at most (the commonest).
-COMMON, CHUNK, HOT_MERS = 16, 2048, 1 << 16
+#: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
+DIRECT, BLOCK, BINS, PLANES = 16, 1024, 512, 4
 
 
 def labelled(words: np.ndarray, starts: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -202,57 +199,62 @@ def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a binary, b binary")
 
 
-def _resketched(members: DataFrame, words: DataFrame, similarity: float, k: int, sketches: int, picks: int) -> DataFrame:
-    """Pairs (a, b) of members (mark, h, root, n) of large buckets, of different roots, that share a pick of uncommon k-mers."""
-    homes = members.groupBy("h", "root", "n").agg(F.min("mark").alias("home"))
-    sizes = homes.groupBy("home").agg(F.count(F.lit(1)).alias("size"))
-    texts = words.join(homes, "h").join(sizes, "home").withColumn("salt", F.pmod(F.xxhash64("h"), F.ceil(F.col("size") / CHUNK).cast("long")))
-    texts = written(texts.select("h", "root", "n", "words", "home", "salt").repartition("home", "salt"), "large")
+def _bags(words: DataFrame) -> DataFrame:
+    """h, bag and over: a bit for each of BINS bins that has 1, 2, ... PLANES of the text's words or more, and how many words are beyond that.
 
-    def mers_of(column: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
-        ends = column.offsets.to_numpy().astype(np.int64)
-        flat = column.values.to_numpy()[ends[0] : ends[-1]]
-        return labelled(flat.view(np.uint32).astype(np.uint64), ends - ends[0], k)
+    Words are labelled with how often they have occurred before, so that a common word is spread over many bins.
+    """
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, n = [], 0
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column(1)
+            ends = column.offsets.to_numpy().astype(np.int64)
+            flat = column.values.to_numpy()[ends[0] : ends[-1]].view(np.uint32).astype(np.uint64)
+            mers, begins = labelled(flat, ends - ends[0], 1)
+            text = np.repeat(np.arange(batch.num_rows), np.diff(begins))
+            bins = np.bincount(text * BINS + (mers % np.uint64(BINS)).astype(np.int64), minlength=batch.num_rows * BINS).reshape(-1, BINS)
+            bits = np.packbits(bins[:, None, :] > np.arange(PLANES)[None, :, None], axis=-1).reshape(batch.num_rows, -1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["h", "bag", "over"])
 
-        def flush() -> pa.RecordBatch:
-            mers, times = np.unique(np.concatenate(held), return_counts=True)
-            hot = times > COMMON
-            return pa.RecordBatch.from_arrays([pa.array(mers[hot].view(np.int64)), pa.array(times[hot])], names=["mer", "n"])
+    return words.select("h", "words").mapInArrow(run, "h binary, bag binary, over long")
 
-        for batch in batches:
-            held.append(mers_of(batch.column(0))[0])
-            n += batch.num_rows
-            if n >= CHUNK:
-                yield flush()
-                held, n = [], 0
-        if held:
-            yield flush()
-
-    found = texts.repartition("home", "salt").select("words").mapInArrow(count, "mer long, n long").groupBy("mer").agg(F.sum("n").alias("n"))
-    top = found.orderBy(F.desc("n"), "mer").limit(HOT_MERS).select("mer").toArrow().column("mer").to_numpy()  # of bounded size
-    shared = members.sparkSession.sparkContext.broadcast(np.sort(top.view(np.uint64)))
-
-    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            mers, begins = mers_of(batch.column(3))
-            hot = shared.value
-            at = np.minimum(np.searchsorted(hot, mers), max(len(hot) - 1, 0))
-            own = hot[at] != mers if len(hot) else np.ones(len(mers), bool)
-            left = np.concatenate(([0], np.cumsum(own)))[begins]
-            marks = picked(mers[own], left, sketches, picks)
-            lists = [m.tolist() if some else [] for m, some in zip(marks, np.diff(left) > 0, strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(lists, pa.list_(pa.int64()))], names=["h", "root", "n", "mark"])
-
-    again = texts.select("h", "root", "n", "words").mapInArrow(pick, "h binary, root binary, n int, mark array<long>").select("h", "root", "n", F.explode("mark").alias("mark"))
-    again = written(again, "marks")
-    again = again.join(again.groupBy("mark").count().where("count > 1"), "mark", "left_semi")
-    a = again.select("mark", F.col("h").alias("a"), F.col("root").alias("ra"), F.col("n").alias("na"))
-    b = again.select("mark", F.col("h").alias("b"), F.col("root").alias("rb"), F.col("n").alias("nb"))
-    near = F.least("na", "nb") >= F.greatest("na", "nb") * F.lit(similarity) - 1e-9
-    return a.join(b, "mark").where((F.col("a") < F.col("b")) & (F.col("ra") != F.col("rb")) & near).select("a", "b").distinct()
+
+def _blocked(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
+    """All pairs (a, b) of members (mark, h, root, n, m) of a bucket, of different roots, whose bags of words allow the similarity.
+
+    A bucket of m texts is dealt to blocks of about BLOCK, and each pair of blocks is compared in a task of its own.  Of two texts
+    at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
+    smaller number beyond the counted, add up to no less: no pair that would align is left out.
+    """
+    bags = written(_bags(words.join(members.select("h").distinct(), "h", "left_semi")), "bags")
+    dealt = members.withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int"))
+    dealt = dealt.select("mark", "h", "root", "n", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
+    dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "h", "root", "n", "block").join(bags, "h")
+
+    def run(t: pa.Table) -> pa.Table:
+        n = t.column("n").to_numpy().astype(np.int64)
+        order = np.argsort(n, kind="stable")
+        n = n[order]
+        h = np.array(t.column("h").to_pylist(), object)[order]
+        root = np.unique(np.array(t.column("root").to_pylist(), object), return_inverse=True)[1][order]
+        block = t.column("block").to_numpy()[order]
+        bag = np.frombuffer(b"".join(t.column("bag").to_pylist()), np.uint64).reshape(len(n), -1)[order]
+        over = t.column("over").to_numpy()[order]
+        one = t.column("i")[0].as_py() == t.column("j")[0].as_py()
+        least = n - ((1 - similarity) * n + 1e-9).astype(np.int64)
+        a, b = [], []
+        for x in range(len(n)):
+            end = np.searchsorted(least, n[x], "right")  # no longer text has enough words in common
+            if end <= x + 1:
+                continue
+            other = x + 1 + np.flatnonzero((root[x + 1 : end] != root[x]) & (one | (block[x + 1 : end] != block[x])))
+            common = np.bitwise_count(bag[x] & bag[other]).sum(1, dtype=np.int64) + np.minimum(over[x], over[other])
+            for y in other[common >= least[other]]:
+                a.append(min(h[x], h[y]))
+                b.append(max(h[x], h[y]))
+        return pa.table({"a": pa.array(a, pa.binary()), "b": pa.array(b, pa.binary())})
+
+    return dealt.groupBy("mark", "i", "j").applyInArrow(run, "a binary, b binary").distinct()
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -299,15 +301,15 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     placed = members.select("mark", "h", "n").join(roots, "h", "left").withColumn("root", F.coalesce("root", "h"))
     sizes = placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi"))
     open_ = sizes.groupBy("mark").agg(F.count(F.lit(1)).alias("k"), F.sum("c").alias("m"), F.sum(F.col("c") * F.col("c")).alias("cc")).where("k > 1")
-    open_ = written(open_.select("mark", ((F.col("m") * F.col("m") - F.col("cc")) / 2 > F.col("m") * DIRECT).alias("large")), "open")
+    open_ = written(open_.select("mark", "m", ((F.col("m") * F.col("m") - F.col("cc")) / 2 > F.col("m") * DIRECT).alias("large")), "open")
     sizes = sizes.join(open_.where("not large"), "mark", "left_semi")
     other = sizes.select("mark", F.col("root").alias("r2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
     meet = sizes.join(other, "mark").where((F.col("root") < F.col("r2")) & (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9))
     left = placed.select("mark", "root", F.col("h").alias("a"), F.col("n").alias("na"))
     right = placed.select("mark", F.col("root").alias("r2"), F.col("h").alias("b"), F.col("n").alias("nb"))
     rest = meet.select("mark", "root", "r2").join(left, ["mark", "root"]).join(right, ["mark", "r2"]).where(close("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    large = written(placed.join(open_.where("large"), "mark", "left_semi"), "large")
-    rest = rest.unionByName(_resketched(large, words, similarity, k, sketches, picks)).distinct()
+    large = written(placed.join(open_.where("large").select("mark", "m"), "mark"), "large")
+    rest = rest.unionByName(_blocked(large, words, similarity)).distinct()
     more = written(_aligned(rest, words, similarity), "links")
     if not more.isEmpty():
         roots = components(links.unionByName(more))

@@ -466,6 +466,34 @@ def test_classes(spark, docs, direct, monkeypatch):
     assert got == classes_by_force(rows)
 
 
+def test_bare_passages_among_longer_texts(spark):
+    """Every text of a bucket has the passage; the two that are little else are near copies of each other only."""
+    rng = random.Random(5)
+    passage = [f"shared{i}" for i in range(300)]
+    rows = [(i, " ".join(passage + [f"own{rng.randrange(10**6)}" for _ in range(rng.randrange(180, 240))])) for i in range(10, 308)]
+    rows += [(1, " ".join(passage)), (2, " ".join("edit" if i % 15 == 7 else w for i, w in enumerate(passage)))]
+    got = {r["doc_id"]: r["class_id"] for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: 1 if i == 2 else i for i, _ in rows}
+
+
+def test_no_pair_of_a_bucket_is_left_out(spark, monkeypatch):
+    monkeypatch.setattr(order_minhash, "BLOCK", 16)
+    rng = random.Random(6)
+    texts = []
+    for i in range(60):
+        base = [rng.randrange(40) for _ in range(rng.randrange(4, 30))]
+        texts += [base, [x if rng.random() > 0.15 else rng.randrange(40) for x in base]]
+    texts.append([7] * 400)
+    texts.append([7] * 380)
+    h = [bytes([i]) * 16 for i in range(len(texts))]
+    words = spark.createDataFrame(list(zip(h, texts, strict=True)), "h binary, words array<int>")
+    members = spark.createDataFrame([(1, x, x, len(t), len(texts)) for x, t in zip(h, texts, strict=True)], "mark long, h binary, root binary, n int, m long")
+    got = {(bytes(r["a"]), bytes(r["b"])) for r in order_minhash._aligned(order_minhash._blocked(members, words, 0.8), words, 0.8).collect()}
+    most = lambda x, y: order_minhash.within(max(len(x), len(y)), 0.8)
+    want = {(h[i], h[j]) for i, j in itertools.combinations(range(len(texts)), 2) if distance(texts[i], texts[j]) <= most(texts[i], texts[j])}
+    assert got == want and len(want) > 20
+
+
 def test_classes_on_odd_rows(spark, odd):
     got = order_minhash.near_duplicates(odd.withColumn("mark", F.lit(1)).withColumn("h", F.lit(2))).collect()
     assert len(got) == odd.count()
