@@ -6,6 +6,10 @@ an ordered pick with a probability that follows their edit similarity, not just
 candidates; candidates are aligned word by word within a band, and linked if 1 - distance / length of the longer is at least
 SIMILARITY.  Classes are the connected components of the links.
 
+Recall: at similarity 0.8 a pair whose longer text has n words keeps n - 1 - 2 * 0.2 n of its word pairs or more, wherever the edits are, so
+that 43 % of all word pairs of both are common to both and 24 sketches of two picks miss about 1 % of such pairs (0.3 % if the edits are
+scattered at random).  Texts of few words have few picks to share, so those of at most FEW words are sketched with one pick as well.
+
 Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal picks is first aligned as a star
 around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too; pairs within
 a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
@@ -30,7 +34,9 @@ from pyspark.sql.window import Window
 from . import hashing
 from .common import field, lookup, need, text_of, written
 
-K, SKETCHES, PICKS, SIMILARITY = 5, 24, 3, 0.8
+K, SKETCHES, PICKS, SIMILARITY = 2, 24, 2, 0.8
+#: Texts of at most so many words get marks of one pick besides.
+FEW = 30
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
 DIRECT, BLOCK, BINS, PLANES = 16, 1024, 512, 4
 
@@ -159,7 +165,11 @@ def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int =
             for i, j in hashing.chunks(text):
                 words, starts = hashing.words(text, i, j)
                 n = np.diff(starts)
-                marks = pa.FixedSizeListArray.from_arrays(pa.array(sketch(words, starts, k, sketches, picks).ravel()), sketches).cast(pa.list_(pa.int64()))
+                mers, begins = labelled(words, starts, k)
+                both = np.concatenate((picked(mers, begins, sketches, picks), picked(mers, begins, sketches, 1)), axis=1)
+                size = np.where(n == 0, 0, np.where(n <= FEW, 2 * sketches, sketches))
+                ends = np.concatenate(([0], np.cumsum(size))).astype(np.int32)
+                marks = pa.ListArray.from_arrays(pa.array(ends), pa.array(both[np.arange(2 * sketches) < size[:, None]]))
                 marks = pa.compute.if_else(pa.array(n > 0), marks, pa.scalar(None, marks.type))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), pa.array(n.astype("int32")), marks], names=schema.names)
 

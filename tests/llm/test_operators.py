@@ -470,7 +470,7 @@ def test_bare_passages_among_longer_texts(spark):
     """Every text of a bucket has the passage; the two that are little else are near copies of each other only."""
     rng = random.Random(5)
     passage = [f"shared{i}" for i in range(300)]
-    rows = [(i, " ".join(passage + [f"own{rng.randrange(10**6)}" for _ in range(rng.randrange(180, 240))])) for i in range(10, 308)]
+    rows = [(i, " ".join(passage + [f"own{rng.randrange(10**6)}" for _ in range(rng.randrange(180, 240))])) for i in range(10, 1008)]
     rows += [(1, " ".join(passage)), (2, " ".join("edit" if i % 15 == 7 else w for i, w in enumerate(passage)))]
     got = {r["doc_id"]: r["class_id"] for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {i: 1 if i == 2 else i for i, _ in rows}
@@ -494,6 +494,24 @@ def test_no_pair_of_a_bucket_is_left_out(spark, monkeypatch):
     assert got == want and len(want) > 20
 
 
+def test_scattered_edits_and_few_words(spark):
+    """Words replaced at random places, up to the similarity itself, and texts of few words."""
+    rng = random.Random(9)
+    rows, share = [], {}
+    for i in range(600):
+        a = [f"w{rng.randrange(10**7)}" for _ in range(100)]
+        share[i] = (10, 15, 20)[i % 3]
+        gone = set(rng.sample(range(100), share[i]))
+        rows += [(2 * i, " ".join(a)), (2 * i + 1, " ".join(f"e{rng.randrange(10**7)}" if j in gone else w for j, w in enumerate(a)))]
+    few = ["a1 a2 a3 a4 a5 a6", "a1 a2 a3 a4 a5 a6 a7", "b1 b2 b3 b4 b5 b6 b7 b8 b9", "b1 b2 b3 b4 edit b6 b7 b8 b9", "c1 c2 c3 c4 c5", "c1 c2 edit c4 c5", "d1 d2 d3 d4", "d1 d2 d3 edit"]
+    rows += [(5000 + i, t) for i, t in enumerate(few)]
+    got = {r["doc_id"]: r["class_id"] for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for s in (10, 15, 20):
+        found = [got[2 * i] == got[2 * i + 1] for i in share if share[i] == s]
+        assert sum(found) >= 0.98 * len(found), s
+    assert [got[5000 + i] for i in range(8)] == [5000, 5000, 5002, 5002, 5004, 5004, 5006, 5007]
+
+
 def test_classes_on_odd_rows(spark, odd):
     got = order_minhash.near_duplicates(odd.withColumn("mark", F.lit(1)).withColumn("h", F.lit(2))).collect()
     assert len(got) == odd.count()
