@@ -188,7 +188,8 @@ def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(starts.astype("int32")), pa.array((words >> np.uint64(32)).astype(np.uint32).view(np.int32)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), lists], names=["h", "words"])
 
-    texts = _nodes(docs).join(wanted.select(F.col("rep").alias("doc_id"), "h"), ["doc_id", "h"], "left_semi").select("h", "text")
+    nodes, read = _nodes(docs), wanted.select("rep", F.col("h").alias("_h"))
+    texts = nodes.join(read, (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep")), "left_semi").select("h", "text")
     return texts.mapInArrow(run, schema).dropDuplicates(["h"])
 
 

@@ -512,6 +512,14 @@ def test_scattered_edits_and_few_words(spark):
     assert [got[5000 + i] for i in range(8)] == [5000, 5000, 5002, 5002, 5004, 5004, 5006, 5007]
 
 
+def test_near_copies_without_doc_ids(spark):
+    a, b = ([f"{p}{i}" for i in range(60)] for p in "ab")
+    near = lambda w: " ".join(["edit", *w[1:]])
+    rows = [(None, " ".join(a)), (None, near(a)), (None, " ".join(b)), (7, near(b)), (8, "another text")]
+    got = sorted((r["doc_id"] or 0, r["class_id"] or 0, r["class_size"]) for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert [x[2] for x in got] == [2, 2, 2, 2, 1]
+
+
 def test_classes_on_odd_rows(spark, odd):
     got = order_minhash.near_duplicates(odd.withColumn("mark", F.lit(1)).withColumn("h", F.lit(2))).collect()
     assert len(got) == odd.count()
