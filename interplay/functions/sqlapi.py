@@ -51,17 +51,14 @@ class IrreducibleSets:
         self.args = (alpha, beta, max_size)
 
     def terminate(self):
-        from ..operators.search import Explorer
+        from ..operators.search import Explorer, Walked
 
         if not self.codes:
             return
         code, w = np.array(self.codes, np.int64), np.array(self.w, np.int64)
         m = int(code.max()).bit_length()
-        values = code[:, None] >> np.arange(m) & 1
-        x = values.astype(float)
-        both = (x * w[:, None]).T @ x
-        ham = np.rint(np.diag(both)[:, None] + np.diag(both)[None, :] - 2 * both)
-        walk = Explorer(values, w, [1] * m, float(self.args[0]), float(self.args[1]), int(self.args[2]), {"pair"}, True, "tight", ham)
+        data = Walked.of(code[:, None] >> np.arange(m) & 1, w, [1] * m)
+        walk = Explorer(data, float(self.args[0]), float(self.args[1]), int(self.args[2]), {"pair"}, True, "tight")
         for root in reversed(range(m)):
             walk.descend((root,), 0.0, 0.0)
         for members, c, _ in walk.found:

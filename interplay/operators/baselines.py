@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.measures import EPS
+from ..sources.durable import settled
+from .counts import contingency, set_cells
 from .info import all_sets, marginals
 from .lattice import join_step, subset_prune
 from .layout import Dataset
@@ -15,15 +17,23 @@ from .pairs import pair_stats
 
 def itemset_measures(ds: Dataset, sets: DataFrame) -> DataFrame:
     """sets with support, union, all_confidence (support over the largest single one) and coherence (support over union)."""
-    code, mask = F.col("code"), F.col("mask")
-    got = ds.codes.crossJoin(F.broadcast(sets.select("mask").distinct())).groupBy("mask").agg(
-        F.sum(F.when(code.bitwiseAND(mask) == mask, F.col("w")).otherwise(0)).alias("support"),
-        F.sum(F.when(code.bitwiseAND(mask) != 0, F.col("w")).otherwise(0)).alias("union"),
-    )
+    if ds.layout() == "packed":
+        cells = contingency(ds, sets)
+        full, some = F.col("cell") == F.col("mask"), F.col("cell") != 0
+        got = cells.groupBy("mask").agg(*_sums(full, some))
+        got = sets.join(got, "mask")
+    else:
+        cells = set_cells(ds, sets.select("members"))
+        full = F.col("cell") == F.call_function("shiftleft", F.lit(1).cast("long"), F.size("members")) - 1
+        got = sets.join(cells.groupBy("members").agg(*_sums(full, F.col("cell") != 0)), "members")
     ones = F.array(*[F.lit(n).cast("long") for n, _ in marginals(ds)])
     top = F.array_max(F.transform("members", lambda m: F.get(ones, m)))
     share = lambda n, d: F.when(d > 0, n / d).otherwise(F.lit(0.0))
-    return sets.join(got, "mask").withColumns({"all_confidence": share(F.col("support"), top), "coherence": share(F.col("support"), F.col("union"))})
+    return got.withColumns({"all_confidence": share(F.col("support"), top), "coherence": share(F.col("support"), F.col("union"))})
+
+
+def _sums(full: Column, some: Column) -> list[Column]:
+    return [F.sum(F.when(c, F.col("n")).otherwise(0)).alias(name) for c, name in ((full, "support"), (some, "union"))]
 
 
 def mine_patterns(ds: Dataset, measure: str, threshold: float, max_size: int) -> DataFrame:
@@ -35,7 +45,7 @@ def mine_patterns(ds: Dataset, measure: str, threshold: float, max_size: int) ->
     for size in range(2, max_size + 1):
         grown = subset_prune(join_step(level), level) if size > 2 else join_step(level)
         sets = grown.select("members", F.size("members").alias("size"), ds.mask(F.col("members")).alias("mask"))
-        kept = itemset_measures(ds, sets).where(F.col(measure) >= threshold - EPS).persist()
+        kept = settled(itemset_measures(ds, sets).where(F.col(measure) >= threshold - EPS), "patterns")
         out = kept if out is None else out.unionByName(kept)
         level = kept.select("members")
         if kept.isEmpty():
@@ -45,8 +55,23 @@ def mine_patterns(ds: Dataset, measure: str, threshold: float, max_size: int) ->
 
 def measure_distribution(ds: Dataset, size: int, measure: str) -> DataFrame:
     """All sets of a size with the measure, its cdf and `below`, the number of sets with a smaller value."""
-    w = Window.orderBy(F.round(measure, 9))
-    return itemset_measures(ds, all_sets(ds, [size])).withColumns({"cdf": F.cume_dist().over(w), "below": F.rank().over(w) - 1})
+    return placed(itemset_measures(ds, all_sets(ds, [size])), measure)
+
+
+def placed(df: DataFrame, column: str, buckets: int = 1024) -> DataFrame:
+    """df with cdf (the share of rows whose value, rounded, is no larger) and below (how many are smaller).
+
+    Equal values are merged first; running sums go bucket by bucket of values, so that no task sorts all rows.
+    """
+    df = settled(df.withColumn("_v", F.round(column, 9)), "placed")
+    span = df.agg(F.min("_v").alias("_lo"), F.max("_v").alias("_hi"), F.count(F.lit(1)).alias("_all"))
+    tally = df.groupBy("_v").agg(F.count(F.lit(1)).alias("_n")).join(F.broadcast(span), F.lit(True))
+    tally = tally.withColumn("_b", F.when(F.col("_hi") > F.col("_lo"), F.floor((F.col("_v") - F.col("_lo")) / (F.col("_hi") - F.col("_lo")) * (buckets - 1))).otherwise(0))
+    own = Window.partitionBy("_b").orderBy("_v").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # a row per bucket
+    before = tally.groupBy("_b").agg(F.sum("_n").alias("_s")).select("_b", F.coalesce(F.sum("_s").over(ahead), F.lit(0)).alias("_ahead"))
+    at = tally.withColumn("_inside", F.coalesce(F.sum("_n").over(own), F.lit(0))).join(F.broadcast(before), "_b").withColumn("below", F.col("_ahead") + F.col("_inside"))
+    return df.join(at.select("_v", "below", ((F.col("below") + F.col("_n")) / F.col("_all")).alias("cdf")), "_v").drop("_v")
 
 
 def histogram(df: DataFrame, column: str, low: float, high: float, bins: int) -> DataFrame:

@@ -57,6 +57,20 @@ def adding(ds: Dataset, grown: DataFrame, pairs: DataFrame, form: str = "paper")
     return out.withColumn("lb_add", F.greatest(F.col("lo") + F.get(own, F.col("x")) - F.col("_d"), F.col("lo") if form == "tight" else F.lit(0.0))).drop("_d")
 
 
+def submodular(sets: DataFrame, known: DataFrame) -> DataFrame:
+    """sets (members) with lb_sub, the most that two subsets less their intersection give: c(S-x) + c(S-y) - c(S-x-y).
+
+    known has members and c of all subsets that lack one member, and of those that lack two; sets of fewer than two members have 0.
+    """
+    zero = known.select("members", "c").where(F.size("members") > 1)  # smaller sets have none
+    two = sets.where(F.size("members") > 2).select("members", F.explode("members").alias("x")).select("members", "x", F.explode("members").alias("y")).where("x < y")
+    parts = two.select("members", *[F.array_remove("members", F.col(c)).alias(f"s{c}") for c in ("x", "y")], F.array_except("members", F.array("x", "y")).alias("sxy"))
+    for c in ("sx", "sy", "sxy"):
+        parts = parts.join(zero.select(F.col("members").alias(c), F.col("c").alias(f"c_{c}")), c, "left")
+    lb = parts.groupBy("members").agg(F.max(F.coalesce("c_sx", F.lit(0.0)) + F.coalesce("c_sy", F.lit(0.0)) - F.coalesce("c_sxy", F.lit(0.0))).alias("lb_sub"))
+    return sets.join(lb, "members", "left").withColumn("lb_sub", F.greatest(F.coalesce("lb_sub", F.lit(0.0)), F.lit(0.0)))
+
+
 def replacing(ds: Dataset, swapped: DataFrame, pairs: DataFrame, form: str = "paper", as_printed: bool = False) -> DataFrame:
     """swapped (old, new, lo, hi: the interval of the set with `old`) with lb_rep and ub_rep for the set with `new` instead.
 

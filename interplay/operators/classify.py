@@ -6,6 +6,7 @@ from collections.abc import Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .layout import Dataset
 
@@ -16,10 +17,12 @@ def combine_features(ds: Dataset, sets: Sequence[Sequence[int]]) -> DataFrame:
     The levels of a set are at most 2 to its width, so their table is small."""
     out = ds.codes
     for i, s in enumerate(sets):
-        mask = ds.mask_of(s)
-        cell = F.col("code").bitwiseAND(F.lit(mask))
-        cells = sorted(r["cell"] for r in ds.codes.select(cell.alias("cell")).distinct().collect())
-        table = ds.spark.createDataFrame([(c, k) for k, c in enumerate(cells)], f"_cell_{i} long, level_{i} int")
+        cell, at = F.lit(0).cast("long"), 0
+        for m in sorted(s):
+            cell = cell.bitwiseOR(F.call_function("shiftleft", ds.value(m).cast("long"), F.lit(at)))
+            at += ds.features[m].width
+        cells = ds.codes.select(cell.alias(f"_cell_{i}")).distinct()
+        table = cells.select(f"_cell_{i}", (F.row_number().over(Window.orderBy(f"_cell_{i}")) - 1).alias(f"level_{i}"))  # 2 to the set's width rows at most
         out = out.withColumn(f"_cell_{i}", cell).join(F.broadcast(table), f"_cell_{i}").drop(f"_cell_{i}")
     return out
 

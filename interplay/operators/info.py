@@ -13,8 +13,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..functions.measures import EPS, entropy_of
-from .counts import contingency
+from ..functions.measures import EPS
+from .counts import joint_entropies
 from .layout import Dataset
 
 
@@ -57,16 +57,15 @@ def member_entropy_sum(ds: Dataset, members: str = "members"):
     return F.aggregate(members, F.lit(0.0), lambda a, m: a + F.get(own, m))
 
 
-def entropy(ds: Dataset, sets: DataFrame) -> DataFrame:
+def entropy(ds: Dataset, sets: DataFrame, layout: str = "auto") -> DataFrame:
     """sets (members, size, mask) with their joint entropy h."""
-    cells = contingency(ds, sets)
-    h = cells.groupBy("mask").agg(entropy_of(F.col("n"), ds.rows).alias("h"))
-    return sets.join(h, "mask", "left").withColumn("h", F.greatest(F.coalesce("h", F.lit(0.0)), F.lit(0.0)))
+    h = joint_entropies(ds, sets, layout)
+    return sets.join(h, "members", "left").withColumn("h", F.greatest(F.coalesce("h", F.lit(0.0)), F.lit(0.0)))
 
 
-def multi_information(ds: Dataset, sets: DataFrame) -> DataFrame:
+def multi_information(ds: Dataset, sets: DataFrame, layout: str = "auto") -> DataFrame:
     """sets with h and c, the multi-information."""
-    return entropy(ds, sets).withColumn("c", F.greatest(member_entropy_sum(ds) - F.col("h"), F.lit(0.0)))
+    return entropy(ds, sets, layout).withColumn("c", F.greatest(member_entropy_sum(ds) - F.col("h"), F.lit(0.0)))
 
 
 def conditional_entropy(ds: Dataset, pairs: Iterable[tuple[Sequence[int], Sequence[int]]]) -> DataFrame:

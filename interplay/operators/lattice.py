@@ -85,27 +85,30 @@ def subset_prune(candidates: DataFrame, weak: DataFrame, *carried: Column) -> Da
     return counted.where(F.col("_n") == F.size("members")).drop("_n")
 
 
+def proper_subsets(members: Column) -> Column:
+    """All non-empty proper subsets, 2 to the size less 2 of them."""
+    index = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size(members)) - 2)
+    return F.transform(index, lambda i: F.filter(members, lambda m, k: F.call_function("shiftright", i, k).bitwiseAND(F.lit(1)) == 1))
+
+
 def is_irreducible(ds: Dataset, sets: DataFrame, alpha: float, beta: float, mode: str = "maximal") -> DataFrame:
     """members, size, mask, c, irreducible: strong, with weak proper subsets (all of them, or the maximal ones, which suffice)."""
     check_thresholds(alpha, beta)
     if mode not in ("all", "maximal"):
         raise ValueError(f"unknown mode {mode}")
     own = multi_information(ds, sets).select("members", "size", "mask", "c")
-    subs = sets.select("members", F.explode(without_each(F.col("members"))).alias("sub"))
-    if mode == "all":
-        index = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("members")) - 2)
-        pick = lambda i: F.filter("members", lambda m, k: F.call_function("shiftright", i, k).bitwiseAND(F.lit(1)) == 1)
-        subs = sets.where("size > 1").select("members", F.explode(F.transform(index, pick)).alias("sub"))
-    subs = subs.where(F.size("sub") > 1)
-    scored = multi_information(ds, subs.select("sub").distinct().select(F.col("sub").alias("members"), F.size("sub").alias("size"), ds.mask(F.col("sub")).alias("mask")))
+    of = proper_subsets if mode == "all" else without_each
+    subs = sets.where("size > 1").select("members", F.explode(of(F.col("members"))).alias("sub")).where(F.size("sub") > 1)
+    parts = subs.select(F.col("sub").alias("members")).distinct()
+    scored = multi_information(ds, parts.withColumns({"size": F.size("members"), "mask": ds.mask(F.col("members"))}))
     strong_subs = subs.join(scored.where(F.col("c") > alpha + EPS).select(F.col("members").alias("sub")), "sub", "left_semi").select("members").distinct().withColumn("_bad", F.lit(True))
     return own.join(strong_subs, "members", "left").select("members", "size", "mask", "c", ((F.col("c") >= beta - EPS) & F.col("_bad").isNull() & (F.col("size") > 1)).alias("irreducible"))
 
 
 def contained_pairs(result: DataFrame) -> DataFrame:
-    """Pairs of results of which one contains the other; there are none among irreducible sets."""
-    a, b = result.select(F.col("mask").alias("inner_mask")), result.select(F.col("mask").alias("outer_mask"))
-    return a.join(F.broadcast(b), (F.col("inner_mask").bitwiseAND(F.col("outer_mask")) == F.col("inner_mask")) & (F.col("inner_mask") != F.col("outer_mask")))
+    """inner_mask, outer_mask of results (members, mask) of which one contains the other; there are none among irreducible sets."""
+    outer = result.where("size > 1").select(F.col("mask").alias("outer_mask"), F.explode(proper_subsets(F.col("members"))).alias("members"))
+    return outer.join(result.select("members", F.col("mask").alias("inner_mask")), "members").select("inner_mask", "outer_mask")
 
 
 def closure_counterexamples(ds: Dataset, result: DataFrame) -> DataFrame:

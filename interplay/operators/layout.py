@@ -59,17 +59,37 @@ class Dataset:
     def index(self, name: str) -> int:
         return next(f.index for f in self.features if f.name == name)
 
-    def mask_of(self, members: Sequence[int]) -> int:
-        if self.words > 1:
-            raise ValueError("sets over more than one word have no single mask")
-        return sum(self.features[m].mask for m in members)
+    def mask_of(self, members: Sequence[int]) -> int | list[int]:
+        """The mask of a set as a number, or as one number per word."""
+        parts = [sum(f.mask for f in (self.features[m] for m in members) if f.word == w) for w in range(self.words)]
+        return parts[0] if self.words == 1 else parts
 
     def mask(self, members: Column) -> Column:
-        """The mask of a column of members; null if the codes have more than one word."""
-        if self.words > 1:
-            return F.lit(None).cast("long")
-        masks = F.array(*[F.lit(f.mask).cast("long") for f in self.features])
-        return F.aggregate(members, F.lit(0).cast("long"), lambda a, m: a.bitwiseOR(F.get(masks, m)))
+        """The mask of a column of members, of the type of the codes."""
+
+        def of(word: int) -> Column:
+            masks = F.array(*[F.lit(f.mask if f.word == word else 0).cast("long") for f in self.features])
+            return F.aggregate(members, F.lit(0).cast("long"), lambda a, m: a.bitwiseOR(F.get(masks, m)))
+
+        return of(0) if self.words == 1 else F.array(*[of(w) for w in range(self.words)])
+
+    def common(self, a: Column, b: Column) -> Column:
+        """The bits that two codes or masks have in common."""
+        return a.bitwiseAND(b) if self.words == 1 else F.zip_with(a, b, lambda x, y: x.bitwiseAND(y))
+
+    def distinct_codes(self) -> int:
+        """How many different rows there are; the codes are merged, so this only counts them."""
+        if "codes" not in self._cache:
+            self._cache["codes"] = self.codes.count()
+        return self._cache["codes"]
+
+    def layout(self) -> str:
+        """packed where codes condense (few distinct patterns), sliced otherwise."""
+        return "packed" if self.words == 1 and self.distinct_codes() * 4 <= max(self.rows, 1) else "sliced"
+
+    def release(self) -> None:
+        """Gives the merged codes' memory back."""
+        self.codes.unpersist()
 
     def catalogue(self) -> DataFrame:
         from .info import marginals
@@ -102,24 +122,6 @@ class Dataset:
         pairs = F.array(*[F.struct(F.lit(f.index).alias("feature"), self.value(f.index).cast("int").alias("value")) for f in self.features])
         return self.codes.select("code", "w", F.inline(pairs))
 
-    def blocks(self, block_rows: int = 1 << 16) -> DataFrame:
-        """Bit-sliced rows: block, n, slices (one bit string per feature, with its rows packed eight a byte)."""
-        features, words = self.features, self.words
-
-        def run(batches):
-            at = 0
-            for batch in batches:
-                bits, w = unpack(batch, features, words)
-                bits = np.repeat(bits, w, axis=0)
-                for s in range(0, len(bits), block_rows):
-                    part = np.packbits(bits[s : s + block_rows].astype(np.uint8), axis=0)
-                    yield pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([min(block_rows, len(bits) - s)], pa.int64()), pa.array([[c.tobytes() for c in part.T]], pa.list_(pa.binary()))], names=["block", "n", "slices"])
-                    at += 1
-
-        if not self.binary:
-            raise ValueError("only binary features can be sliced")
-        return self.codes.mapInArrow(run, "block long, n long, slices array<binary>")
-
 
 def replace_spec(f: Feature) -> FeatureSpec:
     return FeatureSpec(f.name, "", f.cardinality, f.group, f.position)
@@ -182,9 +184,3 @@ def unpack(batch: pa.RecordBatch, features: Sequence[Feature], words: int) -> tu
     flat = code.to_numpy().reshape(-1, 1) if words == 1 else code.flatten().to_numpy().reshape(-1, words)
     values = np.stack([flat[:, f.word] >> f.shift & ((1 << f.width) - 1) for f in features], 1) if features else np.zeros((len(w), 0), np.int64)
     return values, w
-
-
-def choose_layout(ds: Dataset) -> str:
-    """packed where codes condense (few distinct patterns), sliced otherwise."""
-    distinct = ds.codes.agg(F.approx_count_distinct("code").alias("n")).first()["n"]
-    return "packed" if ds.words == 1 and distinct * 4 <= max(ds.rows, 1) else "sliced"

@@ -20,9 +20,10 @@ def _information(n11: Column, ni: Column, nj: Column, rows: int) -> Column:
     return F.greatest(single(ni) + single(nj) - joint, F.lit(0.0))
 
 
-def _with_measures(counts: DataFrame, own: DataFrame, rows: int) -> DataFrame:
-    out = counts.join(F.broadcast(own.select(F.col("f").alias("i"), F.col("ones").alias("ni"))), "i").join(F.broadcast(own.select(F.col("f").alias("j"), F.col("ones").alias("nj"))), "j")
-    return out.select("i", "j", "n11", (F.col("ni") + F.col("nj") - 2 * F.col("n11")).alias("ham"), _information(F.col("n11"), F.col("ni"), F.col("nj"), rows).alias("mi"), "ni", "nj")
+def _with_measures(counts: DataFrame, rows: int) -> DataFrame:
+    """i, j, n11, ham, mi, ni, nj from counts with i, j, n11, ni, nj."""
+    n11, ni, nj = F.col("n11"), F.col("ni"), F.col("nj")
+    return counts.select("i", "j", "n11", (ni + nj - 2 * n11).alias("ham"), _information(n11, ni, nj, rows).alias("mi"), "ni", "nj")
 
 
 def pair_stats(ds: Dataset) -> DataFrame:
@@ -37,24 +38,30 @@ def pair_stats(ds: Dataset) -> DataFrame:
             x, w = unpack(batch, features, words)
             x = x.astype(float)
             total += (x * w[:, None]).T @ x
-        i, j = np.triu_indices(m)
-        yield pa.RecordBatch.from_arrays([pa.array(i.astype("int32")), pa.array(j.astype("int32")), pa.array(np.rint(total[i, j]).astype("int64"))], names=["i", "j", "n11"])
+        i, j = np.triu_indices(m, 1)
+        both, ones = np.rint(total[i, j]).astype("int64"), np.rint(np.diag(total)).astype("int64")
+        for s in range(0, len(i), 1 << 16):
+            e = s + (1 << 16)
+            yield pa.RecordBatch.from_arrays([pa.array(i[s:e].astype("int32")), pa.array(j[s:e].astype("int32")), *(pa.array(c[s:e]) for c in (both, ones[i], ones[j]))], names=["i", "j", "n11", "ni", "nj"])
 
-    counts = ds.codes.mapInArrow(gram, "i int, j int, n11 long").groupBy("i", "j").agg(F.sum("n11").alias("n11")).persist()
-    own = counts.where("i = j").select(F.col("i").alias("f"), F.col("n11").alias("ones"))
-    return _with_measures(counts.where("i < j"), own, ds.rows)
+    counts = ds.codes.select("code", "w").mapInArrow(gram, "i int, j int, n11 long, ni long, nj long")
+    return _with_measures(counts.groupBy("i", "j").agg(*[F.sum(c).alias(c) for c in ("n11", "ni", "nj")]), ds.rows)
 
 
-def pair_stats_sparse(presence: DataFrame, row: str, item: str, rows: int) -> DataFrame:
+def pair_stats_sparse(presence: DataFrame, row: str, item: str, rows: int, unmet: bool = True) -> DataFrame:
     """The same from transactions (row, item), by a self-join on the row; items are numbers.
 
-    Only pairs that occur together are listed.  The work is the sum of squared row lengths, so rows should be short.
+    Without unmet only pairs that occur together are listed.  The work is the sum of squared row lengths, so rows should be short.
     """
     one = presence.select(F.col(row).alias("r"), F.col(item).alias("f")).distinct()
-    own = one.groupBy("f").agg(F.count(F.lit(1)).alias("ones"))
+    own = one.groupBy("f").agg(F.count(F.lit(1)).alias("n"))
     other = one.select("r", F.col("f").alias("j"))
-    counts = one.withColumnRenamed("f", "i").join(other, "r").where("i < j").groupBy("i", "j").agg(F.count(F.lit(1)).alias("n11"))
-    return _with_measures(counts, own, rows)
+    met = one.withColumnRenamed("f", "i").join(other, "r").where("i < j").groupBy("i", "j").agg(F.count(F.lit(1)).alias("n11"))
+    i, j = own.select(F.col("f").alias("i"), F.col("n").alias("ni")), own.select(F.col("f").alias("j"), F.col("n").alias("nj"))
+    if not unmet:
+        return _with_measures(met.join(i, "i").join(j, "j"), rows)
+    every = i.join(j, F.col("i") < F.col("j"))  # of the items, all pairs of which are asked for
+    return _with_measures(every.join(met, ["i", "j"], "left").withColumn("n11", F.coalesce("n11", F.lit(0).cast("long"))), rows)
 
 
 def field_pairs(ds: Dataset) -> DataFrame:

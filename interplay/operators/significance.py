@@ -14,37 +14,31 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .counts import contingency
-from .info import kl_divergence, sets_frame
+from .info import kl_divergence
 from .layout import Dataset
 
 
 def joint_pmf(ds: Dataset, sets: DataFrame) -> DataFrame:
-    """mask, cell, n, p of each set's cells, empty cells included; members are binary."""
-    bits = F.transform("members", lambda m: F.call_function("shiftleft", F.lit(1).cast("long"), F.get(F.array(*[F.lit(f.shift) for f in ds.features]), m)))
+    """mask, cell, at, n, p of each set's cells, empty cells included; members are binary, and bit k of `at` is the k-th of them."""
     n = F.size("members")
-    cells = sets.withColumn("_bits", bits).select("mask", "members", "_bits", F.explode(F.sequence(F.lit(0), F.call_function("shiftleft", F.lit(1), n) - 1)).alias("_i"))
-    cell = F.aggregate(F.sequence(F.lit(0), n - 1), F.lit(0).cast("long"), lambda a, k: a.bitwiseOR(F.when(F.call_function("shiftright", F.col("_i"), k).bitwiseAND(F.lit(1)) == 1, F.get("_bits", k)).otherwise(F.lit(0).cast("long"))))
-    every = cells.select("mask", cell.alias("cell"))
+    cells = sets.withColumn("at", F.explode(F.sequence(F.lit(0), F.call_function("shiftleft", F.lit(1), n) - 1)))
+    ones = F.filter("members", lambda m, k: F.call_function("shiftright", F.col("at"), k).bitwiseAND(F.lit(1)) == 1)
+    every = cells.select("mask", ds.mask(ones).alias("cell"), "at")
     out = every.join(contingency(ds, sets), ["mask", "cell"], "left").withColumn("n", F.coalesce("n", F.lit(0)).cast("long"))
     return out.withColumn("p", F.col("n") / F.lit(float(max(ds.rows, 1))))
 
 
 def pairwise_superposition(ds: Dataset, sets: DataFrame, normalize: bool = True) -> DataFrame:
     """mask, cell, q: the superposition of the pairs of each set."""
-    of = F.array(*[F.lit(f.mask).cast("long") for f in ds.features])
+    named = lambda df: df.select("members", ds.mask(F.col("members")).alias("mask"))
     cells = joint_pmf(ds, sets).select("mask", "cell").join(sets.select("mask", "members"), "mask")
-    ones = sets.select(F.explode("members").alias("i")).distinct()
-    rows = [[m] for (m,) in ones.collect()]  # as many as the catalogue has features at most
-    low = sets.select(F.explode("members").alias("i"), "members").select("i", F.explode("members").alias("j")).where("i < j").distinct()
-    pair_sets = low.select(F.array("i", "j").alias("members")).withColumn("mask", ds.mask(F.col("members")))
-    pm = joint_pmf(ds, pair_sets).select(F.col("mask").alias("pm"), F.col("cell").alias("pc"), "p")
-    sm = joint_pmf(ds, sets_frame(ds, rows)).select(F.col("mask").alias("pm"), F.col("cell").alias("pc"), "p")
-    n = F.size("members")
-    pairs = cells.select("mask", "cell", "members", F.explode("members").alias("i")).select("mask", "cell", "members", "i", F.explode("members").alias("j")).where("i < j")
-    pairs = pairs.select("mask", "cell", F.get(of, F.col("i")).bitwiseOR(F.get(of, F.col("j"))).alias("pm"), F.lit(1.0).alias("power"))
-    singles = cells.select("mask", "cell", F.explode("members").alias("i"), (F.lit(2.0) - n).alias("power")).select("mask", "cell", F.get(of, F.col("i")).alias("pm"), "power")
-    parts = pairs.unionByName(singles).withColumn("pc", F.col("cell").bitwiseAND(F.col("pm")))
-    met = parts.join(F.broadcast(pm.unionByName(sm)), ["pm", "pc"])
+    two = sets.select(F.explode("members").alias("i"), "members").select("i", F.explode("members").alias("j")).where("i < j").distinct()
+    parts = named(two.select(F.array("i", "j").alias("members")).unionByName(sets.select(F.explode("members").alias("i")).distinct().select(F.array("i").alias("members"))))
+    pmf = joint_pmf(ds, parts).select(F.col("mask").alias("pm"), F.col("cell").alias("pc"), "p")
+    pairs = cells.select("mask", "cell", "members", F.explode("members").alias("i")).select("mask", "cell", "i", F.explode("members").alias("j")).where("i < j")
+    pairs = pairs.select("mask", "cell", ds.mask(F.array("i", "j")).alias("pm"), F.lit(1.0).alias("power"))
+    singles = cells.select("mask", "cell", F.explode("members").alias("i"), (F.lit(2.0) - F.size("members")).alias("power")).select("mask", "cell", ds.mask(F.array("i")).alias("pm"), "power")
+    met = pairs.unionByName(singles).withColumn("pc", ds.common(F.col("cell"), F.col("pm"))).join(pmf, ["pm", "pc"])
     product = met.groupBy("mask", "cell").agg(F.min("p").alias("_least"), F.sum(F.when(F.col("p") > 0, F.col("power") * F.ln("p")).otherwise(0.0)).alias("_s"))
     q = product.select("mask", "cell", F.when(F.col("_least") <= 0, 0.0).otherwise(F.exp("_s")).alias("q"))
     if not normalize:
@@ -61,21 +55,23 @@ def interaction_strength(ds: Dataset, sets: DataFrame, normalize: bool = True) -
 def bootstrap(ds: Dataset, sets: DataFrame, samples: int = 1000, seed: int = 0) -> DataFrame:
     """mask, replicate, kl of a sample from the observed distribution; one task per set, with all its cells (2 to the size)."""
     rows = ds.rows
-    cells = joint_pmf(ds, sets).select("mask", "cell", "n")
+    cells = joint_pmf(ds, sets).select("mask", "at", "n")
+    kind, words = ("long", 1) if ds.words == 1 else ("array<long>", ds.words)
 
     def draw(table):
         import numpy as np
         import pyarrow as pa
 
-        table = table.sort_by("cell")
-        mask, n = table.column("mask")[0].as_py(), table.column("n").to_numpy().astype(float)
+        table = table.sort_by("at")
+        mask, n = table.column("mask")[0], table.column("n").to_numpy().astype(float)
+        parts = [mask.as_py()] if words == 1 else mask.as_py()
         p = n / n.sum()
-        x = np.random.default_rng([seed, mask & 0xFFFFFFFF, mask >> 32 & 0xFFFFFFFF]).multinomial(rows, p, samples) / rows
+        x = np.random.default_rng([seed, *(x for m in parts for x in (m & 0xFFFFFFFF, m >> 32 & 0xFFFFFFFF))]).multinomial(rows, p, samples) / rows
         with np.errstate(divide="ignore", invalid="ignore"):
             kl = np.where(x > 0, x * np.log2(x / p), 0).sum(1)
-        return pa.table({"mask": pa.array(np.full(samples, mask), pa.int64()), "replicate": pa.array(np.arange(samples), pa.int32()), "kl": pa.array(np.maximum(kl, 0))})
+        return pa.table({"mask": pa.array([mask.as_py()] * samples, pa.int64() if words == 1 else pa.list_(pa.int64())), "replicate": pa.array(np.arange(samples), pa.int32()), "kl": pa.array(np.maximum(kl, 0))})
 
-    return cells.groupBy("mask").applyInArrow(draw, "mask long, replicate int, kl double")
+    return cells.groupBy("mask").applyInArrow(draw, f"mask {kind}, replicate int, kl double")
 
 
 def bootstrap_rows(ds: Dataset, sets: DataFrame, samples: int, seed: int = 0) -> DataFrame:
@@ -89,7 +85,7 @@ def bootstrap_rows(ds: Dataset, sets: DataFrame, samples: int, seed: int = 0) ->
         p /= k
     drawn = rows.withColumn("x", times).groupBy("replicate", "code").agg(F.sum("x").alias("x"))
     few = F.broadcast(sets.select("mask"))
-    cells = drawn.crossJoin(few).groupBy("replicate", "mask", F.col("code").bitwiseAND(F.col("mask")).alias("cell")).agg(F.sum("x").alias("x"))
+    cells = drawn.crossJoin(few).groupBy("replicate", "mask", ds.common(F.col("code"), F.col("mask")).alias("cell")).agg(F.sum("x").alias("x"))
     total = cells.groupBy("replicate", "mask").agg(F.sum("x").alias("t"))
     p = cells.join(total, ["replicate", "mask"]).select("replicate", "mask", "cell", (F.col("x") / F.col("t")).alias("p"))
     q = joint_pmf(ds, sets).select("mask", "cell", F.col("p").alias("q"))

@@ -8,20 +8,27 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..sources.durable import settled
 from .info import all_sets, multi_information
 from .lattice import without_each
 from .layout import Dataset
 
 
 def sample_sets(ds: Dataset, size: int = 3, n: int = 10_000, seed: int = 0) -> DataFrame:
-    """members of n random sets (fewer where draws repeat), or of all sets if there are no more than n."""
+    """members of n random sets (fewer where draws repeat), or of all sets if there are no more than n.
+
+    Draw d picks its k-th member among the first m - size + k + 1 features, by a hash of (d, k, seed), and where that is picked
+    already takes the last of these: each set is as likely as any other, whatever the number of features.
+    """
     m = len(ds.features)
     if comb(m, size) <= n:
         return all_sets(ds, [size])
-    # a draw: the `size` features with the smallest hashes of (draw, feature)
-    order = F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(m - 1)), lambda i: F.struct(F.xxhash64(F.col("id"), i, F.lit(seed)).alias("h"), i.cast("int").alias("m"))))
-    members = F.array_sort(F.transform(F.slice(order, 1, size), lambda x: x["m"]))
-    out = ds.spark.range(n).select(members.alias("members")).distinct()
+    picks = F.array().cast("array<int>")
+    for k in range(size):
+        last = m - size + k
+        x = F.pmod(F.conv(F.substring(F.md5(F.concat_ws(":", F.col("id").cast("string"), F.lit(str(k)), F.lit(str(seed)))), 1, 12), 16, 10).cast("long"), F.lit(last + 1)).cast("int")
+        picks = F.concat(picks, F.array(F.when(F.array_contains(picks, x), F.lit(last)).otherwise(x)))
+    out = ds.spark.range(n).select(F.array_sort(picks).alias("members")).distinct()
     return out.select("members", F.size("members").alias("size"), ds.mask(F.col("members")).alias("mask"))
 
 
@@ -30,7 +37,7 @@ def with_gap(ds: Dataset, sets: DataFrame) -> DataFrame:
     subs = sets.select("members", F.explode(without_each(F.col("members"))).alias("sub"))
     parts = subs.select(F.col("sub").alias("members")).distinct()
     every = sets.select("members").unionByName(parts).distinct().select("members", F.size("members").alias("size"), ds.mask(F.col("members")).alias("mask"))
-    c = multi_information(ds, every).select("members", "c").persist()
+    c = settled(multi_information(ds, every).select("members", "c"), "sampled")
     most = subs.join(c.select(F.col("members").alias("sub"), F.col("c").alias("sc")), "sub").groupBy("members").agg(F.max("sc").alias("most"))
     return sets.join(c, "members").join(most, "members").withColumn("gap", F.col("c") - F.col("most"))
 

@@ -9,9 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or a temporary one where it is unset (local runs)."""
+    """The folder that all executors share: spark.checkpoint.dir.
+
+    Where it is unset a temporary folder of this machine stands in, which only a local master may use.
+    """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="interplay-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -21,4 +26,16 @@ def settled(df: DataFrame, hint: str) -> DataFrame:
     """df, written to the shared folder and read again: later plans start there."""
     path = f"{shared_dir(df.sparkSession)}/{hint}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._settled_at = path
+    return out
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Removes tables that settled() made and that no plan, not even a later task's retry, reads any more."""
+    for df in tables:
+        path = df.__dict__.pop("_settled_at", None)
+        if path is not None:
+            sc = df.sparkSession.sparkContext
+            at = sc._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)

@@ -117,7 +117,7 @@ def test_more_than_one_word(spark):
     wide = {(r["i"], r["j"]): round(r["mi"], 9) for r in pairs.pair_stats(ds).collect()}
     assert all(wide[at[i], at[j]] == v for (i, j), v in got.items()) and len(wide) == 90 * 89 // 2
     sets = info.sets_frame(ds, [[0, 70, 89], [1, 2, 71]])
-    c = {tuple(r["members"]): round(r["c"], 9) for r in search.scored(ds, sets, "sliced").collect()}
+    c = {tuple(r["members"]): round(r["c"], 9) for r in info.multi_information(ds, sets, "sliced").collect()}
     d = {tuple(at[m] for m in r["members"]): round(r["c"], 9) for r in info.multi_information(few, info.sets_frame(few, [[0, 3, 5], [1, 2, 4]])).collect()}
     assert c == d
     part = search.sample_features(ds, 12, 1)
