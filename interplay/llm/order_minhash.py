@@ -2,15 +2,16 @@
 
 Each text's k-mers are runs of K words, labelled with how often they have occurred before in the text.  Every one of SKETCHES
 hash functions picks the PICKS labelled k-mers with the smallest hashes and keeps them in text order; two texts share such
-an ordered pick with a probability that follows their edit similarity, not just their sets.  Texts that share a pick are
+an ordered pick, a mark, with a probability that follows their edit similarity, not just their sets.  Texts that share a mark are
 candidates; candidates are aligned word by word within a band, and linked if 1 - distance / length of the longer is at least
 SIMILARITY.  Classes are the connected components of the links.
 
-Recall: at similarity 0.8 a pair whose longer text has n words keeps n - 1 - 2 * 0.2 n of its word pairs or more, wherever the edits are, so
-that 43 % of all word pairs of both are common to both and 24 sketches of two picks miss about 1 % of such pairs (0.3 % if the edits are
-scattered at random).  Texts of few words have few picks to share, so those of at most FEW words are sketched with one pick as well.
+Recall: with edits scattered at random a pair at word similarity s keeps some s to the power K of its k-mers, J = s^K / (2 - s^K) of both
+texts', and is a candidate but for (1 - J^PICKS)^SKETCHES: at s = 0.80, 0.85 and 0.90 by calculation 86 %, 98 % and over 99.9 % are found, and more where
+edits stand together.  Texts of few words lose most of their runs of K with a single edit, so those of at most FEW words are
+sketched by SHORT_K-mers instead; texts a little longer, up to what can align with such a text, have both kinds of marks.
 
-Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal picks is first aligned as a star
+Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal marks is first aligned as a star
 around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too; pairs within
 a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
 too, block by block and without a row for each, by how many words two texts can have in common at all; those with enough of them are aligned.
@@ -31,12 +32,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from ..sources.durable import dropped
 from . import hashing
 from .common import field, lookup, need, text_of, written
 
-K, SKETCHES, PICKS, SIMILARITY = 2, 24, 2, 0.8
-#: Texts of at most so many words get marks of one pick besides.
-FEW = 30
+K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
+#: Texts of at most FEW words are sketched by runs of SHORT_K words.
+FEW, SHORT_K, SHORT_SKETCHES = 50, 2, 24
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
 DIRECT, BLOCK, BINS, PLANES = 16, 1024, 512, 4
 
@@ -70,24 +72,27 @@ def sketch(words: np.ndarray, starts: np.ndarray, k: int = K, sketches: int = SK
 
 
 def picked(mers: np.ndarray, begins: np.ndarray, sketches: int, picks: int) -> np.ndarray:
-    """The picks from the k-mers of each text; 0 for a text without any."""
+    """The marks from the k-mers of each text; 0 for a text without any."""
     U = np.uint64
     some = np.flatnonzero(np.diff(begins))
     out = np.zeros((len(begins) - 1, sketches), U)
     if not len(some):
         return out.view(np.int64)
     first, size = begins[:-1][some], np.diff(begins)[some]
-    row = np.repeat(np.arange(len(some)), size)
-    top = U(2**64 - 1)
+    low = U((1 << len(mers).bit_length()) - 1)  # a k-mer's place stands in the low bits of its hash, so that a minimum tells both
+    place, top = np.arange(len(mers), dtype=U), U(2**64 - 1)
+    seeds = hashing.mixed(np.arange(1, 2 * sketches + 1, dtype=U))
     for s in range(sketches):
-        v = hashing.mixed(mers ^ U((s + 1) * 0xD6E8FEB86659FD93 % 2**64))
+        v = (mers ^ seeds[2 * s]) * (seeds[2 * s + 1] | U(1))
+        v ^= v >> U(32)
+        v *= U(0x94D049BB133111EB)
+        v &= ~low
+        v |= place
         places = np.full((len(some), picks), len(mers))
         for p in range(picks):
-            least = np.minimum.reduceat(v, first)
-            hit = np.flatnonzero((v == least[row]) & (v != top))
-            rows, one = np.unique(row[hit], return_index=True)
-            places[rows, p] = hit[one]
-            v[hit[one]] = top
+            more = size > p
+            places[more, p] = (np.minimum.reduceat(v, first) & low).astype(np.int64)[more]
+            v[places[more, p]] = top
         places.sort(axis=1)
         name = np.full(len(some), U(s + 1))
         for p in range(picks):
@@ -96,31 +101,38 @@ def picked(mers: np.ndarray, begins: np.ndarray, sketches: int, picks: int) -> n
     return out.view(np.int64)
 
 
-def banded_distance(a: list[int], b: list[int], most: int) -> int:
+def banded_distance(a: np.ndarray, b: np.ndarray, most: int) -> int:
     """Edit distance (insert, delete, replace) of two word sequences if it is at most `most`, else most + 1.
 
     Only the diagonals within the band are computed; the differences along a column of the band are two bit vectors
-    of a Python integer.  The band starts narrow and doubles until the distance fits in it.
+    of a Python integer.  The band starts at what the words that only one of the two has ask for, and doubles until the distance fits in it.
     """
+    a, b = np.asarray(a), np.asarray(b)
     if len(a) > len(b):
         a, b = b, a
-    i, m, n = 0, len(a), len(b)
-    while i < m and a[i] == b[i]:
-        i += 1
-    j = 0
-    while j < m - i and a[m - 1 - j] == b[n - 1 - j]:
-        j += 1
-    a, b = a[i : m - j], b[i : n - j]
     m, n = len(a), len(b)
     if n - m > most:
         return most + 1
+    other = np.flatnonzero(a != b[:m])
+    i = int(other[0]) if len(other) else m
+    a, b = a[i:], b[i:]
+    m, n = len(a), len(b)
+    other = np.flatnonzero(a[::-1] != b[::-1][:m])
+    j = int(other[0]) if len(other) else m
+    a, b = a[: m - j], b[: n - j]
+    m, n = len(a), len(b)
     if not m:
         return n
+    both, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    least = n - int(np.minimum(np.bincount(at[:m], minlength=len(both)), np.bincount(at[m:], minlength=len(both))).sum())
+    if least > most:
+        return most + 1
     where: dict[int, int] = {}
-    for i, x in enumerate(a):
+    for i, x in enumerate(at[:m].tolist()):
         where[x] = where.get(x, 0) | 1 << i
-    k = min(most, max(8, n - m))
-    while (d := _in_band(where, m, b, k)) > k and k < most:
+    rest = at[m:].tolist()
+    k = min(most, max(8, n - m, least + least // 4 + 2))
+    while (d := _in_band(where, m, rest, k)) > k and k < most:
         k = min(most, 2 * k)
     return min(d, most + 1)
 
@@ -155,7 +167,24 @@ def _nodes(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.unhex(F.md5(text_of())).alias("h"), text_of().alias("text"))
 
 
-def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> DataFrame:
+def marks_of(words: np.ndarray, starts: np.ndarray, k: int = K, sketches: int = SKETCHES, picks: int = PICKS, similarity: float = SIMILARITY) -> tuple[np.ndarray, np.ndarray]:
+    """All marks of the texts end to end, and where each text's begin: of k-mers for more than FEW words, of shorter ones up to a little more than FEW."""
+    n = np.diff(starts)
+    long, short = n > FEW, (n > 0) & (n * similarity <= FEW)
+    count = long * sketches + short * SHORT_SKETCHES
+    ends = np.concatenate(([0], np.cumsum(count)))
+    out = np.zeros(ends[-1], np.int64)
+    for kind, size, run, before in ((long, sketches, k, np.zeros(len(n), np.int64)), (short, SHORT_SKETCHES, SHORT_K, long * sketches)):
+        if kind.any():
+            at = np.flatnonzero(kind)
+            own = np.concatenate(([0], np.cumsum(n[at])))
+            flat = words[np.arange(own[-1]) + np.repeat(starts[:-1][at] - own[:-1], n[at])]
+            found = picked(*labelled(flat, own, run), size, picks)
+            out[((ends[:-1] + before)[at][:, None] + np.arange(size)).ravel()] = (found ^ (0x5A5A5A5A if run == SHORT_K else 0)).ravel()
+    return out, ends
+
+
+def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int = PICKS, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, h (128 bits that stand for the text), n (words), sketch (null without a word)."""
     schema = T.StructType([field(docs, "doc_id"), T.StructField("h", T.BinaryType()), T.StructField("n", T.IntegerType()), T.StructField("sketch", T.ArrayType(T.LongType()))])
 
@@ -165,11 +194,8 @@ def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int =
             for i, j in hashing.chunks(text):
                 words, starts = hashing.words(text, i, j)
                 n = np.diff(starts)
-                mers, begins = labelled(words, starts, k)
-                both = np.concatenate((picked(mers, begins, sketches, picks), picked(mers, begins, sketches, 1)), axis=1)
-                size = np.where(n == 0, 0, np.where(n <= FEW, 2 * sketches, sketches))
-                ends = np.concatenate(([0], np.cumsum(size))).astype(np.int32)
-                marks = pa.ListArray.from_arrays(pa.array(ends), pa.array(both[np.arange(2 * sketches) < size[:, None]]))
+                flat, ends = marks_of(words, starts, k, sketches, picks, similarity)
+                marks = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(flat))
                 marks = pa.compute.if_else(pa.array(n > 0), marks, pa.scalar(None, marks.type))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), pa.array(n.astype("int32")), marks], names=schema.names)
 
@@ -177,8 +203,8 @@ def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int =
 
 
 def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """h and the words (32 bits each) of the wanted texts; wanted has h and rep, the document to read the text from."""
-    schema = "h binary, words array<int>"
+    """id and the words (32 bits each) of the wanted texts; wanted has id, h and rep, the document to read the text from."""
+    schema = "id long, words array<int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -186,11 +212,11 @@ def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             for i, j in hashing.chunks(text):
                 words, starts = hashing.words(text, i, j)
                 lists = pa.ListArray.from_arrays(pa.array(starts.astype("int32")), pa.array((words >> np.uint64(32)).astype(np.uint32).view(np.int32)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), lists], names=["h", "words"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), lists], names=["id", "words"])
 
-    nodes, read = _nodes(docs), wanted.select("rep", F.col("h").alias("_h"))
-    texts = nodes.join(read, (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep")), "left_semi").select("h", "text")
-    return texts.mapInArrow(run, schema).dropDuplicates(["h"])
+    read = wanted.select("id", "rep", F.col("h").alias("_h"))
+    texts = _nodes(docs).join(read, (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select("id", "text")
+    return texts.mapInArrow(run, schema).dropDuplicates(["id"])
 
 
 def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
@@ -198,20 +224,22 @@ def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = x.as_py(), y.as_py()
-                most = within(max(len(x), len(y)), similarity)
-                keep.append(banded_distance(x, y, most) <= most)
+            sides = []
+            for c in (2, 3):
+                ends = batch.column(c).offsets.to_numpy()
+                flat = batch.column(c).values.to_numpy()
+                sides.append([flat[p:q] for p, q in zip(ends[:-1], ends[1:], strict=True)])
+            most = [within(max(len(x), len(y)), similarity) for x, y in zip(*sides, strict=True)]
+            keep = [banded_distance(x, y, d) <= d for x, y, d in zip(*sides, most, strict=True)]
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    left = words.select(F.col("h").alias("a"), F.col("words").alias("x"))
-    right = words.select(F.col("h").alias("b"), F.col("words").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a binary, b binary")
+    left = words.select(F.col("id").alias("a"), F.col("words").alias("x"))
+    right = words.select(F.col("id").alias("b"), F.col("words").alias("y"))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
 def _bags(words: DataFrame) -> DataFrame:
-    """h, bag and over: a bit for each of BINS bins that has 1, 2, ... PLANES of the text's words or more, and how many words are beyond that.
+    """id, bag and over: a bit for each of BINS bins that has 1, 2, ... PLANES of the text's words or more, and how many words are beyond that.
 
     Words are labelled with how often they have occurred before, so that a common word is spread over many bins.
     """
@@ -225,72 +253,79 @@ def _bags(words: DataFrame) -> DataFrame:
             text = np.repeat(np.arange(batch.num_rows), np.diff(begins))
             bins = np.bincount(text * BINS + (mers % np.uint64(BINS)).astype(np.int64), minlength=batch.num_rows * BINS).reshape(-1, BINS)
             bits = np.packbits(bins[:, None, :] > np.arange(PLANES)[None, :, None], axis=-1).reshape(batch.num_rows, -1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["h", "bag", "over"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["id", "bag", "over"])
 
-    return words.select("h", "words").mapInArrow(run, "h binary, bag binary, over long")
+    return words.select("id", "words").mapInArrow(run, "id long, bag binary, over long")
 
 
 def _blocked(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
-    """All pairs (a, b) of members (mark, h, root, n, m) of a bucket, of different roots, whose bags of words allow the similarity.
+    """All pairs (a, b) of members (mark, id, root, n, m) of a bucket, of different roots, whose bags of words allow the similarity.
 
     A bucket of m texts is dealt to blocks of about BLOCK, and each pair of blocks is compared in a task of its own.  Of two texts
     at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
     smaller number beyond the counted, add up to no less: no pair that would align is left out.
     """
-    bags = written(_bags(words.join(members.select("h").distinct(), "h", "left_semi")), "bags")
-    dealt = members.withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int"))
-    dealt = dealt.select("mark", "h", "root", "n", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
-    dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "h", "root", "n", "block").join(bags, "h")
+    bags = written(_bags(words.join(members.select("id").distinct(), "id", "left_semi")), "bags")
+    dealt = members.withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    dealt = dealt.select("mark", "id", "root", "n", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
+    dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "id", "root", "n", "block").join(bags, "id")
 
     def run(t: pa.Table) -> pa.Table:
         n = t.column("n").to_numpy().astype(np.int64)
         order = np.argsort(n, kind="stable")
         n = n[order]
-        h = np.array(t.column("h").to_pylist(), object)[order]
-        root = np.unique(np.array(t.column("root").to_pylist(), object), return_inverse=True)[1][order]
-        block = t.column("block").to_numpy()[order]
+        ids, root, block, over = (t.column(c).to_numpy()[order] for c in ("id", "root", "block", "over"))
         bag = np.frombuffer(b"".join(t.column("bag").to_pylist()), np.uint64).reshape(len(n), -1)[order]
-        over = t.column("over").to_numpy()[order]
         one = t.column("i")[0].as_py() == t.column("j")[0].as_py()
         least = n - ((1 - similarity) * n + 1e-9).astype(np.int64)
-        a, b = [], []
+        a, b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for x in range(len(n)):
             end = np.searchsorted(least, n[x], "right")  # no longer text has enough words in common
             if end <= x + 1:
                 continue
             other = x + 1 + np.flatnonzero((root[x + 1 : end] != root[x]) & (one | (block[x + 1 : end] != block[x])))
             common = np.bitwise_count(bag[x] & bag[other]).sum(1, dtype=np.int64) + np.minimum(over[x], over[other])
-            for y in other[common >= least[other]]:
-                a.append(min(h[x], h[y]))
-                b.append(max(h[x], h[y]))
-        return pa.table({"a": pa.array(a, pa.binary()), "b": pa.array(b, pa.binary())})
+            met = ids[other[common >= least[other]]]
+            a.append(np.minimum(met, ids[x]))
+            b.append(np.maximum(met, ids[x]))
+        return pa.table({"a": np.concatenate(a), "b": np.concatenate(b)})
 
-    return dealt.groupBy("mark", "i", "j").applyInArrow(run, "a binary, b binary").distinct()
+    return dealt.groupBy("mark", "i", "j").applyInArrow(run, "a long, b long").distinct()
 
 
 def components(links: DataFrame) -> DataFrame:
-    """h and root, the smallest h of its component, for all texts with a link.
+    """id and root, the smallest id of its component, for all texts with a link.
 
     Each round hooks every root to the smallest root across a link, then follows pointers twice; a chain of roots shrinks
-    by more than half a round.
+    by more than half a round.  A root with many texts is looked up by broadcast, so that no task reads a class alone.
     """
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
     both = written(both, "links")
-    roots = written(both.groupBy(F.col("a").alias("h")).agg(F.min("b").alias("m")).select("h", F.least("h", "m").alias("root")), "roots")
+    roots = written(both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m")).select("id", F.least("id", "m").alias("root")), "roots")
+    total = roots.count()
+
+    def followed(roots: DataFrame, to: DataFrame) -> DataFrame:
+        """roots with root replaced by the smaller of itself and what `to` (root, up) has for it."""
+        size = written(roots.groupBy("root").agg(F.count(F.lit(1)).alias("size")).join(to, "root"), "targets")
+        met = lookup(roots, size, ["root"], "size", total, "left")
+        out = written(met.select("id", F.least("root", "up").alias("root")), "roots")
+        dropped(size)
+        return out
+
     while True:
-        across = both.join(roots.select(F.col("h").alias("b"), F.col("root").alias("rb")), "b").join(roots.select(F.col("h").alias("a"), F.col("root").alias("ra")), "a").where("rb < ra")
-        hooks = across.groupBy("ra").agg(F.min("rb").alias("to"))
-        hooks = written(hooks, "hooks")
-        if hooks.isEmpty():
-            jumped = roots.join(roots.select(F.col("h").alias("root"), F.col("root").alias("up")), "root").select("h", F.col("up").alias("root"))
-            if jumped.exceptAll(roots).isEmpty():
-                return roots
-            roots = written(jumped, "roots")
-            continue
-        moved = roots.join(hooks, roots["root"] == hooks["ra"], "left").select("h", F.coalesce("to", "root").alias("root"))
-        roots = written(moved, "roots")
-        up = roots.select(F.col("h").alias("root"), F.col("root").alias("up"))
-        roots = written(roots.join(up, "root").select("h", F.least("up", "root").alias("root")), "roots")
+        across = both.join(roots.select(F.col("id").alias("b"), F.col("root").alias("rb")), "b").join(roots.select(F.col("id").alias("a"), F.col("root").alias("ra")), "a").where("rb < ra")
+        hooks = written(across.groupBy(F.col("ra").alias("root")).agg(F.min("rb").alias("up")), "hooks")
+        done = hooks.isEmpty()
+        if not done:
+            before, roots = roots, followed(roots, hooks)
+            dropped(before)
+        before, roots = roots, followed(roots, roots.select(F.col("id").alias("root"), F.col("root").alias("up")))
+        # without hooks every root is its component's smallest, once pointers lead nowhere further
+        still = not before.join(roots.withColumnRenamed("root", "now"), "id").where("root <> now").isEmpty()
+        dropped(before, hooks)
+        if done and not still:
+            dropped(both)
+            return roots
 
 
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> DataFrame:
@@ -298,37 +333,44 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     need(docs, "doc_id", "text")
     if not 0 < similarity <= 1:
         raise ValueError("the similarity must be over 0 and at most 1")
-    base = written(sketched(docs, k, sketches, picks), "sketches")
-    nodes = written(base.groupBy("h").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("n").alias("n"), F.min("sketch").alias("sketch")), "nodes")
-    marks = written(nodes.where("sketch is not null").select("h", "n", F.explode("sketch").alias("mark")), "marks")
-    buckets = written(marks.groupBy("mark").agg(F.min_by("h", "h").alias("lead"), F.min_by("n", "h").alias("lead_n"), F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
+    base = written(sketched(docs, k, sketches, picks, similarity), "sketches")
+    nodes = base.groupBy("h").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("n").alias("n"), F.first("sketch").alias("sketch"))
+    nodes = written(nodes.select(F.monotonically_increasing_id().alias("id"), "*"), "nodes")
+    marks = nodes.where("sketch is not null").select("id", "n", F.explode("sketch").alias("mark"))
+    buckets = written(marks.groupBy("mark").agg(F.min("id").alias("lead"), F.min_by("n", "id").alias("lead_n"), F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
     members = written(lookup(marks, buckets, ["mark"], "size", marks.count()), "members")
     close = lambda x, y: F.least(x, y) >= F.greatest(x, y) * F.lit(similarity) - 1e-9  # noqa: E731  else the lengths alone are too far apart
-    words = written(_sequences(docs, members.select("h").distinct().join(nodes.select("h", "rep"), "h")), "words")
-    stars = members.where(F.col("h") != F.col("lead")).where(close("n", "lead_n")).select(F.col("lead").alias("a"), F.col("h").alias("b")).distinct()
+    words = written(_sequences(docs, members.select("id").distinct().join(nodes.select("id", "h", "rep"), "id")), "words")
+    stars = members.where(F.col("id") != F.col("lead")).where(close("n", "lead_n")).select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
     links = written(_aligned(stars, words, similarity), "links")
     roots = components(links)
 
-    placed = members.select("mark", "h", "n").join(roots, "h", "left").withColumn("root", F.coalesce("root", "h"))
-    sizes = placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi"))
+    placed = members.select("mark", "id", "n").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    placed = written(placed, "placed")
+    sizes = written(placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi")), "sizes")
     open_ = sizes.groupBy("mark").agg(F.count(F.lit(1)).alias("k"), F.sum("c").alias("m"), F.sum(F.col("c") * F.col("c")).alias("cc")).where("k > 1")
     open_ = written(open_.select("mark", "m", ((F.col("m") * F.col("m") - F.col("cc")) / 2 > F.col("m") * DIRECT).alias("large")), "open")
-    sizes = sizes.join(open_.where("not large"), "mark", "left_semi")
-    other = sizes.select("mark", F.col("root").alias("r2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
-    meet = sizes.join(other, "mark").where((F.col("root") < F.col("r2")) & (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9))
-    left = placed.select("mark", "root", F.col("h").alias("a"), F.col("n").alias("na"))
-    right = placed.select("mark", F.col("root").alias("r2"), F.col("h").alias("b"), F.col("n").alias("nb"))
+    few = sizes.join(open_.where("not large"), "mark", "left_semi")
+    other = few.select("mark", F.col("root").alias("r2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
+    meet = few.join(other, "mark").where((F.col("root") < F.col("r2")) & (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9))
+    left = placed.select("mark", "root", F.col("id").alias("a"), F.col("n").alias("na"))
+    right = placed.select("mark", F.col("root").alias("r2"), F.col("id").alias("b"), F.col("n").alias("nb"))
     rest = meet.select("mark", "root", "r2").join(left, ["mark", "root"]).join(right, ["mark", "r2"]).where(close("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     large = written(placed.join(open_.where("large").select("mark", "m"), "mark"), "large")
-    rest = rest.unionByName(_blocked(large, words, similarity)).distinct()
+    rest = written(rest.unionByName(_blocked(large, words, similarity)).distinct(), "rest")
     more = written(_aligned(rest, words, similarity), "links")
     if not more.isEmpty():
+        dropped(roots)
         roots = components(links.unionByName(more))
-
-    classes = written(nodes.select("h", "rep", "copies").join(roots, "h", "left").withColumn("root", F.coalesce("root", "h")), "classes")
-    sums = classes.groupBy("root").agg(F.min(F.struct("rep", "h")).alias("first"), F.sum("copies").alias("class_size"))
-    named = classes.join(sums, "root").select("h", "copies", F.col("first.rep").alias("class_id"), "class_size", (F.col("h") == F.col("first.h")).alias("keep"))
-    return lookup(base.select("doc_id", "h"), written(named, "named"), ["h"], "copies", base.count()).select(
+    dropped(members, buckets, words, placed, sizes, open_, large, rest)
+
+    classes = written(nodes.select("id", "h", "rep", "copies").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")), "classes")
+    sums = classes.groupBy("root").agg(F.min(F.struct("rep", "h")).alias("first"), F.sum("copies").alias("class_size"), F.count(F.lit(1)).alias("texts"))
+    sums = written(sums, "sums")
+    named = lookup(classes, sums, ["root"], "texts", classes.count()).select("h", "copies", F.col("first.rep").alias("class_id"), "class_size", (F.col("h") == F.col("first.h")).alias("keep"))
+    named = written(named, "named")
+    dropped(nodes, links, more, roots, classes, sums)
+    return lookup(base.select("doc_id", "h"), named, ["h"], "copies", base.count()).select(
         "doc_id", "class_id", "class_size", (F.col("keep") & F.col("doc_id").eqNullSafe(F.col("class_id"))).alias("keep"), F.hex("h").alias("text_md5")
     )
 
