@@ -11,9 +11,9 @@ texts', and is a candidate but for (1 - J^PICKS)^SKETCHES: at s = 0.80, 0.85 and
 edits stand together.  Texts of few words lose most of their runs of K with a single edit, so those of at most FEW words are
 sketched by SHORT_K-mers instead; texts a little longer, up to what can align with such a text, have both kinds of marks.
 
-Equal texts are one node, so copies are never expanded into pairs.  A bucket of equal marks is first aligned as a star
-around one of its texts.  Pairs of a bucket that the stars have left in different classes are then aligned too; pairs within
-a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
+Equal texts are one node, so copies are never expanded into pairs.  A text is first aligned with the first text of a bucket with which it shares
+most marks; then each class that is left in a bucket by one of its texts with the bucket's first text.  Pairs of a bucket that are still in
+different classes are then aligned too; pairs within a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
 too, block by block and without a row for each, by how many words two texts can have in common at all; those with enough of them are aligned.
 
 Words are runs of letters, digits and non-ASCII characters, ASCII letters folded.  Texts of fewer than K words have one
@@ -341,13 +341,26 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     members = written(lookup(marks, buckets, ["mark"], "size", marks.count()), "members")
     close = lambda x, y: F.least(x, y) >= F.greatest(x, y) * F.lit(similarity) - 1e-9  # noqa: E731  else the lengths alone are too far apart
     words = written(_sequences(docs, members.select("id").distinct().join(nodes.select("id", "h", "rep"), "id")), "words")
-    stars = members.where(F.col("id") != F.col("lead")).where(close("n", "lead_n")).select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
-    links = written(_aligned(stars, words, similarity), "links")
-    roots = components(links)
-
-    placed = members.select("mark", "id", "n").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
-    placed = written(placed, "placed")
-    sizes = written(placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi")), "sizes")
+    shared = members.where(F.col("id") != F.col("lead")).where(close("n", "lead_n")).groupBy("id", "lead").agg(F.count(F.lit(1)).alias("c"))
+    first = shared.groupBy("id").agg(F.max(F.struct("c", "lead")).alias("m")).select(F.least("id", "m.lead").alias("a"), F.greatest("id", "m.lead").alias("b"))
+    links = [written(_aligned(first.distinct(), words, similarity), "links")]
+    roots = components(links[0])
+
+    def placed_by(roots: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """members with their roots; and by mark and root the number of texts, their least and largest n, and the first text."""
+        placed = written(members.select("mark", "id", "n").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")), "placed")
+        by = placed.groupBy("mark", "root").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("id").alias("id"), F.min_by("n", "id").alias("n"))
+        return placed, written(by, "sizes")
+
+    placed, sizes = placed_by(roots)
+    leads = sizes.groupBy("mark").agg(F.min("id").alias("lead"), F.min_by("n", "id").alias("lead_n"), F.min_by("root", "id").alias("lead_root"), F.count(F.lit(1)).alias("k")).where("k > 1")
+    stars = lookup(sizes, written(leads, "leads"), ["mark"], "k", sizes.count()).where((F.col("root") != F.col("lead_root")) & close("n", "lead_n"))
+    stars = written(_aligned(stars.select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct(), words, similarity), "links")
+    if not stars.isEmpty():
+        links.append(stars)
+        dropped(roots, placed, sizes)
+        roots = components(links[0].unionByName(stars))
+        placed, sizes = placed_by(roots)
     open_ = sizes.groupBy("mark").agg(F.count(F.lit(1)).alias("k"), F.sum("c").alias("m"), F.sum(F.col("c") * F.col("c")).alias("cc")).where("k > 1")
     open_ = written(open_.select("mark", "m", ((F.col("m") * F.col("m") - F.col("cc")) / 2 > F.col("m") * DIRECT).alias("large")), "open")
     few = sizes.join(open_.where("not large"), "mark", "left_semi")
@@ -361,7 +374,9 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     more = written(_aligned(rest, words, similarity), "links")
     if not more.isEmpty():
         dropped(roots)
-        roots = components(links.unionByName(more))
+        for other_links in links[1:]:
+            more = more.unionByName(other_links)
+        roots = components(links[0].unionByName(more))
     dropped(members, buckets, words, placed, sizes, open_, large, rest)
 
     classes = written(nodes.select("id", "h", "rep", "copies").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")), "classes")
@@ -369,7 +384,7 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     sums = written(sums, "sums")
     named = lookup(classes, sums, ["root"], "texts", classes.count()).select("h", "copies", F.col("first.rep").alias("class_id"), "class_size", (F.col("h") == F.col("first.h")).alias("keep"))
     named = written(named, "named")
-    dropped(nodes, links, more, roots, classes, sums)
+    dropped(nodes, *links, stars, roots, classes, sums)
     return lookup(base.select("doc_id", "h"), named, ["h"], "copies", base.count()).select(
         "doc_id", "class_id", "class_size", (F.col("keep") & F.col("doc_id").eqNullSafe(F.col("class_id"))).alias("keep"), F.hex("h").alias("text_md5")
     )
