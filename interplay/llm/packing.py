@@ -31,16 +31,25 @@ _encoders: dict[str, object] = {}
 
 
 def encoder(vocabulary: str = VOCABULARY):
-    """Text to ids by the rank file of the vocabulary; the ids equal those of the tokenizers file of the same name."""
+    """Text to ids by the rank file of the vocabulary, with the added tokens of the tokenizers file of the same name.
+
+    The ids equal those of the tokenizers file as it is loaded, without special tokens put around the text: the string of an added
+    token within a text becomes that token, and what stands between two of them is encoded by itself.
+    """
     if vocabulary not in _encoders:
         import base64
+        import json
 
         from interplay import _tokenizer_assets
         import tiktoken
 
         with open(tokenizer_file(f"{vocabulary}.tiktoken"), "rb") as lines:
             ranks = {base64.b64decode(a): int(b) for a, b in (x.split() for x in lines if x.strip())}
-        _encoders[vocabulary] = tiktoken.Encoding(vocabulary, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        with open(tokenizer_file(f"{vocabulary}.json"), encoding="utf-8") as f:
+            added = json.load(f)["added_tokens"]
+        if any(t[k] for t in added for k in ("lstrip", "rstrip", "single_word")):
+            raise ValueError("only added tokens that match as they stand are read")
+        _encoders[vocabulary] = tiktoken.Encoding(vocabulary, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={t["content"]: t["id"] for t in added})
     return _encoders[vocabulary]
 
 
@@ -64,7 +73,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
         for batch in batches:
             keys, cols = [], ([], [], [], [], [])
             for i, text in enumerate(batch.column(1)):
-                ids = np.array([*enc.encode_ordinary(text.as_py()), end_id], "<u4")
+                ids = np.array([*enc.encode(text.as_py(), allowed_special="all"), end_id], "<u4")
                 for k, (start, length) in enumerate(cut(len(ids), capacity)):
                     part = ids[start : start + length]
                     keys.append(i)
