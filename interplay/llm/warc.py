@@ -8,8 +8,8 @@ them once, whichever executor wrote them, and any store that Spark reads can hol
 Of the pages with one payload of at least MIN_SHARED bytes, the largest page_id holds it and the others revisit it.
 
 Nulls: a null html is an empty payload, a null url is about:blank, a null page_id never holds a payload that a page with
-an id has.  Repeated rows are records of their own (with the largest page_id twice, both are responses).  A record over
-the frame size has a frame of its own, whole.  An empty table gives no bundle.
+an id has.  Repeated rows are records of their own, with ids of their own; of those with the largest page_id one is the response, and
+the rest revisit it.  A record over the frame size has a frame of its own, whole.  An empty table gives no bundle.
 """
 
 from __future__ import annotations
@@ -94,16 +94,17 @@ class BundleReader:
         return out
 
 
-def record_id(page_id: int | None, digest: str) -> str:
-    return f"<urn:uuid:{uuid.uuid5(_SPACE, f'{page_id}/{digest}')}>"
+def record_id(page_id: int | None, digest: str, again: int | None = None) -> str:
+    """The id of a page's record; `again` tells the records of pages with the same id and payload apart."""
+    return f"<urn:uuid:{uuid.uuid5(_SPACE, f'{page_id}/{digest}' if again is None else f'{page_id}/{digest}/{again}')}>"
 
 
-def build_record(page_id: int | None, url: str | None, payload: bytes, digest: str, size: int, refers_to: int | None) -> tuple[str, bytes]:
+def build_record(page_id: int | None, url: str | None, payload: bytes, digest: str, size: int, again: int | None, refers_to: int | None, refers_again: int | None) -> tuple[str, bytes]:
     """The record's id and bytes; a revisit keeps the HTTP header, with the full length, and leaves the payload out."""
     uri = "".join(c if " " < c else f"%{ord(c):02X}" for c in url) if url else "about:blank"
     revisit = refers_to is not None
     block = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {size}\r\n\r\n".encode() + (b"" if revisit else payload)
-    name = record_id(page_id, digest)
+    name = record_id(page_id, digest, again)
     head = [
         "WARC/1.1", f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: {name}", f"WARC-Date: {WARC_DATE}", f"WARC-Target-URI: {uri}",
         "Content-Type: application/http; msgtype=response", f"WARC-Payload-Digest: sha1:{digest}", f"Content-Length: {len(block)}",
@@ -111,7 +112,7 @@ def build_record(page_id: int | None, url: str | None, payload: bytes, digest: s
     if page_id is not None:
         head.append(f"X-Page-Id: {page_id}")
     if revisit:
-        head += [f"WARC-Profile: {REVISIT_PROFILE}", f"WARC-Refers-To: {record_id(refers_to, digest)}", f"X-Refers-To-Page-Id: {refers_to}"]
+        head += [f"WARC-Profile: {REVISIT_PROFILE}", f"WARC-Refers-To: {record_id(refers_to, digest, refers_again)}", f"X-Refers-To-Page-Id: {refers_to}"]
     return name, "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
@@ -132,17 +133,31 @@ def parse_record(raw: bytes) -> tuple:
 
 
 def resolved(pages: DataFrame, min_shared: int = MIN_SHARED) -> DataFrame:
-    """page_id, url, payload, payload_digest, payload_bytes, refers_to (null: the record is a response)."""
+    """page_id, url, payload, payload_digest, payload_bytes, again, refers_to (null: the record is a response), refers_again.
+
+    again numbers the rows of a page_id that has the same payload more than once, and is null for all others.
+    """
     need(pages, "page_id", "url", "html")
     rows = pages.select(
         F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.encode(text_of("html"), "UTF-8").alias("payload")
     ).withColumns({"payload_digest": F.sha1("payload"), "payload_bytes": F.octet_length("payload").cast("long")})
-    shared = (
-        rows.where(F.col("payload_bytes") >= min_shared).groupBy("payload_digest")
-        .agg(F.max("page_id").alias("keep"), F.count(F.lit(1)).alias("n")).where((F.col("n") > 1) & F.col("keep").isNotNull())
+    rows = written(rows.withColumn("row", F.monotonically_increasing_id()), "pages")  # so that a row's number is settled
+    # a null page_id equals a null one here
+    key = F.struct(F.coalesce("page_id", F.lit(-(2**63))).alias("id"), F.col("page_id").isNull().alias("none"))
+    rows = rows.withColumn("_page", key)
+    same = rows.groupBy("payload_digest", "_page").agg(F.min("row").alias("first"), F.count(F.lit(1)).alias("n"), F.max("payload_bytes").alias("bytes"))
+    same = written(same, "payloads")
+    # the response: the largest page_id, and its first row
+    keep = F.max(F.when(~F.col("_page.none"), F.struct(F.col("_page.id").alias("page_id"), "first", "n")))
+    shared = same.where(F.col("bytes") >= min_shared).groupBy("payload_digest").agg(keep.alias("keep"), F.sum("n").alias("_all")).where("_all > 1 and keep is not null")
+    marked = same.select("payload_digest", "_page", "n").join(shared.select("payload_digest", "keep"), "payload_digest", "left").where("n > 1 or keep is not null")
+    total = same.agg(F.sum("n")).first()[0] or 0
+    found = lookup(rows, written(marked, "marked"), ["payload_digest", "_page"], "n", total, "left")
+    revisit = F.col("keep").isNotNull() & (F.col("row") != F.col("keep.first"))
+    return found.select(
+        "page_id", "url", "payload", "payload_digest", "payload_bytes", F.when(F.col("n") > 1, F.col("row")).alias("again"),
+        F.when(revisit, F.col("keep.page_id")).alias("refers_to"), F.when(revisit & (F.col("keep.n") > 1), F.col("keep.first")).alias("refers_again"),
     )
-    found = lookup(rows, written(shared, "payloads"), ["payload_digest"], "n", pages.count(), "left")
-    return found.withColumn("refers_to", F.when(~F.col("page_id").eqNullSafe(F.col("keep")), F.col("keep"))).drop("keep", "n")
 
 
 def bundles(records: DataFrame, level: int = 3, frame_bytes: int = FRAME_BYTES, bundle_bytes: int = BUNDLE_BYTES) -> DataFrame:
@@ -158,7 +173,7 @@ def bundles(records: DataFrame, level: int = 3, frame_bytes: int = FRAME_BYTES,
             return pa.RecordBatch.from_arrays([pa.array([hashlib.sha1(archive).hexdigest()]), pa.array([archive], pa.binary()), pa.array([rows], kind)], names=["bundle_id", "archive", "index"])
 
         for batch in batches:
-            cols = [batch.column(batch.schema.get_field_index(c)) for c in ("page_id", "url", "payload", "payload_digest", "payload_bytes", "refers_to")]
+            cols = [batch.column(batch.schema.get_field_index(c)) for c in ("page_id", "url", "payload", "payload_digest", "payload_bytes", "again", "refers_to", "refers_again")]
             for row in zip(*cols, strict=True):
                 w.add(*build_record(*(x.as_py() for x in row)))
                 if w.total >= bundle_bytes:
