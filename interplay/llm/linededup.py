@@ -2,31 +2,38 @@
 
 Lines get ordered ids.  In round k every place whose next 2^k lines all recur gets the rank of these lines, from the ranks
 of its two halves, and drops out once its lines occur nowhere else; so the work shrinks with what still repeats.
-Places of one rank are a longest-common-prefix interval of depth 2^k or more, whose earliest place (by doc_id, then
-position) is the first copy.  Each other place takes the first copy of its deepest interval, and the common prefix of both
-is extended to its full length by the same ranks, from the largest half down: a maximal repeated run.  Runs of MIN_WORDS
-words or more are deleted, but for the first copy; lone shorter lines that recur by chance stay.
+Places of one rank are a longest-common-prefix interval of depth 2^k or more.  Each place then takes its deepest interval that has
+an earlier place (by doc_id, then position), and the interval is refined by the ranks of the following lines, from the largest half
+down, as long as the refined one still has an earlier place: what results is the longest run that the place shares with any
+place before it, and the first copy of that run.  Runs of MIN_WORDS words or more are deleted, but for the first copy; shorter ones
+(a formula, a heading, a licence line) stay.
 
 Lines end at a line feed.  Nulls: a null text has no lines and stays null.  A document that loses all lines stays as an
 empty text.  Rows with the same doc_id and text are one sequence and lose the same lines (the near-duplicate stage takes
-repeated rows); a null doc_id comes first in the order.  Runs never reach over the end of a document.
+repeated rows); a null doc_id comes first in the order, which is that of numbers for whole-number ids and of texts for others.
+Runs never reach over the end of a document.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from ..sources.durable import dropped
 from .common import lookup, need, text_of, written
 
-MIN_WORDS = 2
+#: Words that make a repeated run worth deleting.
+MIN_WORDS = 50
 _AT = ["d", "t", "pos"]
 
 
 def _key(docs: DataFrame) -> DataFrame:
     """docs with d and t, which name a document in the order of doc_id."""
-    return docs.withColumns({"d": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "t": F.xxhash64(text_of())})
+    whole = isinstance(docs.schema["doc_id"].dataType, T.IntegralType)
+    d = F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))) if whole else F.coalesce(F.col("doc_id").cast("string"), F.lit(""))
+    return docs.withColumns({"d": d, "t": F.xxhash64(text_of())})
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -63,6 +70,7 @@ def levels(rows: DataFrame) -> list[DataFrame]:
     bucket = F.floor((F.shiftright("a", 16) + F.lit(2**47)) * F.lit(parts) / F.lit(2**48))
     named = written(_ordered(groups, [], bucket, ["a", "b"], F.lit(0)), "line-groups")
     out = [written(lookup(rows, named, ["a", "b"], "n", total).select(*_AT, "w", "rank", "first"), "level")]
+    dropped(named)
     while True:
         half = 1 << (len(out) - 1)
         now = out[-1]
@@ -74,30 +82,52 @@ def levels(rows: DataFrame) -> list[DataFrame]:
         groups = pairs.groupBy("ra", "rb").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("first")).where("n > 1")
         named = written(_ordered(groups, ["ra"], F.floor(F.col("rb") * F.lit(parts) / F.lit(total)), ["rb"], F.col("ra")), "groups")
         out.append(written(lookup(pairs, named, ["ra", "rb"], "n", size).select(*_AT, "rank", "first"), "level"))
+        dropped(pairs, named)
 
 
-def runs(rows: DataFrame, found: list[DataFrame] | None = None) -> DataFrame:
-    """d, t, pos, len, words, first: from each place but first copies, the run shared with the first copy."""
-    found = found or levels(rows)
+def longest(found: list[DataFrame]) -> DataFrame:
+    """d, t, pos, len, first of every place with an earlier one: their longest common prefix, and the first place that has it.
+
+    A row is a place in an interval, which its depth and first place name.  A step refines each interval by the rank of the
+    next 2^k lines: a place with an earlier one in the refined interval goes there.  The first place of a refined interval stays where it is
+    for its own sake, and a copy of it goes along as a witness.  No other witness is needed, for the first of all places with
+    a run of lines has never left for a deeper interval, or it would not be the first.
+    """
     copies = None
     for k, level in enumerate(found):
         own = level.where(_place() != F.col("first")).select(*_AT, F.struct(F.lit(k).alias("k"), F.col("first").alias("first")).alias("deep"))
         copies = own if copies is None else copies.unionByName(own)
-    now = written(copies.groupBy(*_AT).agg(F.max("deep").alias("deep")).select(*_AT, F.col("deep.first").alias("first"), F.expr("shiftleft(1, deep.k)").alias("len"), F.col("deep.k").alias("k")), "copies")
+    deepest = copies.groupBy(*_AT).agg(F.max("deep").alias("deep")).select(*_AT, F.expr("shiftleft(1, deep.k)").alias("len"), F.col("deep.k").alias("k"), F.col("deep.first").alias("first"))
+    deepest = written(deepest.withColumn("real", F.lit(True)), "copies")
+    witness = deepest.select("first", "len", "k").distinct().select("first.*", "len", "k", "first", F.lit(False).alias("real"))
+    now = written(deepest.unionByName(witness), "refined")
+    dropped(deepest)
+    key = ["first", "len", "rank"]
     for k in reversed(range(len(found) - 1)):  # an interval of depth 2^j can only be extended by less than 2^j
-        rank = found[k].select("d", "t", "pos", "rank")
-        here = rank.select("d", "t", F.col("pos").alias("_p"), F.col("rank").alias("_r"))
-        there = rank.select(F.col("d").alias("_fd"), F.col("t").alias("_ft"), F.col("pos").alias("_fp"), F.col("rank").alias("_fr"))
-        deep, flat = now.where(F.col("k") > k), now.where(F.col("k") <= k)
-        ext = deep.withColumns({"_p": F.col("pos") + F.col("len"), "_fd": F.col("first.d"), "_ft": F.col("first.t"), "_fp": F.col("first.pos") + F.col("len")})
-        ext = ext.join(here, ["d", "t", "_p"], "left").join(there, ["_fd", "_ft", "_fp"], "left")
-        ext = ext.withColumn("len", F.when(F.col("_r") == F.col("_fr"), F.col("len") + (1 << k)).otherwise(F.col("len")))
-        now = written(ext.select(*now.columns).unionByName(flat), "extended")
+        rank = found[k].select("d", "t", F.col("pos").alias("_p"), "rank")
+        far = now.where(F.col("k") > k).withColumn("_p", F.col("pos") + F.col("len")).join(rank, ["d", "t", "_p"], "left")
+        far = written(far.select(*now.columns, "rank"), "next")
+        some = far.where("rank is not null")
+        groups = some.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("to")).where("n > 1")
+        groups = written(groups, "intervals")
+        met = lookup(some, groups, key, "n", far.count(), "left").withColumn("goes", F.col("to").isNotNull() & (F.col("to") != _place()))
+        moved = met.select(*_AT, F.when(F.col("goes"), F.col("len") + (1 << k)).otherwise(F.col("len")).alias("len"), "k", F.when(F.col("goes"), F.col("to")).otherwise(F.col("first")).alias("first"), "real")
+        along = groups.select("to.*", (F.col("len") + (1 << k)).alias("len"), F.lit(len(found)).alias("k"), F.col("to").alias("first"), F.lit(False).alias("real"))
+        still = far.where("rank is null").select(*now.columns)
+        after = written(moved.unionByName(still).unionByName(along).unionByName(now.where(F.col("k") <= k)), "refined")
+        dropped(now, far, groups)
+        now = after
+    return now.where("real").select(*_AT, "len", "first")
+
+
+def runs(rows: DataFrame, found: list[DataFrame] | None = None) -> DataFrame:
+    """d, t, pos, len, words, first: from each place but first copies, the longest run shared with an earlier place."""
+    found = found or levels(rows)
     w = Window.partitionBy("d", "t").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
     sums = found[0].select(*_AT, "w", F.sum("w").over(w).alias("_sum"))
     end = sums.select("d", "t", F.col("pos").alias("_end"), F.col("_sum").alias("_to"))
     return (
-        now.join(sums, _AT).withColumn("_end", F.col("pos") + F.col("len") - 1).join(end, ["d", "t", "_end"])
+        longest(found).join(sums, _AT).withColumn("_end", F.col("pos") + F.col("len") - 1).join(end, ["d", "t", "_end"])
         .select(*_AT, "len", (F.col("_to") - F.col("_sum") + F.col("w")).alias("words"), "first")
     )
 
@@ -110,7 +140,9 @@ def deleted(rows: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     order = Window.partitionBy("d", "t").orderBy("pos")
     gone = found[0].select(*_AT).join(ends, _AT, "left").withColumn("reach", F.max("end").over(so_far)).where(F.col("reach") > F.col("pos"))
     islands = gone.withColumn("i", F.col("pos") - F.row_number().over(order)).groupBy("d", "t", "i").agg(F.min("pos").alias("s"), F.count(F.lit(1)).cast("int").alias("n"))
-    return islands.groupBy("d", "t").agg(F.array_sort(F.collect_list(F.struct("s", "n"))).alias("cuts"))
+    cuts = written(islands.groupBy("d", "t").agg(F.array_sort(F.collect_list(F.struct("s", "n"))).alias("cuts")), "cuts")
+    dropped(*found)
+    return cuts
 
 
 def _rest(cuts: Column, all_lines: Column) -> Column:
@@ -129,7 +161,8 @@ def deduplicated(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     lines_seen and lines_removed (packed in the struct `dedup`)."""
     need(docs, "doc_id", "text")
     rows = written(lines(docs).dropDuplicates(_AT), "lines")
-    cuts = written(deleted(rows, min_words), "cuts")
+    cuts = deleted(rows, min_words)
+    dropped(rows)
     keyed = _key(docs.select(F.struct(*docs.columns).alias("_doc"), "doc_id", "text"))
     split = F.split("text", "\n")
     both = keyed.join(cuts, ["d", "t"], "left")
