@@ -1,15 +1,15 @@
 """Approximate nearest neighbours by score-aware quantisation: four-bit table scans, then exact reranking.
 
-The nearest x to q has the largest <q, x> - |x|^2 / 2.  The product is read from tables: each vector is cut into short
-subspaces, each coded by one of 16 centers (four bits), and a query needs 16 table entries a subspace.  Centers and codes minimise
-a loss in which the residual's part parallel to the vector weighs ETA times the rest, since it is that part which shifts
-large products; |x|^2 / 2 is kept exactly.  The RERANK best of each block by the tables are measured on the original
-vectors in double precision.
-
-Centers are fitted on at most SAMPLE rows, taken by a hash; every row is indexed, and every code is scanned.  Equal vectors of a block share
-one code entry, of which the smallest ids can be asked for.  Vectors null, zero or holding null or non-finite
-components take no part.  Ties go to the smaller vec_id; repeated rows are candidates of each other.  An empty table
-gives an empty result.
+The nearest x to q has the largest <q, x> - |x|^2 / 2, both taken from the mean of the sample.  The product is read from tables: each
+vector is cut into short subspaces, each coded by one of 16 centers (four bits), and a query needs 16 table entries a subspace.
+Centers and codes minimise a loss in which the residual's part parallel to the vector weighs ETA times the rest, since it is that
+part which shifts large products; |x|^2 / 2 is kept exactly.  Only codes meet the queries: half a byte a subspace and one number.  The
+RERANK best of all entries by the tables are then looked up and measured on the original vectors in double precision.
+
+Centers are fitted on at most SAMPLE rows of each length of vector, taken by a hash; every row is indexed, and every code is scanned by
+each of the stated queries, in blocks.  Vectors null, empty, zero or holding null or non-finite components take no part; vectors of each
+length are searched among themselves.  Ties go to the smaller vec_id; repeated rows are candidates of each other.  An empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,13 +18,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from . import vectors
 from .common import written
 
 CENTERS, WIDTH, SAMPLE, TOP, RERANK = 16, 2, 4096, 10, 160
+BLOCK_ROWS = 1 << 16
 THRESHOLD = 0.2
-CODES = "block int, rid long, vec_id long, v array<double>, code binary"
 
 
 def eta(dim: int, threshold: float = THRESHOLD) -> float:
@@ -38,12 +39,15 @@ class Codec:
     def __init__(self, dim: int, width: int = WIDTH, threshold: float = THRESHOLD):
         self.cuts = [(s, min(s + width, dim)) for s in range(0, dim, width)]
         self.eta = eta(dim, threshold)
+        self.mean = np.zeros(dim)
         self.centers: list[np.ndarray] = []
 
     def fit(self, x: np.ndarray, rounds: int = 6, seed: int = 3) -> Codec:
         rng = np.random.default_rng(seed)
         n = len(x)
         self.centers = []
+        self.mean = x.mean(0)
+        x = x - self.mean
         for a, b in self.cuts:
             c = x[rng.choice(n, CENTERS, replace=n < CENTERS), a:b].copy()
             for _ in range(8):
@@ -52,10 +56,10 @@ class Codec:
                     if (near == j).any():
                         c[j] = x[near == j, a:b].mean(0)
             self.centers.append(c)
-        unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+        unit = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
         place = np.cumsum([0] + [CENTERS * (b - a) for a, b in self.cuts])
         for _ in range(rounds):
-            codes = self.encode(x)
+            codes = self.encode(x + self.mean)
             u, count, linear = np.zeros((n, place[-1])), np.zeros(place[-1]), np.zeros(place[-1])
             for s, (a, b) in enumerate(self.cuts):  # least squares for all centers at once
                 for w in range(b - a):
@@ -73,6 +77,7 @@ class Codec:
 
     def encode(self, x: np.ndarray, rounds: int = 2) -> np.ndarray:
         """Codes by coordinate descent: plain nearest centers first, then subspace by subspace under the full loss."""
+        x = x - self.mean
         norm = np.maximum(np.linalg.norm(x, axis=1), 1e-300)
         unit = x / norm[:, None]
         codes = np.stack([((x[:, None, a:b] - c) ** 2).sum(2).argmin(1) for (a, b), c in zip(self.cuts, self.centers, strict=True)], 1)
@@ -98,68 +103,89 @@ class Codec:
 
     def tables(self, q: np.ndarray) -> np.ndarray:
         """For each byte of a code, <q, x> of its two subspaces: a sum of two 16-entry tables."""
+        q = q - self.mean
         small = [c @ q[a:b] for (a, b), c in zip(self.cuts, self.centers, strict=True)]
         if len(small) % 2:
             small.append(np.zeros(CENTERS))
         return np.stack([(h[:, None] + lo).ravel() for h, lo in zip(small[0::2], small[1::2], strict=True)]).astype(np.float32)
 
 
-def index(rows: DataFrame, sample: int = SAMPLE) -> tuple[DataFrame, Codec | None]:
-    """CODES of every row (rid, vec_id, v, block), and the codec."""
-    taken = rows.orderBy(F.xxhash64("rid", F.lit(2)), "rid").limit(sample).select("v").toArrow()
-    if not taken.num_rows:
-        return rows.withColumn("code", F.lit(None).cast("binary")), None
-    x = vectors.matrix(taken.column("v"), "float64")
-    codec = Codec(x.shape[1]).fit(x)
+def codecs(whole: DataFrame, sample: int = SAMPLE) -> dict[int, Codec]:
+    """A codec for each length of vector."""
+    order = Window.partitionBy("dim").orderBy(F.xxhash64("gid", F.lit(2)), "gid")
+    taken = whole.select("dim", "gid", "v").withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= sample)
+    out: dict[int, Codec] = {}
+    table = taken.select("dim", "v").orderBy("dim").toArrow()  # at most `sample` rows a length
+    dims = table.column("dim").to_numpy()
+    for d in np.unique(dims):
+        x = vectors.matrix(table.column("v").filter(pa.array(dims == d)), "float64")
+        out[int(d)] = Codec(int(d)).fit(x)
+    return out
+
+
+def index(whole: DataFrame, fitted: dict[int, Codec], block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """block, dim, gid, half, code of every entry; a block has entries of one length, and at most about block_rows of them."""
+    shared = whole.sparkSession.sparkContext.broadcast(fitted)
+    sizes = whole.groupBy("dim").agg(F.ceil(F.count(F.lit(1)) / block_rows).cast("int").alias("blocks"))
+    rows = whole.join(F.broadcast(sizes), "dim").select(F.struct("dim", F.pmod(F.xxhash64("gid"), F.col("blocks")).cast("int").alias("part")).alias("at"), "dim", "gid", "v")
 
     def encode(batches):
         for batch in batches:
-            m = vectors.matrix(pa.chunked_array([batch.column("v")]), "float64")
-            code = [r.tobytes() for r in codec.packed(m)] if len(m) else []
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("block", "rid", "vec_id", "v")), pa.array(code, pa.binary())], names=["block", "rid", "vec_id", "v", "code"])
+            dims = batch.column(1).to_numpy()
+            for d in np.unique(dims):
+                some = batch.filter(pa.array(dims == d))
+                x, codec = vectors.matrix(some.column(3), "float64"), shared.value[int(d)]
+                half = ((x - codec.mean) ** 2).sum(1) / 2
+                yield pa.RecordBatch.from_arrays([some.column(0).field("part"), some.column(1), some.column(2), pa.array(half), pa.array([r.tobytes() for r in codec.packed(x)], pa.binary())], names=["part", "dim", "gid", "half", "code"])
 
-    return rows.mapInArrow(encode, CODES), codec
+    coded = rows.mapInArrow(encode, "part int, dim int, gid long, half double, code binary")
+    return coded.select(F.format_string("%d/%d", "dim", "part").alias("block"), "dim", "gid", "half", "code")
 
 
-def scan_and_rerank(table: pa.Table, asked: pa.Table, codec: Codec, top: int, rerank: int) -> pa.Table:
-    cols: tuple = ([], [], [], [])
+def scanned(table: pa.Table, asked: pa.Table, fitted: dict[int, Codec], rerank: int) -> pa.Table:
+    """qgid, gid, near: the entries of a block whose codes come nearest to each query."""
+    cols: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
     if table.num_rows and asked.num_rows:
-        table = table.sort_by([("vec_id", "ascending"), ("rid", "ascending")])
-        x = vectors.matrix(table.column("v"), "float64")
-        rids, ids = table.column("rid").to_numpy(), table.column("vec_id").to_numpy()
-        _, first, group = np.unique(np.ascontiguousarray(x).view(f"V{x.shape[1] * 8}").ravel(), return_index=True, return_inverse=True)
-        copies = np.split(np.argsort(group, kind="stable"), np.cumsum(np.bincount(group))[:-1])
-        codes = np.ascontiguousarray(np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(len(x), -1)[first].T)
-        half = ((x[first] ** 2).sum(1) / 2).astype(np.float32)
-        for rid, name, q in zip(asked.column("rid").to_pylist(), asked.column("vec_id").to_pylist(), vectors.matrix(asked.column("v"), "float64"), strict=True):
+        codec = fitted[table.column("dim")[0].as_py()]
+        gids = table.column("gid").to_numpy()
+        codes = np.ascontiguousarray(np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(len(gids), -1).T)
+        half = table.column("half").to_numpy().astype(np.float32)
+        for q, x in zip(asked.column("gid").to_pylist(), vectors.matrix(asked.column("v"), "float64"), strict=True):
             score = -half
-            for t, c in zip(codec.tables(q), codes, strict=True):
+            for t, c in zip(codec.tables(x), codes, strict=True):
                 score = score + t[c]
             near = np.argpartition(-score, rerank)[:rerank] if len(score) > rerank else np.arange(len(score))
-            d = np.sqrt(((x[first[near]] - q) ** 2).sum(1))
-            order = np.argsort(d, kind="stable")
-            hits = []
-            worst = d[order[min(top, len(order) - 1)]]
-            for i in order:
-                if d[i] > worst:
-                    break
-                mine = copies[near[i]][: top + 1]  # the smallest ids among equal vectors
-                hits += [(float(d[i]), int(ids[r])) for r in mine if rids[r] != rid]
-            for dist, hit in sorted(hits)[:top]:
-                for col, v in zip(cols, (rid, name, hit, dist), strict=True):
-                    col.append(v)
-    kinds = [pa.int64()] * 3 + [pa.float64()]
-    return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["qrid", "query_id", "vec_id", "score"])
+            for col, y in zip(cols, (np.full(len(near), q), gids[near], score[near].astype(float)), strict=True):
+                col.append(y)
+    return pa.table({n: np.concatenate(c) for n, c in zip(("qgid", "gid", "near"), cols, strict=True)})
+
+
+def measured(pairs: DataFrame) -> DataFrame:
+    """pairs (qgid, gid, q, x) with score, their distance, in place of the vectors."""
+
+    def run(batches):
+        for batch in batches:
+            d = [float(np.sqrt(((a - b) ** 2).sum())) for a, b in zip(*([np.asarray(v.values) for v in batch.column(c)] for c in (2, 3)), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(d, pa.float64())], names=["qgid", "gid", "score"])
+
+    return pairs.select("qgid", "gid", "q", "x").mapInArrow(run, "qgid long, gid long, score double")
 
 
 def search(vectors_: DataFrame, top: int = TOP, every: int = 100, rerank: int = RERANK, id_: str = "vec_id", vector: str = "embedding") -> DataFrame:
     """query_id, rank, vec_id, score (Euclidean distance) of each query's nearest rows found."""
     rows = vectors.valid_rows(vectors_, id_, vector, lambda c: c, zero=False)
-    queries, qbs, blocks = vectors.query_blocks(rows, every)
-    coded, codec = index(rows)
-
-    def run(table: pa.Table, asked: pa.Table) -> pa.Table:
-        return scan_and_rerank(table, asked, codec, top, rerank)
-
-    found = vectors.meet(written(coded, "codes"), queries, qbs, blocks, run, "qrid long, query_id long, vec_id long, score double")
-    return vectors.best(found, top, F.asc("score"), F.asc("vec_id")).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    whole, asked, queries = vectors.entries(rows, every, top)
+    fitted = codecs(whole)
+    coded = written(index(whole, fitted), "codes")
+    blocks = coded.select("dim", "block").distinct()
+    shared = rows.sparkSession.sparkContext.broadcast(fitted)
+
+    def run(table: pa.Table, ask: pa.Table) -> pa.Table:
+        return scanned(table, ask, shared.value, rerank)
+
+    found = vectors.meet(coded, asked.join(F.broadcast(blocks), "dim").select("block", "gid", "v"), run, "qgid long, gid long, near double")
+    near = vectors.best(found, rerank, F.desc("near"), F.asc("gid"))
+    pairs = near.join(whole.select("gid", "first", F.col("v").alias("x")), "gid").join(asked.select(F.col("gid").alias("qgid"), F.col("v").alias("q")), "qgid")
+    hits = measured(pairs).join(whole.select("gid", "first"), "gid")
+    hits = written(vectors.best(hits, top + 1, F.asc("score"), F.asc("first")).withColumn("about", F.lit(0)), "hits")
+    return vectors.answers(queries, hits, whole, top, falling=False).drop("about")

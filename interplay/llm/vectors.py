@@ -1,7 +1,8 @@
-"""What both vector searches share: valid rows in blocks of bounded size, blocks of queries, and the merge of partial answers.
+"""What both vector searches share: valid rows, equal vectors as one entry, and the answers of each query from its best entries.
 
-The queries are a stated set, one row in a hundred.  Every block of vectors meets every block of queries in a task of its own, of
-bounded size; a query's partial answers, at most k a block, are merged by rank.
+The queries are a stated set, one row in a hundred.  Equal vectors, be they a third of the table, are one entry of the
+index with the smallest ids that can be asked for, and one search if any of them is a query.  Vectors of each length are searched
+among themselves.
 """
 
 from __future__ import annotations
@@ -14,16 +15,17 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import need, written
+from ..sources.durable import dropped
+from .common import lookup, need, written
 
-BLOCK_ROWS, QUERY_ROWS = 8192, 1024
+QUERY_ROWS = 1024
 
 
-def valid_rows(vectors: DataFrame, id_: str, vector: str, component: Callable[[Column], Column], zero: bool, block_rows: int = BLOCK_ROWS) -> DataFrame:
-    """rid, vec_id, v, block of the rows that take part; written, so that rid and block are settled once.
+def valid_rows(vectors: DataFrame, id_: str, vector: str, component: Callable[[Column], Column], zero: bool) -> DataFrame:
+    """rid, vec_id, dim, v of the rows that take part; written, so that rid is settled once.
 
-    Out are vectors that are null, or hold a null or non-finite component, or (unless zero) are all zero, or
-    whose length is not the commonest one of the table (the shorter at a tie); a null id never takes part.
+    Out are vectors that are null or empty, or hold a null or non-finite component, or (unless zero) are all zero; a null id
+    never takes part.
     """
     need(vectors, id_, vector)
     x = F.transform(F.col(vector), lambda c: c.cast("double"))
@@ -31,38 +33,62 @@ def valid_rows(vectors: DataFrame, id_: str, vector: str, component: Callable[[C
     rows = rows.where(F.forall("x", lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < F.lit(float("inf")))) & (F.size("x") > 0))
     if not zero:
         rows = rows.where(F.exists("x", lambda c: c != 0))
-    sizes = rows.groupBy(F.size("x").alias("dim")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "dim").limit(1).collect()
-    dim, n = (sizes[0]["dim"], sizes[0]["n"]) if sizes else (0, 0)
-    blocks = max(1, -(-n // block_rows))
-    return written(
-        rows.where(F.size("x") == dim).select(F.monotonically_increasing_id().alias("rid"), "vec_id", F.transform("x", component).alias("v"))
-        .withColumn("block", F.pmod(F.xxhash64("rid"), F.lit(blocks)).cast("int")),
-        "vectors",
-    )
-
-
-def query_blocks(rows: DataFrame, every: int = 100, query_rows: int = QUERY_ROWS) -> tuple[DataFrame, int, int]:
-    """The queries (rid, vec_id, v, qb), the number of their blocks and that of the vectors' blocks."""
-    asked = rows.where(F.pmod("vec_id", F.lit(every)) == 0)
-    qbs = max(1, -(-asked.count() // query_rows))
-    return asked.select("rid", "vec_id", "v", F.pmod(F.xxhash64("rid", F.lit(1)), F.lit(qbs)).cast("int").alias("qb")), qbs, 1 + (rows.agg(F.max("block")).first()[0] or 0)
+    return written(rows.select(F.monotonically_increasing_id().alias("rid"), "vec_id", F.size("x").alias("dim"), F.transform("x", component).alias("v")), "vectors")
+
+
+def entries(rows: DataFrame, every: int, top: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(gid, dim, v, first, ids): an entry per different vector with the ids (vec_id, rid) of its first top + 1 rows; (gid, dim, v) of the
+    entries that are asked for; and (gid, rid, vec_id, n) of the queries, n being how many ask for the entry."""
+    key = [F.xxhash64("v").alias("ha"), F.xxhash64(F.lit(1), "v").alias("hb"), "dim"]  # 128 bits stand for a vector
+    named = rows.select("rid", "vec_id", *key)
+    order = Window.partitionBy("ha", "hb", "dim").orderBy("vec_id", "rid")
+    few = named.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= top + 1)  # limited before the shuffle, too
+    groups = few.groupBy("ha", "hb", "dim").agg(F.array_sort(F.collect_list(F.struct("vec_id", "rid"))).alias("ids"))
+    groups = written(groups.select("ha", "hb", "dim", F.col("ids")[0]["rid"].alias("gid"), F.col("ids")[0]["vec_id"].alias("first"), "ids"), "groups")
+    whole = written(rows.join(groups.select("gid", "first", "ids"), rows["rid"] == F.col("gid")).select("gid", "dim", "v", "first", "ids"), "entries")
+    asks = named.where(F.pmod("vec_id", F.lit(every)) == 0)
+    sizes = asks.groupBy("ha", "hb", "dim").agg(F.count(F.lit(1)).alias("n"))
+    named_groups = written(groups.join(sizes, ["ha", "hb", "dim"]).select("ha", "hb", "dim", "gid", "n"), "asked")
+    total = named_groups.agg(F.sum("n")).first()[0] or 0
+    queries = written(lookup(asks, named_groups, ["ha", "hb", "dim"], "n", total).select("gid", "rid", "vec_id", "n"), "queries")
+    asked = written(whole.join(named_groups.select("gid"), "gid", "left_semi").select("gid", "dim", "v"), "asked")
+    dropped(groups, named_groups)
+    return whole, asked, queries
+
+
+def meet(index: DataFrame, asks: DataFrame, search: Callable[[pa.Table, pa.Table], pa.Table], schema: str, query_rows: int = QUERY_ROWS) -> DataFrame:
+    """search(index rows of a block, what is asked of it) for each block of the index and each part of at most about query_rows asks.
+
+    index and asks have a column block.
+    """
+    n = asks.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / query_rows).cast("int").alias("parts"))
+    n = F.broadcast(written(n, "parts"))  # a row per block
+    left = index.join(n, "block").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+    right = asks.join(n, "block").withColumn("part", F.pmod(F.xxhash64("gid"), F.col("parts")).cast("int")).drop("parts")
+    right = right.toDF(*right.columns)  # columns of its own, though the asks may come from the index
+    return left.groupBy("block", "part").cogroup(right.groupBy("block", "part")).applyInArrow(search, schema)
 
 
-def meet(index: DataFrame, queries: DataFrame, qbs: int, blocks: int, search: Callable[[pa.Table, pa.Table], pa.Table], schema: str) -> DataFrame:
-    """search(index rows, queries) for each block of the index and each block of queries."""
-    left = index.withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(qbs - 1))))
-    right = queries.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    return left.groupBy("block", "qb").cogroup(right.groupBy("block", "qb")).applyInArrow(search, schema)
+def best(found: DataFrame, k: int, *order: Column) -> DataFrame:
+    """The k best hits of each asked entry (qgid) by order."""
+    return found.withColumn("_r", F.row_number().over(Window.partitionBy("qgid").orderBy(*order))).where(F.col("_r") <= k).drop("_r")
 
 
-def best(found: DataFrame, k: int, *order: Column) -> DataFrame:
-    """The k best of each query by order, with rank from 1."""
-    return found.withColumn("rank", F.row_number().over(Window.partitionBy("qrid").orderBy(*order))).where(F.col("rank") <= k)
+def answers(queries: DataFrame, hits: DataFrame, whole: DataFrame, top: int, falling: bool) -> DataFrame:
+    """query_id, rank, vec_id, score and `about` of each query from hits (qgid, gid, score, about; the best top + 1 entries of each)."""
+    score = -F.col("score") if falling else F.col("score")
+    rows = hits.join(whole.select("gid", "ids"), "gid").select("qgid", "score", score.alias("by"), "about", F.inline("ids"))
+    lists = rows.groupBy("qgid").agg(F.max("about").alias("about"), F.array_sort(F.collect_list(F.struct("by", "vec_id", "rid", "score"))).alias("list"))  # at most (top + 1) squared
+    sizes = queries.select(F.col("gid").alias("qgid"), "n").distinct()
+    lists = written(lists.join(sizes, "qgid"), "lists")
+    each = lookup(queries.select(F.col("gid").alias("qgid"), F.col("rid").alias("own"), F.col("vec_id").alias("query_id")), lists, ["qgid"], "n", queries.count())
+    kept = F.slice(F.filter("list", lambda x: x["rid"] != F.col("own")), 1, top)
+    return each.select("query_id", "about", F.posexplode(kept).alias("at", "x")).select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("x.vec_id").alias("vec_id"), F.col("x.score").alias("score"), "about")
 
 
-def matrix(column: pa.ChunkedArray, kind: str) -> np.ndarray:
+def matrix(column: pa.ChunkedArray | pa.Array, kind: str) -> np.ndarray:
     """A list column as a matrix."""
     n = len(column)
-    flat = column.combine_chunks()
+    flat = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
     flat = (flat.combine_chunks() if isinstance(flat, pa.ChunkedArray) else flat).flatten()
     return np.asarray(flat.to_numpy(zero_copy_only=False), dtype=kind).reshape(n, -1) if n else np.zeros((0, 0), kind)
