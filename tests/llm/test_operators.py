@@ -51,7 +51,14 @@ def test_warc_round_trip(spark):
     for r in got:
         payload = next(((h or "").encode() for i, _, h in rows if i == r["page_id"]), b"")
         assert (r["payload_bytes"], r["payload_digest"]) == (len(payload), hashlib.sha1(payload).hexdigest())
-        assert (r["record_type"], r["refers_to"]) == (("revisit", 2) if payload == big.encode() and r["page_id"] != 2 else ("response", None))
+        if payload != big.encode():
+            assert (r["record_type"], r["refers_to"]) == ("response", None)
+    shared = [(r["page_id"], r["record_type"], r["refers_to"]) for r in got if r["payload_bytes"] == 1500]
+    assert Counter(shared) == {(2, "response", None): 1, (2, "revisit", 2): 1, (1, "revisit", 2): 1, (None, "revisit", 2): 1}
+    assert len({r["record_id"] for r in got}) == len(got)
+    made = warc.bundles(warc.resolved(pages)).persist()
+    two = spark.createDataFrame([(r["record_id"],) for r in warc.read_back(made).where("page_id = 2").collect()], "record_id string")
+    assert sorted(r["record_type"] for r in warc.fetch(made, two).collect()) == ["response", "revisit"]
     assert warc.archived_pages(pages.limit(0)).isEmpty()
 
 
@@ -184,12 +191,12 @@ def test_tree_skips_distances():
     pages = mtree.build(mtree.lifted(x))
     names = np.arange(len(x))
     pts = mtree.lifted(x)
-    tree = mtree.Tree(pa.table({"page": list(range(len(pages))), "leaf": [p[0] for p in pages], "rids": [names[p[1]].tolist() for p in pages], "ids": [names[p[1]].tolist() for p in pages], "coords": [pts[p[1]].ravel().tolist() for p in pages], "radius": [p[2].tolist() for p in pages], "to_parent": [p[3].tolist() for p in pages], "child": [p[4].tolist() for p in pages]}))
+    tree = mtree.Tree(pa.table({"page": list(range(len(pages))), "leaf": [p[0] for p in pages], "ids": [names[p[1]].tolist() for p in pages], "firsts": [names[p[1]].tolist() for p in pages], "coords": [pts[p[1]].ravel().tolist() for p in pages], "radius": [p[2].tolist() for p in pages], "to_parent": [p[3].tolist() for p in pages], "child": [p[4].tolist() for p in pages]}))
     for q in range(0, 4000, 500):
-        got, computed = tree.nearest(x[q], q, 10)
+        got, computed = tree.nearest(x[q], 11)
         s = x @ x[q]
         s[q] = -(2**60)
-        assert [k for _, k in got] == np.lexsort((names, -s))[:10].tolist() and computed < 2500
+        assert [k for _, _, k in got if k != q][:10] == np.lexsort((names, -s))[:10].tolist() and computed < 2500
 
 
 # ---- 4
@@ -199,8 +206,7 @@ def test_tokens_equal_the_tokenizers_library(spark, docs, odd):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(tokenizer_file("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
-    both = docs.select("doc_id", "text").unionByName(odd.where("doc_id <> 8").select((F.col("doc_id") + 10**6).alias("doc_id"), "text")).unionByName(spark.createDataFrame([(-1, "a b\t\t\nc  d　e 's 12٣٤"), (-2, "<|endoftext|> x")], "doc_id long, text string"))
+    both = docs.select("doc_id", "text").unionByName(odd.where("doc_id <> 8").select((F.col("doc_id") + 10**6).alias("doc_id"), "text")).unionByName(spark.createDataFrame([(-1, "a b\t\t\nc  d　e 's 12٣٤"), (-2, "<|endoftext|> x"), (-3, "a <|endoftext|> b"), (-4, "a<|endoftext|><|endoftext|>b <|endoftext| c"), (-5, "  <|endoftext|>\n ")], "doc_id long, text string"))
     got = defaultdict(dict)
     for r in packing.pieces(both).collect():
         got[r["doc_id"]][r["piece"]] = r
@@ -342,8 +348,7 @@ def cleaned(rows, least):
                 n = 0
                 while p + n < len(ls) and q + n < len(seqs[e]) and seqs[e][q + n] == ls[p + n]:
                     n += 1
-                if n.bit_length() > best.bit_length():
-                    best = n
+                best = max(best, n)
             if best and sum(len(x.split()) for x in ls[p : p + best]) >= least:
                 reach = max(reach, p + best)
             if reach <= p:
@@ -352,24 +357,35 @@ def cleaned(rows, least):
     return out
 
 
-@pytest.mark.parametrize("least", [0, 2, 5])
+@pytest.mark.parametrize("least", [0, 2, 5, 50])
 def test_line_runs(spark, docs, least):
     rng = random.Random(least)
     rows = [(i, "\n".join(rng.choice(["a b", "c", "d e f", "", "g"]) for _ in range(rng.randint(0, 12)))) for i in range(25)] + [(99, None)]
-    if least == 2:
+    if least in (2, 50):
         rows = [(r["doc_id"], r["text"]) for r in docs.orderBy("doc_id").collect()]
     got = {r["doc_id"]: r["text"] for r in linededup.deduplicated(spark.createDataFrame(rows, "doc_id long, text string"), least).collect()}
     assert [got[k] for k, _ in rows] == cleaned(rows, least)
 
 
 def test_line_runs_on_odd_rows(spark, odd):
-    got = linededup.deduplicated(odd.withColumn("pos", F.lit(1)).withColumn("first", F.lit(2)))
+    got = linededup.deduplicated(odd.withColumn("pos", F.lit(1)).withColumn("first", F.lit(2)), 2)
     assert got.count() == odd.count() and got.columns == [*odd.columns, "pos", "first", "dedup"]
     by = {r["doc_id"]: r["text"] for r in got.collect()}
     assert by[1] is None and by[6] == "same text here" and by[7] == "" == by[8]
     assert linededup.deduplicated(empty(spark)).isEmpty()
 
 
+def test_longest_of_all_earlier_copies(spark):
+    """Text 3 shares seven lines with text 2 but only four with text 1, where these come first."""
+    line = {c: f"{c} {c}{c}" for c in "abcdefgxyz"}
+    texts = [(1, "abcd"), (2, "xabcdefg"), (3, "yabcdefgz")]
+    rows = spark.createDataFrame([(i, "\n".join(line[c] for c in t)) for i, t in texts], "doc_id long, text string")
+    got = {r["doc_id"]: r["text"] for r in linededup.deduplicated(rows, 6).collect()}
+    assert got[3] == "\n".join(line[c] for c in "yz") and got[2] == "\n".join(line[c] for c in "xefg")
+    named = rows.select(F.concat(F.lit("n"), "doc_id").alias("doc_id"), "text")  # ids that are no numbers
+    assert {r["doc_id"][1:]: r["text"] for r in linededup.deduplicated(named, 6).collect()} == {str(k): v for k, v in got.items()}
+
+
 def test_maximal_runs(spark):
     rows = spark.createDataFrame([(1, "a a\nb b\nc c\nd d"), (2, "x x\na a\nb b\nc c\ny y")], "doc_id long, text string")
     got = {(r["d"], r["pos"]): (r["len"], r["words"], r["first"]["pos"]) for r in linededup.runs(linededup.lines(rows)).collect()}
