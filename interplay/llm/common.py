@@ -45,15 +45,15 @@ def text_of(column: str = "text") -> Column:
 def lookup(left: DataFrame, right: DataFrame, keys: list[str], n: str, total: int, how: str = "inner") -> DataFrame:
     """left joined to right, whose keys are unique and whose column n counts the left rows of the key.
 
-    Keys with more than total/HOT_SHARE rows number fewer than HOT_SHARE, so their part of right is broadcast
-    and their left rows stay where they are; all others are an ordinary shuffled join.
+    Keys with more than total/HOT_SHARE rows number fewer than HOT_SHARE, so their hashes fit in a filter: their part of right is
+    broadcast and their left rows stay where they are; all others are an ordinary shuffled join.  right should be a written table.
     """
-    most = max(1, total // HOT_SHARE)
-    hot = F.broadcast(right.where(F.col(n) > most))
-    cold = right.where(F.col(n) <= most)
-    near = left.join(hot, keys, "inner")
-    far = left.join(F.broadcast(right.where(F.col(n) > most).select(*keys)), keys, "left_anti").join(cold, keys, how)
-    return near.unionByName(far)
+    key = F.xxhash64(*keys)
+    hot = [r[0] for r in right.where(F.col(n) > max(1, total // HOT_SHARE)).select(key).distinct().collect()]
+    if not hot:
+        return left.join(right, keys, how)
+    near = left.where(key.isin(hot)).join(F.broadcast(right.where(key.isin(hot))), keys, how)
+    return near.unionByName(left.where(~key.isin(hot)).join(right.where(~key.isin(hot)), keys, how))
 
 
 def ranked(df: DataFrame, group: list[str], bucket: Column, order: list[str], out: str) -> DataFrame:
