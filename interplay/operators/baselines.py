@@ -86,7 +86,7 @@ def mrmr(ds: Dataset, target: int, k: int, form: str = "difference", pairs: Data
     if form not in ("difference", "quotient"):
         raise ValueError(f"unknown form {form}")
     p = (pair_stats(ds) if pairs is None else pairs).select("i", "j", "mi")
-    mi = p.unionByName(p.select(F.col("j").alias("i"), F.col("i").alias("j"), "mi")).persist()
+    mi = settled(p.unionByName(p.select(F.col("j").alias("i"), F.col("i").alias("j"), "mi")), "mi")
     state = mi.where(F.col("i") == target).select(F.col("j").alias("feature"), F.col("mi").alias("relevance")).withColumn("redundancy", F.lit(0.0))
     picks: list[tuple[int, int, float]] = []
     for step in range(1, min(k, len(ds.features) - 1) + 1):

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..sources.durable import settled
 from .layout import Dataset
 
 
@@ -66,7 +67,8 @@ def fit_cart(df: DataFrame, max_depth: int = 3, bins: int = 32, seed: int = 0):
 
 def cv_accuracy(df: DataFrame, key: Sequence[str], folds: int = 10, max_depth: int = 3, seed: int = 0) -> DataFrame:
     """accuracy over all rows, each judged by a tree that has not seen its fold, and the share of the largest class."""
-    each = df.withColumn("fold", F.pmod(F.xxhash64(*key, F.lit(seed)), F.lit(folds)).cast("int")).persist()
+    each = df.withColumn("fold", F.pmod(F.xxhash64(*key, F.lit(seed)), F.lit(folds)).cast("int"))
+    each = settled(each, "folds")
     out = None
     for k in range(folds):
         tree = fit_cart(each.where(F.col("fold") != k), max_depth, seed=seed)

@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.durable import settled
 from ..sources.encoders import FeatureSpec
 
 WORD_BITS = 62
@@ -87,10 +88,6 @@ class Dataset:
         """packed where codes condense (few distinct patterns), sliced otherwise."""
         return "packed" if self.words == 1 and self.distinct_codes() * 4 <= max(self.rows, 1) else "sliced"
 
-    def release(self) -> None:
-        """Gives the merged codes' memory back."""
-        self.codes.unpersist()
-
     def catalogue(self) -> DataFrame:
         from .info import marginals
 
@@ -105,7 +102,7 @@ class Dataset:
         for f, m in zip(kept, members, strict=True):
             parts[f.word] = parts[f.word].bitwiseOR(F.call_function("shiftleft", self.value(m).cast("long"), F.lit(f.shift)))
         code = parts[0] if len(parts) == 1 else F.array(*parts)
-        return Dataset(self.codes.select(code.alias("code"), "w").groupBy("code").agg(F.sum("w").alias("w")), kept, self.rows)
+        return from_codes(self.codes.select(code.alias("code"), "w").groupBy("code").agg(F.sum("w").alias("w")), kept, self.rows)
 
     def value(self, m: int) -> Column:
         """The feature's value in a row of codes."""
@@ -167,8 +164,8 @@ def bind(df: DataFrame, specs: Sequence[FeatureSpec], on_null: str = "error", we
 
 
 def from_codes(codes: DataFrame, features: Sequence[Feature], rows: int | None = None) -> Dataset:
-    """A data set of merged codes, kept in memory since every pass reads them."""
-    kept = codes.persist()
+    """A data set of merged codes, written to the shared folder since every pass reads them."""
+    kept = settled(codes, "codes")
     total = rows if rows is not None else kept.agg(F.coalesce(F.sum("w"), F.lit(0)).alias("n")).first()["n"]
     return Dataset(kept, tuple(features), int(total))
 

@@ -7,9 +7,11 @@ counts everything.  max_size is required: with many rows chance no longer stops
 
 from __future__ import annotations
 
+import math
 from collections import Counter
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -131,7 +133,10 @@ def mine_levelwise(ds: Dataset, alpha: float, beta: float, max_size: int, bounds
 
 @dataclass(frozen=True)
 class Walked:
-    """What all subtrees share: the merged codes, and the features' entropies, pair informations and distances."""
+    """What all subtrees share: the merged codes, and the features' entropies, pair informations and distances.
+
+    Binary features of codes that all occur once are bit strings besides, one number each.
+    """
 
     values: np.ndarray
     w: np.ndarray
@@ -139,26 +144,40 @@ class Walked:
     h: np.ndarray
     mi: np.ndarray
     ham: np.ndarray | None
+    bits: tuple[int, ...] = ()
+
+    @cached_property
+    def rows(self) -> int:
+        return int(self.w.sum())
+
+    def entropy(self, members: tuple[int, ...]) -> float:
+        """Joint entropy of a set."""
+        if not (rows := self.rows):
+            return 0.0
+        if self.bits:
+            parts = [(1 << rows) - 1]
+            for m in members:
+                ones = [x & self.bits[m] for x in parts]
+                parts = [x for x in ones if x] + [y for x, z in zip(parts, ones, strict=True) if (y := x ^ z)]
+            return math.log2(rows) - sum(n * math.log2(n) for n in map(int.bit_count, parts)) / rows
+        cell, at = np.zeros(len(self.w), np.int64), 0
+        for m in members:
+            cell |= self.values[:, m].astype(np.int64) << at
+            at += self.widths[m]
+        n = np.bincount(cell, self.w, 1 << at)
+        n = n[n > 0]
+        return float(np.log2(rows) - (n * np.log2(n)).sum() / rows)
 
     @classmethod
     def of(cls, values: np.ndarray, w: np.ndarray, widths: Sequence[int]) -> Walked:
         rows, m = int(w.sum()), values.shape[1]
-
-        def h(*columns: int) -> float:
-            cell, at = np.zeros(len(w), np.int64), 0
-            for x in columns:
-                cell |= values[:, x].astype(np.int64) << at
-                at += widths[x]
-            n = np.bincount(cell, w, 1 << at)
-            n = n[n > 0]
-            return float(np.log2(rows) - (n * np.log2(n)).sum() / rows) if rows else 0.0
-
         if max(widths, default=1) > 1:
-            own = np.array([h(i) for i in range(m)])
+            bare = cls(values, w, tuple(widths), np.zeros(0), np.zeros(0), None)
+            own = np.array([bare.entropy((i,)) for i in range(m)])
             mi = np.zeros((m, m))
             for i in range(m):
                 for j in range(i + 1, m):
-                    mi[i, j] = mi[j, i] = max(own[i] + own[j] - h(i, j), 0.0)
+                    mi[i, j] = mi[j, i] = max(own[i] + own[j] - bare.entropy((i, j)), 0.0)
             return cls(values, w, tuple(widths), own, mi, None)
         both = np.zeros((m, m))
         for s in range(0, len(w), 1 << 16):
@@ -169,30 +188,22 @@ class Walked:
         own = part(ones) + part(rows - ones)
         mi = np.maximum(own[:, None] + own - sum(map(part, (both, ones[:, None] - both, ones - both, rows - ones[:, None] - ones + both))), 0.0)
         np.fill_diagonal(mi, 0.0)
-        return cls(values, w, tuple(widths), own, mi, np.rint(ones[:, None] + ones - 2 * both))
+        once = len(w) and int(w.max()) == 1
+        bits = tuple(int.from_bytes(np.packbits(values[:, i].astype(np.uint8), bitorder="little").tobytes(), "little") for i in range(m)) if once else ()
+        return cls(values, w, tuple(widths), own, mi, np.rint(ones[:, None] + ones - 2 * both), bits)
 
 
 class Explorer:
     """A walk of the enumeration tree with a memo of counted sets; the counters tell what was cut and why."""
 
     def __init__(self, data: Walked, alpha: float, beta: float, max_size: int, bounds: set[str], conflict_prune: bool, hamming: str, order: str = "suffix_first"):
-        self.data, self.values, self.w, self.widths, self.rows = data, data.values, data.w, data.widths, int(data.w.sum())
+        self.data, self.rows, self.m = data, data.rows, len(data.widths)
         self.alpha, self.beta, self.max_size, self.bounds, self.conflict_prune, self.hamming, self.order = alpha, beta, max_size, bounds, conflict_prune, hamming, order
-        self.m = self.values.shape[1]
         self.memo: dict[tuple[int, ...], float] = {}
         self.profile: Counter = Counter()
         self.found: list[tuple[tuple[int, ...], float, float]] = []
         self.h, self.mi, self.ham = data.h.tolist(), data.mi, data.ham
 
-    def _entropy(self, members: tuple[int, ...]) -> float:
-        cell, at = np.zeros(len(self.w), np.int64), 0
-        for m in members:
-            cell |= self.values[:, m].astype(np.int64) << at
-            at += self.widths[m]
-        n = np.bincount(cell, self.w, 1 << at)
-        n = n[n > 0]
-        return float(np.log2(self.rows) - (n * np.log2(n)).sum() / self.rows) if self.rows else 0.0
-
     def c(self, members: tuple[int, ...]) -> float:
         if len(members) < 2:
             return 0.0
@@ -200,7 +211,7 @@ class Explorer:
             return float(self.mi[members])
         if members not in self.memo:
             self.profile[len(members), "counted"] += 1
-            self.memo[members] = max(sum(self.h[m] for m in members) - self._entropy(members), 0.0)
+            self.memo[members] = max(sum(self.h[m] for m in members) - self.data.entropy(members), 0.0)
         return self.memo[members]
 
     def largest_subset(self, members: tuple[int, ...]) -> float:

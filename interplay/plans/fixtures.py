@@ -93,10 +93,21 @@ def sign(d: int) -> str:
     return f"(element_at(embedding, {d}) > 0)"
 
 
+def sign_bits(item: str = "element_at(embedding, {})") -> list[tuple[str, str]]:
+    """Signs and magnitudes of the 64 components, and the planted parity of two signs."""
+    x = [item.format(d) for d in range(1, 65)]
+    planted = xor_of(f"({x[2]} > 0)", f"({x[39]} > 0)", "(vec_id % 50 = 0)")
+    return [(f"s{d}", f"({c} > 0)") for d, c in enumerate(x, 1)] + [(f"a{d}", f"(abs({c}) > 0.08)") for d, c in enumerate(x, 1)] + [("planted", planted)]
+
+
+def signs(spark: SparkSession, sf_dir: str, features: int = 129) -> Dataset:
+    """Bits of all embeddings over several words; the last of 129 is the planted one."""
+    return bind(table(spark, sf_dir, "embeddings"), _specs(sign_bits()[:features]))
+
+
 def small(spark: SparkSession, sf_dir: str, features: int = 90, rows: int = 33) -> Dataset:
-    """Signs and magnitudes of the first rows by vec_id: the small-K shape."""
-    specs = [FeatureSpec(f"s{d}", sign(d)) for d in range(1, 65)] + [FeatureSpec(f"a{d}", f"(abs(element_at(embedding, {d})) > 0.08)") for d in range(1, 65)]
-    return bind(table(spark, sf_dir, "embeddings").orderBy("vec_id").limit(rows), specs[:features])
+    """The bits of the first rows by vec_id: the small-K shape, for the bench and tests."""
+    return bind(table(spark, sf_dir, "embeddings").orderBy("vec_id").limit(rows), _specs(sign_bits()[:features]))
 
 
 def trait_sql(natural: bool) -> str:
@@ -104,8 +115,8 @@ def trait_sql(natural: bool) -> str:
 
 
 def regions(spark: SparkSession, sf_dir: str, natural: bool = False, dims: tuple[int, ...] | None = None) -> Dataset:
-    """Sign bits of the embedding's two halves (as many as fit a word: by default 28 each, with 3 and 40) and a trait of five levels, last."""
-    dims = dims or (*range(1, 29), *range(33, 61))
+    """Sign bits of the embedding's two halves and a trait of five levels, last."""
+    dims = dims or tuple(range(1, 65))
     specs = [FeatureSpec(f"d{d}", sign(d), group="A" if d <= 32 else "B", position=float(d)) for d in dims]
     return bind(table(spark, sf_dir, "embeddings"), [*specs, FeatureSpec("trait", trait_sql(natural), 5)])
 

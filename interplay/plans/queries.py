@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from itertools import combinations
 
@@ -12,8 +13,9 @@ from pyspark.sql.window import Window
 from ..functions import measures as V
 from ..functions.sqlapi import register_sql
 from ..operators import baselines, bounds, classify, info, lattice, pairs, search, significance, tuning
-from ..operators.layout import Dataset
-from ..sources import synth
+from ..operators.layout import Dataset, bind
+from ..sources.durable import settled, shared_dir
+from ..sources import encoders, synth
 from ..sources import tables as S
 from ..streaming import windows
 from . import fixtures as X
@@ -119,9 +121,19 @@ def f_terms(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-@query("SELECT 0::BIGINT AS violations")
+@query(f"""WITH t AS (SELECT n::DOUBLE AS n, k::DOUBLE AS k, {_F.format(k="k").replace("t.n", "n")} AS f, {_F.format(k="(n - k)").replace("t.n", "n")} AS fr FROM (VALUES (33), (150)) v(n), LATERAL (SELECT unnest(range(0, n + 1)) AS k)),
+ one AS (SELECT a.n, count(*) AS cases, count(*) FILTER (b.f - a.f > d.f + 1e-9 OR b.f - a.f < -d.fr - 1e-9) AS bad FROM t a JOIN t b ON a.n = b.n AND a.k <= b.k JOIN t d ON d.n = a.n AND d.k = b.k - a.k GROUP BY 1),
+ two AS (SELECT t.n, count(*) AS cases, count(*) FILTER (t.f + t.fr > t.k * (u.f + u.fr) + 1e-9) AS bad FROM t JOIN t u ON u.n = t.n AND u.k = 1 GROUP BY 1)
+ SELECT n::INT AS total, 1 AS rule, cases::BIGINT AS cases, bad::BIGINT AS bad FROM one UNION ALL SELECT n::INT, 2, cases::BIGINT, bad::BIGINT FROM two""")
 def f_inequality_violations(spark: SparkSession, d: str) -> DataFrame:
-    return V.f_violations(spark, 33).unionByName(V.f_violations(spark, 150)).agg(F.count(F.lit(1)).alias("violations"))
+    """Both inequalities of f, over all cases of two row counts."""
+    out = None
+    for n in (33, 150):
+        bad = V.f_violations(spark, n).groupBy("rule").agg(F.count(F.lit(1)).alias("bad"))
+        cases = spark.createDataFrame([(n, 1, (n + 1) * (n + 2) // 2), (n, 2, n + 1)], "total int, rule int, cases long")
+        got = cases.join(bad, "rule", "left").select("total", "rule", "cases", F.coalesce("bad", F.lit(0)).cast("long").alias("bad"))
+        out = got if out is None else out.unionByName(got)
+    return out
 
 
 # ---- pairs
@@ -156,7 +168,7 @@ def pair_transactions(spark: SparkSession, d: str) -> DataFrame:
     items = F.array_position(F.array(*map(F.lit, X.KINDS)), F.col("event_type")).cast("int") - 1
     rows = e.select(F.struct("user_id", F.date_trunc("day", "ts").alias("day")).alias("row"), items.alias("item"))
     n = rows.select("row").distinct().count()
-    return pairs.pair_stats_sparse(rows, "row", "item", n).select("i", "j", "n11")
+    return pairs.pair_stats_sparse(rows, "row", "item", n, unmet=False).select("i", "j", "n11")
 
 
 @query(f"{O.lattice(O.LINES, M, 3)} SELECT m AS mask, round(c, 6) + 0.0 AS c FROM c WHERE size = 3")
@@ -234,28 +246,44 @@ def bound_cases(spark: SparkSession, d: str) -> DataFrame:
     return b.select("mask", bounds.decide(F.col("lb_pair"), F.col("ub_pair"), 0.4, 0.7).cast("int").alias("case"))
 
 
-def _violations(ds: Dataset) -> DataFrame:
-    """Bounds of all triples and quadruples that their multi-information breaks, by kind."""
-    p = pairs.pair_stats(ds).persist()
-    c = info.multi_information(ds, info.all_sets(ds, [2, 3, 4])).select("members", "size", "mask", "c").persist()
-    low, high = lambda b: F.col("c") < F.col(b) - 1e-9, lambda b: F.col("c") > F.col(b) + 1e-9
-    bad = bounds.pairwise(ds, c.where("size > 2"), p).where(low("lb_pair") | high("ub_pair")).select(F.lit("pair").alias("kind"))
+def _intervals(ds: Dataset) -> DataFrame:
+    """kind, c, lb, ub: what each bound says of all triples and quadruples."""
+    p = pairs.pair_stats(ds)
+    c = settled(info.multi_information(ds, info.all_sets(ds, [2, 3, 4])).select("members", "size", "mask", "c"), "c")
+    took = lambda df, kind, lb, ub: df.select(F.lit(kind).alias("kind"), "c", F.col(lb).alias("lb"), F.col(ub).alias("ub"))
+    out = took(bounds.pairwise(ds, c.where("size > 2"), p), "pair", "lb_pair", "ub_pair")
     par = c.where("size < 4").select(F.col("members").alias("parent"), F.col("c").alias("lo"), F.col("c").alias("hi"))
     grown = c.where("size > 2").select("members", "c", F.explode("members").alias("x")).withColumn("parent", F.array_remove("members", F.col("x"))).join(par, "parent")
-    for form in ("paper", "tight"):
-        b = bounds.adding(ds, grown, p, form)
-        bad = bad.unionByName(b.where(low("lb_add") | high("ub_add")).select(F.lit(f"adding {form}").alias("kind")))
     s = c.where("size > 2").select(F.expr("slice(members, 1, size - 1)").alias("prefix"), F.element_at("members", -1).alias("last"), "c")
     swapped = s.select("prefix", F.col("last").alias("old"), F.col("c").alias("lo"), F.col("c").alias("hi")).join(s.withColumnRenamed("last", "new"), "prefix").where("old <> new")
     for form in ("paper", "tight"):
-        b = bounds.replacing(ds, swapped, p, form)
-        bad = bad.unionByName(b.where(low("lb_rep") | high("ub_rep")).select(F.lit(f"replacing {form}").alias("kind")))
-    return bad
+        out = out.unionByName(took(bounds.adding(ds, grown, p, form), f"adding {form}", "lb_add", "ub_add"))
+        out = out.unionByName(took(bounds.replacing(ds, swapped, p, form), f"replacing {form}", "lb_rep", "ub_rep"))
+    return out.unionByName(took(bounds.submodular(c.where("size > 2"), c), "submodular", "lb_sub", "c"))
+
 
+def _violations(ds: Dataset) -> DataFrame:
+    """kind, cases, bad: how many intervals of each bound there are, and how many the multi-information lies outside of."""
+    out = (F.col("c") < F.col("lb") - 1e-9) | (F.col("c") > F.col("ub") + 1e-9)
+    return _intervals(ds).groupBy("kind").agg(F.count(F.lit(1)).alias("cases"), F.count(F.when(out, 1)).alias("bad"))
 
-@query("SELECT 0::BIGINT AS violations")
+
+@query(O.violations(O.LADDER, 12))
 def bound_violations(spark: SparkSession, d: str) -> DataFrame:
-    return _violations(X.ladder(spark, d)).unionByName(_violations(X.words(spark, d))).agg(F.count(F.lit(1)).alias("violations"))
+    return _violations(X.ladder(spark, d))
+
+
+@query(O.violations(O.WORDS, WORD_M))
+def bound_violations_words(spark: SparkSession, d: str) -> DataFrame:
+    return _violations(X.words(spark, d))
+
+
+@query(f"""{O.lattice(O.WORDS, WORD_M, 3)} SELECT s.m AS mask, round(greatest(max(x.c + y.c - coalesce(z.c, 0)), 0), 6) + 0.0 AS lb FROM c s JOIN feats fx ON (s.m & fx.fm) <> 0 JOIN feats fy ON (s.m & fy.fm) <> 0 AND fx.f < fy.f
+ JOIN c x ON x.m = s.m - fx.fm JOIN c y ON y.m = s.m - fy.fm LEFT JOIN c z ON z.m = s.m - fx.fm - fy.fm WHERE s.size = 3 GROUP BY 1""")
+def bounds_submodular(spark: SparkSession, d: str) -> DataFrame:
+    ds = X.words(spark, d)
+    known = settled(info.multi_information(ds, info.all_sets(ds, [2])).select("members", "c"), "c")
+    return bounds.submodular(info.all_sets(ds, [3]), known).select("mask", r6("lb_sub").alias("lb"))
 
 
 _TOKENS = "SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '[a-z][a-z]+')) AS token FROM documents"
@@ -313,19 +341,18 @@ def irreducible_targeted(spark: SparkSession, d: str) -> DataFrame:
     return found(search.mine_targeted(X.classed_lines(spark, d), 10, ALPHA, BETA, 4))
 
 
-_A, _B = range(1, 29), range(33, 61)
-_REGION_CODES = "SELECT vec_id, [" + ", ".join(f"CASE WHEN embedding[{x}] > 0 THEN 1 ELSE 0 END" for x in (*_A, *_B)) + "] AS v, CASE WHEN vec_id % 25 = 0 THEN 4 ELSE 2 * CAST(((embedding[3] > 0) <> (embedding[40] > 0)) AS INT) + label % 2 END AS t FROM embeddings"
+_REGION_CODES = "SELECT vec_id, [" + ", ".join(f"CASE WHEN embedding[{x}] > 0 THEN 1 ELSE 0 END" for x in range(1, 65)) + "] AS v, CASE WHEN vec_id % 25 = 0 THEN 4 ELSE 2 * CAST(((embedding[3] > 0) <> (embedding[40] > 0)) AS INT) + label % 2 END AS t FROM embeddings"
 _H = "(log2(sum(n)) - sum(n * log2(n)) / sum(n))"
-_REGION_SQL = f"""WITH rows_ AS ({_REGION_CODES}), l AS (SELECT unnest(range(28)) AS a), r AS (SELECT unnest(range(28, 56)) AS b),
+_REGION_SQL = f"""WITH rows_ AS ({_REGION_CODES}), l AS (SELECT unnest(range(32)) AS a), r AS (SELECT unnest(range(32, 64)) AS b),
  ht AS (SELECT {_H} AS h FROM (SELECT count(*) AS n FROM rows_ GROUP BY t)),
- one AS (SELECT f, {_H} AS h FROM (SELECT f, count(*) AS n FROM rows_, (SELECT unnest(range(56)) AS f) GROUP BY f, v[f + 1]) GROUP BY f),
- onet AS (SELECT f, {_H} AS h FROM (SELECT f, count(*) AS n FROM rows_, (SELECT unnest(range(56)) AS f) GROUP BY f, v[f + 1], t) GROUP BY f),
+ one AS (SELECT f, {_H} AS h FROM (SELECT f, count(*) AS n FROM rows_, (SELECT unnest(range(64)) AS f) GROUP BY f, v[f + 1]) GROUP BY f),
+ onet AS (SELECT f, {_H} AS h FROM (SELECT f, count(*) AS n FROM rows_, (SELECT unnest(range(64)) AS f) GROUP BY f, v[f + 1], t) GROUP BY f),
  two AS (SELECT a, b, {_H} AS h FROM (SELECT a, b, count(*) AS n FROM rows_, l, r GROUP BY a, b, v[a + 1], v[b + 1]) GROUP BY a, b),
  three AS (SELECT a, b, {_H} AS h FROM (SELECT a, b, count(*) AS n FROM rows_, l, r GROUP BY a, b, v[a + 1], v[b + 1], t) GROUP BY a, b),
  z AS (SELECT a, b, oa.h + ob.h + ht.h - three.h AS c, greatest(oa.h + ob.h - two.h, oa.h + ht.h - ta.h, ob.h + ht.h - tb.h) AS most FROM three JOIN two USING (a, b) JOIN one oa ON oa.f = a JOIN one ob ON ob.f = b JOIN onet ta ON ta.f = a JOIN onet tb ON tb.f = b CROSS JOIN ht)"""
 
 
-@query(f"{_REGION_SQL} SELECT (a + 1)::INT AS dim_a, (b + 5)::INT AS dim_b, round(c, 6) + 0.0 AS c FROM z WHERE c >= 0.8 - 1e-9 AND most <= 0.2 + 1e-9")
+@query(f"{_REGION_SQL} SELECT (a + 1)::INT AS dim_a, (b + 1)::INT AS dim_b, round(c, 6) + 0.0 AS c FROM z WHERE c >= 0.8 - 1e-9 AND most <= 0.2 + 1e-9")
 def irreducible_cross_regions(spark: SparkSession, d: str) -> DataFrame:
     ds = X.regions(spark, d)
     out = search.mine_cross_regions(ds, "A", "B", len(ds.features) - 1, ALPHA, BETA)
@@ -344,9 +371,12 @@ def label_targeted_words(spark: SparkSession, d: str) -> DataFrame:
     return found(search.mine_targeted(X.labelled_words(spark, d), WORD_M, 0.45, 0.5, 3))
 
 
-@query("SELECT 0::BIGINT AS violations")
+@query(f"""WITH found AS ({O.irreducible(O.WORDS, WORD_M, 0.4, 0.7, 4)}) SELECT a.mask, count(b.mask)::BIGINT AS contained FROM found a LEFT JOIN found b ON b.mask <> a.mask AND (a.mask & b.mask) = b.mask GROUP BY 1""")
 def antichain_violations(spark: SparkSession, d: str) -> DataFrame:
-    return lattice.contained_pairs(search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets).agg(F.count(F.lit(1)).alias("violations"))
+    """How many found sets each found set contains: none."""
+    sets = search.mine_levelwise(X.words(spark, d), 0.4, 0.7, 4).sets
+    inside = lattice.contained_pairs(sets).groupBy(F.col("outer_mask").alias("mask")).agg(F.count(F.lit(1)).alias("n"))
+    return sets.select("mask").join(inside, "mask", "left").select("mask", F.coalesce("n", F.lit(0)).cast("long").alias("contained"))
 
 
 @query(f"""WITH found AS ({O.irreducible(O.WORDS, WORD_M, 0.4, 0.7, 4)}), b AS (SELECT unnest(range({WORD_M})) AS i),
@@ -354,7 +384,7 @@ def antichain_violations(spark: SparkSession, d: str) -> DataFrame:
  SELECT mask, side, count(*)::BIGINT AS n FROM around WHERE other NOT IN (SELECT mask FROM found) GROUP BY 1, 2""")
 def closure_counterexamples(spark: SparkSession, d: str) -> DataFrame:
     ds = X.words(spark, d)
-    return lattice.closure_counterexamples(ds, search.mine_levelwise(ds, 0.4, 0.7, 4).sets.persist())
+    return lattice.closure_counterexamples(ds, settled(search.mine_levelwise(ds, 0.4, 0.7, 4).sets, "found"))
 
 
 @query(f"{O.lattice(O.WORDS, WORD_M, 3)}, bad AS (SELECT DISTINCT a.s FROM c a JOIN c b ON b.s <> a.s AND (b.s & a.s) = b.s AND b.c > 0.4 + 1e-9) SELECT m AS mask, (size > 1 AND c >= 0.7 - 1e-9 AND s NOT IN (SELECT s FROM bad)) AS irreducible FROM c WHERE size = 3")
@@ -365,11 +395,22 @@ def irreducibility_tests(spark: SparkSession, d: str) -> DataFrame:
     return full.intersect(reduced)
 
 
-@query("SELECT 0::BIGINT AS differences")
+@query(f"""{O.lattice(O.LADDER, 12, 4)} {O.subsets(ALPHA)} SELECT engine, c.m AS mask, size, round(c, 6) + 0.0 AS c, round(CASE WHEN size = 2 THEN 0 ELSE most END, 6) + 0.0 AS max_sub_c
+ FROM c JOIN worst USING (s) CROSS JOIN (VALUES ('levelwise'), ('bounded'), ('depth_first'), ('lexicographic'), ('exhaustive')) e(engine) WHERE size > 1 AND c >= 0.25 - 1e-9 AND most <= {ALPHA} + 1e-9""")
 def engine_difference(spark: SparkSession, d: str) -> DataFrame:
-    ds = X.lines(spark, d)
-    a, b, c = search.mine_levelwise(ds, ALPHA, BETA, 4).sets.select("mask"), search.mine_depth_first(ds, ALPHA, BETA, 4, order="lexicographic").sets.select("mask"), search.mine_exhaustive(ds, ALPHA, BETA, 4).select("mask")
-    return a.exceptAll(b).unionByName(b.exceptAll(c)).unionByName(c.exceptAll(a)).agg(F.count(F.lit(1)).alias("differences"))
+    """What each engine finds where bounds and conflicts act, with the largest score of a subset."""
+    ds, low = X.ladder(spark, d), 0.25
+    every = ("pair", "add", "replace")
+    got = {
+        "levelwise": search.mine_levelwise(ds, ALPHA, low, 4).sets, "bounded": search.mine_levelwise(ds, ALPHA, low, 4, bounds=every, hamming="tight").sets,
+        "depth_first": search.mine_depth_first(ds, ALPHA, low, 4, every).sets, "lexicographic": search.mine_depth_first(ds, ALPHA, low, 4, (), False, order="lexicographic").sets,
+        "exhaustive": search.mine_exhaustive(ds, ALPHA, low, 4),
+    }
+    out = None
+    for name, sets in got.items():
+        each = sets.select(F.lit(name).alias("engine"), "mask", "size", r6("c").alias("c"), r6("max_sub_c").alias("max_sub_c"))
+        out = each if out is None else out.unionByName(each)
+    return out
 
 
 @query(f"SELECT size, count(*)::BIGINT AS n FROM ({O.irreducible(O.WORDS, WORD_M, 0.4, 0.7, 4)}) GROUP BY 1")
@@ -390,6 +431,66 @@ def ablation_counts(spark: SparkSession, d: str) -> DataFrame:
     return out.select("toggle", "level", "rule", "n")
 
 
+@query(f"""{O.lattice(O.LADDER, 12, 4)} SELECT (size + 1)::INT AS level, sum(11 - floor(log2(s)))::BIGINT AS nodes FROM c WHERE size < 4 AND c <= {ALPHA} + 1e-9 GROUP BY 1""")
+def unbounded_nodes(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes that the search visits by level without any bound or conflict cut: the children of weak sets."""
+    m = search.mine_depth_first(X.ladder(spark, d), ALPHA, BETA, 4, (), False)
+    return m.profile.where("rule = 'nodes'").select("level", F.col("n").alias("nodes"))
+
+
+#: The small-sample shape: 33 rows of linked markers; the number of features grows to 90.
+_ROWS, _FLIP, _SEED, _FEATURES = 33, 0.3, 7, (20, 40, 60, 90)
+
+
+def _markers(spark: SparkSession, features: int, rows: int = _ROWS) -> Dataset:
+    return synth.marker_chain(spark, rows, features, _FLIP, _SEED)
+
+
+def _nodes_sql() -> str:
+    every = "SELECT x.f AS a, y.f AS b, z.f AS c FROM range(90) x(f), range(90) y(f), range(90) z(f) WHERE x.f < y.f AND y.f < z.f"
+    grid = ", ".join(f"({m})" for m in _FEATURES)
+    return f"""{O.wide(90, every, O.chain(_ROWS, 90, _FLIP, _SEED))}, g(m) AS (VALUES {grid})
+ SELECT m::INT AS features, 2 AS level, (m * (m - 1) // 2)::BIGINT AS nodes FROM g UNION ALL SELECT m::INT, 3, sum(m - 1 - j)::BIGINT FROM g, two WHERE j < m AND c <= {ALPHA} + 1e-9 GROUP BY m
+ UNION ALL SELECT m::INT, 4, sum(m - 1 - c)::BIGINT FROM g, three JOIN two ab ON ab.i = a AND ab.j = b WHERE three.c < m AND ab.c <= {ALPHA} + 1e-9 AND ci <= {ALPHA} + 1e-9 GROUP BY m""".replace("sum(m - 1 - c)", "sum(m - 1 - three.c)")
+
+
+@query(_nodes_sql())
+def efficiency_nodes(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes by the number of features and level, without bounds, for sets of up to four markers."""
+    out = None
+    for m in _FEATURES:
+        got = search.mine_depth_first(_markers(spark, m), ALPHA, BETA, 4, (), False).profile.where("rule = 'nodes'").select(F.lit(m).alias("features"), "level", F.col("n").alias("nodes"))
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+def efficiency_grid(features: tuple[int, ...] = (20, 30, 40), middle: int = 40) -> list[tuple]:
+    """(what varies, its value, features, rows, copies of each row, alpha, beta, bounds, conflict cut)."""
+    every = ("pair", "add", "replace")
+    out: list[tuple] = [("features", float(m), m, _ROWS, 1, ALPHA, BETA, every, True) for m in features]
+    out += [("copies", float(r), middle, _ROWS, r, ALPHA, BETA, every, True) for r in (1, 4, 16)]
+    out += [("rows", float(r), middle, r, 1, ALPHA, BETA, every, True) for r in (33, 66, 132)]
+    out += [("alpha", a, middle, _ROWS, 1, a, BETA, every, True) for a in (0.1, 0.2, 0.3)]
+    out += [("beta", b, middle, _ROWS, 1, ALPHA, b, every, True) for b in (0.5, 0.7, 0.9)]
+    return out + [(f"toggle {name}", 0.0, middle, _ROWS, 1, ALPHA, BETA, kinds, cut) for name, (kinds, cut) in TOGGLES.items()]
+
+
+def efficiency_data(spark: SparkSession, features: int, rows: int, copies: int) -> Dataset:
+    return _markers(spark, features, rows) if copies == 1 else synth.marker_chain(spark, rows, features, _FLIP, _SEED, copies)
+
+
+@query()
+def efficiency_profile(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes, counted sets and found sets of up to four markers over the grid of the efficiency study."""
+    out = None
+    for what, value, m, rows, copies, alpha, beta, kinds, conflict in efficiency_grid():
+        r = search.mine_depth_first(efficiency_data(spark, m, rows, copies), alpha, beta, 4, kinds, conflict, hamming="paper")
+        sums = [F.coalesce(F.sum(F.when(F.col("rule") == rule, F.col("n"))), F.lit(0)).alias(name) for rule, name in (("nodes", "nodes"), ("counted", "counted"), ("conflict cut", "conflict_cut"))]
+        got = r.profile.agg(*sums).join(F.broadcast(r.sets.agg(F.count(F.lit(1)).alias("found"))), F.lit(True)).select(F.lit(what).alias("varies"), F.lit(value).alias("value"), "*")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
 @query(f"{O.lattice(O.LINES, M, 5)}, weak AS (SELECT * FROM c WHERE c <= 0.2 + 1e-9) SELECT (size + 0)::INT AS level, count(*)::BIGINT AS n FROM weak w WHERE size > 1 AND NOT EXISTS (SELECT 1 FROM c b WHERE b.size < w.size AND b.size > 1 AND (b.s & w.s) = b.s AND b.c > 0.2 + 1e-9) GROUP BY 1")
 def search_profile(spark: SparkSession, d: str) -> DataFrame:
     return search.mine_levelwise(X.lines(spark, d), ALPHA, BETA, 5).profile.where("rule = 'weak' and n > 0").select("level", "n")
@@ -465,13 +566,19 @@ def measure_histogram(spark: SparkSession, d: str) -> DataFrame:
     return baselines.histogram(baselines.measure_distribution(X.lines(spark, d), 5, "all_confidence"), "all_confidence", 0.0, 1.0, 20)
 
 
-def _mrmr_sql(form: str) -> str:
+def _mrmr_sql(form: str, codes: str = O.WORDS, m: int = WORD_M, target: int = WORD_M - 1, picks: int = 3) -> str:
     pick = lambda k: (f"rel.mi - (SELECT avg(mi) FROM mi x WHERE x.i = rel.j AND x.j IN (SELECT f FROM picked{k - 1}))" if form == "difference" else f"rel.mi / ((SELECT avg(mi) FROM mi x WHERE x.i = rel.j AND x.j IN (SELECT f FROM picked{k - 1})) + 0.001)")
-    sql = f"""{O.lattice(O.WORDS, WORD_M, 2)} {O.PAIRS}, mi AS (SELECT i, j, mi FROM pairs UNION ALL SELECT j, i, mi FROM pairs), rel AS (SELECT j, mi FROM mi WHERE i = {WORD_M - 1}),
+    sql = f"""{O.lattice(codes, m, 2)} {O.PAIRS}, mi AS (SELECT i, j, mi FROM pairs UNION ALL SELECT j, i, mi FROM pairs), rel AS (SELECT j, mi FROM mi WHERE i = {target}),
  picked1 AS (SELECT 1 AS step, j AS f, mi AS score FROM rel ORDER BY round(mi, 12) DESC, j LIMIT 1)"""
-    for k in (2, 3):
+    for k in range(2, picks + 1):
         sql += f", picked{k} AS (SELECT * FROM picked{k - 1} UNION ALL (SELECT {k}, j, score FROM (SELECT j, {pick(k)} AS score FROM rel WHERE j NOT IN (SELECT f FROM picked{k - 1})) ORDER BY round(score, 12) DESC, j LIMIT 1))"
-    return sql + " SELECT step::INT AS step, f::INT AS feature, round(score, 6) + 0.0 AS score FROM picked3"
+    return sql + f" SELECT step::INT AS step, f::INT AS feature, round(score, 6) + 0.0 AS score FROM picked{picks}"
+
+
+def _agreement_sql(truth: list[int], form: str) -> str:
+    own = f"SELECT feature FROM ({_mrmr_sql(form, O.LINES, M, truth[-1], len(truth) - 1)})"
+    both = ", ".join(map(str, truth[:-1]))
+    return f"SELECT {truth[-1]} AS target, '{form}' AS form, hit / ({2 * (len(truth) - 1)} - hit)::DOUBLE AS jaccard FROM (SELECT count(*) FILTER (feature IN ({both})) AS hit FROM ({own}))"
 
 
 def _mrmr(spark: SparkSession, d: str, form: str) -> DataFrame:
@@ -488,11 +595,11 @@ def mrmr_quotient(spark: SparkSession, d: str) -> DataFrame:
     return _mrmr(spark, d, "quotient")
 
 
-@query()
+@query(" UNION ALL ".join(_agreement_sql(t, f) for t in (P3, P4, P5) for f in ("difference", "quotient")))
 def mrmr_misses_parities(spark: SparkSession, d: str) -> DataFrame:
     """For each planted parity: how much of it the greedy picks for its last member have."""
     ds, out = X.lines(spark, d), None
-    p = pairs.pair_stats(ds).persist()
+    p = settled(pairs.pair_stats(ds), "pairs")
     for truth in (P3, P4, P5):
         for form in ("difference", "quotient"):
             got = baselines.agreement(baselines.mrmr(ds, truth[-1], len(truth) - 1, form, p), truth[:-1]).select(F.lit(truth[-1]).alias("target"), F.lit(form).alias("form"), "jaccard")
@@ -565,13 +672,13 @@ def bootstrap_p_values(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def p_value_histogram(spark: SparkSession, d: str) -> DataFrame:
     ds = X.lines(spark, d)
-    return significance.p_value_histogram(significance.p_values(ds, info.all_sets(ds, [3]), 200))
+    return significance.p_value_histogram(significance.p_values(ds, info.all_sets(ds, [3])))
 
 
 _LOCI = "(VALUES ('locus_1', 1.0, 5.0), ('locus_2', 50.0, 60.0)) l(name, lo, hi)"
 
 
-@query(f"{_REGION_SQL}, f AS (SELECT (a + 1)::DOUBLE AS pa, (b + 5)::DOUBLE AS pb FROM z WHERE c >= 0.8 - 1e-9 AND most <= 0.2 + 1e-9) SELECT pa AS position_a, pb AS position_b, name AS locus FROM f LEFT JOIN {_LOCI} ON pa BETWEEN lo AND hi OR pb BETWEEN lo AND hi")
+@query(f"{_REGION_SQL}, f AS (SELECT (a + 1)::DOUBLE AS pa, (b + 1)::DOUBLE AS pb FROM z WHERE c >= 0.8 - 1e-9 AND most <= 0.2 + 1e-9) SELECT pa AS position_a, pb AS position_b, name AS locus FROM f LEFT JOIN {_LOCI} ON pa BETWEEN lo AND hi OR pb BETWEEN lo AND hi")
 def pair_positions(spark: SparkSession, d: str) -> DataFrame:
     ds = X.regions(spark, d)
     t = len(ds.features) - 1
@@ -593,10 +700,9 @@ def cart_accuracy(spark: SparkSession, d: str) -> DataFrame:
     """Ten-fold accuracy with all features, the found sets' members singly, and these sets combined."""
     ds = X.classed_lines(spark, d)
     rows = X.classed_rows(spark, d, ds)
-    top = search.top_k(search.mine_targeted(ds, 10, ALPHA, BETA, 3), 5).collect()  # five rows
-    sets = [r["members"] for r in top] or [[0, 3, 10], [1, 5, 10]]
+    sets = [r["members"] for r in search.top_k(search.mine_targeted(ds, 10, ALPHA, BETA, 3), 5).collect()]  # five rows
     out = None
-    for kind in ("all", "members", "combined"):
+    for kind in ("all", "members", "combined") if sets else ("all",):
         df = classify.design_matrix(rows, ds, kind, sets, 10)
         got = classify.cv_accuracy(df, ["l_orderkey", "l_linenumber"], max_depth=2).select(F.lit(kind).alias("kind"), "accuracy", "majority_share")
         out = got if out is None else out.unionByName(got)
@@ -609,11 +715,20 @@ def majority_share(spark: SparkSession, d: str) -> DataFrame:
     return classify.majority_share(ds.codes.select(ds.value(10).alias("label"), "w"), "label").select(r6("majority_share").alias("majority_share"))
 
 
-@query()
+def _recovery_sql(noise: float, beta: float) -> str:
+    truth = ", ".join(map(str, synth.embedded_masks()))
+    found_ = O.irreducible(O.embedded(noise, 1), 15, ALPHA, beta, 5)
+    return f"SELECT {noise}::DOUBLE AS noise, {beta}::DOUBLE AS beta, hit::BIGINT AS true_pos, (n - hit)::BIGINT AS false_pos, ({len(synth.embedded_masks())} - hit)::BIGINT AS missed FROM (SELECT count(*) AS n, count(*) FILTER (mask IN ({truth})) AS hit FROM ({found_}))"
+
+
+_NOISE = ((0.02, 0.5), (0.005, 0.8), (0.02, 0.8))
+
+
+@query(" UNION ALL ".join(_recovery_sql(n, b) for n, b in _NOISE))
 def embedded_recovery(spark: SparkSession, d: str) -> DataFrame:
     """Embedded parities that are found, and what else, by noise and threshold."""
     out = None
-    for noise, beta in ((0.02, 0.5), (0.005, 0.8), (0.02, 0.8)):
+    for noise, beta in _NOISE:
         ds = synth.embedded_patterns(spark, noise=noise, seed=1)
         got = baselines.recovery(search.mine_depth_first(ds, ALPHA, beta, 5, ("pair",)).sets, synth.embedded_masks())
         got = got.select(F.lit(noise).alias("noise"), F.lit(beta).alias("beta"), "true_pos", "false_pos", "missed")
@@ -704,7 +819,7 @@ _WORD_C = O.lattice(O.WORDS, WORD_M, 3)
 
 def _word_sets(spark: SparkSession, d: str) -> DataFrame:
     ds = X.words(spark, d)
-    return info.multi_information(ds, info.all_sets(ds, [2, 3])).select("members", "size", "mask", "c").persist()
+    return settled(info.multi_information(ds, info.all_sets(ds, [2, 3])).select("members", "size", "mask", "c"), "words")
 
 
 @query(f"{_WORD_C} SELECT b.m AS mask, count(*)::BIGINT AS strong_pairs FROM c a JOIN c b ON a.size = 2 AND b.size = 3 AND (a.m & b.m) = a.m WHERE a.c >= 0.5 GROUP BY 1")
@@ -746,7 +861,7 @@ def op_interval_loci(spark: SparkSession, d: str) -> DataFrame:
  SELECT 'union' AS op, mask FROM (SELECT * FROM x UNION SELECT * FROM y) UNION ALL SELECT 'intersect', mask FROM (SELECT * FROM x INTERSECT SELECT * FROM y) UNION ALL SELECT 'except', mask FROM (SELECT * FROM x EXCEPT SELECT * FROM y)""")
 def op_setops(spark: SparkSession, d: str) -> DataFrame:
     ds = X.words(spark, d)
-    a, b = (search.mine_levelwise(ds, 0.4, beta, 3).sets.select("mask").persist() for beta in (0.7, 0.75))
+    a, b = (settled(search.mine_levelwise(ds, 0.4, beta, 3).sets.select("mask"), "found") for beta in (0.7, 0.75))
     tag = lambda df, op: df.select(F.lit(op).alias("op"), "mask")
     return tag(a.unionByName(b).distinct(), "union").unionByName(tag(a.intersect(b), "intersect")).unionByName(tag(a.exceptAll(b), "except"))
 
@@ -779,8 +894,6 @@ def op_set_labels(spark: SparkSession, d: str) -> DataFrame:
 
 @query(O.codes_of("events", [("k50", "(CAST(json_extract(props, '$.k') AS DOUBLE) >= 50)"), ("big", "(value > 50)"), ("view", "(event_type = 'view')")]))
 def op_json_flag(spark: SparkSession, d: str) -> DataFrame:
-    from ..operators.layout import bind
-
     return bind(S.table(spark, d, "events"), X._specs(X.json_bits())).codes.select("code", "w")
 
 
@@ -792,11 +905,9 @@ def op_date_bits(spark: SparkSession, d: str) -> DataFrame:
 
 @query("WITH r AS (SELECT min(o_totalprice) AS lo, max(o_totalprice) AS hi FROM orders) SELECT ((o_totalprice >= lo + (hi - lo) * 1 / 5)::INT + (o_totalprice >= lo + (hi - lo) * 2 / 5)::INT + (o_totalprice >= lo + (hi - lo) * 3 / 5)::INT + (o_totalprice >= lo + (hi - lo) * 4 / 5)::INT)::INT AS bin, count(*)::BIGINT AS n FROM orders CROSS JOIN r GROUP BY 1")
 def op_trait_bins(spark: SparkSession, d: str) -> DataFrame:
-    from ..sources.encoders import bin_trait, equal_width_cuts
-
     o = S.table(spark, d, "orders").select("o_totalprice")
     lo, hi = o.agg(F.min("o_totalprice"), F.max("o_totalprice")).first()
-    return o.groupBy(F.expr(bin_trait("o_totalprice", [f"{c!r}D" for c in equal_width_cuts(lo, hi)])).cast("int").alias("bin")).agg(F.count(F.lit(1)).alias("n"))
+    return o.groupBy(F.expr(encoders.bin_trait("o_totalprice", [f"{c!r}D" for c in encoders.equal_width_cuts(lo, hi)])).cast("int").alias("bin")).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("SELECT m::BIGINT AS mask, s::BIGINT AS sub, bit_count(s)::INT AS size FROM (VALUES (1033), (2210), (4932)) t(m), range(1, 8192) r(s) WHERE (s & m) = s AND s <> m")
@@ -830,8 +941,6 @@ def op_sql_functions(spark: SparkSession, d: str) -> DataFrame:
 @query(O.LINES)
 def op_roundtrip_csv_json_parquet(spark: SparkSession, d: str) -> DataFrame:
     """Codes written and read again in three formats, through a folder that the executors share."""
-    import uuid
-
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.sql.warehouse.dir")
     path = f"{base.rstrip('/')}/roundtrip-{uuid.uuid4().hex}"
     df = X.lines(spark, d).codes.select("code", "w")
@@ -852,11 +961,103 @@ def select_features(spark: SparkSession, d: str) -> DataFrame:
     return ds.codes.agg(F.lit(len(ds.features)).cast("long").alias("features"), F.count(F.lit(1)).alias("codes"))
 
 
-@query("SELECT 64::BIGINT AS features, 2016::BIGINT AS pairs, 33::BIGINT AS rows")
+def _wide(select: str, m: int = 129, triples: str = "SELECT 0 AS a, 1 AS b, 2 AS c") -> str:
+    return f"{O.wide(m, triples)} {select}"
+
+
+@query(_wide("SELECT i::INT AS i, j::INT AS j, n11, (ni + nj - 2 * n11)::BIGINT AS ham, round(c, 6) + 0.0 AS mi FROM two"))
 def wide_pairs(spark: SparkSession, d: str) -> DataFrame:
-    """The small-K shape over more than one word of features."""
-    ds = X.small(spark, d, features=64)
-    return pairs.pair_stats(ds).agg(F.lit(len(ds.features)).cast("long").alias("features"), F.count(F.lit(1)).alias("pairs"), F.lit(ds.rows).cast("long").alias("rows"))
+    """All pairs of features over more than one word."""
+    return _pairs(X.signs(spark, d))
+
+
+_DRAWN = O.drawn(129, 10_000)
+
+
+def _names(names: tuple[str, ...] = ("a", "b", "c")) -> list[Column]:
+    return [F.get("members", F.lit(i)).alias(n) for i, n in enumerate(names)]
+
+
+@query(_wide("SELECT a::INT AS a, b::INT AS b, c::INT AS c, round(ci, 6) + 0.0 AS score, round(cume_dist() OVER (ORDER BY round(ci, 9)), 6) + 0.0 AS cdf FROM three", triples=_DRAWN))
+def sampled_triple_cdf(spark: SparkSession, d: str) -> DataFrame:
+    """Ten thousand random triples of 129 features, and how strong they are."""
+    return tuning.c_cdf(X.signs(spark, d)).select(*_names(), r6("c").alias("score"), r6("cdf").alias("cdf"))
+
+
+@query(_wide(", q AS (SELECT quantile_cont(ci, 0.6) AS beta, quantile_cont(gap, 0.6) AS width FROM three) SELECT round(beta - width, 6) + 0.0 AS alpha, round(beta, 6) + 0.0 AS beta, (beta - width > 0 AND width > 0) AS valid FROM q", triples=_DRAWN))
+def sampled_thresholds(spark: SparkSession, d: str) -> DataFrame:
+    return tuning.suggest_thresholds(X.signs(spark, d), 0.4).select(r6("alpha").alias("alpha"), r6("beta").alias("beta"), "valid")
+
+
+_WITH_TARGET = "SELECT x.f AS a, y.f AS b, 128 AS c FROM range(128) x(f), range(128) y(f) WHERE x.f < y.f"
+
+
+@query(_wide(f"SELECT a::INT AS a, b::INT AS b, c::INT AS c, round(ci, 6) + 0.0 AS score, round(greatest(cab, cac, cbc), 6) + 0.0 AS max_sub_c FROM three WHERE ci >= {BETA} - 1e-9 AND greatest(cab, cac, cbc) <= {ALPHA} + 1e-9", triples=_WITH_TARGET))
+def wide_targeted(spark: SparkSession, d: str) -> DataFrame:
+    return search.mine_targeted(X.signs(spark, d), 128, ALPHA, BETA, 3).where("size = 3").select(*_names(), r6("c").alias("score"), r6("max_sub_c").alias("max_sub_c"))
+
+
+_POOL = "(SELECT unnest(list_append(range(64), 128)) AS f)"
+_EVERY = f"SELECT x.f AS a, y.f AS b, z.f AS c FROM {_POOL} x, {_POOL} y, {_POOL} z WHERE x.f < y.f AND y.f < z.f"
+
+
+def _wide_found(spark: SparkSession, d: str) -> Dataset:
+    """64 signs and the planted parity: 65 features, more than a word holds."""
+    return X.signs(spark, d).select([*range(64), 128])
+
+
+_EVERY_SQL = _wide(f"SELECT a::INT AS a, b::INT AS b, c::INT AS c, round(ci, 6) + 0.0 AS score FROM three WHERE ci >= {BETA} - 1e-9 AND greatest(cab, cac, cbc) <= {ALPHA} + 1e-9", triples=_EVERY)
+
+
+def _triples(sets: DataFrame) -> DataFrame:
+    return sets.where("size = 3").select(*[F.when(c == 64, 128).otherwise(c).cast("int").alias(n) for c, n in zip((F.get("members", F.lit(i)) for i in range(3)), "abc", strict=True)], r6("c").alias("score"))
+
+
+@query(_EVERY_SQL)
+def wide_exhaustive(spark: SparkSession, d: str) -> DataFrame:
+    return _triples(search.mine_exhaustive(_wide_found(spark, d), ALPHA, BETA, 3))
+
+
+@query(_EVERY_SQL)
+def wide_levelwise(spark: SparkSession, d: str) -> DataFrame:
+    return _triples(search.mine_levelwise(_wide_found(spark, d), ALPHA, BETA, 3).sets)
+
+
+@query(_EVERY_SQL)
+def wide_depth_first(spark: SparkSession, d: str) -> DataFrame:
+    return _triples(search.mine_depth_first(_wide_found(spark, d), ALPHA, BETA, 3).sets)
+
+
+@query(_wide("SELECT a::INT AS a, b::INT AS b, c::INT AS c, n111 AS support, round(n111 / greatest(na, nb, nc)::DOUBLE, 6) + 0.0 AS all_confidence, round(n111 / (na + nb + nc - ab - ac - bc + n111)::DOUBLE, 6) + 0.0 AS coherence FROM three", triples=_DRAWN))
+def wide_itemsets(spark: SparkSession, d: str) -> DataFrame:
+    ds = X.signs(spark, d)
+    return baselines.itemset_measures(ds, tuning.sample_sets(ds)).select(*_names(), "support", r6("all_confidence").alias("all_confidence"), r6("coherence").alias("coherence"))
+
+
+@query(_wide("SELECT i::INT AS i, j::INT AS j, n11 AS support, round(n11 / greatest(ni, nj)::DOUBLE, 6) + 0.0 AS all_confidence FROM two WHERE n11 / greatest(ni, nj)::DOUBLE >= 0.5 - 1e-9"))
+def wide_patterns(spark: SparkSession, d: str) -> DataFrame:
+    return baselines.mine_patterns(X.signs(spark, d), "all_confidence", 0.5, 2).select(*_names(("i", "j")), "support", r6("all_confidence").alias("all_confidence"))
+
+
+_SOME = "SELECT * FROM (VALUES (2, 39, 128), (0, 70, 127), (5, 64, 90)) v(a, b, c)"
+_CELL_N = ("(CASE WHEN x = 1 THEN {0} ELSE k - {0} END)", "(CASE WHEN x = 1 AND y = 1 THEN {2} WHEN x = 1 THEN {0} - {2} WHEN y = 1 THEN {1} - {2} ELSE k - {0} - {1} + {2} END)")
+
+
+def _product() -> str:
+    """The superposition of a triple's pairs at cell (x, y, z), by counts."""
+    one = lambda n, x: _CELL_N[0].format(n).replace("x =", f"{x} =")
+    two = lambda a, b, ab, x, y: _CELL_N[1].format(a, b, ab).replace("x =", "<x> =").replace("y =", "<y> =").replace("<x>", x).replace("<y>", y)
+    up = " * ".join((two("na", "nb", "ab", "x", "y"), two("na", "nc", "ac", "x", "z"), two("nb", "nc", "bc", "y", "z")))
+    return f"({up}) / ({' * '.join((one('na', 'x'), one('nb', 'y'), one('nc', 'z')))}) / 1.0"
+
+
+@query(_wide(f""", cell AS (SELECT x, y, z FROM range(2) r(x), range(2) s(y), range(2) u(z)), q AS (SELECT a, b, c, x, y, z, {_product()} AS q,
+ CASE x + 2 * y + 4 * z WHEN 7 THEN n111 WHEN 3 THEN ab - n111 WHEN 5 THEN ac - n111 WHEN 6 THEN bc - n111 WHEN 1 THEN na - ab - ac + n111 WHEN 2 THEN nb - ab - bc + n111 WHEN 4 THEN nc - ac - bc + n111 ELSE k - na - nb - nc + ab + ac + bc - n111 END / k AS p FROM three, cell, k),
+ s AS (SELECT a, b, c, sum(q) AS s FROM q GROUP BY 1, 2, 3) SELECT a::INT AS a, b::INT AS b, c::INT AS c, round(sum(CASE WHEN p > 0 THEN p * log2(p / (q / s)) ELSE 0 END), 6) + 0.0 AS kl FROM q JOIN s USING (a, b, c) GROUP BY 1, 2, 3""", triples=_SOME))
+def wide_superposition_kl(spark: SparkSession, d: str) -> DataFrame:
+    ds = X.signs(spark, d)
+    sets = info.sets_frame(ds, [(2, 39, 128), (0, 70, 127), (5, 64, 90)])
+    return significance.interaction_strength(ds, sets).join(sets, "mask").select(*_names(), r6("kl").alias("kl"))
 
 
 _KEPT = f"""WITH t AS ({_TOKENS}), n AS (SELECT token, count(*) AS ones FROM t GROUP BY 1), k AS (SELECT count(*)::DOUBLE AS k FROM documents),
@@ -865,7 +1066,8 @@ _HF = "CASE WHEN ({0}) <= 0 THEN 0 ELSE ({0}) / k * log2(k / ({0})) END"
 _PAIR_MI = " + ".join(_HF.format(x) for x in ("ni", "k - ni", "nj", "k - nj")) + " - (" + " + ".join(_HF.format(x) for x in ("n11", "ni - n11", "nj - n11", "k - ni - nj + n11")) + ")"
 
 
-@query(f"""{_KEPT}, one AS (SELECT doc_id, f, ones FROM t JOIN kept USING (token)), p AS (SELECT a.f AS i, b.f AS j, max(a.ones) AS ni, max(b.ones) AS nj, count(*) AS n11 FROM one a JOIN one b ON a.doc_id = b.doc_id AND a.f < b.f GROUP BY 1, 2)
+@query(f"""{_KEPT}, one AS (SELECT doc_id, f, ones FROM t JOIN kept USING (token)), met AS (SELECT a.f AS i, b.f AS j, count(*) AS n11 FROM one a JOIN one b ON a.doc_id = b.doc_id AND a.f < b.f GROUP BY 1, 2),
+ p AS (SELECT a.f AS i, b.f AS j, a.ones AS ni, b.ones AS nj, coalesce(n11, 0) AS n11 FROM kept a JOIN kept b ON a.f < b.f LEFT JOIN met ON met.i = a.f AND met.j = b.f)
  SELECT i, j, n11::BIGINT AS n11, round(greatest({_PAIR_MI}, 0), 6) + 0.0 AS mi FROM p CROSS JOIN k""")
 def wide_vocabulary_pairs(spark: SparkSession, d: str) -> DataFrame:
     """Pairs of all tokens that the prefilter keeps, however many words of bits they would take: from transactions."""
@@ -873,36 +1075,67 @@ def wide_vocabulary_pairs(spark: SparkSession, d: str) -> DataFrame:
     n = docs.count()
     one = docs.select("doc_id", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z][a-z]+)"), F.lit(1)))).alias("token"))
     ones = one.groupBy("token").agg(F.count(F.lit(1)).alias("ones"))
-    kept = ones.where(V.binary_entropy(F.col("ones") / F.lit(float(n))) >= 0.6 - V.EPS)  # common tokens only: as few as there can be
+    # each kept token is in a seventh of the documents or more, so there are at most seven times as many as a document has on the average
+    kept = ones.where(V.binary_entropy(F.col("ones") / F.lit(float(n))) >= 0.6 - V.EPS)
     numbered = kept.select("token", (F.row_number().over(Window.orderBy("token")) - 1).cast("int").alias("f"))
-    rows = one.join(F.broadcast(numbered), "token")
+    rows = one.join(numbered, "token")
     return pairs.pair_stats_sparse(rows, "doc_id", "f", n).select("i", "j", "n11", r6("mi").alias("mi"))
 
 
 @query(f"{O.lattice(O.LINES, M, 5)} SELECT m AS mask, round(c, 6) + 0.0 AS c, (SELECT 3 * sum(w) FROM codes)::BIGINT AS rows FROM c WHERE m IN (1033, 2210, 4932)")
 def replicated_rows(spark: SparkSession, d: str) -> DataFrame:
     """Every row three times: the same measures over thrice the rows."""
-    from ..operators.layout import bind
-
     ds = bind(synth.scale_up(S.table(spark, d, "lineitem"), 3), X._specs(X.LINE_BITS))
     return info.multi_information(ds, _planted(ds)).select("mask", r6("c").alias("c"), F.lit(ds.rows).cast("long").alias("rows"))
 
 
-@query()
-def stream_window_mi(spark: SparkSession, d: str) -> DataFrame:
-    """The windows of window_pair_mi from a stream of the event files; the windows that the watermark has not passed stay open."""
-    import uuid
+def _stream(spark: SparkSession, d: str) -> DataFrame:
+    """All event files as one finite stream, whatever their order."""
+    return S.read_event_stream(spark, f"{d}/events*.parquet", "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string")
 
-    from ..sources.durable import shared_dir
 
+@query(SQL["window_pair_mi"])
+def stream_window_mi(spark: SparkSession, d: str) -> DataFrame:
+    """The windows of window_pair_mi from a replay of the event files as a stream."""
     base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
-    stream = S.read_event_stream(spark, f"{d}/events*.parquet", "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string")
-    q = windows.run_windows(stream, X.KINDS, _MASKS, "1 day", lambda df, _: df.write.mode("append").parquet(f"{base}/out"), f"{base}/state")
-    q.awaitTermination()
-    out = spark.read.schema("w_start timestamp, mask long, rows long, c double").parquet(f"{base}/out")
+    present = windows.presence(_stream(spark, d), X.KINDS, "1 day", watermark=None).select("w_start", "user", "code")
+    whole = windows.replayed(present, f"{base}/out", f"{base}/state", ["w_start", "user"])
+    out = windows.multi_information_of(windows.code_counts(whole), _MASKS)
     return out.select(F.date_format("w_start", "yyyy-MM-dd").alias("day"), "mask", "rows", r6("c").alias("c"))
 
 
+@query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, (list_position(" + str(list(X.KINDS)) + ", event_type) - 1)::BIGINT AS code, count(*)::BIGINT AS n FROM events WHERE event_type IN (" + ", ".join(map(repr, X.KINDS)) + ") GROUP BY 1, 2")
+def stream_running_counts(spark: SparkSession, d: str) -> DataFrame:
+    """The last running count of each kind of event in each day of the same stream."""
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    kinds = F.array(*map(F.lit, X.KINDS))
+    e = _stream(spark, d).where(F.col("event_type").isin(*X.KINDS))
+    coded = e.select(F.date_trunc("day", "ts").cast("timestamp").alias("w_start"), (F.array_position(kinds, F.col("event_type")) - 1).cast("long").alias("code"))
+    out = windows.replayed(windows.running_counts(coded), f"{base}/out", f"{base}/state", ["w_start", "code"])
+    return out.select(F.date_format("w_start", "yyyy-MM-dd").alias("day"), "code", "n")
+
+
+@query("SELECT 'children' AS move, (p + (1 << x))::BIGINT AS mask FROM (VALUES (384, 8)) v(p, top), range(0, 13) r(x) WHERE x > top UNION ALL SELECT 'siblings', (128 + (1 << x))::BIGINT FROM range(0, 13) r(x) WHERE x > 7 AND x <> 8 UNION ALL SELECT 'subtree', s::BIGINT FROM range(1, 8192) r(s) WHERE (s & 1024) <> 0 AND (s & 1023) = 0 AND bit_count(s) BETWEEN 2 AND 3")
+def tree_moves(spark: SparkSession, d: str) -> DataFrame:
+    """Children and siblings of the node of features 7 and 8, and what is below feature 10 down to two more members."""
+    ds = X.lines(spark, d)
+    tag = lambda df, move: df.select(F.lit(move).alias("move"), "mask")
+    return tag(lattice.children(ds, [7, 8]), "children").unionByName(tag(lattice.siblings(ds, [7, 8]), "siblings")).unionByName(tag(lattice.subtree(ds, [10], 2), "subtree"))
+
+
+@query("SELECT l_orderkey, l_linenumber FROM lineitem ORDER BY md5(l_orderkey || ':' || l_linenumber || ':0'), l_orderkey, l_linenumber LIMIT 500")
+def sampled_rows(spark: SparkSession, d: str) -> DataFrame:
+    """Five hundred random rows: the sampling operator."""
+    return search.sample_rows(S.table(spark, d, "lineitem").select("l_orderkey", "l_linenumber"), ["l_orderkey", "l_linenumber"], 500)
+
+
+@query("WITH q AS (SELECT quantile_cont(o_totalprice, [0.2, 0.4, 0.6, 0.8]) AS c FROM orders) SELECT (CASE WHEN o_totalprice >= c[1] THEN 1 ELSE 0 END + CASE WHEN o_totalprice >= c[2] THEN 1 ELSE 0 END + CASE WHEN o_totalprice >= c[3] THEN 1 ELSE 0 END + CASE WHEN o_totalprice >= c[4] THEN 1 ELSE 0 END)::INT AS bin, count(*)::BIGINT AS n FROM orders, q GROUP BY 1")
+def op_trait_quantiles(spark: SparkSession, d: str) -> DataFrame:
+    o = S.table(spark, d, "orders").select("o_totalprice")
+    cuts = encoders.quantile_cuts(o, "o_totalprice", exact=True)
+    return o.groupBy(F.expr(encoders.bin_trait("o_totalprice", [f"{c!r}D" for c in cuts])).cast("int").alias("bin")).agg(F.count(F.lit(1)).alias("n"))
+
+
 def queries() -> dict[str, Query]:
     return dict(QUERIES)
 

@@ -22,9 +22,13 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def _folder(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/tables-{spark.sparkContext.applicationId}"
+
+
 def settled(df: DataFrame, hint: str) -> DataFrame:
-    """df, written to the shared folder and read again: later plans start there."""
-    path = f"{shared_dir(df.sparkSession)}/{hint}-{uuid.uuid4().hex}"
+    """df, written to the shared folder and read again: later plans start there.  What is not dropped() stays until cleared()."""
+    path = f"{_folder(df.sparkSession)}/{hint}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._settled_at = path
@@ -36,6 +40,15 @@ def dropped(*tables: DataFrame) -> None:
     for df in tables:
         path = df.__dict__.pop("_settled_at", None)
         if path is not None:
-            sc = df.sparkSession.sparkContext
-            at = sc._jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)
+            _delete(df.sparkSession, path)
+
+
+def cleared(spark: SparkSession) -> None:
+    """Removes all tables that settled() has made in this application; for its end, or when no result of it is read any more."""
+    _delete(spark, _folder(spark))
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    sc = spark.sparkContext
+    at = sc._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)

@@ -8,6 +8,9 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 
 @dataclass(frozen=True)
 class FeatureSpec:
@@ -75,5 +78,12 @@ def bin_trait(column: str, cuts: Sequence[float]) -> str:
     return "(" + " + ".join(f"CASE WHEN {column} >= {c} THEN 1 ELSE 0 END" for c in cuts) + ")"
 
 
+def quantile_cuts(df: DataFrame, column: str, bins: int = 5, exact: bool = False) -> list[float]:
+    """Cuts that leave about as many rows in each bin; exact ones hold all different values in one task."""
+    at = [i / bins for i in range(1, bins)]
+    q = F.percentile(column, F.array(*map(F.lit, at))) if exact else F.percentile_approx(column, F.array(*map(F.lit, at)), F.lit(100_000))
+    return [float(c) for c in df.agg(q.alias("q")).first()["q"] or []]
+
+
 def equal_width_cuts(low: float, high: float, bins: int = 5) -> list[float]:
     return [low + (high - low) * i / bins for i in range(1, bins)]

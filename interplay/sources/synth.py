@@ -12,8 +12,14 @@ from .encoders import FeatureSpec
 EMBEDDED = {10: (5, 15), 2: (4, 8, 13), 3: (6, 7, 9, 11)}
 
 
+def _draw(feature: Column, seed: int) -> Column:
+    """The first 20 bits of a digest of (row, feature, seed), which any SQL engine has."""
+    return F.conv(F.substring(F.md5(F.concat_ws(":", F.col("row").cast("string"), feature, F.lit(str(seed)))), 1, 5), 16, 10).cast("int")
+
+
 def coin(feature: int, seed: int, p: float = 0.5) -> Column:
-    return F.pmod(F.xxhash64(F.col("row"), F.lit(feature), F.lit(seed)), F.lit(1 << 20)) < int(p * (1 << 20))
+    """True with probability p."""
+    return _draw(F.lit(str(feature)), seed) < int(p * (1 << 20))
 
 
 def _dataset(rows: DataFrame, names: list[str]) -> Dataset:
@@ -46,15 +52,14 @@ def xor_triple(spark: SparkSession, rows: int, seed: int = 0) -> Dataset:
     return _dataset(df.withColumn("c", F.col("a") != F.col("b")), ["a", "b", "c"])
 
 
-def marker_chain(spark: SparkSession, rows: int, features: int, flip: float, seed: int = 0) -> Dataset:
-    """Neighbouring columns differ with probability `flip`, as linked markers do."""
-    x = coin(0, seed)
-    columns = [x]
-    for f in range(1, features):
-        x = x != coin(f, seed, flip)
-        columns.append(x)
+def marker_chain(spark: SparkSession, rows: int, features: int, flip: float, seed: int = 0, copies: int = 1) -> Dataset:
+    """Neighbouring columns differ with probability `flip`, as linked markers do; each row occurs `copies` times."""
     names = [f"m{f}" for f in range(features)]
-    return _dataset(spark.range(rows).withColumnRenamed("id", "row").select(*[c.alias(n) for c, n in zip(columns, names, strict=True)]), names)
+    start, turn = 1 << 19, int(flip * (1 << 20))
+    coins = F.transform(F.sequence(F.lit(0), F.lit(features - 1)), lambda f: F.when(_draw(f.cast("string"), seed) < F.when(f == 0, start).otherwise(turn), 1).otherwise(0))
+    steps = F.aggregate(coins, F.array().cast("array<int>"), lambda a, c: F.concat(a, F.array((F.coalesce(F.try_element_at(a, F.lit(-1)), F.lit(0)) + c) % 2)))
+    df = scale_up(spark.range(rows).withColumnRenamed("id", "row").select(steps.alias("x")), copies)
+    return bind(df, [FeatureSpec(n, f"(x[{i}] = 1)", position=float(i)) for i, n in enumerate(names)])
 
 
 def scale_up(df: DataFrame, factor: int) -> DataFrame:

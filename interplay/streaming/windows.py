@@ -13,15 +13,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def _timed(events: DataFrame, time: str, watermark: str) -> DataFrame:
+def _timed(events: DataFrame, time: str, watermark: str | None) -> DataFrame:
     """A stream gets its watermark, on a time with a zone, as watermarks need."""
     if not events.isStreaming:
         return events
-    return events.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, watermark)
+    timed = events.withColumn(time, F.col(time).cast("timestamp"))
+    return timed.withWatermark(time, watermark) if watermark else timed
 
 
-def presence(events: DataFrame, kinds: Sequence[str], window: str, slide: str | None = None, watermark: str = "1 hour", time: str = "ts", user: str = "user_id", kind: str = "event_type") -> DataFrame:
-    """w_start, w_end, user, code: bit i is set if the user has an event of kinds[i] in the window."""
+def presence(events: DataFrame, kinds: Sequence[str], window: str, slide: str | None = None, watermark: str | None = "1 hour", time: str = "ts", user: str = "user_id", kind: str = "event_type") -> DataFrame:
+    """w_start, w_end, user, code: bit i is set if the user has an event of kinds[i] in the window.
+
+    Without a watermark a stream drops no late event and closes no window, as the replay of a finished table wants it."""
     bits = F.coalesce(*[F.when(F.col(kind) == k, F.lit(1 << i)) for i, k in enumerate(kinds)], F.lit(0)).cast("long")
     w = F.window(time, window, slide) if slide else F.window(time, window)
     timed = _timed(events, time, watermark)
@@ -79,41 +82,39 @@ def last_state(events: DataFrame, kinds: Sequence[str], time: str = "ts", user:
     return events.select(key, user, time, kind, *[last(k).alias(f"last_{k}") for k in kinds])
 
 
-class RunningCounts:
-    """State of transformWithStateInPandas: for each window key, the running number of rows with each code.
+def running_counts(stream: DataFrame) -> DataFrame:
+    """w_start, code, n: the running number of rows (w_start, code) of each code, for the codes that a micro-batch changed.
 
-    Emits (key, code, n) for the codes that a micro-batch changed; an update-mode alternative to the append-mode aggregate.
+    An update-mode alternative to the append-mode aggregate; the state of a window is its codes and their counts.
     """
 
-    OUTPUT = "w_start timestamp, code long, n long"
-
-    def __new__(cls):
-        from pyspark.sql.streaming import StatefulProcessor
+    def add(key, frames, state):
+        import pandas as pd
 
-        class Processor(StatefulProcessor):
-            def init(self, handle) -> None:
-                self.seen = handle.getMapState("codes", "code long", "n long")
+        codes, counts = state.get if state.exists else ([], [])
+        total, fresh = dict(zip(codes, counts, strict=True)), set()
+        for pdf in frames:
+            for code, n in pdf["code"].value_counts().items():
+                total[int(code)] = total.get(int(code), 0) + int(n)
+                fresh.add(int(code))
+        state.update((list(total), list(total.values())))
+        out = sorted(fresh)
+        yield pd.DataFrame({"w_start": [key[0]] * len(out), "code": out, "n": [total[c] for c in out]})
 
-            def handleInputRows(self, key, rows, timerValues):
-                import pandas as pd
+    return stream.groupBy("w_start").applyInPandasWithState(add, "w_start timestamp, code long, n long", "codes array<long>, counts array<long>", "update", "NoTimeout")
 
-                fresh: dict[int, int] = {}
-                for pdf in rows:
-                    for code, n in pdf["code"].value_counts().items():
-                        fresh[int(code)] = fresh.get(int(code), 0) + int(n)
-                out = []
-                for code, n in fresh.items():
-                    total = n + (self.seen.getValue((code,))[0] if self.seen.containsKey((code,)) else 0)
-                    self.seen.updateValue((code,), (total,))
-                    out.append((key[0], code, total))
-                yield pd.DataFrame(out, columns=["w_start", "code", "n"])
 
-            def close(self) -> None:
-                pass
+def replayed(stream: DataFrame, folder: str, checkpoint: str, keys: Sequence[str]) -> DataFrame:
+    """What an update-mode stream comes to once it has read all that there is: of each key its last row.
 
-        return Processor()
+    Each micro-batch is written with its number, so that a repeated one replaces itself.
+    """
 
+    def batch(df: DataFrame, number: int) -> None:
+        df.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{folder}/batch={number}.rows")
 
-def running_counts(stream: DataFrame) -> DataFrame:
-    """w_start, code, n, updated as rows (w_start, code) arrive; needs the RocksDB state store."""
-    return stream.groupBy("w_start").transformWithStateInPandas(RunningCounts(), RunningCounts.OUTPUT, "Update", "None")
+    stream.writeStream.outputMode("update").option("checkpointLocation", checkpoint).foreachBatch(batch).trigger(availableNow=True).start().awaitTermination()
+    spark = stream.sparkSession
+    rows = spark.read.schema(f"{stream.schema.simpleString()[7:-1].replace(':', ' ')}, batch int").parquet(f"{folder}/batch=*.rows")
+    others = [c for c in stream.columns if c not in keys]
+    return rows.groupBy(*keys).agg(*[F.max_by(c, "batch").alias(c) for c in others])

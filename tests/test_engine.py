@@ -27,7 +27,7 @@ def test_f_inequalities(spark):
 
 def test_bounds_hold_and_printed_replacing_does_not(spark):
     ds = synth.marker_chain(spark, 33, 9, 0.15)
-    assert Q._violations(ds).isEmpty()
+    assert Q._violations(ds).where("bad > 0 or cases = 0").isEmpty()
     ex = X.example(spark)
     p = pairs.pair_stats(ex)
     bad = 0
@@ -120,10 +120,27 @@ def test_more_than_one_word(spark):
     c = {tuple(r["members"]): round(r["c"], 9) for r in info.multi_information(ds, sets, "sliced").collect()}
     d = {tuple(at[m] for m in r["members"]): round(r["c"], 9) for r in info.multi_information(few, info.sets_frame(few, [[0, 3, 5], [1, 2, 4]])).collect()}
     assert c == d
+    both = [[0, 70, 89], [1, 2, 71], [5, 6, 7]]
+    packed, sliced = ({tuple(r["members"]): round(r["c"], 9) for r in info.multi_information(ds, info.sets_frame(ds, both), kind).collect()} for kind in ("packed", "sliced"))
+    assert packed == sliced and len(packed) == 3
     part = search.sample_features(ds, 12, 1)
     assert masks(search.mine_levelwise(part, 0.2, 0.6, 3).sets) == masks(search.mine_exhaustive(part, 0.2, 0.6, 3))
 
 
+def test_two_regions_of_412_features(spark):
+    """Regions of 224 and 188 features and a trait of five levels, with one planted pair."""
+    rows = spark.range(400).withColumnRenamed("id", "row")
+    bits = [FeatureSpec(f"m{i}", f"(conv(substr(md5(concat(row, ':', {i})), 1, 2), 16, 10) >= 128)", group="A" if i < 224 else "B") for i in range(412)]
+    trait = FeatureSpec("trait", f"CASE WHEN row % 25 = 0 THEN 4 ELSE 2 * CAST({bits[7].sql} <> {bits[300].sql} AS INT) + row % 2 END", 5)
+    ds = bind(rows, [*bits, trait])
+    assert ds.words == 7 and len(ds.features) == 413
+    got = search.mine_cross_regions(ds, "A", "B", 412, 0.2, 0.8).collect()
+    assert [list(r["members"]) for r in got] == [[7, 300, 412]] and 0.8 < got[0]["c"] < 1.1
+    few = ds.select([0, 7, 100, 300, 411, 412])
+    low = search.mine_targeted(few, 5, 0.2, 0.8, 3).collect()
+    assert [list(r["members"]) for r in low] == [[1, 3, 5]] and abs(low[0]["c"] - got[0]["c"]) < 1e-9
+
+
 def test_null_policies(spark):
     df = spark.createDataFrame([(1, 1), (0, None), (1, 0), (None, 1)], "a int, b int")
     specs = [FeatureSpec("a", "a = 1"), FeatureSpec("b", "b = 1")]

@@ -1,4 +1,4 @@
-"""Registered queries against their SQL in another engine, and the registry's own rules."""
+"""Every registered query that has SQL against it in another engine, and the registry's own rules."""
 
 from __future__ import annotations
 
@@ -9,32 +9,35 @@ from conftest import SF
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = (
-    "feature_marginals condensed_codes conditional_entropy relative_reduction entropy_rate_profile rollup_prefix_entropy f_terms pair_stats pair_transactions conflict_lists bounds_pairwise "
-    "bounds_replacing bound_cases feature_prefilter irreducible_depth_first irreducible_cross_regions suggested_thresholds coherence mrmr_quotient pair_pearson joint_pmf superposition_kl "
-    "window_pair_mi session_presence star_priority_pairs op_cube_counts op_grouping_sets op_pivot_presence op_asof_state op_rank_windows op_set_labels op_json_flag op_udtf_submasks op_udaf_entropy op_sql_functions"
-).split()
 
 
-@pytest.fixture(scope="module")
-def con():
-    c = duckdb.connect()
-    c.execute("SET TimeZone = 'UTC'")
-    for t in TABLES:
-        c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
-    return c
-
-
-@pytest.mark.parametrize("name", CHECKED)
-def test_query(spark, con, name):
+def asked(sql: str) -> tuple[list[str], list[tuple]]:
+    """Columns and rows of the SQL, on a database of its own; a second one where the first breaks down."""
+    for again in (True, False):
+        with duckdb.connect() as con:
+            con.execute("SET TimeZone = 'UTC'")
+            con.execute("SET threads = 1")
+            for t in TABLES:
+                if t in sql:
+                    con.execute(f"CREATE TABLE {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+            try:
+                rel = con.execute(sql)
+                return [x[0] for x in rel.description], rel.fetchall()
+            except duckdb.InternalException:
+                if not again:
+                    raise
+    raise AssertionError
+
+
+@pytest.mark.parametrize("name", sorted(entry.oracle_sql()))
+def test_query(spark, name):
     df = entry.queries()[name](spark, SF)
     cols = sorted(df.columns)
     got = sorted(repr(tuple(r[c] for c in cols)) for r in df.collect())
-    rel = con.execute(entry.oracle_sql()[name])
-    names = [x[0] for x in rel.description]
+    names, rows = asked(entry.oracle_sql()[name])
     assert sorted(names) == cols
     at = [names.index(c) for c in cols]
-    assert got == sorted(repr(tuple(r[i] for i in at)) for r in rel.fetchall())
+    assert got == sorted(repr(tuple(r[i] for i in at)) for r in rows)
 
 
 def test_registry():

@@ -21,6 +21,17 @@ def test_windows(spark, tmp_path):
     assert seen.items() <= want.items()
 
 
+def test_replay_of_unordered_files(spark, tmp_path):
+    """Files in no order of time, one at a time: the replay comes to what the batch has, the last window included."""
+    events = table(spark, SF, "events")
+    events.repartition(3, "event_id").write.parquet(f"{tmp_path}/in")
+    schema = events.schema.simpleString().removeprefix("struct<").removesuffix(">").replace(":", " ")
+    present = windows.presence(read_event_stream(spark, f"{tmp_path}/in", schema, 1), KINDS, "1 day", watermark=None).select("w_start", "user", "code")
+    whole = windows.replayed(present, f"file://{tmp_path}/out", f"file://{tmp_path}/state", ["w_start", "user"])
+    got = {(r["w_start"], r["mask"]): (r["rows"], round(r["c"], 9)) for r in windows.multi_information_of(windows.code_counts(whole), [3, 7]).collect()}
+    assert got == {(r["w_start"], r["mask"]): (r["rows"], round(r["c"], 9)) for r in windows.window_multi_information(events, KINDS, [3, 7], "1 day").collect()}
+
+
 def test_finished_windows_are_whole(spark, tmp_path):
     events = table(spark, SF, "events").orderBy("ts")
     events.repartitionByRange(4, "ts").write.parquet(f"{tmp_path}/in")
