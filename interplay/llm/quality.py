@@ -1,20 +1,21 @@
 """Quality by hierarchical empirical Bayes: a document's own evidence on top of what its site leads one to expect.
 
-A logistic model on the shape of the text (symbols, capitals, variety of words, ...) is fitted to labelled documents and
-gives each document a calibrated chance of being good.  Grouped sums of these chances give every host and every path
+A logistic model of the text, of its shape (symbols, capitals, variety of words, ...) and of its hashed words and word pairs, is fitted to
+labelled documents and gives each document a calibrated chance of being good.  Grouped sums of these chances give every host and every path
 of a host a posterior mean; sparse ones are shrunk, paths towards their host and hosts towards the global mean, with
 prior strengths that the method of moments takes from all groups.  A document's odds are then its own evidence times
-its path's prior odds; it is kept at THRESHOLD or more.
+the prior odds of its path, from the path's and host's other documents only; it is kept at THRESHOLD or more.
 
-The model is fitted on at most SAMPLE labelled rows, taken by a hash of doc_id; everything else covers all rows.
+The model is fitted on at most SAMPLE labelled rows, taken by a hash of doc_id, in one task; everything else covers all rows.
 Nulls: a null text is empty, a null host or path is a site of its own, labels that are null or for unknown documents
-take no part.  Empty texts have no evidence and follow their site.  Repeated rows are judged alike.  Without labels of
-both kinds there is no evidence against any document, and all are kept.
+take no part.  Empty texts have no evidence and follow their site.  Repeated rows are judged alike; of a doc_id with several texts
+the model sees the one with the smallest hash.  Without labels of both kinds there is no evidence against any document, and all are kept.
 """
 
 from __future__ import annotations
 
 import math
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -24,10 +25,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..sources.durable import dropped
 from . import hashing
 from .common import lookup, need, text_of, written
 
-SAMPLE = 20_000
+SAMPLE = 10_000
+#: Bits of the tables of hashed words and word pairs.
+WORD_BITS, PAIR_BITS = 15, 16
 THRESHOLD = 0.5
 EVIDENCE_LIMIT = 12.0
 #: Classes of bytes: 1 symbol, 2 ASCII capital, 3 stop, 4 digit, 5 line feed, 6 follows in a character, 7 blank.
@@ -69,93 +73,164 @@ _BLANKS = np.arange(256, dtype=np.uint8)
 _BLANKS[[0, 9, 10, 13, 32]] = 0
 
 
-def shaped(rows: DataFrame) -> DataFrame:
-    """rows (the last column a text) with f in place of the text; null for an empty text."""
-    schema = T.StructType([*rows.schema.fields[:-1], T.StructField("f", T.ArrayType(T.DoubleType()))])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            column = batch.column(batch.num_columns - 1)
-            for i, j in hashing.chunks(column, 1 << 20):
-                f, some = shapes(column, i, j)
-                lists = pa.FixedSizeListArray.from_arrays(pa.array(f.ravel()), SHAPES).cast(pa.list_(pa.float64()))
-                lists = pa.compute.if_else(pa.array(some), lists, pa.scalar(None, lists.type))
-                yield pa.RecordBatch.from_arrays([*(c.slice(i, j - i) for c in batch.columns[:-1]), lists], names=schema.names)
-
-    return rows.mapInArrow(run, schema)
-
-
 def _site(host: str, path: str) -> list[Column]:
     return [F.coalesce(F.col(c).cast("string"), F.lit("\0")).alias(n) for c, n in ((host, "host"), (path, "path"))]
 
 
-def features(docs: DataFrame, host: str, path: str) -> DataFrame:
-    """doc_id, host, path, f (null for an empty text)."""
-    return shaped(docs.select("doc_id", *_site(host, path), text_of().alias("text")))
+def grams(words: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers of the words, and of the pairs that they make with the words before them; a text's first word has pair 0."""
+    U = np.uint64
+    pair = np.zeros(len(words), np.int64)
+    if len(words):
+        pair[1:] = (hashing.mixed(words[:-1] * U(0x9E3779B97F4A7C15) + words[1:]) >> U(64 - PAIR_BITS)).astype(np.int64)
+        pair[starts[:-1][starts[:-1] < starts[1:]]] = 0
+    return (words >> U(64 - WORD_BITS)).astype(np.int64), pair
 
 
-@dataclass(frozen=True)
+@dataclass
 class Model:
-    """chance = logistic(bias + weights . (f - center) / scale); prior is the share of good rows it was fitted on."""
+    """Log odds of a text: mix . (1, by shape, by words); prior is the share of good rows it was fitted on, weights may be none."""
 
-    weights: tuple[float, ...]
-    center: tuple[float, ...]
-    scale: tuple[float, ...]
+    weights: np.ndarray
+    center: np.ndarray
+    scale: np.ndarray
     bias: float
+    word: np.ndarray
+    pair: np.ndarray
+    mix: np.ndarray
     prior: float
 
-    def evidence(self, f: Column) -> Column:
-        """Log odds that the text adds to the prior; 0 without a text."""
-        if not self.weights:
-            return F.lit(0.0)
-        z = F.lit(self.bias - _logit(self.prior))
-        for i, (w, c, s) in enumerate(zip(self.weights, self.center, self.scale, strict=True)):
-            z = z + F.lit(w / s) * (f[i] - F.lit(c))
-        return F.coalesce(F.least(F.greatest(z, F.lit(-EVIDENCE_LIMIT)), F.lit(EVIDENCE_LIMIT)), F.lit(0.0))
+    def by_shape(self, f: np.ndarray) -> np.ndarray:
+        return self.bias + ((f - self.center) / self.scale) @ self.weights
+
+    def by_words(self, words: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        one, two = grams(words, starts)
+        total = np.concatenate(([0.0], np.cumsum(self.word[one] + self.pair[two])))
+        return (total[starts[1:]] - total[starts[:-1]]) / np.sqrt(np.maximum(np.diff(starts), 1))
+
+    def evidence(self, column: pa.Array, i: int, j: int) -> np.ndarray:
+        """Log odds that each of the texts i..j-1 adds to the prior; 0 without a text."""
+        f, some = shapes(column, i, j)
+        if not len(self.weights):
+            return np.zeros(j - i)
+        z = np.stack([np.ones(j - i), self.by_shape(f), self.by_words(*hashing.words(column, i, j))], 1) @ self.mix - _logit(self.prior)
+        return np.where(some, np.clip(z, -EVIDENCE_LIMIT, EVIDENCE_LIMIT), 0.0)
 
 
 def _logit(p: float) -> float:
     return math.log(p / (1 - p))
 
 
-def fit(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 40) -> Model:
-    """Ridge logistic regression by Newton steps."""
-    if not len(y) or y.min() == y.max():
-        return Model((), (), (), 0.0, 0.5 if not len(y) else min(max(float(y.mean()), 0.001), 0.999))
-    center, scale = x.mean(0), x.std(0) + 1e-9
-    z = np.hstack([np.ones((len(x), 1)), (x - center) / scale])
-    w, pen = np.zeros(z.shape[1]), np.r_[1e-9, np.full(x.shape[1], ridge)]
+def _newton(x: np.ndarray, y: np.ndarray, ridge: float, rounds: int = 40, start: np.ndarray | None = None) -> np.ndarray:
+    """Ridge logistic regression by Newton steps, towards `start`; the first column is 1."""
+    w = np.zeros(x.shape[1]) if start is None else start.copy()
+    goal, pen = w.copy(), np.r_[1e-9 if start is None else ridge, np.full(x.shape[1] - 1, ridge)]
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(z @ w, -30, 30)))
-        step = np.linalg.solve((z * (p * (1 - p) + 1e-9)[:, None]).T @ z + np.diag(pen), z.T @ (y - p) - pen * w)
+        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+        step = np.linalg.solve((x * (p * (1 - p) + 1e-9)[:, None]).T @ x + np.diag(pen), x.T @ (y - p) - pen * (w - goal))
         w += step
         if np.abs(step).max() < 1e-8:
             break
-    return Model(tuple(map(float, w[1:])), tuple(map(float, center)), tuple(map(float, scale)), float(w[0]), float(y.mean()))
+    return w
 
 
-def train(feats: DataFrame, labels: DataFrame, label: str = "quality", sample: int = SAMPLE) -> Model:
+def fit(texts: pa.Array, y: np.ndarray, ridge: float = 1.0, epochs: int = 8, rate: float = 0.1, batch: int = 256, seed: int = 5) -> Model:
+    """The shape by Newton steps; words and pairs by adaptive gradients on four fifths of the rows, on top of the shape; the mix of both on the other fifth."""
+    none = np.zeros(0)
+    if not len(y) or y.min() == y.max():
+        return Model(none, none, none, 0.0, none, none, none, 0.5 if not len(y) else min(max(float(y.mean()), 0.001), 0.999))
+    parts = [(shapes(texts, i, j), hashing.words(texts, i, j)) for i, j in hashing.chunks(texts, 1 << 20)]
+    f, some = (np.concatenate([p[0][k] for p in parts]) for k in (0, 1))
+    words = np.concatenate([p[1][0] for p in parts])
+    size = np.concatenate([np.diff(p[1][1]) for p in parts])
+    starts = np.append(0, np.cumsum(size))
+    held = (np.arange(len(y)) % 5 == 4) & some
+    learn = np.flatnonzero(~held & some)
+    if not len(learn) or y[learn].min() == y[learn].max():
+        held, learn = np.zeros(len(y), bool), np.arange(len(y))
+    center, scale = f[learn].mean(0), f[learn].std(0) + 1e-9
+    z = np.hstack([np.ones((len(f), 1)), (f - center) / scale])
+    w = _newton(z[learn], y[learn], ridge)
+    offset, rng = z @ w, np.random.default_rng(seed)
+    one, two = grams(words, starts)
+    tables, past = [np.zeros(1 << WORD_BITS), np.zeros(1 << PAIR_BITS)], [np.full(1 << WORD_BITS, 1e-2), np.full(1 << PAIR_BITS, 1e-2)]
+    for _ in range(epochs):
+        order = rng.permutation(learn)
+        for s in range(0, len(order), batch):
+            rows = order[s : s + batch]
+            own = np.repeat(np.arange(len(rows)), size[rows])
+            at = np.arange(len(own)) - np.repeat(np.cumsum(size[rows]) - size[rows], size[rows]) + np.repeat(starts[rows], size[rows])
+            unit = 1 / np.sqrt(np.maximum(size[rows], 1))
+            score = np.bincount(own, tables[0][one[at]] + tables[1][two[at]], len(rows)) * unit + offset[rows]
+            error = (y[rows] - 1 / (1 + np.exp(-np.clip(score, -30, 30)))) * unit
+            for t, h, k in zip(tables, past, (one, two), strict=True):
+                g = np.bincount(k[at], error[own], len(t)) - 1e-3 * t
+                h += g * g
+                t += rate * g / np.sqrt(h)
+    model = Model(w[1:], center, scale, float(w[0]), tables[0].astype(np.float32), tables[1].astype(np.float32), np.array([0.0, 1.0, 1.0]), float(y.mean()))
+    if held.any() and y[held].min() < y[held].max():
+        x = np.stack([np.ones(len(y)), offset, model.by_words(words, starts)], 1)
+        model.mix = _newton(x[held], y[held], ridge, start=model.mix)
+    return model
+
+
+def train(docs: DataFrame, labels: DataFrame, label: str = "quality", sample: int = SAMPLE) -> Model:
+    """The model of a bounded sample of labelled texts, fitted in a task of an executor; the driver passes some hundred KB on."""
     known = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(F.col(label).cast("int")).alias("y"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    rows = feats.where("f is not null").join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).select("f", "y").toArrow()
-    x = np.array(rows.column("f").to_pylist(), float).reshape(-1, SHAPES)
-    return fit(x, (np.array(rows.column("y").to_pylist(), float) > 0).astype(float))
+    texts = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(chosen), "doc_id")
+    rows = texts.groupBy("doc_id", "y").agg(F.min_by("text", F.xxhash64("text")).alias("text")).select(F.xxhash64("doc_id").alias("at"), "doc_id", "text", "y")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(batches) if (batches := list(batches)) else None
+        if table is None:
+            return
+        text = table.column(2).cast(pa.large_string()).combine_chunks()
+        text = text.chunk(0) if isinstance(text, pa.ChunkedArray) else text
+        model = fit(text, (table.column(3).to_numpy() > 0).astype(float))
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
+
+    got = rows.repartition(1).sortWithinPartitions("at", "doc_id").mapInArrow(run, "model binary").collect()
+    return pickle.loads(got[0]["model"]) if got else fit(pa.array([], pa.large_string()), np.zeros(0))
 
 
-def site_posteriors(chances: DataFrame) -> DataFrame:
-    """host, path, n, global_mean, host_mean, path_mean from rows with host, path and p."""
+def weighed(rows: DataFrame, model: Model) -> DataFrame:
+    """rows (the last column a text) with text_evidence in place of the text."""
+    schema = T.StructType([*rows.schema.fields[:-1], T.StructField("text_evidence", T.DoubleType())])
+    shared = rows.sparkSession.sparkContext.broadcast(model)  # of a fixed size
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column(batch.num_columns - 1)
+            for i, j in hashing.chunks(column, 1 << 20):
+                z = shared.value.evidence(column, i, j)
+                yield pa.RecordBatch.from_arrays([*(c.slice(i, j - i) for c in batch.columns[:-1]), pa.array(z)], names=schema.names)
+
+    return rows.mapInArrow(run, schema)
+
+
+@dataclass(frozen=True)
+class Prior:
+    """The global mean, and how many rows the mean above is worth to a host and to a path."""
+
+    mean: float
+    host: float
+    path: float
+
+
+def site_posteriors(chances: DataFrame) -> tuple[DataFrame, Prior]:
+    """host, path, n, s, hn, hs (rows and sums of p of the path and of its host), and the prior, from rows with host, path and p."""
     paths = written(chances.groupBy("host", "path").agg(F.count(F.lit(1)).alias("n"), F.sum("p").alias("s")), "sites")
     hosts = written(paths.groupBy("host").agg(F.sum("n").alias("hn"), F.sum("s").alias("hs")), "hosts")
     total = hosts.agg(F.sum("hn").alias("n"), F.sum("hs").alias("s"), F.count(F.lit(1)).alias("k"), F.sum(F.col("hn") * F.col("hn") / 1.0).alias("nn"), F.sum(F.col("hs") * F.col("hs") / F.col("hn")).alias("ss")).first()
+    joined = written(paths.join(hosts, "host"), "posteriors")
     if not total["n"]:
-        return paths.select("host", "path", "n", F.lit(0.5).alias("global_mean"), F.lit(0.5).alias("host_mean"), F.lit(0.5).alias("path_mean"))
+        return joined, Prior(0.5, 1.0, 1.0)
     n = total["n"]
     m = min(max(total["s"] / n, 1e-4), 1 - 1e-4)
-    own = hosts.withColumn("host_mean", (F.col("hs") + F.lit(_strength(total["ss"] - n * m * m, total["k"] - 1, n - total["nn"] / n, m) * m)) / (F.col("hn") + F.lit(_strength(total["ss"] - n * m * m, total["k"] - 1, n - total["nn"] / n, m))))
-    joined = paths.join(own, "host")
     inner = joined.agg(F.sum(F.col("s") * F.col("s") / F.col("n") - 2 * F.col("s") * F.col("hs") / F.col("hn") + F.col("n") * F.pow(F.col("hs") / F.col("hn"), 2)).alias("ss"), F.count(F.lit(1)).alias("k"), F.sum(F.col("n") * F.col("n") / F.col("hn")).alias("nn")).first()
-    t = _strength(inner["ss"], inner["k"] - total["k"], n - inner["nn"], m)
-    return joined.select("host", "path", "n", F.lit(m).alias("global_mean"), "host_mean", ((F.col("s") + F.lit(t) * F.col("host_mean")) / (F.col("n") + F.lit(t))).alias("path_mean"))
+    dropped(paths, hosts)
+    return joined, Prior(m, _strength(total["ss"] - n * m * m, total["k"] - 1, n - total["nn"] / n, m), _strength(inner["ss"], inner["k"] - total["k"], n - inner["nn"], m))
 
 
 def _strength(between: float, freedom: float, spread: float, m: float) -> float:
@@ -164,35 +239,41 @@ def _strength(between: float, freedom: float, spread: float, m: float) -> float:
     return min(max(m * (1 - m) / var - 1, 1.0), 1e6) if var > 0 else 1e6
 
 
-def judged(rows: DataFrame, evidence: Column, sites: DataFrame, total: int, threshold: float) -> DataFrame:
-    """rows, which have host and path, with text_evidence, site means, quality and keep."""
-    z = lambda c: F.log(F.least(F.greatest(F.col(c), F.lit(1e-4)), F.lit(1 - 1e-4))) - F.log(1 - F.least(F.greatest(F.col(c), F.lit(1e-4)), F.lit(1 - 1e-4)))
+def judged(rows: DataFrame, sites: DataFrame, prior: Prior, total: int, threshold: float) -> DataFrame:
+    """rows, which have host, path, text_evidence and p, with site means (of all other rows), quality and keep."""
+    bounded = lambda c: F.least(F.greatest(F.col(c), F.lit(1e-4)), F.lit(1 - 1e-4))
+    m, a, b = F.lit(prior.mean), F.lit(prior.host), F.lit(prior.path)
     return (
-        lookup(rows.withColumn("text_evidence", evidence), sites, ["host", "path"], "n", total)
-        .withColumn("quality", 1 / (1 + F.exp(-(F.col("text_evidence") + z("path_mean")))))
+        lookup(rows, sites, ["host", "path"], "n", total)
+        .withColumn("global_mean", m)
+        .withColumn("host_mean", F.greatest(F.col("hs") - F.col("p") + a * m, F.lit(0.0)) / (F.col("hn") - 1 + a))
+        .withColumn("path_mean", F.greatest(F.col("s") - F.col("p") + b * F.col("host_mean"), F.lit(0.0)) / (F.col("n") - 1 + b))
+        .withColumn("quality", 1 / (1 + F.exp(-(F.col("text_evidence") + F.log(bounded("path_mean")) - F.log(1 - bounded("path_mean"))))))
         .withColumn("keep", F.col("quality") >= threshold)
     )
 
 
-def _learned(docs: DataFrame, labels: DataFrame, host: str, path: str) -> tuple[DataFrame, Model, DataFrame]:
-    need(docs, "doc_id", "text", host, path)
+def _judged(rows: DataFrame, docs: DataFrame, labels: DataFrame, threshold: float) -> DataFrame:
+    """rows (with host, path and, last, a text) judged; texts are read once for the model's sample and once for the evidence."""
     need(labels, "doc_id", "quality")
-    feats = written(features(docs, host, path), "shapes")
-    model = train(feats, labels)
-    chances = feats.withColumn("p", 1 / (1 + F.exp(-(model.evidence(F.col("f")) + F.lit(_logit(model.prior))))))
-    return feats, model, written(site_posteriors(chances), "posteriors")
+    model = train(docs, labels)
+    odds = F.col("text_evidence") + F.lit(_logit(model.prior))
+    weighty = written(weighed(rows, model).withColumn("p", 1 / (1 + F.exp(-odds))), "evidence")
+    sites, prior = site_posteriors(weighty)
+    return judged(weighty, sites, prior, weighty.count(), threshold)
 
 
 def classify(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang", threshold: float = THRESHOLD) -> DataFrame:
     """One row per document: doc_id, host, path, text_evidence, site means, quality, keep."""
-    feats, model, sites = _learned(docs, labels, host, path)
-    return judged(feats, model.evidence(F.col("f")), sites, feats.count(), threshold).select(
+    need(docs, "doc_id", "text", host, path)
+    rows = docs.select("doc_id", *_site(host, path), text_of().alias("text"))
+    return _judged(rows, docs, labels, threshold).select(
         "doc_id", F.nullif("host", F.lit("\0")).alias("host"), F.nullif("path", F.lit("\0")).alias("path"), "text_evidence", "global_mean", "host_mean", "path_mean", "quality", "keep"
     )
 
 
 def kept(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang", threshold: float = THRESHOLD) -> DataFrame:
     """The documents that are kept, with the columns of docs."""
-    feats, model, sites = _learned(docs, labels, host, path)
-    rows = shaped(docs.select(F.struct(*docs.columns).alias("_doc"), *_site(host, path), text_of().alias("_text")))
-    return judged(rows, model.evidence(F.col("f")), sites, feats.count(), threshold).where("keep").select("_doc.*")
+    need(docs, "doc_id", "text", host, path)
+    rows = docs.select(F.struct(*docs.columns).alias("_doc"), *_site(host, path), text_of().alias("_text"))
+    return _judged(rows, docs, labels, threshold).where("keep").select("_doc.*")

@@ -272,13 +272,65 @@ def test_quality_on_held_out_labels(spark, docs):
     assert kept.columns == [*docs.columns, "keep", "host"] and 0.7 < kept.count() / docs.count() < 1
 
 
+def posteriors_by_hand(rows):
+    """Prior and, for each row (host, path, p, evidence), its site's means without it: the method in plain loops."""
+    n, m = len(rows), sum(r[2] for r in rows) / len(rows)
+    hosts, paths = defaultdict(list), defaultdict(list)
+    for h, x, p, _ in rows:
+        hosts[h].append(p)
+        paths[h, x].append(p)
+
+    def strength(between, freedom, spread):
+        var = (between - freedom * m * (1 - m)) / spread if spread > 0 else 0.0
+        return min(max(m * (1 - m) / var - 1, 1.0), 1e6) if var > 0 else 1e6
+
+    mean = lambda x: sum(x) / len(x)
+    a = strength(sum(len(x) * (mean(x) - m) ** 2 for x in hosts.values()), len(hosts) - 1, n - sum(len(x) ** 2 for x in hosts.values()) / n)
+    b = strength(sum(len(x) * (mean(x) - mean(hosts[k[0]])) ** 2 for k, x in paths.items()), len(paths) - len(hosts), n - sum(len(x) ** 2 / len(hosts[k[0]]) for k, x in paths.items()))
+    out = []
+    for h, x, p, e in rows:
+        host = (sum(hosts[h]) - p + a * m) / (len(hosts[h]) - 1 + a)
+        path = (sum(paths[h, x]) - p + b * host) / (len(paths[h, x]) - 1 + b)
+        out.append((host, path, 1 / (1 + math.exp(-e) * (1 - path) / path)))
+    return m, a, b, out
+
+
+def test_posteriors_by_hand(spark):
+    rng = random.Random(8)
+    rows = []
+    for h in range(12):
+        for x in range(rng.randint(1, 5)):
+            level = min(max(0.2 + 0.05 * h + rng.gauss(0, 0.15), 0.02), 0.98)
+            for _ in range(rng.choice([1, 2, 40])):
+                p = min(max(rng.gauss(level, 0.1), 0.01), 0.99)
+                rows.append((f"h{h}", f"x{x}", p, rng.gauss(0, 1)))
+    df = spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "i int, host string, path string, p double, text_evidence double")
+    sites, prior = quality.site_posteriors(df)
+    m, a, b, want = posteriors_by_hand(rows)
+    assert np.allclose((prior.mean, prior.host, prior.path), (m, a, b))
+    got = quality.judged(df, sites, prior, len(rows), 0.5).orderBy("i").collect()
+    assert np.allclose([(r["host_mean"], r["path_mean"], r["quality"]) for r in got], want) and all(r["keep"] == (r["quality"] >= 0.5) for r in got)
+
+
 def test_sparse_sites_shrink(spark):
     rows = [("big", "x", 1.0)] * 400 + [("big", "y", 0.0)] * 400 + [("other", "x", 0.9)] * 300 + [("tiny", "x", 0.0)]
-    got = {(r["host"], r["path"]): r for r in quality.site_posteriors(spark.createDataFrame(rows, "host string, path string, p double")).collect()}
-    m = got["tiny", "x"]["global_mean"]
-    assert abs(m - (400 + 270) / 1101) < 1e-9
+    df = spark.createDataFrame(rows, "host string, path string, p double").withColumn("text_evidence", F.lit(0.0))
+    sites, prior = quality.site_posteriors(df)
+    got = {(r["host"], r["path"]): r for r in quality.judged(df, sites, prior, len(rows), 0.5).collect()}
+    assert abs(prior.mean - (400 + 270) / 1101) < 1e-9
     assert got["big", "x"]["path_mean"] > 0.9 > 0.1 > got["big", "y"]["path_mean"]
-    assert 0.1 < got["tiny", "x"]["host_mean"] < m and abs(got["big", "x"]["host_mean"] - 0.5) < 0.05
+    assert abs(got["tiny", "x"]["path_mean"] - prior.mean) < 1e-9 and abs(got["big", "x"]["host_mean"] - 0.5) < 0.05  # nothing but itself tells against it
+
+
+def test_words_tell_quality(spark):
+    """Texts of one shape that differ by their words only."""
+    rng = random.Random(2)
+    good, bad = ([f"{c}{i:03d}" for i in range(300)] for c in "gb")
+    rows = [(i, " ".join(rng.choice(good if i % 2 else bad) for _ in range(40)), "en", "s", 0) for i in range(600)]
+    docs = spark.createDataFrame(rows, DOC)
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(400)], "doc_id long, quality int, toxic int")
+    got = {r["doc_id"]: r["keep"] for r in quality.classify(docs, labels).collect()}
+    assert sum(got[i] == bool(i % 2) for i in range(400, 600)) > 190
 
 
 def test_quality_on_odd_rows(spark, odd):
