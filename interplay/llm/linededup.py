@@ -40,7 +40,7 @@ def lines(docs: DataFrame) -> DataFrame:
     """d, t, pos, a, b (128 bits that stand for the line), w (words)."""
     split = _key(docs.where(F.col("text").isNotNull()).select("doc_id", "text"))
     each = split.select("d", "t", F.posexplode(F.split("text", "\n")).alias("pos", "line"))
-    words = F.size(F.filter(F.split("line", "[ \t\r]+"), lambda x: x != ""))
+    words = F.regexp_count("line", F.lit(r"[^ \t\r]+"))
     return each.select(*_AT, F.xxhash64("line").alias("a"), F.xxhash64(F.lit(1), "line").alias("b"), words.alias("w"))
 
 
@@ -165,7 +165,7 @@ def deduplicated(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     dropped(rows)
     keyed = _key(docs.select(F.struct(*docs.columns).alias("_doc"), "doc_id", "text"))
     split = F.split("text", "\n")
-    both = keyed.join(cuts, ["d", "t"], "left")
+    both = keyed.join(cuts.hint("merge"), ["d", "t"], "left")  # cuts grow with the documents, so they are never broadcast
     text = F.when(F.col("cuts").isNull(), F.col("text")).otherwise(F.array_join(_rest(F.col("cuts"), split), "\n"))
     removed = F.coalesce(F.aggregate(F.transform("cuts", lambda c: c["n"]), F.lit(0), lambda x, y: x + y), F.lit(0))
     put = both.select("_doc", text.alias("_text"), F.struct(F.coalesce(F.size(split), F.lit(0)).alias("lines_seen"), removed.alias("lines_removed")).alias("dedup"))
