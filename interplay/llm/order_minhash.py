@@ -41,6 +41,8 @@ K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
 FEW, SHORT_K, SHORT_SKETCHES = 50, 2, 24
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
 DIRECT, BLOCK, BINS, PLANES = 16, 1024, 512, 4
+#: Size of the bit table of wanted texts, as a power of two.
+FILTER_BITS = 26
 
 
 def labelled(words: np.ndarray, starts: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -203,20 +205,32 @@ def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int =
 
 
 def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """id and the words (32 bits each) of the wanted texts; wanted has id, h and rep, the document to read the text from."""
-    schema = "id long, words array<int>"
+    """id and the words (32 bits each) of the wanted texts; wanted has id, h and rep, the document to read the text from.
+
+    A bit table of fixed size keeps most unwanted texts from the shuffle; what it lets through besides, the join drops.
+    """
+    place = lambda key: F.pmod(F.xxhash64("h", key), F.lit(1 << FILTER_BITS))
+    bits = wanted.select(place("rep").alias("p")).groupBy(F.shiftright("p", 6).alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("p", F.lit(64)).cast("int"))).alias("b")).toArrow()
+    table = np.zeros(1 << (FILTER_BITS - 6), np.int64)
+    table[bits.column("w").to_numpy()] = bits.column("b").to_numpy()
+    shared = docs.sparkSession.sparkContext.broadcast(table)
+    nodes = _nodes(docs)
+    schema = T.StructType([nodes.schema["doc_id"], nodes.schema["h"], T.StructField("words", T.ArrayType(T.IntegerType()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = shared.value
         for batch in batches:
-            text = batch.column(1)
+            p = batch.column(3).to_numpy()
+            batch = batch.filter(pa.array((seen[p >> 6] >> (p & 63) & 1).astype(bool)))
+            text = batch.column(2)
             for i, j in hashing.chunks(text):
                 words, starts = hashing.words(text, i, j)
                 lists = pa.ListArray.from_arrays(pa.array(starts.astype("int32")), pa.array((words >> np.uint64(32)).astype(np.uint32).view(np.int32)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), lists], names=["id", "words"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), lists], names=schema.names)
 
+    texts = nodes.select("doc_id", "h", "text", place("doc_id").alias("p")).mapInArrow(run, schema)
     read = wanted.select("id", "rep", F.col("h").alias("_h"))
-    texts = _nodes(docs).join(read, (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select("id", "text")
-    return texts.mapInArrow(run, schema).dropDuplicates(["id"])
+    return texts.join(read.hint("merge"), (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select("id", "words").dropDuplicates(["id"])
 
 
 def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
@@ -328,12 +342,16 @@ def components(links: DataFrame) -> DataFrame:
             return roots
 
 
-def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> DataFrame:
-    """One row per document: doc_id, class_id (the smallest doc_id of its class), class_size (documents), keep."""
+def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS, without: DataFrame | None = None) -> DataFrame:
+    """One row per document: doc_id, class_id (the smallest doc_id of its class), class_size (documents), keep.
+
+    Documents whose doc_id is in `without` are left out.
+    """
     need(docs, "doc_id", "text")
     if not 0 < similarity <= 1:
         raise ValueError("the similarity must be over 0 and at most 1")
-    base = written(sketched(docs, k, sketches, picks, similarity), "sketches")
+    base = sketched(docs, k, sketches, picks, similarity)
+    base = written(base if without is None else base.join(without.select("doc_id"), "doc_id", "left_anti"), "sketches")
     nodes = base.groupBy("h").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("n").alias("n"), F.first("sketch").alias("sketch"))
     nodes = written(nodes.select(F.monotonically_increasing_id().alias("id"), "*"), "nodes")
     marks = nodes.where("sketch is not null").select("id", "n", F.explode("sketch").alias("mark"))
@@ -390,9 +408,22 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     )
 
 
-def kept(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """One document of each class, the one with the smallest doc_id, with the columns of docs."""
-    keep = written(near_duplicates(docs, similarity).where("keep").select("doc_id", F.unhex("text_md5").alias("h")).distinct(), "keep")
+def kept(docs: DataFrame, similarity: float = SIMILARITY, before: DataFrame | None = None) -> DataFrame:
+    """One document of each class, the one with the smallest doc_id, with the columns of docs.
+
+    before (doc_id, text) has the documents as they were before lines were taken from them.  Of near copies among these, of which line
+    removal may have left little more than their differences, the smallest doc_id in docs stays; classes of the texts as they are come second,
+    among what is left.  A null doc_id, or one that before has not or several times, counts by its text in docs only.
+    """
+    gone = None
+    if before is not None:
+        need(before, "doc_id", "text")
+        seen = written(near_duplicates(before, similarity).where("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min("class_id").alias("class_id")), "seen")
+        own = written(seen.where("n = 1").select("doc_id", "class_id").join(docs.select("doc_id").distinct(), "doc_id"), "own")
+        first = written(own.groupBy("class_id").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "first")
+        gone = written(lookup(own, first, ["class_id"], "n", own.count()).where("doc_id <> first").select("doc_id"), "gone")
+        dropped(seen, own, first)
+    keep = written(near_duplicates(docs, similarity, without=gone).where("keep").select("doc_id", F.unhex("text_md5").alias("h")).distinct(), "keep")
     chosen = docs.withColumn("_h", F.unhex(F.md5(text_of()))).join(keep.select(F.col("doc_id").alias("_id"), F.col("h").alias("_kh")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_kh")))
     again = Window.partitionBy("_id", "_h").orderBy(F.lit(0))  # of repeated rows, one
     return chosen.withColumn("_again", F.row_number().over(again)).where("_again = 1").select(*docs.columns)

@@ -22,6 +22,24 @@ def test_stages(spark):
     assert packed.select("doc_id").distinct().count() == counts[-1]
 
 
+def test_near_copies_that_line_removal_has_cut(spark):
+    """Of copies that lost what they share, the first stays; a text that only lost lines is no copy of another such one."""
+    import random
+
+    from interplay.llm import order_minhash
+
+    rng = random.Random(1)
+    lines = [[f"w{rng.randrange(10**6)}" for _ in range(12)] for _ in range(20)]
+    edited = [["edit", *x[1:]] if i % 4 == 0 else x for i, x in enumerate(lines)]
+    text = lambda ls: "\n".join(" ".join(x) for x in ls)
+    other = " ".join(f"o{i}" for i in range(80))
+    before = spark.createDataFrame([(1, text(lines)), (2, text(edited)), (3, other), (4, other + " x " + text(lines[:2])), (9, None)], "doc_id long, text string")
+    docs = spark.createDataFrame([(2, text(edited[::4]), 7), (1, text(lines), 7), (3, other, 7), (4, "x", 7), (None, "x", 7), (9, None, 7)], "doc_id long, text string, h int")
+    got = order_minhash.kept(docs, before=before)
+    assert got.columns == docs.columns and sorted((r["doc_id"] or 0) for r in got.collect()) == [1, 3, 4, 9]
+    assert sorted((r["doc_id"] or 0) for r in order_minhash.kept(docs).collect()) == [1, 2, 3, 4, 9]
+
+
 def test_registry():
     numbers = sorted(int(n[2:].split("_")[0]) for n in entries.queries())
     assert numbers == list(range(1, 11))
