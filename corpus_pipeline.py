@@ -1,7 +1,8 @@
 """The corpus pipeline: quality, language, line and near-duplicate removal, then packing.
 
 Each stage takes (spark, docs, sf_dir) and works on all documents that its predecessor kept; all but the last return the
-columns of documents.  run() writes each stage's result to the shared folder and reads it again.
+columns of documents, and keep further columns of docs, whatever their names.  An empty table gives an empty result in each.  run()
+writes each stage's result to the shared folder and reads it again.
 """
 
 from __future__ import annotations
@@ -13,22 +14,30 @@ from interplay.llm.common import table, written
 
 
 def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose quality is 0.5 or more.  Null and empty texts follow their site; repeated rows are judged alike and stay."""
     return quality.kept(docs, table(spark, sf_dir, "labels"))
 
 
 def in_one_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a language that has a fair share of the words.  Null texts and texts without a letter go; a null lang is no reason."""
     return langid.kept(docs)
 
 
 def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, without later copies of long runs of lines.  Null texts stay null, and one that loses all lines stays empty."""
     return linededup.deduplicated(docs).drop("dedup")
 
 
 def one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return order_minhash.kept(docs)
+    """One document of each class of near copies, by the texts that the documents had before the line stage, then by what they have.
+
+    Null ids stay rows, and keep a class only if no id is known in it; empty texts are a class; of repeated rows one stays.
+    """
+    return order_minhash.kept(docs, before=table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all documents in sequences.  A null or empty text is its end id alone; repeated rows are packed one by one."""
     return packing.packed_documents(docs)
 
 
@@ -40,7 +49,8 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: Trained models, iterated joins and a tokenizer are beyond SQL; the tests hold each stage against a brute-force version.
+#: Trained models, iterated joins and a tokenizer are beyond SQL; tests hold the line, near-duplicate and packing stages against
+#: brute force, and the trained ones against held-out labels.
 ORACLE_SQL = None
 
 
