@@ -1,14 +1,15 @@
 """SentencePiece encoding and decoding over a relational lattice.
 
 All distinct words are exploded into their substrings of bounded length, these are equi-joined to the piece table, and the
-matches, the edges of the word's lattice, are grouped by word again.  A fold with Spark's higher-order aggregate turns a lattice into ids:
-for unigram models Viterbi's best path by the sum of scores; for BPE models the best-scored adjacent merge, again and
-again, since BPE is not the path of the best sum.  Characters without a piece become bytes.  Texts then look their words up.
+matches, the edges of the word's lattice, are grouped by word again.  Folds with Spark's higher-order aggregate turn a lattice into ids:
+`best`, by Viterbi, the path with the largest sum of scores; and `ids`, what the model's own kind asks for, which for unigram models is
+that path, and for BPE models the best-scored adjacent merge, again and again, since BPE is not the path of the best sum.  Characters without
+a piece become bytes.  Texts then look their words up and get both.
 
 A word ends wherever no piece reaches across: between two bytes, the second of which begins a character, that are neighbours in no
 piece.  So blanks begin words, as they begin pieces, and most marks are words of their own.
-The HEAD_WORDS commonest words, or all where there are fewer, are broadcast as a table of numbers of known size; what is rarer
-is found by a shuffled join of the texts that have such words.
+The HEAD_WORDS commonest words, or all where there are fewer, are broadcast as a table of numbers, by measurement some 40 bytes a word and
+so some 160 MB at most; what is rarer is found by a shuffled join of the texts that have such words.
 
 Nulls: a null text is empty and has no ids.  The mark U+2581 in a text is read as the blank that it stands for.  Repeated
 rows are encoded one by one.  Words over LONG characters have the same lattice, folded outside of SQL with a heap.  Decoding
@@ -28,11 +29,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..sources.durable import dropped
 from . import hashing
 from .common import field, need, text_of, tokenizer_file, written
 
 MODEL = "piece_bpe_32k.model"
-HEAD_WORDS = 6_000_000
+HEAD_WORDS = 4_000_000
 LONG = 60
 #: Words whose lattices one task holds at once.
 WORDS_AT_ONCE = 20_000
@@ -191,11 +193,11 @@ def viterbi_fold(word: Column, edges: Column, model: Model) -> Column:
     return _let(_let(F.aggregate(F.sequence(F.lit(1), n), begin, step), walk), lambda cuts: _ids(word, edges, cuts, n, model))
 
 
-def fold_long(word: str, edges: list[dict], model: Model) -> list[int]:
-    """The same folds for a word of any length: a heap of merges, or Viterbi over a list."""
+def fold_long(word: str, edges: list[dict], model: Model, kind: str | None = None) -> list[int]:
+    """The same folds for a word of any length: a heap of merges (kind bpe), or Viterbi over a list (unigram)."""
     n = len(word)
     by = {(x["s"], x["e"]): (x["score"], x["id"]) for x in edges}
-    if model.kind == "bpe":
+    if (kind or model.kind) == "bpe":
         after, before, alive = list(range(1, n + 1)) + [n], [-1, *range(n)], [True] * (n + 1)
         heap: list[tuple[float, int, int, int]] = []
 
@@ -239,26 +241,30 @@ def fold_long(word: str, edges: list[dict], model: Model) -> list[int]:
 
 
 def encode_words(words: DataFrame, model: Model) -> DataFrame:
-    """words (column word, blanks as blanks, and others) with ids; words should be distinct."""
+    """words (column word, blanks as blanks, and others) with ids and best, the path of the best sum; words should be distinct."""
     edges = lattice(words, model, ["name"] if "name" in words.columns else ["word"])
-    fold = merge_fold if model.kind == "bpe" else viterbi_fold
     # a long word is folded as an empty one here; a conditional around the fold itself makes Spark 4.1 mix up its lambda variables
-    coded = edges.withColumn("ids", fold(F.when(F.length("word") <= LONG, F.col("word")).otherwise(F.lit("")), F.col("edges"), model))
+    word = F.when(F.length("word") <= LONG, F.col("word")).otherwise(F.lit(""))
+    coded = edges.withColumn("best", viterbi_fold(word, F.col("edges"), model))
+    coded = coded.withColumn("ids", merge_fold(word, F.col("edges"), model) if model.kind == "bpe" else F.col("best"))
     coded = coded.withColumn("edges", F.when(F.length("word") > LONG, F.col("edges")))
-    schema = T.StructType([*words.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))])
-    at = words.columns.index("word")
+    lists = [T.StructField(c, T.ArrayType(T.IntegerType())) for c in ("ids", "best")]
+    schema = T.StructType([*words.schema.fields, *lists])
+    at, kinds = words.columns.index("word"), (model.kind, "unigram")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            edges_, ids = batch.column(batch.num_columns - 2), batch.column(batch.num_columns - 1)
+            edges_, both = batch.column(batch.num_columns - 3), list(batch.columns[-2:])
             if edges_.null_count < batch.num_rows:
-                own = ids.to_pylist()
-                for i in np.flatnonzero(edges_.is_valid().to_numpy(zero_copy_only=False)):
-                    own[i] = fold_long(batch.column(at)[i].as_py(), edges_[i].as_py(), model)
-                ids = pa.array(own, pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-2], ids], names=schema.names)
+                long = np.flatnonzero(edges_.is_valid().to_numpy(zero_copy_only=False))
+                for k, kind in enumerate(kinds):
+                    own = both[k].to_pylist()
+                    for i in long:
+                        own[i] = fold_long(batch.column(at)[i].as_py(), edges_[i].as_py(), model, kind)
+                    both[k] = pa.array(own, pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-3], *both], names=schema.names)
 
-    return coded.select(*words.columns, "edges", "ids").mapInArrow(run, schema)
+    return coded.select(*words.columns, "edges", "ids", "best").mapInArrow(run, schema)
 
 
 def joints(model: Model) -> np.ndarray:
@@ -314,10 +320,10 @@ def distinct_words(docs: DataFrame, model: Model) -> DataFrame:
 
 
 class Table:
-    """Ids by word hash, as three arrays."""
+    """Lists of numbers by word hash: the names in order, and for each kind of list where it ends and the numbers end to end."""
 
-    def __init__(self, names: np.ndarray, sizes: np.ndarray, ids: np.ndarray):
-        self.names, self.ends, self.ids = names, np.append(0, np.cumsum(sizes)).astype(np.int32), ids
+    def __init__(self, names: np.ndarray, lists: list[tuple[np.ndarray, np.ndarray]]):
+        self.names, self.lists = names, lists
 
     def find(self, names: np.ndarray) -> np.ndarray:
         """Rows of the words, -1 where there is none."""
@@ -335,29 +341,34 @@ def _gather(ends: np.ndarray, values: np.ndarray, rows: np.ndarray) -> tuple[np.
     return values[np.arange(to[-1]) - np.repeat(to[:-1] - ends[rows], size)], size
 
 
-#: What a caller makes of encoded rows where they are made: from doc_id, marked texts and lists of ids to its own columns.
-Finish = Callable[[pa.Array, pa.Array, pa.ListArray], list[pa.Array]]
+#: What a caller makes of encoded rows where they are made: from doc_id, marked texts, ids and best to its own columns.
+Finish = Callable[[pa.Array, pa.Array, pa.ListArray, pa.ListArray], list[pa.Array]]
+
+
+def _numbers(column: pa.ChunkedArray, small: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Ends and values of a list column."""
+    chunks = column.chunks
+    size = np.concatenate([np.diff(x.offsets.to_numpy()) for x in chunks] or [np.zeros(0, np.int32)])
+    flat = np.concatenate([x.flatten().to_numpy().astype(np.uint16 if small else np.uint32) for x in chunks] or [np.zeros(0, np.uint16)])
+    return np.append(0, np.cumsum(size, dtype=np.int64)).astype(np.int32), flat
 
 
 def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_WORDS, finish: Finish | None = None, out: T.StructType | None = None) -> DataFrame:
-    """doc_id, text (as the model reads it, with a blank before it) and ids of every row; or what finish makes of them, with the schema out."""
+    """doc_id, text (as the model reads it, with a blank before it), ids and best of every row; or what finish makes of them, with the schema out."""
     need(docs, "doc_id", "text")
     model = model or load(tokenizer_file(MODEL))
     spark = docs.sparkSession
     words = written(distinct_words(docs, model), "words")
     known = words.count()
     parts = words.repartition(max(1, -(-known // WORDS_AT_ONCE)), "name")  # a part's lattices are sorted in memory
-    coded = written(encode_words(parts, model).select("name", "n", "ids"), "coded")
+    coded = written(encode_words(parts, model).select("name", "n", "ids", "best"), "coded")
+    dropped(words)
     head = coded if known <= head_words else coded.orderBy(F.desc("n"), "name").limit(head_words)
-    got = head.select("name", "ids").orderBy("name").toArrow()  # of bounded size
-    names = got.column("name").to_numpy()
-    lists = got.column("ids").chunks
-    flat = np.concatenate([x.flatten().to_numpy().astype(np.uint32 if len(model.texts) > 65536 else np.uint16) for x in lists] or [np.zeros(0, np.uint16)])
-    size = np.concatenate([np.diff(x.offsets.to_numpy()) for x in lists] or [np.zeros(0, np.int32)])
-    del got, lists
-    shared = spark.sparkContext.broadcast(Table(names, size, flat))
-    del names, flat, size
-    schema = out or T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
+    got = head.select("name", "ids", "best").orderBy("name").toArrow()  # of bounded size
+    small = len(model.texts) <= 65536
+    shared = spark.sparkContext.broadcast(Table(got.column("name").to_numpy(), [_numbers(got.column(c), small) for c in ("ids", "best")]))
+    del got
+    schema = out or T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), *(T.StructField(c, T.ArrayType(T.IntegerType())) for c in ("ids", "best"))])
     finish = finish or (lambda *columns: list(columns))
     joint = joints(model)
 
@@ -369,10 +380,11 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
                 row = t.find(names)
                 if (row < 0).any():
                     raise ValueError("a word is not in the table")
-                ids, size = _gather(t.ends, t.ids, row)
-                ends = np.append(0, np.cumsum(size))[starts]
-                own = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids.astype(np.int32)))
-                yield pa.RecordBatch.from_arrays(finish(batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), own), names=schema.names)
+                own = []
+                for ends, flat in t.lists:
+                    ids, size = _gather(ends, flat, row)
+                    own.append(pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(size))[starts].astype(np.int32)), pa.array(ids.astype(np.int32))))
+                yield pa.RecordBatch.from_arrays(finish(batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), *own), names=schema.names)
 
     texts = _marked(docs)
     if known <= head_words:
@@ -394,18 +406,19 @@ def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType,
                 yield pa.RecordBatch.from_arrays([pa.array(row), pa.array((at - starts[text]).astype(np.int32)), pa.array(names[at].view(np.int64))], names=["row", "at", "name"])
 
     places = rows.select("row", "text").mapInArrow(rare, "row long, at int, name long")
-    found = places.join(coded.select("name", F.col("ids").alias("own")), "name").groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "own"))).alias("tail"))
+    found = places.join(coded.select("name", "ids", "best"), "name").groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "ids", "best"))).alias("tail"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = shared.value
         for batch in batches:
-            out = []
+            out: tuple[list, list] = ([], [])
             for k in range(batch.num_rows):
                 _, _, names, _ = _split(batch.column(1), k, k + 1, joint)
-                row = t.find(names)
-                tail = {x["at"]: x["own"] for x in batch.column(2)[k].as_py() or []}
-                out.append([x for w, r in enumerate(row.tolist()) for x in (tail[w] if r < 0 else t.ids[t.ends[r] : t.ends[r + 1]].tolist())])
-            yield pa.RecordBatch.from_arrays(finish(batch.column(0), batch.column(1), pa.array(out, pa.list_(pa.int32()))), names=schema.names)
+                row = t.find(names).tolist()
+                tail = {x["at"]: x for x in batch.column(2)[k].as_py() or []}
+                for col, c, (ends, flat) in zip(out, ("ids", "best"), t.lists, strict=True):
+                    col.append([x for w, r in enumerate(row) for x in (tail[w][c] if r < 0 else flat[ends[r] : ends[r + 1]].tolist())])
+            yield pa.RecordBatch.from_arrays(finish(batch.column(0), batch.column(1), *(pa.array(c, pa.list_(pa.int32())) for c in out)), names=schema.names)
 
     return rows.join(found, "row", "left").select("doc_id", "text", "tail").mapInArrow(run, schema)
 
@@ -439,15 +452,20 @@ def decode(rows: DataFrame, model: Model | None = None) -> DataFrame:
 
 
 def encoded_documents(docs: DataFrame) -> DataFrame:
-    """doc_id, pieces, ids_crc32 (of the ids as little-endian 32-bit numbers), round_trip (the ids decode to the text)."""
+    """doc_id, pieces, ids_crc32 (of the ids as little-endian 32-bit numbers), round_trip (the ids decode to the text), and the same of the
+    path of the best sum: best_pieces, best_crc32, best_round_trip."""
     model = load(tokenizer_file(MODEL))
     decoder = Decoder(model)
-    schema = T.StructType([field(docs, "doc_id"), T.StructField("pieces", T.LongType()), T.StructField("ids_crc32", T.LongType()), T.StructField("round_trip", T.BooleanType())])
-
-    def digest(keys: pa.Array, texts: pa.Array, lists: pa.ListArray) -> list[pa.Array]:
-        flat, ends = lists.values.to_numpy().astype("<u4"), lists.offsets.to_numpy()
-        crc = [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)]
-        same = [x == y[1:] for x, y in zip(decoder(lists), texts.to_pylist(), strict=True)]
-        return [keys, pa.array(np.diff(ends).astype(np.int64)), pa.array(crc, pa.int64()), pa.array(same, pa.bool_())]
+    kinds = (("pieces", T.LongType()), ("ids_crc32", T.LongType()), ("round_trip", T.BooleanType()), ("best_pieces", T.LongType()), ("best_crc32", T.LongType()), ("best_round_trip", T.BooleanType()))
+    schema = T.StructType([field(docs, "doc_id"), *(T.StructField(n, t) for n, t in kinds)])
+
+    def digest(keys: pa.Array, texts: pa.Array, *both: pa.ListArray) -> list[pa.Array]:
+        out, given = [keys], texts.to_pylist()
+        for lists in both:
+            flat, ends = lists.values.to_numpy().astype("<u4"), lists.offsets.to_numpy()
+            crc = [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+            same = [x == y[1:] for x, y in zip(decoder(lists), given, strict=True)]
+            out += [pa.array(np.diff(ends).astype(np.int64)), pa.array(crc, pa.int64()), pa.array(same, pa.bool_())]
+        return out
 
     return encode(docs, model, finish=digest, out=schema)
