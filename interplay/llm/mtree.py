@@ -117,6 +117,9 @@ class Tree:
                 for i, x, lo in zip(ask, d, np.maximum(d - radius[ask], 0), strict=True):
                     if lo <= limit:
                         heapq.heappush(heap, (float(lo), child[i], float(x)))
+        if np.isfinite(limit):  # what is beyond the limit is of no use to the caller
+            near = scores >= (float((q.astype(float) ** 2).sum()) + reach - limit**2) / 2 - 1
+            scores, firsts, ids = scores[near], firsts[near], ids[near]
         order = np.lexsort((firsts, -scores))
         return [(int(scores[i]), int(firsts[i]), int(ids[i])) for i in order], computed
 

@@ -97,12 +97,43 @@ def test_sentencepiece_equals_the_library(spark, docs, odd):
     want = {(r["doc_id"], f" {r['text']}".replace("▁", " ") if r["text"] else ""): sp.encode(r["text"] or "") for r in some.collect()}
     assert got == want
     few = docs.where("doc_id < 30")
-    tail = {r["doc_id"]: list(r["ids"]) for r in sentencepiece.encode(few, head_words=100).collect()}
-    assert all(got[r["doc_id"], " " + r["text"]] == tail[r["doc_id"]] for r in few.collect())
-    assert all(r["round_trip"] for r in sentencepiece.encoded_documents(docs).collect())
+    whole = {r["doc_id"]: (r["ids"], r["best"]) for r in sentencepiece.encode(few).collect()}
+    assert whole == {r["doc_id"]: (r["ids"], r["best"]) for r in sentencepiece.encode(few, head_words=100).collect()}
+    made = sentencepiece.encoded_documents(docs.withColumn("name", F.lit(1)).withColumn("ids", F.lit("clash")))
+    assert all(r["round_trip"] and r["best_round_trip"] for r in made.collect())
     assert sentencepiece.encoded_documents(empty(spark)).isEmpty()
 
 
+def best_sum(word, score, low):
+    """Brute force over all ways to cut a word, for the largest sum of scores."""
+    best = [0.0]
+    for e in range(1, len(word) + 1):
+        best.append(max(best[s] + (score[word[s:e]] if word[s:e] in score else low) for s in range(e) if word[s:e] in score or s == e - 1))
+    return best[-1]
+
+
+def test_best_path_of_the_public_model(spark, docs):
+    model = sentencepiece.load(tokenizer_file(sentencepiece.MODEL))
+    score, low = {p: s for _, p, s in model.pieces}, min(s for _, _, s in model.pieces) - 10
+    by_id = {i: s for i, _, s in model.pieces}
+    long = spark.createDataFrame([(" " + "zq" * 50,), (" 😀x",)], "word string")
+    words = sentencepiece.distinct_words(docs, model).select("word").limit(3000).unionByName(long)
+    rows = sentencepiece.encode_words(words, model).collect()
+    for r in rows:
+        got = 0.0
+        left = list(r["best"])
+        while left:
+            x = left.pop(0)
+            if x in by_id:
+                got += by_id[x]
+            else:  # the bytes of a character
+                first = model.bytes_.index(x)
+                left = left[(1 if first >= 0xC0 else 0) + (first >= 0xE0) + (first >= 0xF0) :]
+                got += low
+        assert abs(got - best_sum(r["word"], score, low)) < 1e-6
+    assert sum(list(r["ids"]) != list(r["best"]) for r in rows) > 100
+
+
 def test_viterbi_is_the_best_path(spark):
     pieces = [(0, "a", -2.0), (1, "b", -2.5), (2, "ab", -3.0), (3, "ba", -3.7), (4, "aab", -5.1), (5, "bb", -4.0), (6, "abab", -6.0)]
     model = sentencepiece.Model("unigram", tuple(pieces), (), 4, tuple(p.encode() for _, p, _ in pieces), 99)
@@ -181,7 +212,20 @@ def test_top_products(spark):
         if q % 100 == 0 and q != 1000:
             want = sorted(((-int(v @ w), k) for j, (k, w) in enumerate(ok) if j != i))[:10]
             assert got[q] == [(k, -s) for s, k in want]
+    parts = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in mtree.search(df, cells=40, cell_rows=16, block_rows=8).where("query_id <> 1000").collect()}
+    assert {(q, k + 1): x for q, hits in got.items() if q != 1000 for k, x in enumerate(hits)} == parts  # whatever the cells and blocks
     assert mtree.search(df.limit(0)).isEmpty()
+    with pytest.raises(ValueError):
+        mtree.search(spark.createDataFrame([(100, [1e30, 1.0]), (101, [1.0, 2.0])], "vec_id long, embedding array<double>"))
+
+
+def test_near_clusters_save_distances(spark):
+    rng = np.random.default_rng(4)
+    centers = rng.normal(size=(60, 6)) * 50
+    x = centers[rng.integers(0, 60, 6000)] + rng.normal(size=(6000, 6))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = mtree.search(df, cells=64, cell_rows=64).select("query_id", "computed").distinct().collect()
+    assert len(got) == 60 and sum(r["computed"] for r in got) < 0.25 * 60 * 6000
 
 
 def test_tree_skips_distances():
