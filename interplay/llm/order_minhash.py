@@ -14,7 +14,7 @@ sketched by SHORT_K-mers instead; texts a little longer, up to what can align wi
 Equal texts are one node, so copies are never expanded into pairs.  A text is first aligned with the first text of a bucket with which it shares
 most marks; then each class that is left in a bucket by one of its texts with the bucket's first text.  Pairs of a bucket that are still in
 different classes are then aligned too; pairs within a class already need none.  A large bucket of many classes comes of a passage or a phrase in many unlike texts.  All its pairs are compared
-too, block by block and without a row for each, by how many words two texts can have in common at all; those with enough of them are aligned.
+too, block by block and without a row for each: by how many words two texts can have in common at all, and those with enough of them by alignment.
 
 Words are runs of letters, digits and non-ASCII characters, ASCII letters folded.  Texts of fewer than K words have one
 k-mer, all their words.  Nulls: a null text is empty; empty texts and those without a word are classes of equal texts.
@@ -40,7 +40,7 @@ K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
 #: Texts of at most FEW words are sketched by runs of SHORT_K words.
 FEW, SHORT_K, SHORT_SKETCHES = 50, 2, 24
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
-DIRECT, BLOCK, BINS, PLANES = 16, 1024, 512, 4
+DIRECT, BLOCK, BLOCK_WORDS, BINS, PLANES = 16, 1024, 1 << 20, 512, 4
 #: Size of the bit table of wanted texts, as a power of two.
 FILTER_BITS = 26
 
@@ -253,7 +253,7 @@ def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame
 
 
 def _bags(words: DataFrame) -> DataFrame:
-    """id, bag and over: a bit for each of BINS bins that has 1, 2, ... PLANES of the text's words or more, and how many words are beyond that.
+    """id, words, bag and over: a bit for each of BINS bins that has 1, 2, ... PLANES of the text's words or more, and how many words are beyond that.
 
     Words are labelled with how often they have occurred before, so that a common word is spread over many bins.
     """
@@ -267,44 +267,69 @@ def _bags(words: DataFrame) -> DataFrame:
             text = np.repeat(np.arange(batch.num_rows), np.diff(begins))
             bins = np.bincount(text * BINS + (mers % np.uint64(BINS)).astype(np.int64), minlength=batch.num_rows * BINS).reshape(-1, BINS)
             bits = np.packbits(bins[:, None, :] > np.arange(PLANES)[None, :, None], axis=-1).reshape(batch.num_rows, -1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["id", "bag", "over"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), column, pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["id", "words", "bag", "over"])
 
-    return words.select("id", "words").mapInArrow(run, "id long, bag binary, over long")
+    return words.select("id", "words").mapInArrow(run, "id long, words array<int>, bag binary, over long")
 
 
 def _blocked(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
-    """All pairs (a, b) of members (mark, id, root, n, m) of a bucket, of different roots, whose bags of words allow the similarity.
+    """Links (a, b) that join all pairs of members (mark, id, root, n, m) of a bucket that align and are of different roots.
 
-    A bucket of m texts is dealt to blocks of about BLOCK, and each pair of blocks is compared in a task of its own.  Of two texts
-    at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
-    smaller number beyond the counted, add up to no less: no pair that would align is left out.
+    A bucket of m texts is dealt to blocks of about BLOCK texts or BLOCK_WORDS words, and each pair of blocks is compared in a task of its
+    own.  Of two texts at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
+    smaller number beyond the counted, add up to no less: no pair that would align is left out.  A pair is compared in the
+    bucket of its smallest common mark only, and not if links of the task join it already.
     """
-    bags = written(_bags(words.join(members.select("id").distinct(), "id", "left_semi")), "bags")
-    dealt = members.withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    info = written(_bags(words.join(members.select("id").distinct(), "id", "left_semi")), "bags")
+    info = info.join(members.groupBy("id").agg(F.collect_list("mark").alias("marks")), "id")  # as many as a text has sketches
+    size = members.groupBy("mark").agg(F.ceil(F.greatest(F.max("m") / BLOCK, F.sum("n") / BLOCK_WORDS)).cast("int").alias("blocks"), F.max("m").alias("_m"))
+    dealt = lookup(members, written(size, "blocks"), ["mark"], "_m", members.count()).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     dealt = dealt.select("mark", "id", "root", "n", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
-    dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "id", "root", "n", "block").join(bags, "id")
+    dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "id", "root", "n", "block").join(info, "id")
 
     def run(t: pa.Table) -> pa.Table:
-        n = t.column("n").to_numpy().astype(np.int64)
-        order = np.argsort(n, kind="stable")
-        n = n[order]
-        ids, root, block, over = (t.column(c).to_numpy()[order] for c in ("id", "root", "block", "over"))
-        bag = np.frombuffer(b"".join(t.column("bag").to_pylist()), np.uint64).reshape(len(n), -1)[order]
-        one = t.column("i")[0].as_py() == t.column("j")[0].as_py()
+        t = t.take(pa.array(np.argsort(t.column("n").to_numpy(), kind="stable")))
+        n, ids, block, over = (t.column(c).to_numpy().astype(np.int64) for c in ("n", "id", "block", "over"))
+        text = [np.asarray(x.values) for x in t.column("words")]
+        bag = np.frombuffer(b"".join(t.column("bag").to_pylist()), np.uint64).reshape(len(n), -1)
+        one, mark = t.column("i")[0].as_py() == t.column("j")[0].as_py(), t.column("mark")[0].as_py()
+        # which smaller marks a text has, of those that several texts here have
+        held = [np.asarray(x.values) for x in t.column("marks")]
+        flat, own = np.concatenate(held), np.repeat(np.arange(len(n)), [len(x) for x in held])
+        less = flat < mark
+        some, at, count = np.unique(flat[less], return_inverse=True, return_counts=True)
+        column, shared = np.cumsum(count > 1) - 1, count[at] > 1
+        earlier = np.zeros((len(n), int((count > 1).sum())), bool)
+        earlier[own[less][shared], column[at[shared]]] = True
+        earlier = np.packbits(earlier, axis=1)
+        heads = {r: i for i, r in enumerate(dict.fromkeys(t.column("root").to_pylist()))}
+        up = list(range(len(heads)))
+        group = np.array([heads[r] for r in t.column("root").to_pylist()])
+
+        def top(g: int) -> int:
+            while up[g] != g:
+                up[g] = up[up[g]]
+                g = up[g]
+            return g
+
         least = n - ((1 - similarity) * n + 1e-9).astype(np.int64)
-        a, b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        a, b = [], []
         for x in range(len(n)):
             end = np.searchsorted(least, n[x], "right")  # no longer text has enough words in common
             if end <= x + 1:
                 continue
-            other = x + 1 + np.flatnonzero((root[x + 1 : end] != root[x]) & (one | (block[x + 1 : end] != block[x])))
+            other = x + 1 + np.flatnonzero((group[x + 1 : end] != group[x]) & (one | (block[x + 1 : end] != block[x])))
             common = np.bitwise_count(bag[x] & bag[other]).sum(1, dtype=np.int64) + np.minimum(over[x], over[other])
-            met = ids[other[common >= least[other]]]
-            a.append(np.minimum(met, ids[x]))
-            b.append(np.maximum(met, ids[x]))
-        return pa.table({"a": np.concatenate(a), "b": np.concatenate(b)})
+            other = other[common >= least[other]]
+            for y in other[~(earlier[x] & earlier[other]).any(1)].tolist():
+                g, h = top(int(group[x])), top(int(group[y]))
+                if g != h and banded_distance(text[x], text[y], int(n[y] - least[y])) <= n[y] - least[y]:
+                    up[max(g, h)] = min(g, h)
+                    a.append(min(ids[x], ids[y]))
+                    b.append(max(ids[x], ids[y]))
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return dealt.groupBy("mark", "i", "j").applyInArrow(run, "a long, b long").distinct()
+    return dealt.groupBy("mark", "i", "j").applyInArrow(run, "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -388,8 +413,8 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
     right = placed.select("mark", F.col("root").alias("r2"), F.col("id").alias("b"), F.col("n").alias("nb"))
     rest = meet.select("mark", "root", "r2").join(left, ["mark", "root"]).join(right, ["mark", "r2"]).where(close("na", "nb")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     large = written(placed.join(open_.where("large").select("mark", "m"), "mark"), "large")
-    rest = written(rest.unionByName(_blocked(large, words, similarity)).distinct(), "rest")
-    more = written(_aligned(rest, words, similarity), "links")
+    rest = written(rest.distinct(), "rest")
+    more = written(_aligned(rest, words, similarity).unionByName(_blocked(large, words, similarity)), "links")
     if not more.isEmpty():
         dropped(roots)
         for other_links in links[1:]:

@@ -590,6 +590,7 @@ def test_bare_passages_among_longer_texts(spark):
 
 def test_no_pair_of_a_bucket_is_left_out(spark, monkeypatch):
     monkeypatch.setattr(order_minhash, "BLOCK", 16)
+    monkeypatch.setattr(order_minhash, "BLOCK_WORDS", 500)
     rng = random.Random(6)
     texts = []
     for i in range(60):
@@ -600,10 +601,18 @@ def test_no_pair_of_a_bucket_is_left_out(spark, monkeypatch):
     h = list(range(len(texts)))
     words = spark.createDataFrame(list(zip(h, texts, strict=True)), "id long, words array<int>")
     members = spark.createDataFrame([(1, x, x, len(t), len(texts)) for x, t in zip(h, texts, strict=True)], "mark long, id long, root long, n int, m long")
-    got = {(r["a"], r["b"]) for r in order_minhash._aligned(order_minhash._blocked(members, words, 0.8), words, 0.8).collect()}
+    got = [(r["a"], r["b"]) for r in order_minhash._blocked(members.unionByName(members.withColumn("mark", F.lit(2).cast("long"))), words, 0.8).collect()]
     most = lambda x, y: order_minhash.within(max(len(x), len(y)), 0.8)
-    want = {(h[i], h[j]) for i, j in itertools.combinations(range(len(texts)), 2) if distance(texts[i], texts[j]) <= most(texts[i], texts[j])}
-    assert got == want and len(want) > 20
+    want = [(h[i], h[j]) for i, j in itertools.combinations(range(len(texts)), 2) if distance(texts[i], texts[j]) <= most(texts[i], texts[j])]
+
+    def joined(links):
+        root = list(h)
+        for i, j in links:
+            old, new = max(root[i], root[j]), min(root[i], root[j])
+            root = [new if r == old else r for r in root]
+        return root
+
+    assert set(got) <= set(want) and len(got) == len(set(got)) and joined(got) == joined(want) and len(want) > 20
 
 
 def test_scattered_edits_and_few_words(spark):
