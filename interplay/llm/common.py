@@ -56,22 +56,32 @@ def lookup(left: DataFrame, right: DataFrame, keys: list[str], n: str, total: in
     return near.unionByName(left.where(~key.isin(hot)).join(right.where(~key.isin(hot)), keys, how))
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with as many underscores before it as make it different from all columns of df."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n = "_" + n
+        out.append(n)
+    return out
+
+
 def ranked(df: DataFrame, group: list[str], bucket: Column, order: list[str], out: str) -> DataFrame:
-    """Gapless ranks from 0 within each group, though a group may hold most rows.
+    """Gapless ranks from 0 within each group, though a group may hold most rows; a column `out` of df is replaced.
 
     Rows of a group are spread over buckets; bucket sizes are summed into offsets, and only a bucket is sorted at once.
     """
-    put = df.withColumn("_b", bucket)
-    sizes = put.groupBy(*group, "_b").agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy(*group).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.select(*[F.col(c).alias(f"_g_{c}") for c in group], F.col("_b").alias("_gb"), F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_off"))
-    own = Window.partitionBy(*group, "_b").orderBy(*order)
-    numbered = put.withColumn("_r", F.row_number().over(own) - 1)
-    same = [F.col(c).eqNullSafe(F.col(f"_g_{c}")) for c in group] + [F.col("_b") == F.col("_gb")]
-    cond = same[0]
-    for x in same[1:]:
-        cond = cond & x
-    return numbered.join(offsets, cond).withColumn(out, (F.col("_off") + F.col("_r")).cast("long")).drop("_b", "_r", "_off", "_gb", *[f"_g_{c}" for c in group])
+    b, r, off, n, gb, *keys = unused(df, "_b", "_r", "_off", "_n", "_gb", *[f"_g_{c}" for c in group])
+    put = df.withColumn(b, bucket)
+    sizes = put.groupBy(*group, b).agg(F.count(F.lit(1)).alias(n))
+    before = Window.partitionBy(*group).orderBy(b).rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sizes.select(*[F.col(c).alias(k) for c, k in zip(group, keys, strict=True)], F.col(b).alias(gb), F.coalesce(F.sum(n).over(before), F.lit(0)).alias(off))
+    own = Window.partitionBy(*group, b).orderBy(*order)
+    numbered = put.withColumn(r, F.row_number().over(own) - 1)
+    cond = F.col(b) == F.col(gb)
+    for c, k in zip(group, keys, strict=True):
+        cond = cond & F.col(c).eqNullSafe(F.col(k))
+    return numbered.join(offsets, cond).withColumn(out, (F.col(off) + F.col(r)).cast("long")).drop(b, r, off, gb, *keys)
 
 
 def spread(df: DataFrame, *columns: str) -> Column:

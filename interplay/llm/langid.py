@@ -24,9 +24,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from . import hashing
-from .common import need, text_of
+from .common import need, text_of, unused
 
 FIT_ROWS = 800
 LEXICON = 60_000
@@ -239,7 +240,7 @@ def held_out(key: str = "doc_id") -> Column:
 
 
 def learn(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Field | None:
-    """A field from a bounded sample: about fit_rows whole texts of each language, none of them held out.
+    """A field from a bounded sample: about fit_rows whole texts of each language, at most twice as many, none of them held out.
 
     It is fitted in a single task of an executor; the driver only passes the few MB of weights on.
     """
@@ -248,6 +249,9 @@ def learn(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Field | None:
     share = rows.groupBy("lang").agg((F.lit(float(fit_rows)) / F.count(F.lit(1))).alias("share"))
     u = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)) / float(1 << 30)
     sample = rows.join(F.broadcast(share), "lang").where(u < F.col("share")).select(F.xxhash64("doc_id", "text").alias("h"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
+    # a text or doc_id that is repeated without end still fills no more than as many rows again
+    most = Window.partitionBy("lang").orderBy("h", "text")
+    sample = sample.withColumn("_r", F.row_number().over(most)).where(F.col("_r") <= 2 * fit_rows).drop("_r")
 
     def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         texts, labels = [], []
@@ -272,8 +276,10 @@ def _shares(column: pa.Array, i: int, j: int, field: Field) -> np.ndarray:
 
 
 def predicted(rows: DataFrame, field: Field | None, text: str = "text") -> DataFrame:
-    """rows with lang_pred and score."""
-    known = rows.withColumn("_letter", F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False))).withColumn("_text", text_of(text))
+    """rows with lang_pred and score, in place of columns of these names."""
+    rows = rows.drop("lang_pred", "score")
+    letter, body = unused(rows, "_letter", "_text")
+    known = rows.withColumns({letter: F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)), body: text_of(text)})
     if field is None:
         return rows.withColumns({"lang_pred": F.lit(UNKNOWN), "score": F.lit(0.0)})
     schema = T.StructType([*rows.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])

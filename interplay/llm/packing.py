@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import field, need, ranked, spread, text_of, tokenizer_file, written
+from .common import field, need, ranked, spread, text_of, tokenizer_file, unused, written
 
 CAPACITY = 1024
 END_ID = 2
@@ -134,23 +134,22 @@ def segments(patterns: list[tuple[int, dict[int, int]]]) -> dict[int, list[tuple
 
 
 def place(items: DataFrame, capacity: int = CAPACITY, order: tuple[str, ...] = ("doc_id", "piece")) -> DataFrame:
-    """items with sequence_id and offset; items has a column length and must give the same rows each time it is read."""
+    """items with sequence_id and offset, in place of columns of these names; items has a column length and must give the same rows
+    each time it is read."""
     need(items, "length", *order)
     spark = items.sparkSession
     counts = {r["length"]: r["n"] for r in items.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most `capacity` rows
     found = segments(plan(counts, capacity))
-    plans = spark.createDataFrame(
-        [(k, v) for k, v in found.items()],
-        "length long, segs array<struct<lo: long, hi: long, times: long, base: long, off: long>>",
-    )
-    rows = ranked(items, ["length"], spread(items, *order), list(order), "_rank")
-    seg = F.filter("segs", lambda s: (F.col("_rank") >= s["lo"]) & (F.col("_rank") < s["hi"]))[0]
-    at = F.col("_rank") - F.col("_seg.lo")
+    rank, segs, seg, key = unused(items, "_rank", "_segs", "_seg", "_length")
+    plans = spark.createDataFrame([(k, v) for k, v in found.items()], f"{key} long, {segs} array<struct<lo: long, hi: long, times: long, base: long, off: long>>")
+    rows = ranked(items, ["length"], spread(items, *order), list(order), rank)
+    mine = F.filter(segs, lambda s: (F.col(rank) >= s["lo"]) & (F.col(rank) < s["hi"]))[0]
+    at = F.col(rank) - F.col(f"{seg}.lo")
     return (
-        rows.join(F.broadcast(plans), "length").withColumn("_seg", seg)
-        .withColumn("sequence_id", F.col("_seg.base") + at % F.col("_seg.times"))
-        .withColumn("offset", F.col("_seg.off") + F.floor(at / F.col("_seg.times")).cast("long") * F.col("length"))
-        .drop("_rank", "_seg", "segs")
+        rows.join(F.broadcast(plans), F.col("length") == F.col(key)).withColumn(seg, mine)
+        .withColumn("sequence_id", F.col(f"{seg}.base") + at % F.col(f"{seg}.times"))
+        .withColumn("offset", F.col(f"{seg}.off") + F.floor(at / F.col(f"{seg}.times")).cast("long") * F.col("length"))
+        .drop(rank, seg, segs, key)
     )
 
 

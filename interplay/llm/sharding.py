@@ -33,7 +33,7 @@ def shard_of(key: Sequence[str], weights: Sequence[float]) -> Column:
 
 
 def assign(df: DataFrame, key: Sequence[str], weights: Sequence[float], shard: str = "shard", slot: str | None = "slot") -> DataFrame:
-    """df with its shard and, if asked for, a gapless place in that shard."""
+    """df with its shard and, if asked for, a gapless place in that shard, in place of columns of these names."""
     need(df, *key)
     out = df.withColumn(shard, shard_of(key, weights))
     if slot is None:

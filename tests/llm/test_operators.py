@@ -511,9 +511,60 @@ def test_shards(spark, docs, odd):
     assert sharding.sharded_documents(empty(spark)).isEmpty()
 
 
+def test_winner_by_hand(spark, docs):
+    """The shard of each document, recomputed from the hashes."""
+    import struct
+
+    import xxhash
+
+    def mark(doc_id, shard):
+        h = xxhash.xxh64_intdigest(struct.pack("<i", shard), xxhash.xxh64_intdigest(struct.pack("<q", doc_id), 42))
+        return 1.0 / -math.log(((h >> 11) + 0.5) / 2**53)
+
+    for r in sharding.sharded_documents(docs.where("doc_id is not null")).collect():
+        best = [max(range(n), key=lambda s: (mark(r["doc_id"], s), -s)) for n in (40, 41)]
+        assert [r["shard"], r["grown_shard"]] == best
+
+
+def test_clashing_columns(spark, docs):
+    """Helpers' names among a table's own columns change nothing, and stay."""
+    names = ("_b", "_r", "_off", "_n", "_gb", "_rank", "_segs", "_seg", "_length", "_letter", "_text", "_g_shard", "segs", "word", "name", "h", "mark")
+    few = docs.where("doc_id < 40")
+    wide = few.select("*", *[F.lit(f"own {n}").alias(n) for n in names])
+
+    def same(a, b):
+        cut = b.select(*a.columns)
+        assert a.exceptAll(cut).isEmpty() and cut.exceptAll(a).isEmpty()
+        assert b.select(*[F.collect_set(n).alias(n) for n in names if n in b.columns]).first().asDict() == {n: [f"own {n}"] for n in names if n in b.columns}
+
+    same(sharding.assign(few, ["doc_id"], [1.0] * 5), sharding.assign(wide.withColumn("slot", F.lit(-1)), ["doc_id"], [1.0] * 5))
+    items = packing.pieces(few, with_ids=False).persist()
+    same(packing.place(items), packing.place(items.select("*", *[F.lit(f"own {n}").alias(n) for n in names])))
+    field = langid.learn(docs)
+    same(langid.predicted(few, field), langid.predicted(wide.withColumn("score", F.lit("x")), field))
+    for f in (packing.packed_documents, sharding.sharded_documents, sentencepiece.encoded_documents):
+        same(f(few), f(wide))
+
+
 # ---- 10
 
 
+def test_recall_by_similarity():
+    """Share of pairs with a common mark, by similarity: words replaced at random places."""
+    rng = random.Random(5)
+    met = defaultdict(list)
+    for _ in range(1500):
+        n = rng.choice([12, 25, 40, 60, 100, 200, 400])
+        a = [f"w{rng.randrange(10**7)}" for _ in range(n)]
+        edits = max(1, int(rng.uniform(0, 0.2) * n))
+        gone = set(rng.sample(range(n), edits))
+        b = [f"e{rng.randrange(10**7)}" if i in gone else w for i, w in enumerate(a)]
+        one, two = (set(order_minhash.marks_of(*hashing.words(pa.array([" ".join(t)]), 0, 1))[0].tolist()) for t in (a, b))
+        s = 1 - edits / n
+        met[0.8 if s < 0.85 else 0.85 if s < 0.9 else 0.9].append(bool(one & two))
+    assert sum(met[0.8]) > 0.9 * len(met[0.8]) and sum(met[0.85]) > 0.97 * len(met[0.85]) and sum(met[0.9]) > 0.99 * len(met[0.9])
+
+
 def distance(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
