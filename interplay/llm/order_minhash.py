@@ -27,14 +27,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from ..sources.durable import dropped
 from . import hashing
-from .common import field, lookup, need, text_of, written
+from .common import field, lookup, need, text_of, unused, written
 
 K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
 #: Texts of at most FEW words are sketched by runs of SHORT_K words.
@@ -42,7 +42,7 @@ FEW, SHORT_K, SHORT_SKETCHES = 50, 2, 24
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
 DIRECT, BLOCK, BLOCK_WORDS, BINS, PLANES = 16, 1024, 1 << 20, 512, 4
 #: Size of the bit table of wanted texts, as a power of two.
-FILTER_BITS = 26
+FILTER_BITS = 24
 
 
 def labelled(words: np.ndarray, starts: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -360,23 +360,19 @@ def components(links: DataFrame) -> DataFrame:
             dropped(before)
         before, roots = roots, followed(roots, roots.select(F.col("id").alias("root"), F.col("root").alias("up")))
         # without hooks every root is its component's smallest, once pointers lead nowhere further
-        still = not before.join(roots.withColumnRenamed("root", "now"), "id").where("root <> now").isEmpty()
+        done = done and before.join(roots.withColumnRenamed("root", "now"), "id").where("root <> now").isEmpty()
         dropped(before, hooks)
-        if done and not still:
+        if done:
             dropped(both)
             return roots
 
 
-def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS, without: DataFrame | None = None) -> DataFrame:
-    """One row per document: doc_id, class_id (the smallest doc_id of its class), class_size (documents), keep.
-
-    Documents whose doc_id is in `without` are left out.
-    """
+def text_classes(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> DataFrame:
+    """h, rep (the smallest doc_id), copies (documents) and root (the same number for all texts of a class) of every different text."""
     need(docs, "doc_id", "text")
     if not 0 < similarity <= 1:
         raise ValueError("the similarity must be over 0 and at most 1")
-    base = sketched(docs, k, sketches, picks, similarity)
-    base = written(base if without is None else base.join(without.select("doc_id"), "doc_id", "left_anti"), "sketches")
+    base = written(sketched(docs, k, sketches, picks, similarity), "sketches")
     nodes = base.groupBy("h").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("n").alias("n"), F.first("sketch").alias("sketch"))
     nodes = written(nodes.select(F.monotonically_increasing_id().alias("id"), "*"), "nodes")
     marks = nodes.where("sketch is not null").select("id", "n", F.explode("sketch").alias("mark"))
@@ -422,13 +418,29 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
         roots = components(links[0].unionByName(more))
     dropped(members, buckets, words, placed, sizes, open_, large, rest)
 
-    classes = written(nodes.select("id", "h", "rep", "copies").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")), "classes")
-    sums = classes.groupBy("root").agg(F.min(F.struct("rep", "h")).alias("first"), F.sum("copies").alias("class_size"), F.count(F.lit(1)).alias("texts"))
+    classes = written(nodes.select("id", "h", "rep", "copies").join(roots, "id", "left").select("h", "rep", "copies", F.coalesce("root", "id").alias("root")), "classes")
+    dropped(base, nodes, *links, stars, roots)
+    return classes
+
+
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", F.unhex(F.md5(text_of())).alias("h"))
+
+
+def _first(doc_id: str) -> Column:
+    """What the document that stands for a class is the least of: a null doc_id stands only for others of its kind."""
+    return F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("doc_id"), "h")
+
+
+def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sketches: int = SKETCHES, picks: int = PICKS) -> DataFrame:
+    """One row per document: doc_id, class_id (the smallest doc_id of its class), class_size (documents), keep."""
+    classes = text_classes(docs, similarity, k, sketches, picks)
+    sums = classes.groupBy("root").agg(F.min(_first("rep")).alias("first"), F.sum("copies").alias("class_size"), F.count(F.lit(1)).alias("texts"))
     sums = written(sums, "sums")
-    named = lookup(classes, sums, ["root"], "texts", classes.count()).select("h", "copies", F.col("first.rep").alias("class_id"), "class_size", (F.col("h") == F.col("first.h")).alias("keep"))
+    named = lookup(classes, sums, ["root"], "texts", classes.count()).select("h", "copies", F.col("first.doc_id").alias("class_id"), "class_size", (F.col("h") == F.col("first.h")).alias("keep"))
     named = written(named, "named")
-    dropped(nodes, *links, stars, roots, classes, sums)
-    return lookup(base.select("doc_id", "h"), named, ["h"], "copies", base.count()).select(
+    dropped(classes, sums)
+    return lookup(_texts(docs), named, ["h"], "copies", named.agg(F.sum("copies")).first()[0] or 0).select(
         "doc_id", "class_id", "class_size", (F.col("keep") & F.col("doc_id").eqNullSafe(F.col("class_id"))).alias("keep"), F.hex("h").alias("text_md5")
     )
 
@@ -436,22 +448,31 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, k: int = K,
 def kept(docs: DataFrame, similarity: float = SIMILARITY, before: DataFrame | None = None) -> DataFrame:
     """One document of each class, the one with the smallest doc_id, with the columns of docs.
 
-    before (doc_id, text) has the documents as they were before lines were taken from them.  Of near copies among these, of which line
-    removal may have left little more than their differences, the smallest doc_id in docs stays; classes of the texts as they are come second,
-    among what is left.  A null doc_id, or one that before has not or several times, counts by its text in docs only.
+    before (doc_id, text) has the documents as they were before lines were taken from them.  All texts, earlier and present, are put in classes
+    together.  Of documents whose earlier texts are of a class, of which line removal may have left little more than their differences, the
+    smallest doc_id in docs stays; then the same holds of present texts among what is left.  A null doc_id, or one that before has not or
+    several times, counts by its present text only.
     """
-    gone = None
-    if before is not None:
+    if before is None:
+        keep = near_duplicates(docs, similarity).where("keep").select("doc_id", F.unhex("text_md5").alias("h"))
+    else:
         need(before, "doc_id", "text")
-        seen = written(near_duplicates(before, similarity).where("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min("class_id").alias("class_id")), "seen")
-        own = written(seen.where("n = 1").select("doc_id", "class_id").join(docs.select("doc_id").distinct(), "doc_id"), "own")
-        first = written(own.groupBy("class_id").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "first")
-        gone = written(lookup(own, first, ["class_id"], "n", own.count()).where("doc_id <> first").select("doc_id"), "gone")
-        dropped(seen, own, first)
-    keep = written(near_duplicates(docs, similarity, without=gone).where("keep").select("doc_id", F.unhex("text_md5").alias("h")).distinct(), "keep")
-    chosen = docs.withColumn("_h", F.unhex(F.md5(text_of()))).join(keep.select(F.col("doc_id").alias("_id"), F.col("h").alias("_kh")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_kh")))
-    again = Window.partitionBy("_id", "_h").orderBy(F.lit(0))  # of repeated rows, one
-    return chosen.withColumn("_again", F.row_number().over(again)).where("_again = 1").select(*docs.columns)
+        kind = docs.schema["doc_id"].dataType
+        both = before.select(F.col("doc_id").cast(kind).alias("doc_id"), "text")
+        classes = text_classes(both.unionByName(docs.select("doc_id", "text")), similarity)
+        total = classes.agg(F.sum("copies")).first()[0] or 0
+        seen = lookup(_texts(both), classes, ["h"], "copies", total).where("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min("root").alias("root"))
+        own = written(seen.where("n = 1").select("doc_id", "root").join(docs.select("doc_id").distinct(), "doc_id"), "own")
+        first = written(own.groupBy("root").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "first")
+        gone = written(lookup(own, first, ["root"], "n", total).where("doc_id <> first").select("doc_id"), "gone")
+        left = lookup(_texts(docs), classes, ["h"], "copies", total).select("doc_id", "h", "root").join(gone, "doc_id", "left_anti")
+        keep = left.groupBy("root").agg(F.min(_first("doc_id")).alias("first")).select("first.doc_id", "first.h")
+    keep = written(keep.distinct(), "keep")
+    h, id_, kept_h, again = unused(docs, "_h", "_id", "_kh", "_again")
+    keep = keep.select(F.col("doc_id").alias(id_), F.col("h").alias(kept_h))
+    chosen = docs.withColumn(h, F.unhex(F.md5(text_of()))).join(keep.hint("merge"), F.col("doc_id").eqNullSafe(F.col(id_)) & (F.col(h) == F.col(kept_h)))
+    same = Window.partitionBy(id_, h).orderBy(F.lit(0))  # of repeated rows, one
+    return chosen.withColumn(again, F.row_number().over(same)).where(F.col(again) == 1).select(*docs.columns)
 
 
 def class_documents(docs: DataFrame) -> DataFrame:

@@ -689,14 +689,15 @@ def test_near_copies_without_doc_ids(spark):
     near = lambda w: " ".join(["edit", *w[1:]])
     rows = [(None, " ".join(a)), (None, near(a)), (None, " ".join(b)), (7, near(b)), (8, "another text")]
     got = sorted((r["doc_id"] or 0, r["class_id"] or 0, r["class_size"]) for r in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
-    assert [x[2] for x in got] == [2, 2, 2, 2, 1]
+    assert [x[2] for x in got] == [2, 2, 2, 2, 1] and [x[1] for x in got] == [0, 0, 7, 7, 8]
 
 
 def test_classes_on_odd_rows(spark, odd):
     got = order_minhash.near_duplicates(odd.withColumn("mark", F.lit(1)).withColumn("h", F.lit(2))).collect()
     assert len(got) == odd.count()
     assert {r["class_id"] for r in got if r["doc_id"] in (6, 7, 8)} == {6} and {r["class_size"] for r in got if r["doc_id"] == 8} == {4}
-    kept = order_minhash.kept(odd.withColumn("h", F.lit(2)))
+    kept = order_minhash.kept(odd.withColumn("h", F.lit(2)).withColumn("_h", F.lit(3)).withColumn("_id", F.lit(4)))
+    assert kept.columns[-3:] == ["h", "_h", "_id"] and {(r["_h"], r["_id"]) for r in kept.collect()} == {(3, 4)}
     assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 3, 5, 6, 9, 10]
     assert order_minhash.near_duplicates(empty(spark)).isEmpty()
     with pytest.raises(ValueError):
