@@ -25,13 +25,17 @@ def written(df: DataFrame, hint: str) -> DataFrame:
     return settled(df, hint)
 
 
-#: Session settings, free to change while running: batches between Spark and Python stay small whatever the texts' length.
-BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": "1000", "spark.sql.execution.arrow.maxBytesPerBatch": "4m"}
+#: Session settings, free to change while running: batches between Spark and Python stay small whatever the texts' length, and what is
+#: broadcast without being asked for, through the driver's memory, is small too.
+SETTINGS = {
+    "spark.sql.execution.arrow.maxRecordsPerBatch": "1000", "spark.sql.execution.arrow.maxBytesPerBatch": "4m",
+    "spark.sql.autoBroadcastJoinThreshold": "1m", "spark.sql.adaptive.autoBroadcastJoinThreshold": "1m",
+}
 
 
 def need(df: DataFrame, *columns: str) -> None:
-    """Checks df for columns that an operator reads, and bounds the batches in which it will read them."""
-    for k, v in BATCH.items():
+    """Checks df for columns that an operator reads, and puts the settings in force under which it will read them."""
+    for k, v in SETTINGS.items():
         df.sparkSession.conf.set(k, v)
     lost = [c for c in columns if c not in df.columns]
     if lost:

@@ -178,10 +178,10 @@ def viterbi_fold(word: Column, edges: Column, model: Model) -> Column:
     begin = F.array(F.struct(F.lit(0.0).alias("total"), F.lit(0).alias("s")))
 
     def step(best: Column, i: Column) -> Column:
-        into = F.transform(F.filter(edges, lambda x: x["e"] == i), lambda x: F.struct((F.get(best, x["s"])["total"] + x["score"]).alias("total"), (-x["s"]).alias("o")))
-        gap = F.array(F.struct((F.get(best, i - 1)["total"] + low).alias("total"), (1 - i).alias("o")))
-        options = F.when(F.exists(edges, lambda x: (x["e"] == i) & (x["s"] == i - 1)), into).otherwise(F.concat(into, gap))
-        return _let(F.array_max(options), lambda top: F.concat(best, F.array(F.struct(top["total"].alias("total"), (-top["o"]).alias("s")))))
+        # a character by itself is worth less than any piece, so where it is one this option loses
+        gap = F.struct((F.get(best, i - 1)["total"] + low).alias("total"), (1 - i).alias("o"))
+        into = F.array_max(F.transform(edges, lambda x: F.when(x["e"] == i, F.struct((F.get(best, x["s"])["total"] + x["score"]).alias("total"), (-x["s"]).alias("o")))))
+        return _let(F.greatest(into, gap), lambda top: F.concat(best, F.array(F.struct(top["total"].alias("total"), (-top["o"]).alias("s")))))
 
     def walk(best: Column) -> Column:
         def back(acc: Column, _: Column) -> Column:
