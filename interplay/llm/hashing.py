@@ -2,12 +2,30 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 
 U = np.uint64
+
+
+def lean(run: Callable) -> Callable:
+    """run, a function over batches, that gives memory back to the system when its task ends: workers wait on for later tasks."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim is not None:
+                trim(0)
+
+    return whole
+
+
 _P = 0x9E3779B97F4A7C15
 _P_INV = pow(_P, -1, 2**64)
 CHUNK_BYTES = 1 << 19

@@ -33,7 +33,7 @@ FIT_ROWS = 800
 LEXICON = 60_000
 BLOCK = 32
 #: Bytes of text that are labelled at once, or one longer text.
-CHUNK_BYTES = 512 << 10
+CHUNK_BYTES = 256 << 10
 UNKNOWN = "und"
 _TRI, _AFFIX = 1 << 17, 1 << 16
 
@@ -261,7 +261,7 @@ def learn(docs: DataFrame, fit_rows: int = FIT_ROWS) -> Field | None:
         if (found := train(texts, labels)) is not None:
             yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(found)], pa.binary())], names=["field"])
 
-    got = sample.repartition(1).sortWithinPartitions("h", "text", "lang").mapInArrow(fit, "field binary").collect()
+    got = sample.repartition(1).sortWithinPartitions("h", "text", "lang").mapInArrow(hashing.lean(fit), "field binary").collect()
     return pickle.loads(got[0]["field"]) if got else None
 
 
@@ -298,7 +298,7 @@ def predicted(rows: DataFrame, field: Field | None, text: str = "text") -> DataF
                 own = [batch.column(c).slice(i, j - i) for c in range(batch.num_columns - 2)]
                 yield pa.RecordBatch.from_arrays([*own, pa.array(np.where(some, names[best], UNKNOWN), pa.string()), pa.array(score)], names=schema.names)
 
-    return known.mapInArrow(run, schema)
+    return known.mapInArrow(hashing.lean(run), schema)
 
 
 def word_labels(docs: DataFrame, field: Field) -> DataFrame:
@@ -317,7 +317,7 @@ def word_labels(docs: DataFrame, field: Field) -> DataFrame:
                 ints = [pa.array(x.astype("int32")) for x in (np.arange(n), p.a - 4, p.b - 4)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(np.full(n, i))), *ints, pa.array(names[post.argmax(1)] if n else [], pa.string()), pa.array(post.max(1) if n else [], pa.float64())], names=schema.names)
 
-    return docs.select("doc_id", text_of().alias("text")).mapInArrow(run, schema)
+    return docs.select("doc_id", text_of().alias("text")).mapInArrow(hashing.lean(run), schema)
 
 
 def label_documents(docs: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:

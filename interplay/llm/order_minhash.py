@@ -201,7 +201,7 @@ def sketched(docs: DataFrame, k: int = K, sketches: int = SKETCHES, picks: int =
                 marks = pa.compute.if_else(pa.array(n > 0), marks, pa.scalar(None, marks.type))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), pa.array(n.astype("int32")), marks], names=schema.names)
 
-    return _nodes(docs).mapInArrow(run, schema)
+    return _nodes(docs).mapInArrow(hashing.lean(run), schema)
 
 
 def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -228,7 +228,7 @@ def _sequences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(starts.astype("int32")), pa.array((words >> np.uint64(32)).astype(np.uint32).view(np.int32)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i), lists], names=schema.names)
 
-    texts = nodes.select("doc_id", "h", "text", place("doc_id").alias("p")).mapInArrow(run, schema)
+    texts = nodes.select("doc_id", "h", "text", place("doc_id").alias("p")).mapInArrow(hashing.lean(run), schema)
     read = wanted.select("id", "rep", F.col("h").alias("_h"))
     return texts.join(read.hint("merge"), (F.col("h") == F.col("_h")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select("id", "words").dropDuplicates(["id"])
 
@@ -249,7 +249,7 @@ def _aligned(pairs: DataFrame, words: DataFrame, similarity: float) -> DataFrame
 
     left = words.select(F.col("id").alias("a"), F.col("words").alias("x"))
     right = words.select(F.col("id").alias("b"), F.col("words").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(hashing.lean(run), "a long, b long")
 
 
 def _bags(words: DataFrame) -> DataFrame:
@@ -269,7 +269,7 @@ def _bags(words: DataFrame) -> DataFrame:
             bits = np.packbits(bins[:, None, :] > np.arange(PLANES)[None, :, None], axis=-1).reshape(batch.num_rows, -1)
             yield pa.RecordBatch.from_arrays([batch.column(0), column, pa.array([b.tobytes() for b in bits], pa.binary()), pa.array(np.maximum(bins - PLANES, 0).sum(1))], names=["id", "words", "bag", "over"])
 
-    return words.select("id", "words").mapInArrow(run, "id long, words array<int>, bag binary, over long")
+    return words.select("id", "words").mapInArrow(hashing.lean(run), "id long, words array<int>, bag binary, over long")
 
 
 def _blocked(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:

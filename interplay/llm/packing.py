@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from . import hashing
 from .common import field, need, ranked, spread, text_of, tokenizer_file, unused, written
 
 CAPACITY = 1024
@@ -82,7 +83,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
             out = [batch.column(0).take(pa.array(keys, pa.int64())), pa.array(cols[0], pa.int32()), *(pa.array(c, pa.int64()) for c in cols[1:4])]
             yield pa.RecordBatch.from_arrays(out + ([pa.array(cols[4], pa.list_(pa.int32()))] if with_ids else []), names=schema.names)
 
-    return docs.select("doc_id", text_of().alias("text")).mapInArrow(encode, schema)
+    return docs.select("doc_id", text_of().alias("text")).mapInArrow(hashing.lean(encode), schema)
 
 
 def plan(counts: dict[int, int], capacity: int) -> list[tuple[int, dict[int, int]]]:

@@ -139,7 +139,7 @@ def fit(texts: pa.Array, y: np.ndarray, ridge: float = 1.0, epochs: int = 8, rat
     none = np.zeros(0)
     if not len(y) or y.min() == y.max():
         return Model(none, none, none, 0.0, none, none, none, 0.5 if not len(y) else min(max(float(y.mean()), 0.001), 0.999))
-    parts = [(shapes(texts, i, j), hashing.words(texts, i, j)) for i, j in hashing.chunks(texts, 1 << 20)]
+    parts = [(shapes(texts, i, j), hashing.words(texts, i, j)) for i, j in hashing.chunks(texts, 1 << 18)]
     f, some = (np.concatenate([p[0][k] for p in parts]) for k in (0, 1))
     words = np.concatenate([p[1][0] for p in parts])
     size = np.concatenate([np.diff(p[1][1]) for p in parts])
@@ -190,7 +190,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", sample: in
         model = fit(text, (table.column(3).to_numpy() > 0).astype(float))
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
 
-    got = rows.repartition(1).sortWithinPartitions("at", "doc_id").mapInArrow(run, "model binary").collect()
+    got = rows.repartition(1).sortWithinPartitions("at", "doc_id").mapInArrow(hashing.lean(run), "model binary").collect()
     return pickle.loads(got[0]["model"]) if got else fit(pa.array([], pa.large_string()), np.zeros(0))
 
 
@@ -202,11 +202,11 @@ def weighed(rows: DataFrame, model: Model) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             column = batch.column(batch.num_columns - 1)
-            for i, j in hashing.chunks(column, 1 << 20):
+            for i, j in hashing.chunks(column, 1 << 18):
                 z = shared.value.evidence(column, i, j)
                 yield pa.RecordBatch.from_arrays([*(c.slice(i, j - i) for c in batch.columns[:-1]), pa.array(z)], names=schema.names)
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(hashing.lean(run), schema)
 
 
 @dataclass(frozen=True)

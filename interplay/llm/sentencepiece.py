@@ -264,7 +264,7 @@ def encode_words(words: DataFrame, model: Model) -> DataFrame:
                     both[k] = pa.array(own, pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-3], *both], names=schema.names)
 
-    return coded.select(*words.columns, "edges", "ids", "best").mapInArrow(run, schema)
+    return coded.select(*words.columns, "edges", "ids", "best").mapInArrow(hashing.lean(run), schema)
 
 
 def joints(model: Model) -> np.ndarray:
@@ -315,7 +315,7 @@ def distinct_words(docs: DataFrame, model: Model) -> DataFrame:
                 word = pa.Array.from_buffers(pa.string(), len(at), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(flat.tobytes())])
                 yield pa.RecordBatch.from_arrays([pa.array(unique.view(np.int64)), word, pa.array(n)], names=["name", "word", "n"])
 
-    found = _marked(docs).mapInArrow(run, "name long, word string, n long")
+    found = _marked(docs).mapInArrow(hashing.lean(run), "name long, word string, n long")
     return found.groupBy("name").agg(F.first("word").alias("word"), F.sum("n").alias("n"))
 
 
@@ -388,7 +388,7 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
 
     texts = _marked(docs)
     if known <= head_words:
-        return texts.mapInArrow(run, schema)
+        return texts.mapInArrow(hashing.lean(run), schema)
     return _with_tail(texts, coded, shared, schema, finish, joint)
 
 
@@ -405,7 +405,7 @@ def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType,
                 row = batch.column(0).to_numpy()[i:j][text]
                 yield pa.RecordBatch.from_arrays([pa.array(row), pa.array((at - starts[text]).astype(np.int32)), pa.array(names[at].view(np.int64))], names=["row", "at", "name"])
 
-    places = rows.select("row", "text").mapInArrow(rare, "row long, at int, name long")
+    places = rows.select("row", "text").mapInArrow(hashing.lean(rare), "row long, at int, name long")
     found = places.join(coded.select("name", "ids", "best"), "name").groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "ids", "best"))).alias("tail"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -420,7 +420,7 @@ def _with_tail(texts: DataFrame, coded: DataFrame, shared, schema: T.StructType,
                     col.append([x for w, r in enumerate(row) for x in (tail[w][c] if r < 0 else flat[ends[r] : ends[r + 1]].tolist())])
             yield pa.RecordBatch.from_arrays(finish(batch.column(0), batch.column(1), *(pa.array(c, pa.list_(pa.int32())) for c in out)), names=schema.names)
 
-    return rows.join(found, "row", "left").select("doc_id", "text", "tail").mapInArrow(run, schema)
+    return rows.join(found, "row", "left").select("doc_id", "text", "tail").mapInArrow(hashing.lean(run), schema)
 
 
 class Decoder:
@@ -448,7 +448,7 @@ def decode(rows: DataFrame, model: Model | None = None) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(decoder(batch.column(at)), pa.string())], names=schema.names)
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(hashing.lean(run), schema)
 
 
 def encoded_documents(docs: DataFrame) -> DataFrame:
