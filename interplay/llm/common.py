@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -25,6 +27,15 @@ def written(df: DataFrame, hint: str) -> DataFrame:
     return settled(df, hint)
 
 
+def tidied(spark: SparkSession) -> None:
+    """Lets the driver forget plans and broadcasts that nothing refers to any more, after a part with many small jobs.
+
+    Their memory would otherwise be held until the driver's heap is full.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 #: Session settings, free to change while running: batches between Spark and Python stay small whatever the texts' length, and what is
 #: broadcast without being asked for, through the driver's memory, is small too.
 SETTINGS = {

@@ -22,7 +22,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from ..sources.durable import dropped
-from .common import lookup, need, text_of, written
+from .common import lookup, need, text_of, tidied, written
 
 #: Words that make a repeated run worth deleting.
 MIN_WORDS = 50
@@ -76,6 +76,7 @@ def levels(rows: DataFrame) -> list[DataFrame]:
         now = out[-1]
         size = now.count()
         if not size:
+            tidied(spark)
             return out[:-1] or out
         later = now.select("d", "t", (F.col("pos") - half).alias("pos"), F.col("rank").alias("rb"))
         pairs = written(now.select(*_AT, F.col("rank").alias("ra")).join(later, _AT), "pairs")
@@ -142,6 +143,7 @@ def deleted(rows: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     islands = gone.withColumn("i", F.col("pos") - F.row_number().over(order)).groupBy("d", "t", "i").agg(F.min("pos").alias("s"), F.count(F.lit(1)).cast("int").alias("n"))
     cuts = written(islands.groupBy("d", "t").agg(F.array_sort(F.collect_list(F.struct("s", "n"))).alias("cuts")), "cuts")
     dropped(*found)
+    tidied(rows.sparkSession)
     return cuts
 
 

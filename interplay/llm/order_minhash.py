@@ -34,7 +34,7 @@ from pyspark.sql.window import Window
 
 from ..sources.durable import dropped
 from . import hashing
-from .common import field, lookup, need, text_of, unused, written
+from .common import field, lookup, need, text_of, tidied, unused, written
 
 K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
 #: Texts of at most FEW words are sketched by runs of SHORT_K words.
@@ -364,6 +364,7 @@ def components(links: DataFrame) -> DataFrame:
         dropped(before, hooks)
         if done:
             dropped(both)
+            tidied(both.sparkSession)
             return roots
 
 
@@ -420,6 +421,7 @@ def text_classes(docs: DataFrame, similarity: float = SIMILARITY, k: int = K, sk
 
     classes = written(nodes.select("id", "h", "rep", "copies").join(roots, "id", "left").select("h", "rep", "copies", F.coalesce("root", "id").alias("root")), "classes")
     dropped(base, nodes, *links, stars, roots)
+    tidied(docs.sparkSession)
     return classes
 
 
