@@ -1,10 +1,12 @@
-"""Approximate nearest neighbours by score-aware quantisation: four-bit table scans, then exact reranking.
+"""Nearest neighbours by score-aware quantisation: four-bit table scans, exact reranking, and an exact check of what the codes leave open.
 
 The nearest x to q has the largest <q, x> - |x|^2 / 2, both taken from the mean of the sample.  The product is read from tables: each
 vector is cut into short subspaces, each coded by one of 16 centers (four bits), and a query needs 16 table entries a subspace.
 Centers and codes minimise a loss in which the residual's part parallel to the vector weighs ETA times the rest, since it is that
-part which shifts large products; |x|^2 / 2 is kept exactly.  Only codes meet the queries: half a byte a subspace and one number.  The
-RERANK best of all entries by the tables are then looked up and measured on the original vectors in double precision.
+part which shifts large products; |x|^2 / 2 is kept exactly.  The RERANK best entries of a block by the tables are measured on the
+original vectors in double precision.  An entry is no nearer to q than its code is, less the length of its residual, which is kept; so
+all entries that this bound does not put beyond the nearest measured are measured too.  The codes decide how much work that is, not
+what is found: the answer is exact on any rows.
 
 Centers are fitted on at most SAMPLE rows of each length of vector, taken by a hash; every row is indexed, and every code is scanned by
 each of the stated queries, in blocks.  Vectors null, empty, zero or holding null or non-finite components take no part; vectors of each
@@ -24,7 +26,8 @@ from . import vectors
 from .common import written
 
 CENTERS, WIDTH, SAMPLE, TOP, RERANK = 16, 2, 4096, 10, 160
-BLOCK_ROWS = 1 << 16
+#: Rows of a block at most, and components.
+BLOCK_ROWS, BLOCK_SIZE = 1 << 16, 1 << 22
 THRESHOLD = 0.2
 
 
@@ -71,7 +74,7 @@ class Codec:
             normal[np.diag_indices_from(normal)] += count + 1e-6
             old = np.concatenate([c.ravel() for c in self.centers])
             new = np.linalg.solve(normal, linear + (self.eta - 1) * (u.T @ np.linalg.norm(x, axis=1)) + 1e-6 * old)
-            new = np.where(count > 0, new, old)
+            new = np.where((count > 0) & np.isfinite(new), new, old)
             self.centers = [new[place[s] : place[s + 1]].reshape(CENTERS, b - a) for s, (a, b) in enumerate(self.cuts)]
         return self
 
@@ -94,9 +97,13 @@ class Codec:
                 codes[:, s] = pick
         return codes
 
-    def packed(self, x: np.ndarray) -> np.ndarray:
+    def decoded(self, codes: np.ndarray) -> np.ndarray:
+        """The vectors that codes stand for, from the mean."""
+        return np.hstack([c[codes[:, s]] for s, c in enumerate(self.centers)])
+
+    def packed(self, codes: np.ndarray) -> np.ndarray:
         """Two codes a byte."""
-        codes = self.encode(x).astype(np.uint8)
+        codes = codes.astype(np.uint8)
         if codes.shape[1] % 2:
             codes = np.hstack([codes, np.zeros((len(codes), 1), np.uint8)])
         return codes[:, 0::2] << 4 | codes[:, 1::2]
@@ -107,7 +114,7 @@ class Codec:
         small = [c @ q[a:b] for (a, b), c in zip(self.cuts, self.centers, strict=True)]
         if len(small) % 2:
             small.append(np.zeros(CENTERS))
-        return np.stack([(h[:, None] + lo).ravel() for h, lo in zip(small[0::2], small[1::2], strict=True)]).astype(np.float32)
+        return np.stack([(h[:, None] + lo).ravel() for h, lo in zip(small[0::2], small[1::2], strict=True)])
 
 
 def codecs(whole: DataFrame, sample: int = SAMPLE) -> dict[int, Codec]:
@@ -124,68 +131,77 @@ def codecs(whole: DataFrame, sample: int = SAMPLE) -> dict[int, Codec]:
 
 
 def index(whole: DataFrame, fitted: dict[int, Codec], block_rows: int = BLOCK_ROWS) -> DataFrame:
-    """block, dim, gid, half, code of every entry; a block has entries of one length, and at most about block_rows of them."""
+    """block, dim, gid, first, v, half, coded, off, code of every entry: half its square, half its code's, and the length of the residual.
+
+    A block has entries of one length, and at most about block_rows of them.
+    """
     shared = whole.sparkSession.sparkContext.broadcast(fitted)
-    sizes = whole.groupBy("dim").agg(F.ceil(F.count(F.lit(1)) / block_rows).cast("int").alias("blocks"))
-    rows = whole.join(F.broadcast(sizes), "dim").select(F.struct("dim", F.pmod(F.xxhash64("gid"), F.col("blocks")).cast("int").alias("part")).alias("at"), "dim", "gid", "v")
+    most = F.least(F.lit(block_rows), F.greatest(F.lit(1), F.floor(F.lit(BLOCK_SIZE) / F.col("dim"))))
+    sizes = whole.groupBy("dim").agg(F.ceil(F.count(F.lit(1)) / most).cast("int").alias("blocks"))
+    part = F.pmod(F.xxhash64("gid"), F.col("blocks")).cast("int")
+    rows = whole.join(F.broadcast(sizes), "dim").select(F.format_string("%d/%d", "dim", part).alias("block"), "dim", "gid", "first", "v")
 
     def encode(batches):
         for batch in batches:
             dims = batch.column(1).to_numpy()
             for d in np.unique(dims):
                 some = batch.filter(pa.array(dims == d))
-                x, codec = vectors.matrix(some.column(3), "float64"), shared.value[int(d)]
-                half = ((x - codec.mean) ** 2).sum(1) / 2
-                yield pa.RecordBatch.from_arrays([some.column(0).field("part"), some.column(1), some.column(2), pa.array(half), pa.array([r.tobytes() for r in codec.packed(x)], pa.binary())], names=["part", "dim", "gid", "half", "code"])
+                x, codec = vectors.matrix(some.column(4), "float64"), shared.value[int(d)]
+                codes, x = codec.encode(x), x - codec.mean
+                y = codec.decoded(codes)
+                numbers = [pa.array(n) for n in ((x**2).sum(1) / 2, (y**2).sum(1) / 2, np.linalg.norm(x - y, axis=1))]
+                code = pa.array([r.tobytes() for r in codec.packed(codes)], pa.binary())
+                yield pa.RecordBatch.from_arrays([*some.columns, *numbers, code], names=[*batch.schema.names, "half", "coded", "off", "code"])
+
+    return rows.mapInArrow(encode, "block string, dim int, gid long, first long, v array<double>, half double, coded double, off double, code binary")
 
-    coded = rows.mapInArrow(encode, "part int, dim int, gid long, half double, code binary")
-    return coded.select(F.format_string("%d/%d", "dim", "part").alias("block"), "dim", "gid", "half", "code")
 
+def distances(x: np.ndarray, q: np.ndarray) -> np.ndarray:
+    return np.sqrt(((x - q) ** 2).sum(1))
 
-def scanned(table: pa.Table, asked: pa.Table, fitted: dict[int, Codec], rerank: int) -> pa.Table:
-    """qgid, gid, near: the entries of a block whose codes come nearest to each query."""
-    cols: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
+
+def scanned(table: pa.Table, asked: pa.Table, fitted: dict[int, Codec], rerank: int, keep: int) -> pa.Table:
+    """qgid, gid, first, score: the `keep` entries of a block that are nearest to each query, ties to the smaller first."""
+    cols: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
     if table.num_rows and asked.num_rows:
         codec = fitted[table.column("dim")[0].as_py()]
-        gids = table.column("gid").to_numpy()
+        gids, first, half, coded, off = (table.column(c).to_numpy() for c in ("gid", "first", "half", "coded", "off"))
+        vectors_ = vectors.matrix(table.column("v"), "float64")
         codes = np.ascontiguousarray(np.frombuffer(b"".join(table.column("code").to_pylist()), np.uint8).reshape(len(gids), -1).T)
-        half = table.column("half").to_numpy().astype(np.float32)
+        shift = np.linalg.norm(codec.mean)
         for q, x in zip(asked.column("gid").to_pylist(), vectors.matrix(asked.column("v"), "float64"), strict=True):
-            score = -half
+            product = np.zeros(len(gids))
             for t, c in zip(codec.tables(x), codes, strict=True):
-                score = score + t[c]
+                product += t[c]
+            score = product - half
             near = np.argpartition(-score, rerank)[:rerank] if len(score) > rerank else np.arange(len(score))
-            for col, y in zip(cols, (np.full(len(near), q), gids[near], score[near].astype(float)), strict=True):
+            d = distances(vectors_[near], x)
+            if len(score) > rerank:
+                limit = np.partition(d, keep - 1)[keep - 1] if len(d) >= keep else np.inf
+                square = ((x - codec.mean) ** 2).sum()
+                reach = limit + off + 1e-12 * (2 * np.linalg.norm(x) + shift + limit)  # with room for rounding
+                open_ = ~(square + 2 * (coded - product) > reach**2 + 1e-12 * (square + 2 * coded))  # not a number: open, too
+                open_[near] = False
+                more = np.flatnonzero(open_)
+                near, d = np.append(near, more), np.append(d, distances(vectors_[more], x))
+            best = np.lexsort((first[near], d))[:keep]
+            for col, y in zip(cols, (np.full(len(best), q), gids[near[best]], first[near[best]], d[best]), strict=True):
                 col.append(y)
-    return pa.table({n: np.concatenate(c) for n, c in zip(("qgid", "gid", "near"), cols, strict=True)})
-
+    return pa.table({n: np.concatenate(c) for n, c in zip(("qgid", "gid", "first", "score"), cols, strict=True)})
 
-def measured(pairs: DataFrame) -> DataFrame:
-    """pairs (qgid, gid, q, x) with score, their distance, in place of the vectors."""
 
-    def run(batches):
-        for batch in batches:
-            d = [float(np.sqrt(((a - b) ** 2).sum())) for a, b in zip(*([np.asarray(v.values) for v in batch.column(c)] for c in (2, 3)), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(d, pa.float64())], names=["qgid", "gid", "score"])
-
-    return pairs.select("qgid", "gid", "q", "x").mapInArrow(run, "qgid long, gid long, score double")
-
-
-def search(vectors_: DataFrame, top: int = TOP, every: int = 100, rerank: int = RERANK, id_: str = "vec_id", vector: str = "embedding") -> DataFrame:
-    """query_id, rank, vec_id, score (Euclidean distance) of each query's nearest rows found."""
+def search(vectors_: DataFrame, top: int = TOP, every: int = 100, rerank: int = RERANK, id_: str = "vec_id", vector: str = "embedding", block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """query_id, rank, vec_id, score (Euclidean distance) of each query's nearest rows."""
     rows = vectors.valid_rows(vectors_, id_, vector, lambda c: c, zero=False)
     whole, asked, queries = vectors.entries(rows, every, top)
     fitted = codecs(whole)
-    coded = written(index(whole, fitted), "codes")
+    coded = written(index(whole, fitted, block_rows), "codes")
     blocks = coded.select("dim", "block").distinct()
     shared = rows.sparkSession.sparkContext.broadcast(fitted)
 
     def run(table: pa.Table, ask: pa.Table) -> pa.Table:
-        return scanned(table, ask, shared.value, rerank)
-
-    found = vectors.meet(coded, asked.join(F.broadcast(blocks), "dim").select("block", "gid", "v"), run, "qgid long, gid long, near double")
-    near = vectors.best(found, rerank, F.desc("near"), F.asc("gid"))
-    pairs = near.join(whole.select("gid", "first", F.col("v").alias("x")), "gid").join(asked.select(F.col("gid").alias("qgid"), F.col("v").alias("q")), "qgid")
-    hits = measured(pairs).join(whole.select("gid", "first"), "gid")
-    hits = written(vectors.best(hits, top + 1, F.asc("score"), F.asc("first")).withColumn("about", F.lit(0)), "hits")
-    return vectors.answers(queries, hits, whole, top, falling=False).drop("about")
+        return scanned(table, ask, shared.value, rerank, top + 1)
+
+    found = vectors.meet(coded, asked.join(F.broadcast(blocks), "dim").select("block", "gid", "v"), run, "qgid long, gid long, first long, score double")
+    hits = written(vectors.best(found, top + 1, F.asc("score"), F.asc("first")).withColumn("about", F.lit(0)), "hits")
+    return vectors.answers(queries, hits.drop("first"), whole, top, falling=False).drop("about")

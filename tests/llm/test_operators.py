@@ -189,6 +189,25 @@ def test_neighbours(spark):
     assert anisotropic.search(df.limit(0)).isEmpty()
 
 
+@pytest.mark.parametrize("kind", ["clusters", "norms", "offset"])
+def test_neighbours_are_exact_where_codes_say_little(spark, kind):
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(1500, 12))
+    if kind == "clusters":  # of more rows than are reranked, all of one code
+        x = rng.normal(size=(3, 12))[rng.integers(0, 3, 1500)] + 1e-5 * x
+    elif kind == "norms":
+        x *= 10.0 ** rng.uniform(-6, 6, (1500, 1))
+    else:
+        x = 1e6 + 1e-3 * x
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = defaultdict(list)
+    for r in anisotropic.search(df, block_rows=700).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["score"], r["vec_id"]))
+    assert set(got) == set(range(0, 1500, 100))
+    for q, found in got.items():
+        assert found == sorted((float(np.sqrt(((x[q] - v) ** 2).sum())), i) for i, v in enumerate(x) if i != q)[:10]
+
+
 def test_codes_prefer_small_parallel_error():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(1500, 16))
