@@ -40,6 +40,26 @@ def test_near_copies_that_line_removal_has_cut(spark):
     assert sorted((r["doc_id"] or 0) for r in order_minhash.kept(docs).collect()) == [1, 2, 3, 4, 9]
 
 
+def test_stages_start_with_small_heaps(spark, monkeypatch):
+    """rested() collects garbage in tasks, so on executors, and not only on the driver; each stage begins with it."""
+    from interplay.llm import common
+
+    def collections() -> int:
+        beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+        return sum(b.getCollectionCount() for b in beans)
+
+    monkeypatch.setattr(common, "tidied", lambda spark: None)  # leaves the tasks' part
+    before = collections()
+    common.rested(spark)
+    assert collections() > before
+    calls = []
+    monkeypatch.setattr(corpus_pipeline, "rested", calls.append)
+    docs = spark.read.parquet(f"{SF}/documents.parquet").limit(0)
+    for _, stage in corpus_pipeline.STAGES:
+        stage(spark, docs, SF)
+    assert len(calls) == len(corpus_pipeline.STAGES)
+
+
 def test_registry():
     numbers = sorted(int(n[2:].split("_")[0]) for n in entries.queries())
     assert numbers == list(range(1, 11))
