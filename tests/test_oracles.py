@@ -40,6 +40,12 @@ def test_query(spark, name):
     assert got == sorted(repr(tuple(r[i] for i in at)) for r in rows)
 
 
+@pytest.mark.parametrize("name", ["f_terms", "f_inequality_violations", "op_interval_loci", "op_sql_functions", "op_udtf_submasks"])
+def test_reads_a_table(spark, name):
+    files = entry.queries()[name](spark, SF).inputFiles()
+    assert len(files) == 1 and ("lineitem.parquet" in files[0] or "codes-" in files[0])  # merged codes are a table of their own
+
+
 def test_registry():
     q, o = entry.queries(), entry.oracle_sql()
     assert set(o) <= set(q) and len(q) > 80
