@@ -31,7 +31,7 @@ from pyspark.sql import types as T
 
 from ..sources.durable import dropped
 from . import hashing
-from .common import field, need, text_of, tokenizer_file, written
+from .common import field, need, text_of, tidied, tokenizer_file, written
 
 MODEL = "piece_bpe_32k.model"
 HEAD_WORDS = 4_000_000
@@ -172,25 +172,34 @@ def _ids(word: Column, edges: Column, cuts: Column, n: Column, model: Model) ->
 
 
 def viterbi_fold(word: Column, edges: Column, model: Model) -> Column:
-    """Ids of the path with the largest sum of scores; of equal ones the path whose last piece is longest."""
+    """Ids of the path with the largest sum of scores; of equal ones the path whose last piece is longest.
+
+    The edges are put by their ends first, so that each is weighed once; the best way to an end keeps the id of its last piece.
+    """
     low = min((s for _, _, s in model.pieces), default=0.0) - 10.0
     n = F.length(word)
-    begin = F.array(F.struct(F.lit(0.0).alias("total"), F.lit(0).alias("s")))
+    begin = F.array(F.struct(F.lit(0.0).alias("total"), F.lit(0).alias("o"), F.lit(None).cast("int").alias("id")))
+    ending = F.transform(F.sequence(F.lit(1), n), lambda i: F.filter(edges, lambda x: x["e"] == i))
 
-    def step(best: Column, i: Column) -> Column:
+    def step(best: Column, into: Column) -> Column:
         # a character by itself is worth less than any piece, so where it is one this option loses
-        gap = F.struct((F.get(best, i - 1)["total"] + low).alias("total"), (1 - i).alias("o"))
-        into = F.array_max(F.transform(edges, lambda x: F.when(x["e"] == i, F.struct((F.get(best, x["s"])["total"] + x["score"]).alias("total"), (-x["s"]).alias("o")))))
-        return _let(F.greatest(into, gap), lambda top: F.concat(best, F.array(F.struct(top["total"].alias("total"), (-top["o"]).alias("s")))))
+        i = F.size(best)
+        gap = F.struct((F.get(best, i - 1)["total"] + low).alias("total"), (1 - i).alias("o"), F.lit(None).cast("int").alias("id"))
+        top = F.array_max(F.transform(into, lambda x: F.struct((F.get(best, x["s"])["total"] + x["score"]).alias("total"), (-x["s"]).alias("o"), x["id"].alias("id"))))
+        return F.concat(best, F.array(F.greatest(top, gap)))
 
     def walk(best: Column) -> Column:
         def back(acc: Column, _: Column) -> Column:
-            s = F.get(best, acc["at"])["s"]
-            return F.struct(s.alias("at"), acc["cuts"].bitwiseOR(_bit(s)).alias("cuts"))
+            return F.struct((-F.get(best, acc["at"])["o"]).alias("at"), acc["ends"].bitwiseOR(_bit(acc["at"])).alias("ends"))
+
+        ends = F.aggregate(F.sequence(F.lit(1), n), F.struct(n.alias("at"), F.lit(0).cast("long").alias("ends")), back)["ends"]
+
+        def piece(e: Column) -> Column:
+            return _let(F.get(best, e)["id"], lambda i: F.when(i.isNotNull(), F.array(i)).otherwise(_unknown_ids(model, F.substring(word, e, F.lit(1)))))
 
-        return F.aggregate(F.sequence(F.lit(1), n), F.struct(n.alias("at"), _bit(n).alias("cuts")), back)["cuts"]
+        return _let(ends, lambda cuts: F.flatten(F.transform(F.filter(F.sequence(F.lit(1), n), lambda e: F.call_function("shiftright", cuts, e).bitwiseAND(F.lit(1)) == 1), piece)))
 
-    return _let(_let(F.aggregate(F.sequence(F.lit(1), n), begin, step), walk), lambda cuts: _ids(word, edges, cuts, n, model))
+    return _let(F.aggregate(ending, begin, step), walk)
 
 
 def fold_long(word: str, edges: list[dict], model: Model, kind: str | None = None) -> list[int]:
@@ -368,6 +377,7 @@ def encode(docs: DataFrame, model: Model | None = None, head_words: int = HEAD_W
     small = len(model.texts) <= 65536
     shared = spark.sparkContext.broadcast(Table(got.column("name").to_numpy(), [_numbers(got.column(c), small) for c in ("ids", "best")]))
     del got
+    tidied(spark)  # what came through the driver to be broadcast
     schema = out or T.StructType([field(docs, "doc_id"), T.StructField("text", T.StringType()), *(T.StructField(c, T.ArrayType(T.IntegerType())) for c in ("ids", "best"))])
     finish = finish or (lambda *columns: list(columns))
     joint = joints(model)
