@@ -60,6 +60,17 @@ def test_stages_start_with_small_heaps(spark, monkeypatch):
     assert len(calls) == len(corpus_pipeline.STAGES)
 
 
+def test_driver_gives_back_what_its_jvm_freed(spark, monkeypatch):
+    """tidied() ends with a trim of the memory outside of the heap, which the JVM reports."""
+    from interplay.llm import common
+
+    assert "Trim native heap" in common.jvm_trimmed(spark)
+    calls = []
+    monkeypatch.setattr(common, "jvm_trimmed", calls.append)
+    common.tidied(spark)
+    assert calls == [spark]
+
+
 def test_registry():
     numbers = sorted(int(n[2:].split("_")[0]) for n in entries.queries())
     assert numbers == list(range(1, 11))
