@@ -12,8 +12,8 @@ The HEAD_WORDS commonest words, or all where there are fewer, are broadcast as a
 so some 160 MB at most; what is rarer is found by a shuffled join of the texts that have such words.
 
 Nulls: a null text is empty and has no ids.  The mark U+2581 in a text is read as the blank that it stands for.  Repeated
-rows are encoded one by one.  Words over LONG characters have the same lattice, folded outside of SQL with a heap.  Decoding
-the ids of a text gives the text, but for that mark.
+rows are encoded one by one.  Words over LONG characters, and those with a piece that BPE may make out of turn (of the public model the run
+of 16 blanks alone), have the same lattice, folded outside of SQL with a heap.  Decoding the ids of a text gives the text, but for that mark.
 """
 
 from __future__ import annotations
@@ -106,8 +106,10 @@ def piece_table(spark: SparkSession, model: Model) -> DataFrame:
 
 
 def lattice(words: DataFrame, model: Model, keys: Sequence[str] = ("word",)) -> DataFrame:
-    """words (column word, and others) with edges, the structs (s, e, id, score) of the pieces that match at characters s to e - 1.
+    """words (column word, and others) with edges, the pieces that match at characters s to e - 1, and merges, those of two characters or more.
 
+    edges are structs (s, e, id, score, ends, span): bits s and e, and all bits from s to e, of words up to LONG.  A character without a piece is an
+    edge without an id, worth less than any piece.  merges are structs (turn, s, ends, span), and sort into the order in which BPE takes them.
     A word's edges are made where the word is, so grouping them moves nothing if words are partitioned by the keys.
     """
     parts = words.withColumn("w", F.monotonically_increasing_id())
@@ -115,10 +117,36 @@ def lattice(words: DataFrame, model: Model, keys: Sequence[str] = ("word",)) ->
     starts = parts.withColumn("s", F.explode(F.sequence(F.lit(0), n - 1)))
     spans = starts.withColumn("e", F.explode(F.sequence(F.col("s") + 1, F.least(F.col("s") + model.longest, n))))
     spans = spans.withColumn("piece", F.substring(F.col("word"), F.col("s") + 1, F.col("e") - F.col("s")))
-    edges = spans.join(F.broadcast(piece_table(words.sparkSession, model)), "piece", "left").where(F.col("id").isNotNull() | (F.col("e") == F.col("s") + 1))
-    edge = F.when(F.col("id").isNotNull(), F.struct("s", "e", "id", "score"))  # a character without a piece only keeps its word
+    found = spans.join(F.broadcast(piece_table(words.sparkSession, model)), "piece", "left").where(F.col("id").isNotNull() | (F.col("e") == F.col("s") + 1))
+    low = min((s for _, _, s in model.pieces), default=0.0) - 10.0
+    short = F.col("e") <= LONG
+    marked = found.withColumns({
+        "score": F.coalesce("score", F.lit(low)),
+        "ends": F.when(short, _bit(F.col("s")).bitwiseOR(_bit(F.col("e")))).otherwise(F.lit(0).cast("long")),
+        "span": F.when(short, _bit(F.col("e") + 1) - _bit(F.col("s"))).otherwise(F.lit(0).cast("long")),
+    })
+    merge = F.when(F.col("e") > F.col("s") + 1, F.struct((-F.col("score")).alias("turn"), "s", "ends", "span"))
+    lists = [F.collect_list(F.struct("s", "e", "id", "score", "ends", "span")).alias("edges"), F.collect_list(merge).alias("merges")]
     others = [F.first(c).alias(c) for c in words.columns if c not in keys]
-    return edges.groupBy("w", *keys).agg(*others, F.collect_list(edge).alias("edges")).select(*words.columns, "edges")
+    return marked.groupBy("w", *keys).agg(*others, *lists).select(*words.columns, "edges", "merges")
+
+
+def late_pieces(model: Model) -> list[int]:
+    """Ids of the pieces that BPE makes, of their characters alone, by a merge whose turn was before that of an earlier merge.
+
+    Inside a piece that comes about in a word the merges are those of the piece alone.  So where a word holds none of these, its merges
+    follow each other in the order of their turns.
+    """
+    score, out = {p: s for _, p, s in model.pieces}, []
+    for i, piece, _ in model.pieces:
+        parts, turns = list(piece), []
+        while len(parts) > 1 and (able := [(-score[q], k) for k in range(len(parts) - 1) if (q := parts[k] + parts[k + 1]) in score]):
+            turn, k = min(able)
+            turns.append((turn, sum(map(len, parts[:k]))))
+            parts[k : k + 2] = [parts[k] + parts[k + 1]]
+        if turns != sorted(turns):
+            out.append(i)
+    return out
 
 
 def _unknown_ids(model: Model, c: Column) -> Column:
@@ -140,66 +168,49 @@ def _bit(i: Column) -> Column:
     return F.call_function("shiftleft", F.lit(1).cast("long"), i)
 
 
-def merge_fold(word: Column, edges: Column, model: Model) -> Column:
-    """Ids by BPE; the cuts between symbols are the bits of a number, and a merge clears the one bit inside an edge."""
-    n = F.length(word)
-    wide = F.filter(edges, lambda x: x["e"] - x["s"] > 1)
-    ranked = F.array_sort(F.transform(wide, lambda x: F.struct((-x["score"]).alias("r"), x["s"].alias("s"), _bit(x["s"]).bitwiseOR(_bit(x["e"])).alias("ends"), (_bit(x["e"]) - _bit(x["s"] + 1)).alias("inner"))))
-    full = _bit(n + 1) - 1
+def merge_fold(word: Column, edges: Column, merges: Column, model: Model) -> Column:
+    """Ids by BPE, for words without late_pieces(); the cuts between symbols are the bits of a number.
 
-    def merged(able: Column) -> Column:
-        def step(cuts: Column, _: Column) -> Column:  # negative cuts: nothing is left to merge
-            hit = F.get(F.filter(able, lambda x: (cuts.bitwiseAND(x["ends"]) == x["ends"]) & (F.bit_count(cuts.bitwiseAND(x["inner"])) == 1)), F.lit(0))
-            return F.when(cuts < 0, cuts).otherwise(F.coalesce(cuts.bitwiseAND(F.bitwise_not(hit["inner"])), -cuts))
+    A merge takes two symbols that are neighbours: it begins and ends at a cut, and has one cut inside, which goes.
+    """
 
-        return F.abs(F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), full, step))
+    def step(cuts: Column, x: Column) -> Column:
+        able = (cuts.bitwiseAND(x["ends"]) == x["ends"]) & (F.bit_count(cuts.bitwiseAND(x["span"])) == 3)
+        return F.when(able, cuts.bitwiseAND(F.bitwise_not(x["span"])).bitwiseOR(x["ends"])).otherwise(cuts)
 
-    return _let(F.when((n < 2) | (F.size(wide) == 0), full).otherwise(_let(ranked, merged)), lambda cuts: _ids(word, edges, cuts, n, model))
+    return _let(F.aggregate(F.sort_array(merges), _bit(F.length(word) + 1) - 1, step), lambda cuts: _ids(word, edges, cuts, model))
 
 
-def _ids(word: Column, edges: Column, cuts: Column, n: Column, model: Model) -> Column:
+def _ids(word: Column, edges: Column, cuts: Column, model: Model) -> Column:
     """Ids of the spans between the set bits of cuts."""
-
-    def piece(s: Column) -> Column:
-        def span(rest: Column) -> Column:
-            e = s + 1 + F.bit_count(rest.bitwiseAND(-rest) - 1)
-            found = F.get(F.filter(edges, lambda x: (x["s"] == s) & (x["e"] == e)), F.lit(0))["id"]
-            return _let(found, lambda i: F.when(i.isNotNull(), F.array(i)).otherwise(_unknown_ids(model, F.substring(word, s + 1, F.lit(1)))))
-
-        return _let(F.call_function("shiftright", cuts, s + 1), span)
-
-    return F.flatten(F.transform(F.filter(F.sequence(F.lit(0), n - 1), lambda s: F.call_function("shiftright", cuts, s).bitwiseAND(F.lit(1)) == 1), piece))
+    taken = F.sort_array(F.filter(edges, lambda x: cuts.bitwiseAND(x["span"]) == x["ends"]))
+    return F.flatten(F.transform(taken, lambda x: F.when(x["id"].isNotNull(), F.array(x["id"])).otherwise(_unknown_ids(model, F.substring(word, x["s"] + 1, F.lit(1))))))
 
 
 def viterbi_fold(word: Column, edges: Column, model: Model) -> Column:
     """Ids of the path with the largest sum of scores; of equal ones the path whose last piece is longest.
 
-    The edges are put by their ends first, so that each is weighed once; the best way to an end keeps the id of its last piece.
+    The edges are put by their ends first, so that each is weighed once; the path is found from the best sums, from the word's end back.
     """
-    low = min((s for _, _, s in model.pieces), default=0.0) - 10.0
     n = F.length(word)
-    begin = F.array(F.struct(F.lit(0.0).alias("total"), F.lit(0).alias("o"), F.lit(None).cast("int").alias("id")))
     ending = F.transform(F.sequence(F.lit(1), n), lambda i: F.filter(edges, lambda x: x["e"] == i))
 
     def step(best: Column, into: Column) -> Column:
-        # a character by itself is worth less than any piece, so where it is one this option loses
-        i = F.size(best)
-        gap = F.struct((F.get(best, i - 1)["total"] + low).alias("total"), (1 - i).alias("o"), F.lit(None).cast("int").alias("id"))
-        top = F.array_max(F.transform(into, lambda x: F.struct((F.get(best, x["s"])["total"] + x["score"]).alias("total"), (-x["s"]).alias("o"), x["id"].alias("id"))))
-        return F.concat(best, F.array(F.greatest(top, gap)))
-
-    def walk(best: Column) -> Column:
-        def back(acc: Column, _: Column) -> Column:
-            return F.struct((-F.get(best, acc["at"])["o"]).alias("at"), acc["ends"].bitwiseOR(_bit(acc["at"])).alias("ends"))
+        return F.array_append(best, F.array_max(F.transform(into, lambda x: F.get(best, x["s"]) + x["score"])))
 
-        ends = F.aggregate(F.sequence(F.lit(1), n), F.struct(n.alias("at"), F.lit(0).cast("long").alias("ends")), back)["ends"]
+    def walk(into: Column, best: Column) -> Column:
+        def back(cuts: Column, e: Column) -> Column:
+            ways = F.filter(F.get(into, e - 1), lambda x: F.get(best, x["s"]) + x["score"] == F.get(best, e))
+            met = cuts.bitwiseAND(_bit(e)) != 0
+            return F.when(met, cuts.bitwiseOR(_bit(F.array_min(F.transform(ways, lambda x: x["s"]))))).otherwise(cuts)
 
-        def piece(e: Column) -> Column:
-            return _let(F.get(best, e)["id"], lambda i: F.when(i.isNotNull(), F.array(i)).otherwise(_unknown_ids(model, F.substring(word, e, F.lit(1)))))
+        return F.aggregate(F.reverse(F.sequence(F.lit(1), n)), _bit(n), back)
 
-        return _let(ends, lambda cuts: F.flatten(F.transform(F.filter(F.sequence(F.lit(1), n), lambda e: F.call_function("shiftright", cuts, e).bitwiseAND(F.lit(1)) == 1), piece)))
+    def path(into: Column) -> Column:
+        sums = F.aggregate(into, F.array(F.lit(0.0)), step)
+        return _let(sums, lambda best: _let(walk(into, best), lambda cuts: _ids(word, edges, cuts, model)))
 
-    return _let(F.aggregate(ending, begin, step), walk)
+    return _let(ending, path)
 
 
 def fold_long(word: str, edges: list[dict], model: Model, kind: str | None = None) -> list[int]:
@@ -252,11 +263,15 @@ def fold_long(word: str, edges: list[dict], model: Model, kind: str | None = Non
 def encode_words(words: DataFrame, model: Model) -> DataFrame:
     """words (column word, blanks as blanks, and others) with ids and best, the path of the best sum; words should be distinct."""
     edges = lattice(words, model, ["name"] if "name" in words.columns else ["word"])
+    late = late_pieces(model) if model.kind == "bpe" else []
+    apart = F.length("word") > LONG
+    if late:
+        apart = apart | F.exists("edges", lambda x: x["id"].isin(late))
     # a long word is folded as an empty one here; a conditional around the fold itself makes Spark 4.1 mix up its lambda variables
     word = F.when(F.length("word") <= LONG, F.col("word")).otherwise(F.lit(""))
     coded = edges.withColumn("best", viterbi_fold(word, F.col("edges"), model))
-    coded = coded.withColumn("ids", merge_fold(word, F.col("edges"), model) if model.kind == "bpe" else F.col("best"))
-    coded = coded.withColumn("edges", F.when(F.length("word") > LONG, F.col("edges")))
+    coded = coded.withColumn("ids", merge_fold(word, F.col("edges"), F.col("merges"), model) if model.kind == "bpe" else F.col("best"))
+    coded = coded.withColumn("edges", F.when(apart, F.col("edges")))
     lists = [T.StructField(c, T.ArrayType(T.IntegerType())) for c in ("ids", "best")]
     schema = T.StructType([*words.schema.fields, *lists])
     at, kinds = words.columns.index("word"), (model.kind, "unigram")
@@ -269,7 +284,7 @@ def encode_words(words: DataFrame, model: Model) -> DataFrame:
                 for k, kind in enumerate(kinds):
                     own = both[k].to_pylist()
                     for i in long:
-                        own[i] = fold_long(batch.column(at)[i].as_py(), edges_[i].as_py(), model, kind)
+                        own[i] = fold_long(batch.column(at)[i].as_py(), [x for x in edges_[i].as_py() if x["id"] is not None], model, kind)
                     both[k] = pa.array(own, pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-3], *both], names=schema.names)
 

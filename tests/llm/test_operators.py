@@ -134,6 +134,26 @@ def test_best_path_of_the_public_model(spark, docs):
     assert sum(list(r["ids"]) != list(r["best"]) for r in rows) > 100
 
 
+def test_merges_out_of_turn(spark):
+    """One pass over the merges in their turns is BPE, but for words with late pieces, which are found: here cba, whose turn is before that of ba."""
+    pieces = [(0, "a", -9.0), (1, "b", -9.0), (2, "c", -9.0), (3, "cba", -1.0), (4, "ab", -2.0), (5, "ba", -3.0), (6, "aba", -4.0), (7, "abab", -5.0), (8, "bc", -6.0)]
+    model = sentencepiece.Model("bpe", tuple(pieces), (), 4, tuple(p.encode() for _, p, _ in pieces), 99)
+    assert sentencepiece.late_pieces(model) == [3]
+    assert len(sentencepiece.late_pieces(sentencepiece.load(tokenizer_file(sentencepiece.MODEL)))) == 1
+    score, ids = {p: s for _, p, s in pieces}, {p: i for i, p, _ in pieces}
+
+    def merged(word):
+        parts = list(word)
+        while able := [(-score[q], k) for k in range(len(parts) - 1) if (q := parts[k] + parts[k + 1]) in score]:
+            k = min(able)[1]
+            parts[k : k + 2] = [parts[k] + parts[k + 1]]
+        return [ids.get(p, 99) for p in parts]
+
+    words = ["".join(w) for n in (1, 2, 3, 5) for w in itertools.product("abcz", repeat=n)] + ["abcba" * 12, "cbaab" * 13]
+    rows = sentencepiece.encode_words(spark.createDataFrame([(w,) for w in words], "word string"), model).collect()
+    assert {r["word"]: list(r["ids"]) for r in rows} == {w: merged(w) for w in words}
+
+
 def test_viterbi_is_the_best_path(spark):
     pieces = [(0, "a", -2.0), (1, "b", -2.5), (2, "ab", -3.0), (3, "ba", -3.7), (4, "aab", -5.1), (5, "bb", -4.0), (6, "abab", -6.0)]
     model = sentencepiece.Model("unigram", tuple(pieces), (), 4, tuple(p.encode() for _, p, _ in pieces), 99)
