@@ -41,6 +41,8 @@ K, SKETCHES, PICKS, SIMILARITY = 5, 48, 2, 0.8
 FEW, SHORT_K, SHORT_SKETCHES = 50, 2, 24
 #: A bucket with more open pairs than this for each of its texts is compared in blocks of about BLOCK texts, by how many words fall in each of BINS bins.
 DIRECT, BLOCK, BLOCK_WORDS, BINS, PLANES = 16, 1024, 1 << 20, 512, 4
+#: Number of bins by which words are told common or rare, as a power of two.
+WORD_BITS = 16
 #: Size of the bit table of wanted texts, as a power of two.
 FILTER_BITS = 24
 
@@ -272,19 +274,96 @@ def _bags(words: DataFrame) -> DataFrame:
     return words.select("id", "words").mapInArrow(hashing.lean(run), "id long, words array<int>, bag binary, over long")
 
 
+def _dealt(members: DataFrame, similarity: float) -> DataFrame:
+    """mark, id, root, n, block and withs of the members (mark, id, root, n) with a text of another root within the similarity by n in their bucket.
+
+    withs has the blocks of the bucket, maybe the own one, that can hold such a text.
+    """
+    scale = 1e6
+    near = int(-np.log(similarity) * scale) + 2  # rounded up, as is what follows: a text too many does no harm
+    reach = Window.partitionBy("mark").orderBy(F.floor(F.log("n") * scale)).rangeBetween(-near, near)
+    before = Window.partitionBy("mark").orderBy("n").rowsBetween(Window.unboundedPreceding, -1)
+    lengths = members.groupBy("mark", "n").agg(F.count(F.lit(1)).alias("c"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+    lengths = lengths.select("mark", "n", "c", F.min("lo").over(reach).alias("lo"), F.max("hi").over(reach).alias("hi")).where("lo < hi")
+    share = F.greatest(F.lit(1 / BLOCK), F.col("n") / BLOCK_WORDS)
+    lengths = lengths.select("mark", "n", "c", share.alias("share"), F.coalesce(F.sum(F.col("c") * share).over(before), F.lit(0.0)).alias("start"))
+    place, total = F.col("start") + F.pmod(F.xxhash64("id"), F.col("c")) * F.col("share"), members.count()
+    met = lookup(members, written(lengths, "lengths"), ["mark", "n"], "c", total)
+    dealt = written(met.select("mark", "id", "root", "n", F.floor(place).cast("int").alias("block")), "dealt")
+    blocks = written(dealt.groupBy("mark", "block").agg(F.count(F.lit(1)).alias("c"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("root").alias("r"), F.max("root").alias("s")), "blocks")
+    other = blocks.select("mark", *[F.col(c).alias(f"{c}2") for c in ("block", "lo", "hi", "r", "s")])
+    close = (F.col("hi") >= F.col("lo2") * similarity - 1e-9) & (F.col("hi2") >= F.col("lo") * similarity - 1e-9)
+    withs = blocks.join(other, "mark").where(close & (F.least("r", "r2") < F.greatest("s", "s2")))
+    withs = withs.groupBy("mark", "block").agg(F.first("c").alias("c"), F.collect_list("block2").alias("withs"))
+    return written(lookup(dealt, written(withs, "withs"), ["mark", "block"], "c", total).drop("c"), "dealt")
+
+
+def _rarest(similarity: float) -> Column:
+    """How many of the n words of a text are its rarest: one more than may differ."""
+    return F.floor((1 - similarity) * F.col("n") + 1e-9) + 1
+
+
+def _by_words(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
+    """mark, id, root and n of the texts of members once more, in buckets of their rarest words: texts that align have one of these in common.
+
+    Two texts at distance d have all but d of the longer's words in common, labelled with how often they have occurred before.  So in any
+    one order of all words the first d + 1 of both hold a common one.  The order here is by how many of the words are in the same of
+    2^WORD_BITS bins; a bucket takes several words.
+    """
+    texts = written(words.join(members.select("id", "root", "n").distinct(), "id").select("id", "root", "n", "words"), "texts")
+    buckets = max(1, 4 * (texts.agg(F.sum(_rarest(similarity))).first()[0] or 0) // BLOCK)
+    low = np.uint64((1 << WORD_BITS) - 1)
+
+    def mers_of(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        ends = batch.column(3).offsets.to_numpy().astype(np.int64)
+        return labelled(batch.column(3).values.to_numpy()[ends[0] : ends[-1]].view(np.uint32).astype(np.uint64), ends - ends[0], 1)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = np.zeros(1 << WORD_BITS, np.int64)
+        for batch in batches:
+            seen += np.bincount((mers_of(batch)[0] & low).astype(np.int64), minlength=len(seen))
+        some = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(seen[some])], names=["bin", "c"])
+
+    counts = texts.mapInArrow(hashing.lean(count), "bin long, c long").groupBy("bin").agg(F.sum("c").alias("c")).toArrow()
+    table = np.zeros(1 << WORD_BITS, np.int64)
+    table[counts.column("bin").to_numpy()] = counts.column("c").to_numpy()
+    shared = texts.sparkSession.sparkContext.broadcast(table)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            mers, begins = mers_of(batch)
+            n = np.diff(begins)
+            text = np.repeat(np.arange(len(n)), n)
+            mers = mers[np.lexsort((mers, shared.value[(mers & low).astype(np.int64)], text))]
+            first = np.arange(len(mers)) - begins[:-1][text] <= ((1 - similarity) * n + 1e-9).astype(np.int64)[text]
+            at, mark = np.unique(np.stack((text[first], (mers[first] >> np.uint64(WORD_BITS)).astype(np.int64) % buckets)), axis=1)
+            own = batch.select(["id", "root", "n"]).take(pa.array(at))
+            yield pa.RecordBatch.from_arrays([pa.array(mark), *own.columns], names=["mark", "id", "root", "n"])
+
+    return written(texts.mapInArrow(hashing.lean(run), "mark long, id long, root long, n int"), "rarest")
+
+
 def _blocked(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
     """Links (a, b) that join all pairs of members (mark, id, root, n, m) of a bucket that align and are of different roots.
 
-    A bucket of m texts is dealt to blocks of about BLOCK texts or BLOCK_WORDS words, and each pair of blocks is compared in a task of its
-    own.  Of two texts at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
+    Texts stand in a bucket by their number of words, and only those with a text of another root near enough in words are dealt on, to blocks
+    of about BLOCK texts or BLOCK_WORDS words.  Each pair of blocks near enough in words is compared in a task of its own.  Where a bucket
+    has so many blocks that this takes more rows than its texts have rarest words, the texts meet by those instead.
+
+    Of two texts at distance d at least n - d words of the longer, n words long, are in both, and the bins' smaller counts, with the
     smaller number beyond the counted, add up to no less: no pair that would align is left out.  A pair is compared in the
     bucket of its smallest common mark only, and not if links of the task join it already.
     """
-    info = written(_bags(words.join(members.select("id").distinct(), "id", "left_semi")), "bags")
-    info = info.join(members.groupBy("id").agg(F.collect_list("mark").alias("marks")), "id")  # as many as a text has sketches
-    size = members.groupBy("mark").agg(F.ceil(F.greatest(F.max("m") / BLOCK, F.sum("n") / BLOCK_WORDS)).cast("int").alias("blocks"), F.max("m").alias("_m"))
-    dealt = lookup(members, written(size, "blocks"), ["mark"], "_m", members.count()).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    dealt = dealt.select("mark", "id", "root", "n", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("with"))
+    dealt = _dealt(members, similarity)
+    rows = dealt.groupBy("mark").agg(F.sum(F.size("withs")).alias("r"), F.sum(_rarest(similarity)).alias("w"))
+    wide = F.broadcast(written(rows.where("r > w").select("mark"), "wide"))  # so few rows: each stands for many
+    if not wide.isEmpty():
+        of_words = _by_words(members.join(wide, "mark", "left_semi"), words, similarity)
+        dealt = _dealt(members.select("mark", "id", "root", "n").join(wide, "mark", "left_anti").unionByName(of_words), similarity)
+    info = written(_bags(words.join(dealt.select("id").distinct(), "id", "left_semi")), "bags")
+    info = info.join(dealt.groupBy("id").agg(F.collect_list("mark").alias("marks")), "id")  # as many as a text has sketches or rarest words
+    dealt = dealt.select("mark", "id", "root", "n", "block", F.explode("withs").alias("with"))
     dealt = dealt.select("mark", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "id", "root", "n", "block").join(info, "id")
 
     def run(t: pa.Table) -> pa.Table:

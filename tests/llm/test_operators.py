@@ -705,6 +705,41 @@ def test_no_pair_of_a_bucket_is_left_out(spark, monkeypatch):
     assert set(got) <= set(want) and len(got) == len(set(got)) and joined(got) == joined(want) and len(want) > 20
 
 
+def rows_compared(spark, monkeypatch, texts):
+    """Links of texts in a bucket of their own classes, and the rows dealt to the tasks that compare them."""
+    monkeypatch.setattr(order_minhash, "BLOCK", 16)
+    words = spark.createDataFrame(list(enumerate(texts)), "id long, words array<int>")
+    members = spark.createDataFrame([(1, i, i, len(t), len(texts)) for i, t in enumerate(texts)], "mark long, id long, root long, n int, m long")
+    dealt, kind = [], type(words.groupBy("id"))
+    with monkeypatch.context() as m:
+        m.setattr(kind, "applyInArrow", lambda self, *a, real=kind.applyInArrow: dealt.append(self._df.count()) or real(self, *a))
+        return {(r["a"], r["b"]) for r in order_minhash._blocked(members, words, 0.8).collect()}, dealt[-1]
+
+
+def test_rows_of_a_large_bucket_follow_its_size(spark, monkeypatch):
+    """Unlike texts with a passage: twice as many make about twice the rows, and near copies are still found."""
+    rng = random.Random(8)
+    made = []
+    for size in (300, 600):
+        texts = [list(range(12)) + [rng.randrange(10**6) for _ in range(18)] for _ in range(size)]
+        for i in range(20):
+            gone = set(rng.sample(range(30), 6))
+            texts[2 * i + 1] = [rng.randrange(10**6) if j in gone else w for j, w in enumerate(texts[2 * i])]
+        links, rows = rows_compared(spark, monkeypatch, texts)
+        assert links == {(2 * i, 2 * i + 1) for i in range(20)}
+        made.append(rows)
+    assert made[1] < 2.5 * made[0] and made[1] < 10 * 600
+
+
+def test_texts_too_different_in_length_make_no_rows(spark, monkeypatch):
+    rng = random.Random(8)
+    texts = [[rng.randrange(50) for _ in range(20 if i % 2 else 80)] for i in range(40)]
+    words = spark.createDataFrame(list(enumerate(texts)), "id long, words array<int>")
+    assert rows_compared(spark, monkeypatch, [t for t in texts if len(t) == 20])[1] > 0
+    members = spark.createDataFrame([(1, i, i % 2, len(t), 40) for i, t in enumerate(texts)], "mark long, id long, root long, n int, m long")
+    assert order_minhash._dealt(members, 0.8).isEmpty() and order_minhash._blocked(members, words, 0.8).isEmpty()
+
+
 def test_scattered_edits_and_few_words(spark):
     """Words replaced at random places, up to the similarity itself, and texts of few words."""
     rng = random.Random(9)
